@@ -13,6 +13,7 @@ Defined results: null or empty text: the end id alone; null doc_id: kept as null
 
 from __future__ import annotations
 
+import base64
 import heapq
 import os
 import zlib
@@ -85,17 +86,38 @@ def windows_of(lengths: list[int], capacity: int) -> list[list[int]]:
         k += 1
 
 
+def ranked_twin(path: str):
+    """The same vocabulary as ranks, if it lies beside ``path``."""
+    twin = path.removesuffix(".json") + ".tiktoken"
+    if twin == path or not os.path.exists(twin):
+        return None
+    from pointcount import _tokenizer_assets
+    import tiktoken
+
+    with open(twin, "rb") as f:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+    return tiktoken.Encoding("twin", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+
+
 class UnitIds(Generations):
-    """unit of text that follows a space -> its ids as little-endian unsigned 32-bit bytes."""
+    """unit of text that follows a space -> its ids as little-endian unsigned 32-bit bytes.
+
+    Where the vocabulary also lies beside the file as ranks, short units are merged by the library for those, which
+    gives the same ids without building offsets; units with special strings go to the file's own library.
+    """
 
     def __init__(self, path: str) -> None:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        super().__init__(250_000)
+        super().__init__(400_000)
         self.tokenizer = Tokenizer.from_file(path)
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.ranked = ranked_twin(path)
 
     def plain(self, text: str) -> bytes:
+        if self.ranked is not None and not any(map(text.__contains__, self.special)):
+            return np.array(self.ranked.encode_ordinary(text), "<u4").tobytes()
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def make(self, key: str) -> bytes:

@@ -105,7 +105,7 @@ class UnitCounts(Generations):
     """unit of text that follows a space -> its number of tokens; refuses units with white space at an end."""
 
     def __init__(self, counter: MergeCounter) -> None:
-        super().__init__(250_000)
+        super().__init__(400_000)
         self.counter, self.words = counter, WordCounts(counter)
 
     def plain(self, text: str) -> int:
