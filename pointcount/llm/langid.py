@@ -25,7 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Generations, per_batch, utf8
+from .common import _BLOCK, _SPACE, per_batch, utf8
+from .wordtable import Block, Rows, blocks
 
 LETTERS = re.compile(r"[^\W\d_]+")
 LONGEST = 5
@@ -56,51 +57,54 @@ class Backoff:
         at = self.words.get(word)
         if at is not None:
             return self.word_rows[at]
-        for n in range(min(LONGEST, len(word) + 2), 0, -1):
-            known = [i for g in grams(word, n) if (i := self.pieces.get(g)) is not None]
+        marked, get = f"<{word}>", self.pieces.get
+        for n in range(min(LONGEST, len(marked)), 1, -1):
+            known = [i for k in range(len(marked) - n + 1) if (i := get(marked[k : k + n])) is not None]
             if known:
-                return self.piece_rows[known].mean(0)
-        return np.zeros(len(self.languages))
+                return self.piece_rows[known].sum(0) / len(known)
+        known = [i for c in word if (i := get(c)) is not None]
+        return self.piece_rows[known].sum(0) / len(known) if known else np.zeros(len(self.languages))
 
 
-class Chunks(Generations):
-    """White-space separated chunk -> row of a growing table of language scores and letter-word counts."""
+class Chunks:
+    """Language scores of texts; white-space separated chunks are looked up together in a bounded table."""
 
-    def __init__(self, model: Backoff, size: int = 250_000) -> None:
-        super().__init__(size)
-        self.model = model
-        self.rows = np.zeros((1 << 12, len(model.languages) + 1))
+    def __init__(self, model: Backoff, capacity: int = 1 << 19) -> None:
+        self.model, self.width = model, len(model.languages) + 1  # scores, then the number of letter words
+        self.scores, self.used = np.zeros((1 << 14, self.width)), 0
+        self.rows = Rows(capacity, self._make, self._restart)
+
+    def _restart(self) -> None:
         self.used = 0
 
     def vector(self, chunk: str) -> np.ndarray:
-        out = np.zeros(len(self.model.languages) + 1)
+        out = np.zeros(self.width)
         for word in LETTERS.findall(chunk.lower()):
             out[:-1] += self.model.of_word(word)
             out[-1] += 1
         return out
 
-    def make(self, key: str) -> int:
-        if self.used == len(self.rows):
-            self.rows = np.concatenate([self.rows, np.zeros_like(self.rows)])
-        self.rows[self.used] = self.vector(key)
-        self.used += 1
-        return self.used - 1
-
-    def total(self, text: str) -> np.ndarray:
-        if self.used > 4 * self.size:  # before a text, never inside one
-            self.clear()
-            self.old, self.used = {}, 0
-        parts = text.split()
-        if not parts:
-            return np.zeros(len(self.model.languages) + 1)
-        return self.rows_of(parts)
-
-    def rows_of(self, parts: list[str]) -> np.ndarray:
-        total = np.zeros(len(self.model.languages) + 1)
-        for at in range(0, len(parts), 50_000):
-            index = np.fromiter(map(self.__getitem__, parts[at : at + 50_000]), np.int64)
-            total += self.rows[index].sum(0)
-        return total
+    def _make(self, words: list[bytes], leads: list[bool]) -> np.ndarray:
+        while self.used + len(words) > len(self.scores):
+            self.scores = np.concatenate([self.scores, np.zeros_like(self.scores)])
+        rows = np.arange(self.used, self.used + len(words))
+        for row, word in zip(rows.tolist(), words):
+            self.scores[row] = self.vector(word.decode("utf-8", "replace"))
+        self.used += len(words)
+        return rows
+
+    def totals(self, texts: list[bytes]) -> np.ndarray:
+        out = np.zeros((len(texts), self.width))
+        for a, b in blocks(texts):
+            if b == a + 1 and len(texts[a]) >= _BLOCK:
+                for chunk in texts[a].split():
+                    out[a] += self.vector(chunk.decode("utf-8", "replace"))
+                continue
+            block = Block(texts[a:b], _SPACE)
+            if len(block.starts):
+                filled = np.flatnonzero(block.counts)
+                out[a + filled] = np.add.reduceat(self.scores[self.rows.of(block)], block.first_word[:-1][filled], axis=0)
+        return out
 
 
 def learn(docs: DataFrame, most_docs: int = MOST_DOCS, words: int = WORDS, pieces: int = GRAMS) -> Backoff | None:
@@ -160,17 +164,12 @@ def predict(docs: DataFrame, model: Backoff | None) -> DataFrame:
             _CHUNKS.clear()
             _CHUNKS[key] = Chunks(sent.value)
         chunks = _CHUNKS[key]
-        names, scores = [], []
-        for text in utf8(batch):
-            total = chunks.total(text.decode("utf-8", "replace"))
-            if total[-1] == 0:
-                names.append("und")
-                scores.append(0.0)
-                continue
-            best = int(total[:-1].argmax())
-            odds = np.exp(np.clip((total[:-1] - total[best]) / np.sqrt(total[-1]), -50, 0))
-            names.append(sent.value.languages[best])
-            scores.append(float(1 / odds.sum()))
+        total = chunks.totals(utf8(batch))
+        sums, n = total[:, :-1], total[:, -1]
+        best = sums.argmax(1)
+        odds = np.exp(np.clip((sums - sums[np.arange(len(sums)), best][:, None]) / np.sqrt(np.maximum(n, 1))[:, None], -50, 0))
+        scores = np.where(n > 0, 1 / odds.sum(1), 0.0)
+        names = [sent.value.languages[i] if k else "und" for i, k in zip(best.tolist(), n.tolist())]
         return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 
     return per_batch(rows, run, "doc_id long, lang_pred string, score double").select("doc_id", held.alias("held_out"), "lang_pred", "score")

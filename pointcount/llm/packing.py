@@ -24,8 +24,9 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import Generations, id_text, utf8
+from .common import _BLOCK, id_text, utf8
 from .tokens import SAFE_SPACE, vocabulary_path
+from .wordtable import ONLY_SPACES, Block, Pool, Rows, blocks
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
@@ -99,43 +100,66 @@ def ranked_twin(path: str):
     return tiktoken.Encoding("twin", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
-class UnitIds(Generations):
-    """unit of text that follows a space -> its ids as little-endian unsigned 32-bit bytes.
+class UnitIds:
+    """Ids of texts. Text between single spaces is a unit; units are looked up together in a bounded table.
 
-    Where the vocabulary also lies beside the file as ranks, short units are merged by the library for those, which
-    gives the same ids without building offsets; units with special strings go to the file's own library.
+    Where the vocabulary also lies beside the file as ranks, new units are merged by the library for those, which
+    gives the same ids without building offsets; units with special strings go to the file's own library. Texts with
+    runs of spaces, or with white space beside a space, are tokenised by units cut where that is safe.
     """
 
+    capacity = 1 << 20
+
     def __init__(self, path: str) -> None:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        super().__init__(400_000)
         self.tokenizer = Tokenizer.from_file(path)
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.ranked = ranked_twin(path)
+        self.pool = Pool(self.capacity)
+        self.rows = Rows(self.capacity, self._make, self.pool.clear)
 
-    def plain(self, text: str) -> bytes:
+    def plain(self, text: str) -> list[int]:
         if self.ranked is not None and not any(map(text.__contains__, self.special)):
-            return np.array(self.ranked.encode_ordinary(text), "<u4").tobytes()
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-
-    def make(self, key: str) -> bytes:
-        if not key or key[0].isspace() or key[-1].isspace():
-            raise KeyError(key)
-        return self.plain(" " + key)
-
-    def ids(self, text: str) -> bytes:
+            return self.ranked.encode_ordinary(text)
+        return self.tokenizer.encode(text, add_special_tokens=False).ids
+
+    def _make(self, words: list[bytes], leads: list[bool]) -> np.ndarray:
+        flat: list[int] = []
+        lengths = []
+        for word, lead in zip(words, leads):
+            text = word.decode("utf-8", "replace")
+            if (text[0].isspace() and not lead) or text[-1].isspace():
+                lengths.append(-1)
+                continue
+            ids = self.plain(text if lead else " " + text)
+            flat += ids
+            lengths.append(len(ids))
+        return self.pool.add([np.array(flat, np.uint32)], lengths)
+
+    def slow(self, text: bytes) -> np.ndarray:
         if not text:
-            return b""
-        first, *rest = text.split(" ")
-        try:
-            if not first or first[-1].isspace():
-                raise KeyError(first)
-            return self.plain(first) + b"".join(map(self.__getitem__, rest))
-        except KeyError:
-            first, *rest = SAFE_SPACE.split(text)
-            return self.plain(first) + b"".join(self.plain(" " + x) if x[0].isspace() or x[-1].isspace() else self[x] for x in rest)
+            return np.empty(0, np.uint32)
+        first, *rest = SAFE_SPACE.split(text.decode("utf-8", "replace"))
+        return np.array([i for unit in (first, *(" " + x for x in rest)) for i in self.plain(unit)], np.uint32)
+
+    def of(self, texts: list[bytes]) -> list[np.ndarray]:
+        out: list[np.ndarray] = []
+        for a, b in blocks(texts):
+            part = texts[a:b]
+            if len(part) == 1 and len(part[0]) >= _BLOCK:
+                out.append(self.slow(part[0]))
+                continue
+            block = Block(part, ONLY_SPACES)
+            rows = self.rows.of(block)
+            lengths = self.pool.length[rows].astype(np.int64)
+            safe = block.single.copy()
+            safe[block.text[lengths < 0]] = False
+            ids = self.pool.gather(rows)
+            ends = np.concatenate([[0], np.cumsum(np.maximum(lengths, 0))])[block.first_word]
+            out += [ids[x:y] if ok else self.slow(t) for x, y, ok, t in zip(ends[:-1].tolist(), ends[1:].tolist(), safe.tolist(), part)]
+        return out
 
 
 _IDS: dict[str, UnitIds] = {}
@@ -184,8 +208,11 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names)
 
         for batch in batches:
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), utf8(batch)):
-                tokens = ids.ids(text.decode("utf-8", "replace")) + end
+            texts, doc_ids = utf8(batch), batch.column("doc_id").to_pylist()
+            for at in range(len(texts)):
+                if at % 512 == 0:
+                    encoded = ids.of(texts[at : at + 512])
+                doc_id, tokens = doc_ids[at], encoded[at % 512].astype("<u4").tobytes() + end
                 total = len(tokens) // 4
                 whole = total // capacity * capacity
                 for start in range(0, whole, capacity):

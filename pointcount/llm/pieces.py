@@ -22,8 +22,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import Generations, id_text, per_batch, utf8
+from .common import _BLOCK, id_text, per_batch, utf8
 from .tokens import vocabulary_path
+from .wordtable import ONLY_SPACES, Block, Pool, Rows, blocks
 
 MODEL = "piece_bpe_32k.model"
 MARK = "▁"
@@ -124,51 +125,55 @@ class Lattice:
         return out
 
 
-class WordIds(Generations):
-    """marked word, without its first mark -> ids as little-endian unsigned 32-bit bytes; filled from sorted batches."""
+class WordIds:
+    """Ids of texts; words between single spaces are looked up together in a bounded table, new ones segmented in order."""
+
+    capacity = 1 << 20
 
     def __init__(self, lattice: Lattice) -> None:
-        super().__init__(300_000)
         self.lattice = lattice
+        self.pool = Pool(self.capacity)
+        self.rows = Rows(self.capacity, self._make, self.pool.clear)
 
-    def make(self, key: str) -> bytes:
-        raise KeyError(key)
-
-    def learn(self, words: list[str]) -> dict[str, bytes]:
+    def learn(self, words: list[str]) -> dict[str, list[int]]:
         """Ids of marked words; each is decoded again, so a text whose words are known is known to come back."""
-        out = {}
-        for word, parts in self.lattice.forward(words).items():
-            ids = self.lattice.to_ids(parts)
-            if decode(self.lattice, [self.lattice.ids[MARK], *ids]) != word.replace(MARK, " "):
-                raise ValueError(f"pieces do not give {word!r} back")
-            out[word] = np.array(ids, "<u4").tobytes()
+        out, lattice = {}, self.lattice
+        for word, parts in lattice.forward(words).items():
+            ids = lattice.to_ids(parts)
+            if len(ids) != len(parts) and decode(lattice, [lattice.ids[MARK], *ids]) != word.replace(MARK, " "):
+                raise ValueError(f"pieces do not give {word!r} back")  # without byte pieces, parts join to the word
+            out[word] = ids
         return out
 
-    def encode_batch(self, texts: list[str]) -> list[bytes]:
-        plain = [bool(t) and MARK not in t and "  " not in t and t[0] != " " and t[-1] != " " for t in texts]
-        units = [t.split(" ") if p else [] for t, p in zip(texts, plain)]
-        new = set().union(*units)
-        new = {w for w in new if w not in self and w not in self.old}
-        fresh = {w[1:]: ids for w, ids in self.learn(sorted(MARK + w for w in new)).items()}
-        for w, ids in fresh.items():
-            if len(w) <= self.longest:
-                if len(self) >= self.size:
-                    self.old = dict(self)
-                    self.clear()
-                self[w] = ids
-        out = []
-        for text, own, p in zip(texts, units, plain):
-            if not p:
-                odd = UNITS.findall(MARK + text.replace(" ", MARK)) if text else []
-                ids = self.learn(sorted(set(odd)))
-                out.append(b"".join(map(ids.__getitem__, odd)))
+    def _make(self, words: list[bytes], leads: list[bool]) -> np.ndarray:
+        marked = [MARK + w.decode("utf-8", "replace") for w in words]
+        known = self.learn(sorted({w for w in marked if MARK not in w[1:]}))
+        lengths = [len(known[w]) if w in known else -1 for w in marked]
+        return self.pool.add([np.array([i for w in marked if w in known for i in known[w]], np.uint32)], lengths)
+
+    def slow(self, text: bytes) -> np.ndarray:
+        """Any text: runs of marks stay with the word that follows them."""
+        if not text:
+            return np.empty(0, np.uint32)
+        units = UNITS.findall(MARK + text.decode("utf-8", "replace").replace(" ", MARK))
+        known = self.learn(sorted(set(units)))
+        return np.array([i for u in units for i in known[u]], np.uint32)
+
+    def of(self, texts: list[bytes]) -> list[np.ndarray]:
+        out: list[np.ndarray] = []
+        for a, b in blocks(texts):
+            part = texts[a:b]
+            if len(part) == 1 and len(part[0]) >= _BLOCK:
+                out.append(self.slow(part[0]))
                 continue
-            try:
-                out.append(b"".join(map(self.__getitem__, own)))
-            except KeyError:  # long words, or words of a generation that has just gone
-                lost = {w for w in own if w not in self and w not in fresh}
-                more = {w[1:]: ids for w, ids in self.learn(sorted(MARK + w for w in lost)).items()}
-                out.append(b"".join([self.get(w) or fresh.get(w) or more[w] for w in own]))
+            block = Block(part, ONLY_SPACES)
+            rows = self.rows.of(block)
+            lengths = self.pool.length[rows].astype(np.int64)
+            safe = block.single.copy()
+            safe[block.text[lengths < 0]] = False
+            ids = self.pool.gather(rows)
+            ends = np.concatenate([[0], np.cumsum(np.maximum(lengths, 0))])[block.first_word]
+            out += [ids[x:y] if ok else self.slow(t) for x, y, ok, t in zip(ends[:-1].tolist(), ends[1:].tolist(), safe.tolist(), part)]
         return out
 
 
@@ -206,14 +211,15 @@ def encode_documents(docs: DataFrame, path: str | None = None, kind: str = "bpe"
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         words = words_for(path, kind)
         columns = [[], [], [], []]
-        texts = [t.decode("utf-8", "replace") for t in utf8(batch)]
-        for at in range(0, len(texts), 256):
-            part = texts[at : at + 256]
-            for text, ids in zip(part, words.encode_batch(part)):
-                columns[0].append(len(ids) // 4)
-                columns[1].append(zlib.crc32(ids))
-                columns[2].append(MARK not in text)
-                columns[3].append(np.frombuffer(ids, "<u4").tolist() if with_ids else None)
+        texts = utf8(batch)
+        mark = MARK.encode()
+        for at in range(0, len(texts), 512):
+            part = texts[at : at + 512]
+            for text, ids in zip(part, words.of(part)):
+                columns[0].append(len(ids))
+                columns[1].append(zlib.crc32(ids.astype("<u4").tobytes()))
+                columns[2].append(mark not in text)
+                columns[3].append(ids.tolist() if with_ids else None)
         arrays = [batch.column("doc_id"), pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.bool_())]
         names = ["doc_id", "n_pieces", "ids_crc32", "round_trip"]
         if with_ids:

@@ -14,10 +14,12 @@ import heapq
 import json
 import re
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import Generations, id_text, per_batch, utf8
+from .common import _BLOCK, Generations, id_text, per_batch, utf8
+from .wordtable import ONLY_SPACES, Block, Rows, blocks
 
 DEFAULT_VOCABULARY = "byte_bpe_50k.json"
 #: A single space between two characters that are no white space always starts a pre-token.
@@ -48,10 +50,12 @@ class MergeCounter:
         vocab = spec["model"]["vocab"]
         alphabet = byte_alphabet()
         self.symbol = [vocab[alphabet[b]] for b in range(256)]
-        self.merges: dict[tuple[int, int], tuple[int, int]] = {}
+        self.ranks: dict[int, int] = {}  # pair of symbols -> rank
+        self.made: list[int] = []  # rank -> the symbol that the merge makes
         for rank, pair in enumerate(spec["model"]["merges"]):
             left, right = pair if isinstance(pair, list) else pair.split(" ")
-            self.merges[vocab[left], vocab[right]] = (rank, vocab[left + right])
+            self.ranks[vocab[left] << 20 | vocab[right]] = rank
+            self.made.append(vocab[left + right])
         self.special = [t["content"] for t in spec["added_tokens"]]
         self.split_special = re.compile("|".join(re.escape(s) for s in sorted(self.special, key=len, reverse=True)) or r"(?!)")
         # The byte-level pre-tokeniser's fixed pattern; white space is the Unicode property.
@@ -62,33 +66,34 @@ class MergeCounter:
         n = len(symbols)
         if n < 2:
             return n
-        merges = self.merges
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        heap = []
-        for i in range(n - 1):
-            found = merges.get((symbols[i], symbols[i + 1]))
-            if found:
-                heap.append((found[0], i, symbols[i], symbols[i + 1], found[1]))
+        ranks, made = self.ranks, self.made
+        # at[i]: rank of the pair that starts at place i, or -1; a heap entry is rank and place in one integer.
+        at = [ranks.get(a << 20 | b, -1) for a, b in zip(symbols, symbols[1:])]
+        at.append(-1)
+        heap = [r << 32 | i for i, r in enumerate(at) if r >= 0]
         heapq.heapify(heap)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
         done = 0
         while heap:
-            _, i, left, right, made = heapq.heappop(heap)
-            j = after[i]
-            if symbols[i] != left or j >= n or symbols[j] != right:
+            top = heapq.heappop(heap)
+            i, rank = top & 0xFFFFFFFF, top >> 32
+            if at[i] != rank:  # the pair has gone
                 continue
-            symbols[i], symbols[j] = made, -1
-            done += 1
+            j = after[i]
             k = after[i] = after[j]
+            new = symbols[i] = made[rank]
+            at[i] = at[j] = -1
+            done += 1
             if k < n:
                 before[k] = i
-                found = merges.get((made, symbols[k]))
-                if found:
-                    heapq.heappush(heap, (found[0], i, made, symbols[k], found[1]))
+                r = at[i] = ranks.get(new << 20 | symbols[k], -1)
+                if r >= 0:
+                    heapq.heappush(heap, r << 32 | i)
             h = before[i]
             if h >= 0:
-                found = merges.get((symbols[h], made))
-                if found:
-                    heapq.heappush(heap, (found[0], h, symbols[h], made, found[1]))
+                r = at[h] = ranks.get(symbols[h] << 20 | new, -1)
+                if r >= 0:
+                    heapq.heappush(heap, r << 32 | h)
         return n - done
 
 
@@ -101,37 +106,57 @@ class WordCounts(Generations):
         return self.counter.of_word(key.encode())
 
 
-class UnitCounts(Generations):
-    """unit of text that follows a space -> its number of tokens; refuses units with white space at an end."""
+class UnitCounts:
+    """Token counts of texts; text between single spaces is a unit, and units are looked up together in a bounded table."""
+
+    capacity = 1 << 20
 
     def __init__(self, counter: MergeCounter) -> None:
-        super().__init__(400_000)
         self.counter, self.words = counter, WordCounts(counter)
+        self.lengths, self.used = np.zeros(self.capacity, np.int64), 0
+        self.rows = Rows(self.capacity, self._make, self._restart)
+
+    def _restart(self) -> None:
+        self.used = 0
 
     def plain(self, text: str) -> int:
-        total, c = 0, self.counter
+        c, words = self.counter, self.words
+        if not any(map(text.__contains__, c.special)):
+            return sum(map(words.__getitem__, c.words.findall(text)))
         parts = c.split_special.split(text)
-        for part in parts:
-            for word in c.words.findall(part):
-                total += self.words[word]
-        return total + len(parts) - 1
-
-    def make(self, key: str) -> int:
-        if not key or key[0].isspace() or key[-1].isspace():
-            raise KeyError(key)
-        return self.plain(" " + key)
-
-    def count(self, text: str) -> int:
+        return sum(words[w] for part in parts for w in c.words.findall(part)) + len(parts) - 1
+
+    def _make(self, words: list[bytes], leads: list[bool]) -> np.ndarray:
+        found = []
+        for word, lead in zip(words, leads):
+            text = word.decode("utf-8", "replace")
+            unsafe = text[-1].isspace() or (text[0].isspace() and not lead)
+            found.append(-1 if unsafe else self.plain(text if lead else " " + text))
+        rows = np.arange(self.used, self.used + len(found))
+        self.lengths[rows] = found
+        self.used += len(found)
+        return rows
+
+    def slow(self, text: bytes) -> int:
         if not text:
             return 0
-        first, *rest = text.split(" ")
-        try:
-            if not first or first[-1].isspace():
-                raise KeyError(first)
-            return self.plain(first) + sum(map(self.__getitem__, rest))
-        except KeyError:
-            first, *rest = SAFE_SPACE.split(text)
-            return self.plain(first) + sum(self.plain(" " + x) if x[0].isspace() or x[-1].isspace() else self[x] for x in rest)
+        first, *rest = SAFE_SPACE.split(text.decode("utf-8", "replace"))
+        return self.plain(first) + sum(self.plain(" " + x) for x in rest)
+
+    def of(self, texts: list[bytes]) -> list[int]:
+        out: list[int] = []
+        for a, b in blocks(texts):
+            part = texts[a:b]
+            if len(part) == 1 and len(part[0]) >= _BLOCK:
+                out.append(self.slow(part[0]))
+                continue
+            block = Block(part, ONLY_SPACES)
+            lengths = self.lengths[self.rows.of(block)]
+            safe = block.single.copy()
+            safe[block.text[lengths < 0]] = False
+            sums = np.concatenate([[0], np.cumsum(lengths)])[block.first_word]
+            out += [n if ok else self.slow(t) for n, ok, t in zip((sums[1:] - sums[:-1]).tolist(), safe.tolist(), part)]
+        return out
 
 
 _COUNTERS: dict[str, UnitCounts] = {}
@@ -150,7 +175,7 @@ def token_counts(docs: DataFrame, path: str | None = None, limit: int = 512) ->
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = utf8(batch)
         counter = counter_for(path)
-        counts = [counter.count(t.decode("utf-8", "replace")) for t in texts]
+        counts = counter.of(texts)
         return pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "n_bytes": pa.array([len(t) for t in texts], pa.int64()), "n_tokens": pa.array(counts, pa.int64()), "over_limit": pa.array([c > limit for c in counts], pa.bool_())})
 
     return per_batch(id_text(docs), run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
