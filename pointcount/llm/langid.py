@@ -103,7 +103,8 @@ class Chunks:
             block = Block(texts[a:b], _SPACE)
             if len(block.starts):
                 filled = np.flatnonzero(block.counts)
-                out[a + filled] = np.add.reduceat(self.scores[self.rows.of(block)], block.first_word[:-1][filled], axis=0)
+                rows = self.rows.of(block)  # may grow the scores
+                out[a + filled] = np.add.reduceat(self.scores[rows], block.first_word[:-1][filled], axis=0)
         return out
 
 
