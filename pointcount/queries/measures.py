@@ -1 +1,176 @@
+"""Accuracy and cost measures, and association scores, on exact and additive estimates."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from ..functions import association as A
+from ..operators import measure as M
+from ..operators.algebra import build
+from ..operators.estimate import estimate
+from ..operators.exact import builtin_sketch_shape, exact_counts
+from ..operators.sketch import space_bytes
+from ..operators.streams import chunk
+from ..sources.io import read_table
+from ..spec import SketchSpec
+from . import text
+from .sketches import additive_spec, with_truth
+from .streams import STOPPED, kept_tokens, pair_stream, part_stream
+
 CATALOG: dict = {}
+
+
+def part_est(s, d, name):
+    return with_truth(s, d, additive_spec(name))
+
+
+def part_sql(name: str, select: str) -> str:
+    spec = additive_spec(name)
+    return f"WITH {text.PART}, {text.grid(spec)}, {text.estimates(spec)}, r AS (SELECT item, true_n, round(est, 6) AS est FROM est) {select}"
+
+
+ERR = "(est - true_n) / CAST(true_n AS DOUBLE)"
+for name in ("row_min", "flat_min", "row_denoised", "row_signed"):
+    CATALOG[f"measure_mre_{name}"] = (
+        lambda s, d, name=name: M.mre(part_est(s, d, name)).select("true_n", "n_items", F.round("mre", 6).alias("mre")),
+        part_sql(name, f"SELECT true_n, count(*) AS n_items, round(avg(abs({ERR})), 6) AS mre FROM r GROUP BY true_n"),
+    )
+for name in ("row_denoised", "row_signed"):
+    CATALOG[f"measure_split_{name}"] = (
+        lambda s, d, name=name: M.mre_split(part_est(s, d, name)).select("true_n", "n_items", F.round("oe", 6).alias("oe"), F.round("ue", 6).alias("ue")),
+        part_sql(name, f"SELECT true_n, count(*) AS n_items, round(avg(greatest({ERR}, 0)), 6) AS oe, round(avg(least({ERR}, 0)), 6) AS ue FROM r GROUP BY true_n"),
+    )
+CATALOG["measure_split_signed_denominator"] = (
+    lambda s, d: M.mre_split(part_est(s, d, "row_signed"), "signed").select("true_n", "n_items", F.round("oe", 6).alias("oe"), F.round("ue", 6).alias("ue")),
+    part_sql("row_signed", f"SELECT true_n, count(*) AS n_items, round(coalesce(avg({ERR}) FILTER (WHERE {ERR} > 0), 0), 6) AS oe, round(coalesce(avg({ERR}) FILTER (WHERE {ERR} < 0), 0), 6) AS ue FROM r GROUP BY true_n"),
+)
+CATALOG["measure_bands"] = (
+    lambda s, d: M.by_band(part_est(s, d, "row_min")).select("band", "n_items", F.round("mre", 6).alias("mre")),
+    part_sql("row_min", f"SELECT CASE WHEN true_n < 10 THEN 'low' WHEN true_n < 1000 THEN 'mid' ELSE 'high' END AS band, count(*) AS n_items, round(avg(abs({ERR})), 6) AS mre FROM r GROUP BY 1"),
+)
+CHUNKED = "stream AS (SELECT CAST(l_partkey AS VARCHAR) AS item, 1::BIGINT AS c, (l_orderkey % 10)::INTEGER AS shard FROM lineitem)"
+
+
+def chunked_parts(s, d):
+    rows = read_table(s, d, "lineitem").select(F.col("l_partkey").cast("string").alias("item"), F.lit(1).cast("bigint").alias("c"), F.pmod("l_orderkey", F.lit(10)).cast("int").alias("shard"))
+    return rows
+
+
+def chunk_errors(s, d, spec):
+    stream = chunked_parts(s, d)
+    exact = stream.groupBy("shard", "item").agg(F.sum("c").alias("true_n"))
+    est = exact.join(estimate(build(stream, spec), exact), ["shard", "item"])
+    return M.mre(est, ["shard"])
+
+
+_chunk_spec = SketchSpec("row_min", 200)
+CATALOG["measure_chunk_mean"] = (
+    lambda s, d: M.mean_over_chunks(chunk_errors(s, d, _chunk_spec), ["mre"]).select("true_n", "n_chunks", F.round("mre", 6).alias("mre")),
+    f"WITH {CHUNKED}, {text.grid(_chunk_spec, 'shard, ')}, {text.estimates(_chunk_spec, 'shard, ')}, m AS (SELECT shard, true_n, avg(abs({ERR})) AS mre FROM est GROUP BY ALL) SELECT true_n, count(*) AS n_chunks, round(avg(mre), 6) AS mre FROM m GROUP BY true_n",
+)
+CATALOG["measure_reduction"] = (
+    lambda s, d: M.reduction(M.mre(part_est(s, d, "row_min")), M.mre(part_est(s, d, "row_denoised"))).select("true_n", F.round("factor", 6).alias("factor")),
+    f"WITH a AS ({part_sql('row_min', f'SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n')}), b AS ({part_sql('row_denoised', f'SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n')}) SELECT true_n, round(a.mre / b.mre, 6) AS factor FROM a JOIN b USING (true_n) WHERE b.mre > 0",
+)
+KS = [10, 100, 250, 500, 750, 1000]
+
+
+def ranked(df, score, k=1000):
+    return df.orderBy(F.desc(score), "item").limit(k)
+
+
+def top_recall(s, d):
+    from pyspark.sql import Window
+
+    est = part_est(s, d, "row_min")
+    rank = lambda c: ranked(est, c).withColumn("rk", F.row_number().over(Window.orderBy(F.desc(c), "item"))).select("item", "rk")
+    return M.topk_recall(rank("true_n"), rank("est"), KS)
+
+
+CATALOG["measure_topk_recall"] = (
+    top_recall,
+    part_sql("row_min", f", x AS (SELECT item, row_number() OVER (ORDER BY true_n DESC, item) AS a, row_number() OVER (ORDER BY est DESC, item) AS b FROM r) SELECT k::INTEGER AS k, (SELECT count(*) FROM x WHERE a <= k AND b <= k) / k::DOUBLE AS recall FROM (SELECT unnest({KS}) AS k)"),
+)
+CATALOG["measure_accuracy"] = (
+    lambda s, d: M.accuracy(part_est(s, d, "row_min").withColumn("correct", F.col("est") == F.col("true_n"))).select("n", F.round("accuracy", 6).alias("accuracy")),
+    part_sql("row_min", "SELECT count(*) AS n, round(100 * avg((est = true_n)::INTEGER), 6) AS accuracy FROM r"),
+)
+CATALOG["measure_spearman"] = (
+    lambda s, d: M.spearman(part_est(s, d, "row_signed"), "true_n", "est").select("n", F.round("rho", 6).alias("rho")),
+    part_sql("row_signed", ", k AS (SELECT rank() OVER (ORDER BY true_n) + (count(*) OVER (PARTITION BY true_n) - 1) / 2.0::DOUBLE AS a, rank() OVER (ORDER BY est) + (count(*) OVER (PARTITION BY est) - 1) / 2.0::DOUBLE AS b FROM r) SELECT count(*) AS n, round(corr(a, b), 6) AS rho FROM k"),
+)
+BOUNDS = [0.36787944117144233, 0.7357588823428847, 0.9196986029286058, 0.9810118431238462, 0.9963401531726563, 0.9994058151824183]
+CATALOG["measure_bootstrap"] = (
+    lambda s, d: M.bootstrap(part_est(s, d, "row_min").withColumns({"a": (F.col("est") == F.col("true_n")).cast("int"), "b": (F.abs(F.col("est") - F.col("true_n")) <= 12).cast("int")}), "a", "b", 200, key="item").select(F.round("observed", 6).alias("observed"), F.round("p", 6).alias("p")),
+    part_sql("row_min", f", g AS (SELECT item, (est = true_n)::INTEGER - (abs(est - true_n) <= 12)::INTEGER AS gap FROM r), u AS (SELECT rep, gap, ('0x' || substr(md5(item || ':' || rep || ':1'), 1, 8))::BIGINT / 4294967296.0::DOUBLE AS u FROM g, (SELECT unnest(range(200)) AS rep)), w AS (SELECT rep, gap, {' + '.join(f'(u >= {b}::DOUBLE)::INTEGER' for b in BOUNDS)} AS wt FROM u), z AS (SELECT rep, sum(gap * wt) / greatest(sum(wt), 1)::DOUBLE AS diff FROM w GROUP BY rep) SELECT round((SELECT avg(gap) FROM g), 6) AS observed, round(least(1.0, 2 * least((SELECT avg((diff <= 0)::INTEGER) FROM z), (SELECT avg((diff >= 0)::INTEGER) FROM z))), 6) AS p"),
+)
+CATALOG["measure_cumulative"] = (
+    lambda s, d: M.cumulative(exact_counts(pair_stream(s, d, 3))).select("n1", "pairs", F.round("share", 6).alias("share")),
+    f"WITH {text.TOKENS}, {text.pairs(3)}, n AS (SELECT item, count(*) + 1 AS n1 FROM stream GROUP BY item), p AS (SELECT n1, count(*) AS pairs FROM n GROUP BY n1) SELECT n1, pairs, round(sum(pairs) OVER (ORDER BY n1) / (SELECT sum(pairs) FROM p)::DOUBLE, 6) AS share FROM p",
+)
+CATALOG["measure_profile"] = (
+    lambda s, d: M.stream_profile(pair_stream(s, d, 7)),
+    f"WITH {text.TOKENS}, {text.pairs(7)} SELECT sum(c)::BIGINT AS tokens, count(DISTINCT item) AS types FROM stream",
+)
+CATALOG["measure_space"] = (
+    lambda s, d: M.exact_bytes(exact_counts(pair_stream(s, d, 7))).select("bytes", F.lit(space_bytes(SketchSpec("row_min", 45_866))).cast("bigint").alias("sketch_bytes")),
+    f"WITH {text.TOKENS}, {text.pairs(7)} SELECT sum(strlen(item) + 8)::BIGINT AS bytes, {45_866 * 3 * 4}::BIGINT AS sketch_bytes FROM (SELECT DISTINCT item FROM stream)",
+)
+CATALOG["measure_bound_violations"] = (
+    lambda s, d: M.bound_violations(part_est(s, d, "row_signed"), 2 / 500).select(*[F.round(c, 6).alias(c) for c in ("over_n", "over_l2", "below")]),
+    part_sql("row_signed", f", t AS (SELECT sum(true_n) AS n, sqrt(sum(true_n::DOUBLE * true_n)) AS l2 FROM r) SELECT round(avg((est - true_n > {2 / 500} * n)::INTEGER), 6) AS over_n, round(avg((abs(est - true_n) > {2 / 500} * l2)::INTEGER), 6) AS over_l2, round(avg((est - true_n < 0)::INTEGER), 6) AS below FROM r, t"),
+)
+CATALOG["measure_builtin_sketch"] = (
+    lambda s, d: s.createDataFrame([builtin_sketch_shape(part_stream(s, d), 2 / 500, 0.875, 1)], "version int, total long, depth int, width int").select("total", "depth", "width"),
+    "SELECT count(*) AS total, 3::INTEGER AS depth, 500::INTEGER AS width FROM lineitem",
+)
+CATALOG["measure_chunk_profile"] = (
+    lambda s, d: chunk(pair_stream(s, d, 3)).groupBy("chunk").agg(F.count(F.lit(1)).alias("tokens"), F.countDistinct("item").alias("types")).agg(F.round(F.avg("tokens"), 6).alias("tokens"), F.round(F.avg("types"), 6).alias("types")),
+    f"WITH {text.TOKENS}, {text.pairs(3)}, k AS (SELECT doc_id % 10 AS chunk, count(*) AS tokens, count(DISTINCT item) AS types FROM stream GROUP BY 1) SELECT round(avg(tokens), 6) AS tokens, round(avg(types), 6) AS types FROM k",
+)
+
+
+def pair_counts(s, d, size=7):
+    from ..operators.streams import window_pairs
+
+    return window_pairs(kept_tokens(s, d), size).groupBy("w1", "w2").agg(F.sum("c").alias("n_xy"))
+
+
+MARGINS = f"""WITH {STOPPED}, {text.pairs(7, False, 'kept')}, counts AS (SELECT w1, w2, sum(c)::BIGINT AS n_xy FROM pairs GROUP BY ALL),
+ends AS (SELECT w1 AS word, n_xy FROM counts UNION ALL SELECT w2, n_xy FROM counts), margin AS (SELECT word, sum(n_xy)::BIGINT AS m FROM ends GROUP BY word),
+scored AS (SELECT c.*, x.m AS n_x, y.m AS n_y, (SELECT sum(n_xy)::BIGINT FROM counts) AS n FROM counts c JOIN margin x ON x.word = w1 JOIN margin y ON y.word = w2)"""
+PMI = "ln(n_xy::DOUBLE * n / (n_x::DOUBLE * n_y))"
+
+
+def _llr_sql() -> str:
+    both = "greatest(0.0::DOUBLE, least(n_xy::DOUBLE, n_x::DOUBLE, n_y::DOUBLE))"
+    x, y, t = "n_x::DOUBLE", "n_y::DOUBLE", "n::DOUBLE"
+    cells = [(both, f"({x} * {y})"), (f"({x} - {both})", f"({x} * ({t} - {y}))"), (f"({y} - {both})", f"(({t} - {x}) * {y})"), (f"({t} - {x} - {y} + {both})", f"(({t} - {x}) * ({t} - {y}))")]
+    return "2 * (" + " + ".join(f"CASE WHEN {o} > 0 THEN {o} * ln({o} * {t} / {e}) ELSE 0 END" for o, e in cells) + ")"
+
+
+LLR = _llr_sql()
+COUNTS = [F.col(c) for c in ("n_xy", "n_x", "n_y", "n")]
+CATALOG["assoc_pmi"] = (
+    lambda s, d: A.pair_margins(pair_counts(s, d)).select("w1", "w2", F.round(A.pmi(*COUNTS), 6).alias("pmi")),
+    f"{MARGINS} SELECT w1, w2, round({PMI}, 6) AS pmi FROM scored",
+)
+CATALOG["assoc_llr"] = (
+    lambda s, d: A.pair_margins(pair_counts(s, d)).select("w1", "w2", F.round(A.llr(*COUNTS), 5).alias("llr")),
+    f"{MARGINS} SELECT w1, w2, round({LLR}, 5) AS llr FROM scored",
+)
+CATALOG["assoc_rank_pairs"] = (
+    lambda s, d: A.rank_pairs(A.pair_margins(pair_counts(s, d)).withColumn("llr", F.round(A.llr(*COUNTS), 5)), "llr", 500, ["w1", "w2"]).select("w1", "w2", "llr", "rk"),
+    f"{MARGINS} SELECT w1, w2, round({LLR}, 5) AS llr, row_number() OVER (ORDER BY round({LLR}, 5) DESC, w1, w2)::INTEGER AS rk FROM scored ORDER BY llr DESC, w1, w2 LIMIT 500",
+)
+CATALOG["assoc_cosine_dense"] = (
+    lambda s, d: _dense(s, d),
+    "WITH c AS (SELECT label, avg(CASE WHEN len(embedding) = 64 THEN embedding[1]::DOUBLE END) AS z FROM embeddings GROUP BY label), f AS (SELECT vec_id, embedding FROM embeddings WHERE vec_id % 100 = 0) SELECT e.vec_id, f.vec_id AS query_id, round(list_dot_product(e.embedding::DOUBLE[], f.embedding::DOUBLE[]) / sqrt(list_dot_product(e.embedding::DOUBLE[], e.embedding::DOUBLE[]) * list_dot_product(f.embedding::DOUBLE[], f.embedding::DOUBLE[])), 6) AS cosine FROM embeddings e, f",
+)
+
+
+def _dense(s, d):
+    """Dense cosine of the stated query vectors (ids divisible by 100) with all rows, the query block broadcast."""
+    e = read_table(s, d, "embeddings")
+    block = e.where("vec_id % 100 = 0").select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("q"))
+    return e.crossJoin(F.broadcast(block)).select("vec_id", "query_id", F.round(A.cosine_dense(F.col("embedding"), F.col("q")), 6).alias("cosine"))

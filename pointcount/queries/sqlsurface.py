@@ -1 +1,55 @@
+"""The SQL surface: functions and table functions registered for use in SQL text."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from ..sources.io import read_table
+from ..spec import SketchSpec
+from ..sqlapi import register, sketch_header_row
+from . import text
+from .measures import LLR, MARGINS, PMI, pair_counts
+from ..functions.association import pair_margins
+
 CATALOG: dict = {}
+_spec = SketchSpec("row_signed", 200, 3, 1)
+
+
+def cells_in_sql(s, d):
+    register(s)
+    read_table(s, d, "part").createOrReplaceTempView("pc_part")
+    return s.sql("SELECT item, inline(at) FROM (SELECT item, sketch_cells(item, 200, 3) AS at FROM (SELECT CAST(p_partkey AS STRING) AS item FROM pc_part))")
+
+
+CATALOG["sql_sketch_cells"] = (cells_in_sql, f"WITH p AS (SELECT CAST(p_partkey AS VARCHAR) AS item FROM part), h AS (SELECT item, {text.limbs()} FROM p) SELECT item, row::INTEGER AS row, col, sign::INTEGER AS sign FROM ({text.cells(_spec, 'h', 'item')})")
+
+
+def build_in_sql(s, d):
+    register(s)
+    read_table(s, d, "events").createOrReplaceTempView("pc_events")
+    return s.sql("SELECT row, col, val FROM build_sketch(TABLE(SELECT 0 AS shard, event_id AS seq, concat_ws(':', user_id, event_type) AS item, 1L AS c FROM pc_events) PARTITION BY shard ORDER BY seq)")
+
+
+_cu = SketchSpec("row_min_cu", 64, 3, 1)
+CATALOG["sql_build_sketch"] = (build_in_sql, f"WITH RECURSIVE {text.EVENT}, {text.folded(_cu, 'stream', 'event_id')} SELECT row::INTEGER AS row, col, val FROM grid")
+
+
+def scores_in_sql(s, d):
+    register(s)
+    pair_margins(pair_counts(s, d, 3)).createOrReplaceTempView("pc_scored")
+    return s.sql("SELECT w1, w2, round(pmi(n_xy, n_x, n_y, n), 6) AS pmi, round(llr(n_xy, n_x, n_y, n), 5) AS llr FROM pc_scored")
+
+
+CATALOG["sql_scores"] = (scores_in_sql, MARGINS.replace("i + 7 - 1", "i + 3 - 1") + f" SELECT w1, w2, round({PMI}, 6) AS pmi, round({LLR}, 5) AS llr FROM scored")
+
+
+def small_groups(s, d):
+    """Conservative estimates of small groups by a grouped aggregate over arrays in Python."""
+    from ..sqlapi import cu_estimate
+
+    e = read_table(s, d, "events").select("user_id", "event_type")
+    return e.groupBy("user_id").agg(cu_estimate(F.col("event_type")).alias("est"))
+
+
+CATALOG["sql_grouped_estimate"] = (small_groups, "SELECT user_id, max(n)::BIGINT AS est FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) GROUP BY user_id")
+CATALOG["sql_header"] = (lambda s, d: sketch_header_row(s, d), "SELECT 'parts' AS sketch_id, 'row_min' AS method, 500 AS w, 3 AS d, count(*) AS n_tokens FROM lineitem")
