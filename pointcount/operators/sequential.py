@@ -13,6 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -74,13 +75,22 @@ class Grid:
         return pa.RecordBatch.from_arrays([pa.array(np.full(len(row), shard), pa.int32()), pa.array(row, pa.int32()), pa.array(col, pa.int64()), pa.array(np.append(v[at], self.tokens), pa.int64()), pa.array(np.append(np.zeros(len(at), np.int64), self.updates), pa.int64())], ["shard", "row", "col", "val", "updates"])
 
 
+def rows_of(lists: pa.ListArray) -> list[list[int]]:
+    """Rows of a list column as Python lists; by one array where all have the same length."""
+    flat, n = lists.flatten(), len(lists)
+    d = len(lists[0]) if n else 0
+    if d and len(flat) == n * d and (pa.compute.list_value_length(lists).to_numpy(zero_copy_only=False) == d).all():
+        return flat.to_numpy(zero_copy_only=False).reshape(n, d).tolist()
+    return lists.to_pylist()
+
+
 def fold(spec: SketchSpec, start: dict[int, list[tuple[int, int]]] | None = None):
     """Kernel over batches sorted by (shard, sequence): shard, cells array, signs array, c."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         grid, held = None, None
         for batch in batches:
-            for shard, cells, signs, c in zip(*(batch.column(k).to_pylist() for k in ("shard", "at", "signs", "c"))):
+            for shard, cells, signs, c in zip(batch.column("shard").to_pylist(), rows_of(batch.column("at")), rows_of(batch.column("signs")), batch.column("c").to_pylist()):
                 if shard != held:
                     if grid is not None:
                         yield grid.batch(held)

@@ -1 +1,182 @@
+"""The experiment workloads as queries; twins in SQL for exact counts and for the additive min sketch."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from ..operators.streams import STOP_WORDS
+from ..plans import tasks as P
+from ..sources.io import read_table
+from ..spec import METHODS, SketchSpec
+from . import text
+from .measures import LLR, PMI
+from .streams import STOPPED
+
 CATALOG: dict = {}
+
+
+def docs(s, d):
+    return read_table(s, d, "documents").select("doc_id", "text", "lang")
+
+
+def labels(s, d):
+    return read_table(s, d, "labels")
+
+
+ERR = "(est - true_n) / CAST(true_n AS DOUBLE)"
+CHUNKED = f"{text.TOKENS}, {text.pairs(7)}".replace("w1 || chr(1) || w2 AS item FROM pairs", "w1 || chr(1) || w2 AS item, (doc_id % 10)::INTEGER AS shard FROM pairs")
+
+
+def intrinsic_sql(method: str, w: int) -> str:
+    spec = SketchSpec(method, w)
+    return f"""WITH {CHUNKED}, {text.grid(spec, 'shard, ')}, {text.estimates(spec, 'shard, ')},
+m AS (SELECT shard, true_n, count(*) AS n, avg(abs({ERR})) AS mre, avg(greatest({ERR}, 0)) AS oe, avg(least({ERR}, 0)) AS ue FROM est GROUP BY ALL)
+SELECT '{method}' AS method, true_n, count(*) AS n_chunks, sum(n)::BIGINT AS n_items, round(avg(mre), 6) AS mre, round(avg(oe), 6) AS oe, round(avg(ue), 6) AS ue FROM m GROUP BY true_n"""
+
+
+for method in METHODS:
+    spec = SketchSpec(method, 4586)
+    CATALOG[f"task_intrinsic_{method}"] = (lambda s, d, method=method: P.intrinsic(docs(s, d), [method]), intrinsic_sql(method, 4586) if spec.additive else None)
+CATALOG["task_intrinsic_row_signed_cu_bounded"] = (lambda s, d: P.intrinsic(docs(s, d), ["row_signed_cu"], signed_rule="bounded"), None)
+
+RANK_KS = [100, 250, 500, 750, 1000, 1500, 2000]
+for score, sql_score in (("pmi", PMI), ("llr", LLR)):
+    for method in ("row_min", "row_min_cu", "row_signed_cu", "row_denoised_cu", "decay_linear_cu", "decay_sqrt_cu"):
+        spec = SketchSpec(method, 45_866)
+        approx = sql_score.replace("n_xy", "est")
+        sql = f"""WITH {STOPPED}, {text.pairs(7, False, 'kept')}, {text.grid(spec)}, {text.estimates(spec)},
+ends AS (SELECT w1 AS word FROM pairs UNION ALL SELECT w2 FROM pairs), margin AS (SELECT word, count(*) AS m FROM ends GROUP BY word),
+keyed AS (SELECT DISTINCT item, w1, w2 FROM stream),
+b AS (SELECT item, est, true_n AS n_xy, x.m AS n_x, y.m AS n_y, (SELECT count(*) FROM pairs) AS n FROM est JOIN keyed USING (item) JOIN margin x ON x.word = w1 JOIN margin y ON y.word = w2),
+z AS (SELECT item, row_number() OVER (ORDER BY round({sql_score}, 6) DESC, item) AS r1, row_number() OVER (ORDER BY round({approx}, 6) DESC, item) AS r2 FROM b)
+SELECT k::INTEGER AS k, round((SELECT count(*) FROM z WHERE r1 <= k AND r2 <= k) / k::DOUBLE, 6) AS recall FROM (SELECT unnest({RANK_KS}) AS k)"""
+        CATALOG[f"task_recall_{score}_{method}"] = (
+            lambda s, d, spec=spec, score=score: P.ranking_recall(docs(s, d), spec, score, RANK_KS),
+            sql if spec.additive else None,
+        )
+
+EN = STOP_WORDS["en"]
+
+
+def kept_sql(name: str, where: str) -> str:
+    return f"{name} AS (SELECT doc_id, sid, list_filter(tokens, lambda t: NOT list_contains({EN!r}, t)) AS tokens FROM toks WHERE lang = 'en' AND {where})"
+
+
+def pseudo_sql(strategy: str, spec: SketchSpec | None) -> str:
+    near = "near AS (SELECT md5(doc_id || ':' || sid || ':' || (i - 1)) AS inst_id, tokens[i] AS anchor, tokens[i + 1] AS truth FROM (SELECT doc_id, sid, tokens, unnest(range(1, len(tokens))) AS i FROM held) WHERE tokens[i] <> tokens[i + 1])"
+    vocab = f"top AS (SELECT word, count(*) AS n FROM (SELECT unnest(tokens) AS word FROM train) GROUP BY word ORDER BY n DESC, word LIMIT {P.VOCABULARY}), ranked AS (SELECT *, row_number() OVER (ORDER BY n DESC, word) - 1 AS r, length(bin(n)) AS band, count(*) OVER () AS total FROM top), vocab AS (SELECT *, row_number() OVER (PARTITION BY band ORDER BY r) - 1 AS at, count(*) OVER (PARTITION BY band) AS band_size FROM ranked)"
+    h = "('0x' || substr(inst_id, 1, 8))::BIGINT"
+    pick = {
+        "random": f"SELECT inst_id, anchor, truth, v.word AS confounder FROM near JOIN vocab v ON v.r = {h} % v.total",
+        "buckets": f"SELECT inst_id, anchor, truth, v.word AS confounder FROM near JOIN vocab t ON t.word = truth JOIN vocab v ON v.band = t.band AND v.at = {h} % t.band_size",
+        "neighbor": "SELECT inst_id, anchor, truth, v.word AS confounder FROM near JOIN vocab t ON t.word = truth JOIN vocab v ON v.r = CASE WHEN t.r + 1 < t.total THEN t.r + 1 ELSE t.r - 1 END",
+    }[strategy]
+    inst = f"inst AS (SELECT inst_id, least(anchor, truth) || chr(1) || greatest(anchor, truth) AS item_t, least(anchor, confounder) || chr(1) || greatest(anchor, confounder) AS item_c FROM ({pick}) WHERE confounder <> truth ORDER BY inst_id LIMIT {P.INSTANCES})"
+    head = f"WITH {text.TOKENS}, {kept_sql('held', 'doc_id % 10 = 0')}, {kept_sql('train', 'doc_id % 10 <> 0')}, {near}, {vocab}, {inst}, {text.pairs(3, False, 'train')}, probes AS (SELECT item_t AS item FROM inst UNION SELECT item_c FROM inst)"
+    if spec is None:
+        est = "est AS (SELECT item, count(c)::DOUBLE AS est FROM probes LEFT JOIN stream USING (item) GROUP BY item)"
+    else:
+        est = f"{text.grid(spec)}, ph AS (SELECT item, {text.limbs()} FROM probes), {text.estimates(spec, probes='ph', kept='item')}"
+    return f"{head}, {est} SELECT count(*) AS n, round(100 * avg(CASE WHEN t.est > c.est THEN 1.0::DOUBLE WHEN t.est = c.est THEN 0.5 ELSE 0 END), 6) AS accuracy FROM inst JOIN est t ON t.item = item_t JOIN est c ON c.item = item_c"
+
+
+PSEUDO_W = 20_000
+for strategy in ("random", "buckets", "neighbor"):
+    for method in (None, "row_min", "row_min_cu", "row_denoised_cu", "decay_linear_cu"):
+        spec = SketchSpec(method, PSEUDO_W) if method else None
+        CATALOG[f"task_pseudoword_{strategy}_{method or 'exact'}"] = (
+            lambda s, d, strategy=strategy, spec=spec: P.pseudoword(docs(s, d), spec, strategy),
+            pseudo_sql(strategy, spec) if spec is None or spec.additive else None,
+        )
+
+
+def size_sweep(s, d):
+    """Accuracy of the min sketches against counters, next to the exact choice."""
+    out = None
+    for w in (2_000, 4_000, 8_000, 20_000, 40_000):
+        for method in ("row_min", "row_min_cu"):
+            row = P.pseudoword(docs(s, d), SketchSpec(method, w), "random").select(F.lit(method).alias("method"), F.lit(3 * w).alias("counters"), "n", "accuracy")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+CATALOG["task_size_sweep"] = (size_sweep, None)
+CATALOG["task_pseudoword_bootstrap"] = (lambda s, d: bootstrap_choices(s, d), None)
+
+
+def bootstrap_choices(s, d):
+    """Whether the conservative min sketch's choices differ from the exact ones beyond chance."""
+    from ..operators.measure import bootstrap
+
+    a = P.choices(docs(s, d), None, "random").select("inst_id", F.col("correct").alias("a"))
+    b = P.choices(docs(s, d), SketchSpec("row_min_cu", PSEUDO_W), "random").select("inst_id", F.col("correct").alias("b"))
+    return bootstrap(a.join(b, "inst_id"), "a", "b").select(F.round("observed", 6).alias("observed"), F.round("p", 6).alias("p"))
+
+
+CATALOG["task_pair_frequencies"] = (
+    lambda s, d: P.M.cumulative(P.choices(docs(s, d), None, "random").select(F.col("est_t").cast("bigint").alias("true_n"))).select("n1", "pairs", F.round("share", 6).alias("share")),
+    None,
+)
+
+
+def polarity_sql(spec: SketchSpec | None, half: bool) -> str:
+    only = "doc_id % 2 = 0" if half else "true"
+    words = f"each AS (SELECT k.doc_id, toxic, unnest(tokens) AS word FROM kept k JOIN labels USING (doc_id)), per AS (SELECT word, doc_id, count(*) AS n, max(toxic) AS toxic FROM each GROUP BY ALL), words AS (SELECT word, sum(n)::BIGINT AS n, count(*) AS docs, sum(toxic)::BIGINT AS toxic_docs FROM per GROUP BY word)"
+    seeds = f"seeds AS (SELECT word, 1 AS polarity FROM (SELECT word FROM words WHERE toxic_docs = 0 ORDER BY docs DESC, n DESC, word LIMIT {P.SEEDS_A_SIDE}) UNION ALL SELECT unnest({P.NEGATIVE!r}), -1)"
+    tests = f"rate AS (SELECT avg(toxic::DOUBLE) AS rate FROM documents JOIN labels USING (doc_id) WHERE lang = 'en' AND {only}), tests AS (SELECT word, CASE WHEN toxic_docs = 0 THEN 1 WHEN toxic_docs > 2 * rate * docs THEN -1 END AS gold FROM words, rate WHERE n >= 5 AND word NOT IN (SELECT word FROM seeds))"
+    head = f"WITH {text.TOKENS}, {kept_sql('kept', only)}, {words}, {seeds}, {tests}, {text.pairs(7, False, 'kept')}, asked AS (SELECT t.word, gold, s.word AS seed, polarity, least(t.word, s.word) || chr(1) || greatest(t.word, s.word) AS item FROM tests t, seeds s WHERE gold IS NOT NULL), probes AS (SELECT DISTINCT item FROM asked)"
+    if spec is None:
+        est = "est AS (SELECT item, count(c)::DOUBLE AS est FROM probes LEFT JOIN stream USING (item) GROUP BY item)"
+    else:
+        est = f"{text.grid(spec)}, ph AS (SELECT item, {text.limbs()} FROM probes), {text.estimates(spec, probes='ph', kept='item')}"
+    uni = "uni AS (SELECT word, count(*) AS n FROM (SELECT unnest(tokens) AS word FROM kept) GROUP BY word), tot AS (SELECT sum(n)::BIGINT AS total FROM uni)"
+    score = "scored AS (SELECT a.word, gold, polarity, CASE WHEN est > 0 THEN ln(est * total / (u.n::DOUBLE * v.n)) END AS pmi FROM asked a JOIN est USING (item) JOIN uni u ON u.word = a.word JOIN uni v ON v.word = a.seed, tot)"
+    per_word = "so AS (SELECT word, gold, round(coalesce(sum(pmi * polarity), 0), 6) AS so, count(pmi) AS n_evidence FROM scored GROUP BY ALL)"
+    return f"{head}, {est}, {uni}, {score}, {per_word} SELECT count(*) AS n, round(100 * avg(((CASE WHEN so >= 0 THEN 1 ELSE -1 END) = gold)::INTEGER), 6) AS accuracy, count(*) FILTER (WHERE n_evidence = 0) AS n_no_evidence FROM so"
+
+
+for half in (False, True):
+    for method in (None, "row_min", "row_min_cu", "row_denoised_cu", "decay_linear_cu"):
+        spec = SketchSpec(method, 100_000, 5) if method else None
+        CATALOG[f"task_polarity_{'half' if half else 'all'}_{method or 'exact'}"] = (
+            lambda s, d, half=half, spec=spec: P.polarity(docs(s, d).where("doc_id % 2 = 0") if half else docs(s, d), labels(s, d), spec),
+            polarity_sql(spec, half) if spec is None or spec.additive else None,
+        )
+
+
+def similarity_sql(spec: SketchSpec | None, score: str) -> str:
+    head = f"""WITH {text.TOKENS}, {kept_sql('kept', 'true')},
+each AS (SELECT doc_id, unnest(tokens) AS word FROM kept),
+mid AS (SELECT word FROM each GROUP BY word HAVING count(*) BETWEEN 20 AND 500 ORDER BY md5(word), word LIMIT {P.TEST_WORDS}),
+hold AS (SELECT DISTINCT doc_id, word FROM each WHERE word IN (SELECT word FROM mid)), sizes AS (SELECT word, count(*) AS m FROM hold GROUP BY word),
+common AS (SELECT a.word AS t1, b.word AS t2, count(*) AS common FROM hold a JOIN hold b ON a.doc_id = b.doc_id AND a.word < b.word GROUP BY ALL),
+gold AS (SELECT a.word AS t1, b.word AS t2, round(coalesce(common, 0) / (a.m + b.m - coalesce(common, 0))::DOUBLE, 9) AS gold FROM sizes a JOIN sizes b ON a.word < b.word LEFT JOIN common c ON c.t1 = a.word AND c.t2 = b.word),
+tests AS (SELECT CASE WHEN p <= 203 THEN 'large' ELSE 'small' END AS set_name, t1, t2, gold FROM (SELECT *, row_number() OVER (ORDER BY md5(t1 || ':' || t2), t1, t2) AS p FROM gold) WHERE p <= 233),
+terms AS (SELECT t1 AS term FROM tests UNION SELECT t2 FROM tests),
+pos0 AS (SELECT doc_id, sid, tokens, unnest(range(1, len(tokens) + 1)) AS i FROM toks WHERE lang = 'en'),
+stream AS (SELECT tokens[i] AS term, tokens[i + o] || '@' || o AS ctx, tokens[i] || chr(1) || tokens[i + o] || '@' || o AS item, 1::BIGINT AS c FROM pos0, (VALUES (-2), (-1), (1), (2)) t(o) WHERE i + o BETWEEN 1 AND len(tokens)),
+per_ctx AS (SELECT ctx, count(*) AS n_y FROM stream GROUP BY ctx), per_term AS (SELECT term, count(*) AS n_x FROM stream GROUP BY term), tot AS (SELECT count(*) AS n FROM stream),
+wanted AS (SELECT DISTINCT item, term, ctx FROM stream WHERE term IN (SELECT term FROM terms))"""
+    if spec is None:
+        est = "est AS (SELECT item, count(*)::DOUBLE AS est FROM stream WHERE item IN (SELECT item FROM wanted) GROUP BY item)"
+    else:
+        est = f"{text.grid(spec)}, ph AS (SELECT item, {text.limbs()} FROM wanted), {text.estimates(spec, probes='ph', kept='item')}"
+    formula = {"pmi": PMI, "llr": LLR}[score].replace("n_xy", "est")
+    return f"""{head}, {est},
+vec AS (SELECT term, ctx, round({formula}, 6) AS score FROM wanted JOIN est USING (item) JOIN per_term USING (term) JOIN per_ctx USING (ctx), tot WHERE est > 0),
+best AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY term ORDER BY score DESC, ctx) AS rk FROM vec) WHERE rk <= 1000),
+norms AS (SELECT term, sqrt(sum(score * score)) AS norm FROM best GROUP BY term),
+dots AS (SELECT t.t1, t.t2, sum(a.score * b.score) AS dot FROM tests t JOIN best a ON a.term = t.t1 JOIN best b ON b.term = t.t2 AND b.ctx = a.ctx GROUP BY ALL),
+cos AS (SELECT set_name, gold, round(coalesce(dot / (x.norm * y.norm), 0), 6) AS cosine FROM tests t LEFT JOIN dots USING (t1, t2) LEFT JOIN norms x ON x.term = t.t1 LEFT JOIN norms y ON y.term = t.t2),
+k AS (SELECT set_name, rank() OVER (PARTITION BY set_name ORDER BY cosine) + (count(*) OVER (PARTITION BY set_name, cosine) - 1) / 2.0::DOUBLE AS a, rank() OVER (PARTITION BY set_name ORDER BY gold) + (count(*) OVER (PARTITION BY set_name, gold) - 1) / 2.0::DOUBLE AS b FROM cos)
+SELECT set_name, count(*) AS n, round(corr(a, b), 4) AS rho FROM k GROUP BY set_name"""
+
+
+for score in ("pmi", "llr"):
+    for method in (None, "row_min", "row_min_cu", "row_denoised_cu", "decay_linear_cu"):
+        spec = SketchSpec(method, 60_000) if method else None
+        CATALOG[f"task_similarity_{score}_{method or 'exact'}"] = (
+            lambda s, d, score=score, spec=spec: P.similarity(docs(s, d), spec, score),
+            similarity_sql(spec, score) if spec is None or spec.additive else None,
+        )
+CATALOG["assoc_cosine_sparse"] = (lambda s, d: P.similarity_pairs(docs(s, d)), None)
