@@ -71,7 +71,7 @@ def addressed(df: DataFrame, spec: SketchSpec, table: DataFrame | None = None) -
     """
     zero = F.lit(0).cast("int")
     if spec.hash_family == "table":
-        own = table.groupBy("item").agg(F.array_sort(F.collect_list(F.struct(F.col("row").cast("int"), F.col("col").cast("bigint"), F.col("sign").cast("int")))).alias("cells"))
+        own = table.groupBy("item").agg(F.array_sort(F.collect_list(F.struct(F.col("row").cast("int").alias("row"), F.col("col").cast("bigint").alias("col"), F.col("sign").cast("int").alias("sign")))).alias("cells"))
         joined = df.join(F.broadcast(own), "item")
         return joined if "shard" in df.columns else joined.withColumn("shard", zero)
     hashed = with_limbs(df) if spec.hash_family == "limb" else df
