@@ -150,17 +150,22 @@ def _llr_sql() -> str:
 
 
 LLR = _llr_sql()
-COUNTS = [F.col(c) for c in ("n_xy", "n_x", "n_y", "n")]
+
+
+def counts_of() -> list:
+    return [F.col(c) for c in ("n_xy", "n_x", "n_y", "n")]
+
+
 CATALOG["assoc_pmi"] = (
-    lambda s, d: A.pair_margins(pair_counts(s, d)).select("w1", "w2", F.round(A.pmi(*COUNTS), 6).alias("pmi")),
+    lambda s, d: A.pair_margins(pair_counts(s, d)).select("w1", "w2", F.round(A.pmi(*counts_of()), 6).alias("pmi")),
     f"{MARGINS} SELECT w1, w2, round({PMI}, 6) AS pmi FROM scored",
 )
 CATALOG["assoc_llr"] = (
-    lambda s, d: A.pair_margins(pair_counts(s, d)).select("w1", "w2", F.round(A.llr(*COUNTS), 5).alias("llr")),
+    lambda s, d: A.pair_margins(pair_counts(s, d)).select("w1", "w2", F.round(A.llr(*counts_of()), 5).alias("llr")),
     f"{MARGINS} SELECT w1, w2, round({LLR}, 5) AS llr FROM scored",
 )
 CATALOG["assoc_rank_pairs"] = (
-    lambda s, d: A.rank_pairs(A.pair_margins(pair_counts(s, d)).withColumn("llr", F.round(A.llr(*COUNTS), 5)), "llr", 500, ["w1", "w2"]).select("w1", "w2", "llr", "rk"),
+    lambda s, d: A.rank_pairs(A.pair_margins(pair_counts(s, d)).withColumn("llr", F.round(A.llr(*counts_of()), 5)), "llr", 500, ["w1", "w2"]).select("w1", "w2", "llr", "rk"),
     f"{MARGINS} SELECT w1, w2, round({LLR}, 5) AS llr, row_number() OVER (ORDER BY round({LLR}, 5) DESC, w1, w2)::INTEGER AS rk FROM scored ORDER BY llr DESC, w1, w2 LIMIT 500",
 )
 CATALOG["assoc_cosine_dense"] = (

@@ -99,9 +99,14 @@ def sets(s, d):
 q("grouping_sets", sets, "SELECT user_id, event_type, count(*) AS n FROM events GROUP BY GROUPING SETS ((user_id), (event_type), ())")
 q("pivot", lambda s, d: T(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count(F.lit(1))).select("l_returnflag", F.coalesce("F", F.lit(0)).alias("n_f"), F.coalesce("O", F.lit(0)).alias("n_o")), "SELECT l_returnflag, count(*) FILTER (WHERE l_linestatus = 'F') AS n_f, count(*) FILTER (WHERE l_linestatus = 'O') AS n_o FROM lineitem GROUP BY 1")
 q("unpivot", lambda s, d: T(s, d, "part").select("p_partkey", F.col("p_size").cast("double").alias("size"), F.col("p_retailprice").alias("price")).unpivot("p_partkey", ["size", "price"], "what", "value"), "SELECT p_partkey, 'size' AS what, p_size::DOUBLE AS value FROM part UNION ALL SELECT p_partkey, 'price', p_retailprice FROM part")
-_w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-q("window_rank", lambda s, d: T(s, d, "orders").select("o_orderkey", F.row_number().over(_w).alias("rn"), F.ntile(4).over(_w).alias("quarter"), F.lag("o_orderkey").over(_w).alias("before"), F.lead("o_orderkey").over(_w).alias("after")), "SELECT o_orderkey, row_number() OVER w ::INTEGER AS rn, ntile(4) OVER w ::INTEGER AS quarter, lag(o_orderkey) OVER w AS before, lead(o_orderkey) OVER w AS after FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
-q("window_frame", lambda s, d: T(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(_w.rowsBetween(-2, 0)), 3).alias("last3"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr")), "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 3) AS last3, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority)::INTEGER AS dr FROM orders")
+
+
+def by_customer():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+q("window_rank", lambda s, d: T(s, d, "orders").select("o_orderkey", F.row_number().over(by_customer()).alias("rn"), F.ntile(4).over(by_customer()).alias("quarter"), F.lag("o_orderkey").over(by_customer()).alias("before"), F.lead("o_orderkey").over(by_customer()).alias("after")), "SELECT o_orderkey, row_number() OVER w ::INTEGER AS rn, ntile(4) OVER w ::INTEGER AS quarter, lag(o_orderkey) OVER w AS before, lead(o_orderkey) OVER w AS after FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
+q("window_frame", lambda s, d: T(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(by_customer().rowsBetween(-2, 0)), 3).alias("last3"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr")), "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 3) AS last3, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority)::INTEGER AS dr FROM orders")
 q("top_k", lambda s, d: T(s, d, "orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25).select("o_orderkey", "o_totalprice"), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")
 q("top_k_per_group", lambda s, d: T(s, d, "orders").withColumn("rk", F.row_number().over(Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey"))).where("rk <= 5").select("o_orderpriority", "o_orderkey", "rk"), "SELECT o_orderpriority, o_orderkey, rk FROM (SELECT *, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey)::INTEGER AS rk FROM orders) WHERE rk <= 5")
 _a, _b = "SELECT l_partkey AS k FROM lineitem WHERE l_returnflag = 'A'", "SELECT l_partkey AS k FROM lineitem WHERE l_returnflag = 'R'"

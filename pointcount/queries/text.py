@@ -102,12 +102,13 @@ def folded(spec: SketchSpec, ordered: str, order: str) -> str:
     start = ", ".join(f"list_transform(range({w}), lambda v: 0::BIGINT)" for _ in lists)
     out = " UNION ALL ".join(f"SELECT {k} AS row, unnest(range({w})) AS col, unnest({g})::BIGINT AS val FROM last" for k, g in enumerate(lists))
     return f"""
-ordered AS (SELECT row_number() OVER (ORDER BY {order}) AS i, c::BIGINT AS c, {cols}, {signs} FROM (SELECT *, {limbs()} FROM {ordered})),
+ordered AS MATERIALIZED (SELECT row_number() OVER (ORDER BY {order}) AS i, c::BIGINT AS c, {cols}, {signs} FROM (SELECT *, {limbs()} FROM {ordered})),
+listed AS MATERIALIZED (SELECT {", ".join(f"list({x} ORDER BY i) AS {x}" for x in ["c", *(f"{p}{k}" for k in range(d) for p in "as")])} FROM ordered),
 steps(i, n, {names}) AS (
   SELECT 0::BIGINT, 0::BIGINT, {start}
   UNION ALL
   SELECT i, n, {", ".join(swept)} FROM (
-    SELECT o.i, o.c, s.n + o.c AS n, {", ".join(f"o.a{k}, o.s{k}" for k in range(d))}, {", ".join("s." + g for g in lists)}, {level} AS level
-    FROM steps s JOIN ordered o ON o.i = s.i + 1)),
+    SELECT s.i + 1 AS i, o.c[s.i + 1] AS c, s.n + o.c[s.i + 1] AS n, {", ".join(f"o.a{k}[s.i + 1] AS a{k}, o.s{k}[s.i + 1] AS s{k}" for k in range(d))}, {", ".join("s." + g for g in lists)}
+    FROM steps s, listed o WHERE s.i < len(o.c)) AS taken, LATERAL (SELECT {level} AS level) AS lifted),
 last AS (SELECT * FROM steps ORDER BY i DESC LIMIT 1),
 grid AS (SELECT * FROM ({out}) WHERE val <> 0)"""
