@@ -62,8 +62,9 @@ def intrinsic(docs: DataFrame, methods: list[str] | None = None, w: int = 4586,
     the bucket."""
     est = all_estimates(docs, methods or list(METHODS), w, **rest)
     e = F.expr(M.RELATIVE)
+    # The nudge before rounding makes halves round one way in every engine.
     per = est.groupBy("method", "shard", "true_n").agg(F.count(F.lit(1)).alias("n_items"), F.avg(F.abs(e)).alias("mre"), F.avg(F.greatest(e, F.lit(0.0))).alias("oe"), F.avg(F.least(e, F.lit(0.0))).alias("ue"))
-    return per.groupBy("method", "true_n").agg(F.count(F.lit(1)).alias("n_chunks"), F.sum("n_items").alias("n_items"), *[F.round(F.avg(c), 6).alias(c) for c in ("mre", "oe", "ue")])
+    return per.groupBy("method", "true_n").agg(F.count(F.lit(1)).alias("n_chunks"), F.sum("n_items").alias("n_items"), *[F.round(F.avg(c) + 1e-9, 6).alias(c) for c in ("mre", "oe", "ue")])
 
 
 # Rankings of pairs by an association score, approximate against exact.

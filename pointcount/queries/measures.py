@@ -29,24 +29,26 @@ def part_sql(name: str, select: str) -> str:
     return f"WITH {text.PART}, {text.grid(spec)}, {text.estimates(spec)}, r AS (SELECT item, true_n, round(est, 6) AS est FROM est) {select}"
 
 
+#: Added before rounding on both sides, so that values half-way between two digits go one way.
+NUDGE = 1e-9
 ERR = "(est - true_n) / CAST(true_n AS DOUBLE)"
 for name in ("row_min", "flat_min", "row_denoised", "row_signed"):
     CATALOG[f"measure_mre_{name}"] = (
-        lambda s, d, name=name: M.mre(part_est(s, d, name)).select("true_n", "n_items", F.round("mre", 6).alias("mre")),
-        part_sql(name, f"SELECT true_n, count(*) AS n_items, round(avg(abs({ERR})), 6) AS mre FROM r GROUP BY true_n"),
+        lambda s, d, name=name: M.mre(part_est(s, d, name)).select("true_n", "n_items", F.round(F.col("mre") + NUDGE, 6).alias("mre")),
+        part_sql(name, f"SELECT true_n, count(*) AS n_items, round(avg(abs({ERR})) + {NUDGE}, 6) AS mre FROM r GROUP BY true_n"),
     )
 for name in ("row_denoised", "row_signed"):
     CATALOG[f"measure_split_{name}"] = (
-        lambda s, d, name=name: M.mre_split(part_est(s, d, name)).select("true_n", "n_items", F.round("oe", 6).alias("oe"), F.round("ue", 6).alias("ue")),
-        part_sql(name, f"SELECT true_n, count(*) AS n_items, round(avg(greatest({ERR}, 0)), 6) AS oe, round(avg(least({ERR}, 0)), 6) AS ue FROM r GROUP BY true_n"),
+        lambda s, d, name=name: M.mre_split(part_est(s, d, name)).select("true_n", "n_items", F.round(F.col("oe") + NUDGE, 6).alias("oe"), F.round(F.col("ue") + NUDGE, 6).alias("ue")),
+        part_sql(name, f"SELECT true_n, count(*) AS n_items, round(avg(greatest({ERR}, 0)) + {NUDGE}, 6) AS oe, round(avg(least({ERR}, 0)) + {NUDGE}, 6) AS ue FROM r GROUP BY true_n"),
     )
 CATALOG["measure_split_signed_denominator"] = (
-    lambda s, d: M.mre_split(part_est(s, d, "row_signed"), "signed").select("true_n", "n_items", F.round("oe", 6).alias("oe"), F.round("ue", 6).alias("ue")),
-    part_sql("row_signed", f"SELECT true_n, count(*) AS n_items, round(coalesce(avg({ERR}) FILTER (WHERE {ERR} > 0), 0), 6) AS oe, round(coalesce(avg({ERR}) FILTER (WHERE {ERR} < 0), 0), 6) AS ue FROM r GROUP BY true_n"),
+    lambda s, d: M.mre_split(part_est(s, d, "row_signed"), "signed").select("true_n", "n_items", F.round(F.col("oe") + NUDGE, 6).alias("oe"), F.round(F.col("ue") + NUDGE, 6).alias("ue")),
+    part_sql("row_signed", f"SELECT true_n, count(*) AS n_items, round(coalesce(avg({ERR}) FILTER (WHERE {ERR} > 0), 0) + {NUDGE}, 6) AS oe, round(coalesce(avg({ERR}) FILTER (WHERE {ERR} < 0), 0) + {NUDGE}, 6) AS ue FROM r GROUP BY true_n"),
 )
 CATALOG["measure_bands"] = (
-    lambda s, d: M.by_band(part_est(s, d, "row_min")).select("band", "n_items", F.round("mre", 6).alias("mre")),
-    part_sql("row_min", f"SELECT CASE WHEN true_n < 10 THEN 'low' WHEN true_n < 1000 THEN 'mid' ELSE 'high' END AS band, count(*) AS n_items, round(avg(abs({ERR})), 6) AS mre FROM r GROUP BY 1"),
+    lambda s, d: M.by_band(part_est(s, d, "row_min")).select("band", "n_items", F.round(F.col("mre") + NUDGE, 6).alias("mre")),
+    part_sql("row_min", f"SELECT CASE WHEN true_n < 10 THEN 'low' WHEN true_n < 1000 THEN 'mid' ELSE 'high' END AS band, count(*) AS n_items, round(avg(abs({ERR})) + {NUDGE}, 6) AS mre FROM r GROUP BY 1"),
 )
 CHUNKED = "stream AS (SELECT CAST(l_partkey AS VARCHAR) AS item, 1::BIGINT AS c, (l_orderkey % 10)::INTEGER AS shard FROM lineitem)"
 
@@ -65,12 +67,12 @@ def chunk_errors(s, d, spec):
 
 _chunk_spec = SketchSpec("row_min", 200)
 CATALOG["measure_chunk_mean"] = (
-    lambda s, d: M.mean_over_chunks(chunk_errors(s, d, _chunk_spec), ["mre"]).select("true_n", "n_chunks", F.round("mre", 6).alias("mre")),
-    f"WITH {CHUNKED}, {text.grid(_chunk_spec, 'shard, ')}, {text.estimates(_chunk_spec, 'shard, ')}, m AS (SELECT shard, true_n, avg(abs({ERR})) AS mre FROM est GROUP BY ALL) SELECT true_n, count(*) AS n_chunks, round(avg(mre), 6) AS mre FROM m GROUP BY true_n",
+    lambda s, d: M.mean_over_chunks(chunk_errors(s, d, _chunk_spec), ["mre"]).select("true_n", "n_chunks", F.round(F.col("mre") + NUDGE, 6).alias("mre")),
+    f"WITH {CHUNKED}, {text.grid(_chunk_spec, 'shard, ')}, {text.estimates(_chunk_spec, 'shard, ')}, m AS (SELECT shard, true_n, avg(abs({ERR})) AS mre FROM est GROUP BY ALL) SELECT true_n, count(*) AS n_chunks, round(avg(mre) + {NUDGE}, 6) AS mre FROM m GROUP BY true_n",
 )
 CATALOG["measure_reduction"] = (
-    lambda s, d: M.reduction(M.mre(part_est(s, d, "row_min")), M.mre(part_est(s, d, "row_denoised"))).select("true_n", F.round("factor", 6).alias("factor")),
-    f"WITH a AS ({part_sql('row_min', f'SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n')}), b AS ({part_sql('row_denoised', f'SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n')}) SELECT true_n, round(a.mre / b.mre, 6) AS factor FROM a JOIN b USING (true_n) WHERE b.mre > 0",
+    lambda s, d: M.reduction(M.mre(part_est(s, d, "row_min")), M.mre(part_est(s, d, "row_denoised"))).select("true_n", F.round(F.col("factor") + NUDGE, 6).alias("factor")),
+    f"WITH a AS ({part_sql('row_min', f'SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n')}), b AS ({part_sql('row_denoised', f'SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n')}) SELECT true_n, round(a.mre / b.mre + {NUDGE}, 6) AS factor FROM a JOIN b USING (true_n) WHERE b.mre > 0",
 )
 KS = [10, 100, 250, 500, 750, 1000]
 

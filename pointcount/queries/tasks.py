@@ -31,7 +31,7 @@ def intrinsic_sql(method: str, w: int) -> str:
     spec = SketchSpec(method, w)
     return f"""WITH {CHUNKED}, {text.grid(spec, 'shard, ')}, {text.estimates(spec, 'shard, ')},
 m AS (SELECT shard, true_n, count(*) AS n, avg(abs({ERR})) AS mre, avg(greatest({ERR}, 0)) AS oe, avg(least({ERR}, 0)) AS ue FROM est GROUP BY ALL)
-SELECT '{method}' AS method, true_n, count(*) AS n_chunks, sum(n)::BIGINT AS n_items, round(avg(mre), 6) AS mre, round(avg(oe), 6) AS oe, round(avg(ue), 6) AS ue FROM m GROUP BY true_n"""
+SELECT '{method}' AS method, true_n, count(*) AS n_chunks, sum(n)::BIGINT AS n_items, round(avg(mre) + 1e-9, 6) AS mre, round(avg(oe) + 1e-9, 6) AS oe, round(avg(ue) + 1e-9, 6) AS ue FROM m GROUP BY true_n"""
 
 
 for method in METHODS:
