@@ -10,11 +10,12 @@ from __future__ import annotations
 
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pointcount.llm import lines, neardup, packing, quality_model, rules
-from pointcount.llm.common import documents, saved, shared_dir
+from pointcount.llm.common import among, documents, per_batch, saved, sent_ids, shared_dir
 
 ORACLE_SQL = None
 
@@ -40,8 +41,14 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays, with its own columns; rows without an id stay."""
-    gone = neardup.near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct()
+    """One document of each group stays, with its own columns; rows without an id stay.
+
+    The ids that go are sent to every task while they fit ``IDS_BYTES``, so texts are not shuffled; else they are joined.
+    """
+    gone = saved(neardup.near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct(), "duplicates")
+    known = sent_ids(gone)
+    if known is not None:
+        return per_batch(docs, lambda batch: batch.filter(pa.array(~among(batch.column("doc_id"), known.value))), docs.schema)
     return docs.join(gone, "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 

@@ -62,6 +62,27 @@ def per_batch(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | dic
     return df.mapInArrow(run, schema)
 
 
+#: Ids that are sent to every task, eight bytes each; more of them are joined by a shuffle.
+IDS_BYTES = 32 << 20
+
+
+def sent_ids(ids: DataFrame, most_bytes: int = IDS_BYTES):
+    """The distinct non-null ``doc_id`` of a written table as a sorted array for all tasks, or None if they are too many."""
+    ids = ids.where("doc_id is not null").select("doc_id").distinct()
+    if 8 * ids.count() > most_bytes:
+        return None
+    return ids.sparkSession.sparkContext.broadcast(np.sort(ids.toArrow().column(0).to_numpy()))  # size checked above
+
+
+def among(ids: pa.Array, known: np.ndarray) -> np.ndarray:
+    """Mask of the ids that stand in the sorted array ``known``; null never does."""
+    if not len(known):
+        return np.zeros(len(ids), bool)
+    values = ids.cast(pa.int64()).fill_null(0).to_numpy(zero_copy_only=False)
+    at = np.minimum(np.searchsorted(known, values), len(known) - 1)
+    return (known[at] == values) & ids.is_valid().to_numpy(zero_copy_only=False)
+
+
 class Generations(dict):
     """Cache bounded to two generations of ``size`` entries.
 

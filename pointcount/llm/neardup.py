@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, mix64, per_batch, saved, utf8, window_hashes, word_hashes
+from .common import IDS_BYTES, among, id_text, mix64, per_batch, saved, sent_ids, utf8, window_hashes, word_hashes
 
 WORDS, SLOTS, BANDS, PERCENT = 5, 128, 32, 75
 AGREE = 0.58
@@ -251,10 +251,19 @@ def cell_links(ids: np.ndarray, sets: list[np.ndarray], percent: int, least: int
     return [(int(ids[r]), int(ids[i])) for i, r in enumerate(root.tolist()) if r != i]
 
 
-def links(docs: DataFrame, clusters: DataFrame, words: int, percent: int, agree: float) -> DataFrame:
-    """Confirmed edges among the documents of the loose clusters (doc_id, cluster, chunk, chunks)."""
+def links(docs: DataFrame, clusters: DataFrame, words: int, percent: int, agree: float, most_bytes: int = IDS_BYTES) -> DataFrame:
+    """Confirmed edges among the documents of the loose clusters (doc_id, cluster, chunk, chunks).
+
+    While the ids of the clusters' documents fit ``most_bytes`` they go to every task and only those documents' sets
+    are shuffled; beyond that, texts are joined with the clusters.
+    """
     least = int(np.ceil(agree * SLOTS))
 
+    def member_sets(batch: pa.RecordBatch) -> pa.RecordBatch:
+        batch = batch.filter(pa.array(among(batch.column("doc_id"), members.value)))
+        own = [shingles(t, words).tobytes() for t in utf8(batch)]
+        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(own, pa.binary())], ["doc_id", "set"])
+
     def sets(batch: pa.RecordBatch) -> pa.RecordBatch:
         own = [shingles(t, words).tobytes() for t in utf8(batch)]
         return pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "cluster", "chunk", "chunks")), pa.array(own, pa.binary())], ["doc_id", "cluster", "chunk", "chunks", "set"])
@@ -267,13 +276,18 @@ def links(docs: DataFrame, clusters: DataFrame, words: int, percent: int, agree:
             found = cell_links(ids, [np.frombuffer(raw[k], np.uint64) for k in first], percent, least)
             yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.int64())], ["lo", "hi"])
 
-    rows = per_batch(id_text(docs).join(clusters, "doc_id"), sets, "doc_id long, cluster long, chunk int, chunks int, set binary")
+    names = ["doc_id", "cluster", "chunk", "chunks", "set"]
+    members = sent_ids(clusters, most_bytes)
+    if members is None:
+        rows = per_batch(id_text(docs).join(clusters, "doc_id"), sets, "doc_id long, cluster long, chunk int, chunks int, set binary")
+    else:
+        rows = per_batch(id_text(docs), member_sets, "doc_id long, set binary").join(clusters, "doc_id").select(*names)
     own, other = F.col("chunk"), F.explode(F.when(F.col("chunks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("chunks") - 1), F.col("chunk"))))
     cells = rows.withColumn("other", other).select("cluster", F.least(own, "other").alias("i"), F.greatest(own, "other").alias("j"), "doc_id", "set")
     return cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(run, "lo long, hi long")
 
 
-def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, agree: float = AGREE, chunk: int = CHUNK) -> DataFrame:
+def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, agree: float = AGREE, chunk: int = CHUNK, most_bytes: int = IDS_BYTES) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row of ``docs``."""
     sig = saved(signatures(docs, words), "signatures")
     known = sig.where("doc_id is not null and n_shingles > 0")
@@ -292,7 +306,8 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT,
     chunks = F.greatest(F.ceil(F.col("n") / chunk), F.ceil(F.col("b") / CELL_BYTES)).cast("int")
     chunks = F.when((F.col("n") <= 2 * chunk) & (F.col("b") <= 2 * CELL_BYTES), 1).otherwise(chunks)
     clusters = loose.join(size, "component").select("doc_id", F.col("component").alias("cluster"), chunks.alias("chunks")).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int"))
-    joined = components(links(docs, clusters, words, percent, agree), "links")
+    clusters = saved(clusters, "members")
+    joined = components(links(docs, clusters, words, percent, agree, most_bytes), "links")
     of_class = classes.join(joined.select(F.col("doc_id").alias("rep"), "component"), "rep", "left").select("d1", "d2", F.coalesce("component", "rep").alias("component_id"))
     out = sig.where("n_shingles > 0").select("doc_id", "n_shingles", "d1", "d2").join(of_class, ["d1", "d2"], "left").select("doc_id", "n_shingles", "component_id")
     alone = sig.where("n_shingles = 0").select("doc_id", "n_shingles", F.lit(None).cast("long").alias("component_id"))

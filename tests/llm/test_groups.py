@@ -113,9 +113,9 @@ def plain_groups(corpus):
     return {i: (len(sets[i]), root(i) if i is not None else None, i is None or root(i) == i) for i in sets}
 
 
-@pytest.mark.parametrize("chunk", [1024, 8])
-def test_near_duplicates(docs, corpus, none, chunk):
-    rows = neardup.near_duplicates(docs, chunk=chunk).collect()
+@pytest.mark.parametrize("chunk,most", [(1024, 1 << 20), (8, 0)])
+def test_near_duplicates(docs, corpus, none, chunk, most):
+    rows = neardup.near_duplicates(docs, chunk=chunk, most_bytes=most).collect()
     assert len(rows) == len(corpus)
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"], r["kept"]) for r in rows} == plain_groups(corpus)
     if chunk == 8:
@@ -198,7 +198,7 @@ def test_sharding(docs, corpus, none, law):
         assert "Python" not in plan and "Arrow" not in plan
 
 
-def test_pipeline(spark):
+def test_pipeline(spark, monkeypatch):
     import corpus_pipeline as C
 
     sf = "/root/testdata/sf0.001"
@@ -208,6 +208,10 @@ def test_pipeline(spark):
         if name != "packing":
             assert out.columns == docs.columns
         rows = {r["doc_id"] for r in out.select("doc_id").collect()}
+        if name == "near_duplicates":  # the shuffled way, for more ids than are sent to every task
+            with monkeypatch.context() as m:
+                m.setattr(C, "sent_ids", lambda ids: None)
+                assert rows == {r["doc_id"] for r in stage(spark, docs, sf).select("doc_id").collect()}
         assert rows <= {r["doc_id"] for r in docs.select("doc_id").collect()}
         sizes.append(len(rows))
         docs = out
