@@ -80,33 +80,41 @@ def marks_of(signature: np.ndarray) -> np.ndarray:
 
 
 def band_keys(marks: np.ndarray, bands: int = BANDS) -> np.ndarray:
-    rows = marks.reshape(bands, -1).astype(np.uint64)
-    h = _SALTS[:bands].copy()
-    for k in range(rows.shape[1]):
-        h = mix64(h ^ (rows[:, k] + _SALTS[k]))
+    """Bucket of each band of each row of ``marks``."""
+    rows = marks.reshape(len(marks), bands, -1).astype(np.uint64)
+    h = np.tile(_SALTS[:bands], (len(marks), 1))
+    for k in range(rows.shape[2]):
+        h = mix64(h ^ (rows[:, :, k] + _SALTS[k]))
     return h.astype(np.int64)
 
 
+def band_buckets(reps: DataFrame) -> DataFrame:
+    """(doc_id, bucket) for each band; derived from the marks, so that tables hold those alone."""
+
+    def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+        keys = band_keys(_marks(batch.column("marks")))
+        ids = np.repeat(batch.column("doc_id").to_numpy(), keys.shape[1])
+        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(keys.ravel(), pa.int64())], ["doc_id", "bucket"])
+
+    return per_batch(reps.select("doc_id", "marks"), run, "doc_id long, bucket long")
+
+
 def signatures(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, n_shingles, digest of the set (d1, d2), marks, bands of every document."""
+    """doc_id, n_shingles, digest of the set (d1, d2), marks of every document."""
     import xxhash
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        n, d1, d2, marks, bands = [], [], [], [], []
+        n, d1, d2, marks = [], [], [], []
         for text in utf8(batch):
             s = shingles(text, words)
             digest = xxhash.xxh3_128_digest(s.tobytes())
             n.append(len(s))
             d1.append(int.from_bytes(digest[:8], "little", signed=True))
             d2.append(int.from_bytes(digest[8:], "little", signed=True))
-            m = marks_of(super_minhash(s))
-            marks.append(m.tobytes() if len(s) else b"")
-            bands.append(band_keys(m) if len(s) else np.empty(0, np.int64))
-        offsets = np.cumsum([0, *map(len, bands)]).astype(np.int32)
-        lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(bands)))
-        return pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(x, pa.int64()) for x in (n, d1, d2)), pa.array(marks, pa.binary()), lists], ["doc_id", "n_shingles", "d1", "d2", "marks", "bands"])
+            marks.append(marks_of(super_minhash(s)).tobytes() if len(s) else b"")
+        return pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(x, pa.int64()) for x in (n, d1, d2)), pa.array(marks, pa.binary())], ["doc_id", "n_shingles", "d1", "d2", "marks"])
 
-    return per_batch(id_text(docs), run, "doc_id long, n_shingles long, d1 long, d2 long, marks binary, bands array<long>")
+    return per_batch(id_text(docs), run, "doc_id long, n_shingles long, d1 long, d2 long, marks binary")
 
 
 class Forest:
@@ -177,7 +185,7 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[pa.T
         yield pa.Table.from_batches(held)
 
 
-def _marks(column: pa.ChunkedArray) -> np.ndarray:
+def _marks(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), np.uint16).reshape(-1, SLOTS)
 
 
@@ -293,8 +301,8 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT,
     known = sig.where("doc_id is not null and n_shingles > 0")
     classes = known.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"))
     whole = known.join(classes.select(F.col("d1").alias("e1"), F.col("d2").alias("e2"), "rep"), (F.col("doc_id") == F.col("rep")) & (F.col("d1") == F.col("e1")) & (F.col("d2") == F.col("e2")), "left_semi")
-    reps = saved(whole.select("doc_id", "n_shingles", "marks", "bands"), "representatives")
-    each = reps.select("doc_id", F.explode("bands").alias("bucket"))
+    reps = saved(whole.select("doc_id", "n_shingles", "marks"), "representatives")
+    each = band_buckets(reps)
     many = each.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("hub")).where("n > 1")
     parts = F.ceil(F.col("n") / chunk).cast("int")
     held = each.join(many, "bucket").select("bucket", "doc_id", parts.alias("parts"), "hub")
