@@ -49,17 +49,50 @@ def utf8(batch: pa.RecordBatch, column: str = "text") -> list[bytes]:
     return [b"" if x is None else x for x in batch.column(column).cast(pa.binary()).to_pylist()]
 
 
+#: Bytes of a batch that are worked on at once.
+SLICE_BYTES = 8 << 20
+
+
+def slices(batch: pa.RecordBatch, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+    """The batch in runs of rows of about ``most`` bytes, so that copies of its texts stay small."""
+    step = max(1, batch.num_rows // max(1, -(-batch.nbytes // most)))
+    for at in range(0, batch.num_rows, step):
+        yield batch.slice(at, step)
+
+
+def release_memory() -> None:
+    """Give memory that earlier batches have freed back to the system: Python workers outlive their tasks."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:  # only in the GNU C library
+        trim(0)
+
+
+def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """``run``, releasing memory at the end of the task."""
+
+    def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            release_memory()
+
+    return tidied
+
+
 def per_batch(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | dict | None], schema: str) -> DataFrame:
-    """Narrow map over Arrow batches; memory is one batch and its result."""
+    """Narrow map over Arrow batches; memory is one batch and the result of a slice of it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if batch.num_rows:
-                out = fn(batch)
+            for part in slices(batch):
+                out = fn(part)
                 if out is not None:
                     yield out
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(tidy(run), schema)
 
 
 #: Ids that are sent to every task, eight bytes each; more of them are joined by a shuffle.

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, mix64, per_batch, saved, utf8
+from .common import id_text, mix64, per_batch, saved, tidy, utf8
 
 BLANK = b" \t\n\v\f\r"
 LEAST_CHARS, LEAST_DOCS = 20, 3
@@ -266,7 +266,7 @@ def dedup_lines(docs: DataFrame, least_chars: int = LEAST_CHARS, least_docs: int
     split = 16  # a shard's references may go to as many tasks, each with a copy of the filter
     marked = refs.select(F.pmod("k1", F.lit(shards)).cast("int").alias("shard"), F.pmod(F.xxhash64("doc_id"), F.lit(split)).cast("int").alias("part"), empty.cast("binary").alias("filter"), F.coalesce("k1", F.lit(0)).alias("k1"), "k2", "doc_id")
     tests = built.select("shard", F.explode(F.array(*map(F.lit, range(split)))).alias("part"), "filter", F.lit(0).cast("long").alias("k1"), empty.cast("long").alias("k2"), empty.cast("long").alias("doc_id"))
-    likely = marked.unionByName(tests).repartition("shard", "part").sortWithinPartitions("shard", "part", F.col("filter").isNull()).mapInArrow(pass_filter, "k1 long, k2 long, doc_id long")
+    likely = marked.unionByName(tests).repartition("shard", "part").sortWithinPartitions("shard", "part", F.col("filter").isNull()).mapInArrow(tidy(pass_filter), "k1 long, k2 long, doc_id long")
     drops = likely.join(common, ["k1", "k2"]).where(F.col("doc_id") != F.col("keeper")).groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_list(F.struct("k1", "k2")).alias("_drops"))
 
     def apply(batch: pa.RecordBatch) -> pa.RecordBatch:

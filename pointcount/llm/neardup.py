@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IDS_BYTES, among, id_text, mix64, per_batch, saved, sent_ids, utf8, window_hashes, word_hashes
+from .common import IDS_BYTES, among, id_text, mix64, per_batch, saved, sent_ids, tidy, utf8, window_hashes, word_hashes
 
 WORDS, SLOTS, BANDS, PERCENT = 5, 128, 32, 75
 AGREE = 0.58
@@ -207,7 +207,7 @@ def forests(buckets: DataFrame, agree: float) -> DataFrame:
                 lo, hi = [], []
         yield pa.RecordBatch.from_arrays([pa.array(lo, pa.int64()), pa.array(hi, pa.int64())], ["lo", "hi"])
 
-    return buckets.repartition("bucket", "chunk").sortWithinPartitions("bucket", "chunk", "doc_id").mapInArrow(run, "lo long, hi long")
+    return buckets.repartition("bucket", "chunk").sortWithinPartitions("bucket", "chunk", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
 
 
 def components(edges: DataFrame, name: str = "stars") -> DataFrame:
@@ -292,7 +292,7 @@ def links(docs: DataFrame, clusters: DataFrame, words: int, percent: int, agree:
         rows = per_batch(id_text(docs), member_sets, "doc_id long, set binary").join(clusters, "doc_id").select(*names)
     own, other = F.col("chunk"), F.explode(F.when(F.col("chunks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("chunks") - 1), F.col("chunk"))))
     cells = rows.withColumn("other", other).select("cluster", F.least(own, "other").alias("i"), F.greatest(own, "other").alias("j"), "doc_id", "set")
-    return cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(run, "lo long, hi long")
+    return cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
 
 
 def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, agree: float = AGREE, chunk: int = CHUNK, most_bytes: int = IDS_BYTES) -> DataFrame:

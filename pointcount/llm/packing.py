@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import _BLOCK, id_text, utf8
+from .common import _BLOCK, id_text, slices, tidy, utf8
 from .tokens import SAFE_SPACE, vocabulary_path
 from .wordtable import ONLY_SPACES, Block, Pool, Rows, blocks
 
@@ -207,7 +207,7 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
             names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names)
 
-        for batch in batches:
+        for batch in (part for whole_batch in batches for part in slices(whole_batch)):
             texts, doc_ids = utf8(batch), batch.column("doc_id").to_pylist()
             for at in range(len(texts)):
                 if at % 512 == 0:
@@ -233,4 +233,4 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
         if rows:
             yield flush()
 
-    return id_text(docs).mapInArrow(run, PIECES)
+    return id_text(docs).mapInArrow(tidy(run), PIECES)
