@@ -25,9 +25,14 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Learns from labelled rows of the whole corpus, judges the rows of ``docs``."""
-    stats = saved(quality_model.with_statistics(documents(spark, sf_dir).join(spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id").distinct(), "doc_id", "left_semi")), "labelled-stats")
-    model = quality_model.fit(stats, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    """Learns from labelled rows of the whole corpus, judges the rows of ``docs``.
+
+    Texts are not shuffled: the labelled ids go to every task while they fit ``IDS_BYTES``; beyond that the statistics
+    of all documents are taken, and those few numbers are joined with the labels.
+    """
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    stats = saved(quality_model.with_statistics(documents(spark, sf_dir), sent_ids(labels)), "labelled-stats")
+    model = quality_model.fit(stats, labels)
     return quality_model.good_documents(docs, model)
 
 

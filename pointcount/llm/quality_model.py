@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, per_batch, saved, utf8
+from .common import among, id_text, per_batch, saved, utf8
 
 STATISTICS = ["log_words", "word_len", "upper", "shout", "symbols", "marks", "digits", "variety", "stutter", "top_word", "line_words", "dup_lines"]
 _UPPER = bytes(range(65, 91))
@@ -60,8 +60,12 @@ def learnable(doc_id: F.Column) -> F.Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 != 2, F.lit(False))
 
 
-def with_statistics(docs: DataFrame) -> DataFrame:
+def with_statistics(docs: DataFrame, only=None) -> DataFrame:
+    """doc_id and statistics of the documents, or of those in ``only`` (ids as sent to every task by ``sent_ids``)."""
+
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+        if only is not None:
+            batch = batch.filter(pa.array(among(batch.column("doc_id"), only.value)))
         x = [statistics(t) for t in utf8(batch)]
         return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "x"])
 
