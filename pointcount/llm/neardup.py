@@ -5,7 +5,9 @@
    stops as soon as no later rank can lower a slot.
 2. Documents with equal sets are one class; only its representative (smallest id) goes on, so copies cost nothing more.
 3. Bands of the signature give buckets. A bucket is cut into chunks that share the bucket's smallest id; in a chunk a
-   spanning forest over signature agreement joins what may be similar. No pairs of a bucket are emitted.
+   spanning forest over signature agreement joins what may be similar. Where a bucket of several chunks has not become
+   one component by that, its documents outside the bucket's largest component are compared with all others of the
+   bucket, in cells of two chunks, so no pair of a bucket goes unseen. No pairs of a bucket are emitted.
 4. Components of those forests are loose clusters. Cells of a cluster (pairs of its chunks, one cell for nearly all)
    gather the full sets once, and there links are confirmed on full sets, best agreement first, skipping pairs that
    union-find has already joined. Every pair of a cell that agrees enough is tested unless it is joined already.
@@ -210,6 +212,45 @@ def forests(buckets: DataFrame, agree: float) -> DataFrame:
     return buckets.repartition("bucket", "chunk").sortWithinPartitions("bucket", "chunk", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
 
 
+def crossing(marks: np.ndarray, group: np.ndarray, first: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """Edges (i, j) that join the groups of a cell wherever a row of ``first`` agrees with a row of another group."""
+    root, edges = group.copy(), []
+    for i in np.flatnonzero(first).tolist():
+        rest = np.flatnonzero(root != root[i])
+        for j in rest[(marks[rest] == marks[i]).sum(1) >= least].tolist():
+            if root[i] != root[j]:
+                edges.append((i, j))
+                root[root == root[j]] = root[i]
+    return edges
+
+
+def left_apart(large: DataFrame, reps: DataFrame, loose: DataFrame, agree: float, chunk: int) -> DataFrame:
+    """Edges (lo, hi) among the pairs of ``large`` buckets (bucket, doc_id) that lie in different components of ``loose``.
+
+    Pairs inside the largest component of a bucket need no test, so its documents meet only the chunks of the rest.
+    """
+    least = int(np.ceil(agree * SLOTS))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in grouped(batches, ["bucket", "i", "j"]):
+            ids, group, own = (t.column(c).to_numpy() for c in ("doc_id", "component", "own"))
+            found = crossing(_marks(t.column("marks")), group, own == t.column("i").to_numpy(), least)
+            lo, hi = ([int(f(ids[i], ids[j])) for i, j in found] for f in (min, max))
+            yield pa.RecordBatch.from_arrays([pa.array(lo, pa.int64()), pa.array(hi, pa.int64())], ["lo", "hi"])
+
+    placed = large.join(loose, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    sizes = placed.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("m"))
+    most = sizes.groupBy("bucket").agg(F.sum("m").alias("n"), F.max("m").alias("m"), F.max_by("component", F.struct("m", "component")).alias("main")).where("n > m")
+    rests, mains = F.ceil((F.col("n") - F.col("m")) / chunk).cast("int"), F.ceil(F.col("m") / chunk).cast("int")
+    most = most.select("bucket", "main", rests.alias("rests"), mains.alias("mains"))
+    within = F.col("component") == F.col("main")
+    own = F.when(within, F.col("rests") + F.pmod(F.xxhash64("doc_id", "bucket"), "mains")).otherwise(F.pmod(F.xxhash64("doc_id", "bucket"), "rests")).cast("int")
+    last = F.when(within, F.col("rests")).otherwise(F.col("rests") + F.col("mains")) - 1
+    cells = placed.join(most, "bucket").withColumn("own", own).withColumn("other", F.explode(F.array_remove(F.sequence(F.lit(0), last), F.col("own"))))
+    cells = cells.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component").join(reps.select("doc_id", "marks"), "doc_id")
+    return cells.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
+
+
 def components(edges: DataFrame, name: str = "stars") -> DataFrame:
     """(doc_id, component) of every end of ``edges`` (lo < hi): large and small stars in turn until nothing moves."""
     now = saved(edges.select("lo", "hi").distinct(), name)
@@ -309,6 +350,12 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT,
     dealt = F.when(F.col("doc_id") == F.col("hub"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array(F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int")))
     buckets = held.join(reps.select("doc_id", "marks"), "doc_id").select("bucket", F.explode(dealt).alias("chunk"), "doc_id", "marks")
     loose = components(forests(buckets, agree), "loose")
+    large = held.where("parts > 1").select("bucket", "doc_id")
+    if not large.isEmpty():
+        loose = saved(loose, "first-clusters")
+        apart = saved(left_apart(large, reps, loose, agree, chunk), "left-apart")
+        if not apart.isEmpty():
+            loose = components(apart.unionByName(loose.select(F.col("component").alias("lo"), F.col("doc_id").alias("hi"))), "loose")
     loose = saved(loose.unionByName(loose.select(F.col("component").alias("doc_id"), "component").distinct()).join(reps.select("doc_id", "n_shingles"), "doc_id").dropDuplicates(["doc_id"]), "clusters")
     size = loose.groupBy("component").agg(F.count(F.lit(1)).alias("n"), F.sum(8 * F.col("n_shingles")).alias("b"))
     chunks = F.greatest(F.ceil(F.col("n") / chunk), F.ceil(F.col("b") / CELL_BYTES)).cast("int")

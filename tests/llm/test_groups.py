@@ -122,6 +122,18 @@ def test_near_duplicates(docs, corpus, none, chunk, most):
         assert neardup.near_duplicates(none).collect() == []
 
 
+def test_near_duplicates_across_chunks_of_a_bucket(spark, monkeypatch):
+    """Pairs that share one large bucket only and fall into different chunks of it."""
+    monkeypatch.setattr(neardup, "band_buckets", lambda reps: reps.select("doc_id", F.lit(1).cast("long").alias("bucket")))
+    rng = random.Random(11)
+    rows = []
+    for k in range(24):
+        words = [f"w{rng.randrange(10**9)}" for _ in range(90)]
+        rows += [(k, " ".join(words)), (100 + k, " ".join(words[:-3]))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(docs, chunk=4).collect()} == {i: i % 100 for i, _ in rows}
+
+
 def test_signature_estimates_similarity():
     rng = np.random.default_rng(2)
     for n in (40, 300, 3000):
