@@ -58,7 +58,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(docs)
+    """The training sequences themselves, ids included."""
+    return packing.sequences(docs)
 
 
 STAGES = [

@@ -16,19 +16,21 @@ from __future__ import annotations
 import base64
 import heapq
 import os
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import _BLOCK, id_text, slices, tidy, utf8
 from .tokens import SAFE_SPACE, vocabulary_path
 from .wordtable import ONLY_SPACES, Block, Pool, Rows, blocks
 
-PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
+PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
+#: Bytes of ids that are given out at once.
+IDS_AT_ONCE = 8 << 20
 
 
 def difference(lengths: list[int], k: int) -> tuple[np.ndarray, list[list[int]]]:
@@ -171,8 +173,9 @@ def ids_for(path: str) -> UnitIds:
     return _IDS[path]
 
 
-def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id: int = 0, least: int = 8, group: int = 64, slack: int = 1) -> DataFrame:
-    """One row for each piece: where it lies in its document and in its sequence."""
+def sequences(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id: int = 0, least: int = 8, group: int = 64, slack: int = 1) -> DataFrame:
+    """One row for each piece: where it lies in its document and in its sequence, and its ids (32 bits each, little end
+    first). The pieces of a ``sequence_id`` in the order of ``offset`` are a training sequence."""
     path = path or vocabulary_path()
     end = np.array([end_id], "<u4").tobytes()
     full = group * (capacity - slack)
@@ -182,10 +185,10 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
         sequence = TaskContext.get().partitionId() << 36
         rows: list[tuple] = []
         waiting: list[tuple] = []  # row, doc_id, start, ids, doc_tokens
-        held = row = 0
+        held = row = size = 0
 
         def close() -> None:
-            nonlocal sequence, waiting, held
+            nonlocal sequence, waiting, held, size
             for window in windows_of([len(x[3]) // 4 for x in waiting], capacity):
                 offset, parts = 0, []
                 for i in sorted(window):
@@ -195,17 +198,17 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
                     else:
                         parts.append([row, doc_id, start, part, total])
                 for _, doc_id, start, part, total in parts:
-                    rows.append((doc_id, start, len(part) // 4, zlib.crc32(part), total, sequence, offset))
-                    offset += len(part) // 4
+                    rows.append((doc_id, start, len(part) // 4, part, total, sequence, offset))
+                    offset, size = offset + len(part) // 4, size + len(part)
                 sequence += 1
             waiting, held = [], 0
 
         def flush() -> pa.RecordBatch:
-            nonlocal rows
+            nonlocal rows, size
             columns = list(zip(*rows))
-            rows = []
-            names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
-            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names)
+            rows, size = [], 0
+            names = ["doc_id", "start", "length", "ids", "doc_tokens", "sequence_id", "offset"]
+            return pa.RecordBatch.from_arrays([pa.array(c, pa.binary() if n == "ids" else pa.int64()) for n, c in zip(names, columns)], names)
 
         for batch in (part for whole_batch in batches for part in slices(whole_batch)):
             texts, doc_ids = utf8(batch), batch.column("doc_id").to_pylist()
@@ -216,8 +219,10 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
                 total = len(tokens) // 4
                 whole = total // capacity * capacity
                 for start in range(0, whole, capacity):
-                    rows.append((doc_id, start, capacity, zlib.crc32(tokens[4 * start : 4 * (start + capacity)]), total, sequence, 0))
-                    sequence += 1
+                    rows.append((doc_id, start, capacity, tokens[4 * start : 4 * (start + capacity)], total, sequence, 0))
+                    sequence, size = sequence + 1, size + 4 * capacity
+                    if size >= IDS_AT_ONCE:
+                        yield flush()
                 row, start = row + 1, whole
                 while start < total:
                     left = min(total - start, full - held)
@@ -226,7 +231,7 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
                     start, held = start + n, held + n
                     if held >= full:
                         close()
-                if len(rows) >= 20_000:
+                if len(rows) >= 20_000 or size >= IDS_AT_ONCE:
                     yield flush()
         if waiting:
             close()
@@ -234,3 +239,9 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id:
             yield flush()
 
     return id_text(docs).mapInArrow(tidy(run), PIECES)
+
+
+def pack(docs: DataFrame, **options) -> DataFrame:
+    """The rows of ``sequences`` with a digest in place of the ids."""
+    out = sequences(docs, **options)
+    return out.select(*[F.crc32("ids").alias("ids_crc32") if c == "ids" else c for c in out.columns])

@@ -98,6 +98,20 @@ def test_packing_round_trip(odd, none):
     assert packing.pack(none).collect() == []
 
 
+def test_sequences_hold_the_ids(odd):
+    import corpus_pipeline
+
+    lib, by_doc, by_seq = library(), {}, {}
+    for r in corpus_pipeline.pack(None, odd.where("doc_id <> 4"), "").collect():
+        ids = np.frombuffer(r["ids"], "<u4").tolist()
+        assert len(ids) == r["length"]
+        by_doc.setdefault(r["doc_id"], []).append((r["start"], ids))
+        by_seq.setdefault(r["sequence_id"], []).append((r["offset"], ids))
+    for i, parts in by_doc.items():
+        assert [x for _, ids in sorted(parts) for x in ids] == lib.encode(dict(ROWS)[i] or "", add_special_tokens=False).ids + [0]
+    assert all(sum(len(ids) for _, ids in parts) <= 1024 for parts in by_seq.values())
+
+
 def test_sentence_pieces_equal_the_library(odd, none):
     import sentencepiece
 
