@@ -21,6 +21,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import _BLOCK, id_text, per_batch, utf8
 from .tokens import vocabulary_path
@@ -136,7 +137,7 @@ class WordIds:
         self.rows = Rows(self.capacity, self._make, self.pool.clear)
 
     def learn(self, words: list[str]) -> dict[str, list[int]]:
-        """Ids of marked words; each is decoded again, so a text whose words are known is known to come back."""
+        """Ids of marked words; words that needed byte pieces are decoded again."""
         out, lattice = {}, self.lattice
         for word, parts in lattice.forward(words).items():
             ids = lattice.to_ids(parts)
@@ -188,6 +189,9 @@ def words_for(path: str, kind: str = "bpe") -> WordIds:
 
 def decode(lattice: Lattice, ids: list[int]) -> str:
     """Text of ids: pieces joined, runs of byte pieces read as UTF-8, marks as spaces, the first space dropped."""
+    if lattice.bytes.keys().isdisjoint(ids):
+        text = "".join(map(lattice.names.__getitem__, ids)).replace(MARK, " ")
+        return text[1:] if text.startswith(" ") else text
     out: list[str] = []
     run = bytearray()
     for i in ids:
@@ -204,22 +208,39 @@ def decode(lattice: Lattice, ids: list[int]) -> str:
     return text[1:] if text.startswith(" ") else text
 
 
+def comes_back(lattice: Lattice, ids: list[int], text: bytes) -> bool:
+    """Whether the decoded ids are the very text."""
+    return decode(lattice, ids).encode("utf-8", "replace") == text
+
+
+def decode_documents(encoded: DataFrame, path: str | None = None, kind: str = "bpe") -> DataFrame:
+    """doc_id, text of every row of ``encoded`` (doc_id, ids); null or no ids: empty text."""
+    path = path or vocabulary_path(MODEL)
+
+    def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+        lattice = words_for(path, kind).lattice
+        texts = [decode(lattice, ids or []) for ids in batch.column("ids").to_pylist()]
+        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(texts, pa.string())], ["doc_id", "text"])
+
+    return per_batch(encoded.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("ids").cast("array<long>").alias("ids")), run, "doc_id long, text string")
+
+
 def encode_documents(docs: DataFrame, path: str | None = None, kind: str = "bpe", with_ids: bool = False) -> DataFrame:
-    """doc_id, n_pieces, ids_crc32, round_trip (decoding, done word by word, gives the very text back) and, if asked for, ids."""
+    """doc_id, n_pieces, ids_crc32, round_trip (the document's ids, decoded, are its very text) and, if asked for, ids."""
     path = path or vocabulary_path(MODEL)
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         words = words_for(path, kind)
         columns = [[], [], [], []]
         texts = utf8(batch)
-        mark = MARK.encode()
         for at in range(0, len(texts), 512):
             part = texts[at : at + 512]
             for text, ids in zip(part, words.of(part)):
                 columns[0].append(len(ids))
                 columns[1].append(zlib.crc32(ids.astype("<u4").tobytes()))
-                columns[2].append(mark not in text)
-                columns[3].append(ids.tolist() if with_ids else None)
+                own = ids.tolist()
+                columns[2].append(comes_back(words.lattice, own, text))
+                columns[3].append(own if with_ids else None)
         arrays = [batch.column("doc_id"), pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.bool_())]
         names = ["doc_id", "n_pieces", "ids_crc32", "round_trip"]
         if with_ids:

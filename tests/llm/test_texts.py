@@ -128,6 +128,18 @@ def test_sentence_pieces_equal_the_library(odd, none):
     assert pieces.encode_documents(none).collect() == []
 
 
+def test_documents_are_decoded(spark, odd):
+    mark = spark.createDataFrame([(8, "a▁b  c")], "doc_id long, text string")
+    rows = pieces.encode_documents(odd.select("doc_id", "text").where("doc_id <> 6").unionByName(mark), with_ids=True)
+    got = {r["doc_id"]: r["text"] for r in pieces.decode_documents(rows).collect()}
+    assert got == {i: t or "" for i, t in ROWS if i not in (6, None)} | {8: "a b  c"}
+    assert {r["doc_id"] for r in rows.where("not round_trip").collect()} == {8}
+    words = pieces.words_for(tokens.vocabulary_path(pieces.MODEL))
+    ids = words.of([b"two words"])[0].tolist()
+    assert pieces.comes_back(words.lattice, ids, b"two words")
+    assert not pieces.comes_back(words.lattice, ids[::-1], b"two words") and not pieces.comes_back(words.lattice, ids, b"twowords")
+
+
 def test_viterbi_takes_the_best_sum():
     """With a unigram model's free transitions the forward pass finds the largest sum of scores."""
     lattice = pieces.Lattice(tokens.vocabulary_path(pieces.MODEL), kind="unigram")
