@@ -39,21 +39,22 @@ def rank_pairs(df: DataFrame, score: str, k: int, by: list[str]) -> DataFrame:
     return best.withColumn("rk", F.row_number().over(Window.orderBy(F.desc(score), *by)))
 
 
-def top_contexts(df: DataFrame, score: str, k: int = 1000) -> DataFrame:
+def top_contexts(df: DataFrame, score: str, k: int = 1000, by: list[str] = ()) -> DataFrame:
     """The ``k`` best contexts of each term; the filter on the rank is pushed below the shuffle."""
-    rank = F.row_number().over(Window.partitionBy("term").orderBy(F.desc(score), "ctx"))
+    rank = F.row_number().over(Window.partitionBy(*by, "term").orderBy(F.desc(score), "ctx"))
     return df.where(F.col(score).isNotNull()).withColumn("rk", rank).where(F.col("rk") <= k)
 
 
-def cosine_sparse(vectors: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Cosine of context vectors (term, ctx, score) for each pair (t1, t2); terms without contexts give 0."""
-    norms = vectors.groupBy("term").agg(F.sqrt(F.sum(F.col("score") * F.col("score"))).alias("norm"))
-    a = vectors.select(F.col("term").alias("t1"), "ctx", F.col("score").alias("s1"))
-    b = vectors.select(F.col("term").alias("t2"), "ctx", F.col("score").alias("s2"))
-    ends = pairs.select("t1", "t2").distinct()
-    dots = ends.join(a, "t1").join(b, ["t2", "ctx"]).groupBy("t1", "t2").agg(F.sum(F.col("s1") * F.col("s2")).alias("dot"))
-    n1, n2 = norms.select(F.col("term").alias("t1"), F.col("norm").alias("n1")), norms.select(F.col("term").alias("t2"), F.col("norm").alias("n2"))
-    out = pairs.join(dots, ["t1", "t2"], "left").join(n1, "t1", "left").join(n2, "t2", "left")
+def cosine_sparse(vectors: DataFrame, pairs: DataFrame, by: list[str] = ()) -> DataFrame:
+    """Cosine of context vectors (by, term, ctx, score) for each pair (by, t1, t2); terms without contexts give 0."""
+    by = list(by)
+    norms = vectors.groupBy(*by, "term").agg(F.sqrt(F.sum(F.col("score") * F.col("score"))).alias("norm"))
+    a = vectors.select(*by, F.col("term").alias("t1"), "ctx", F.col("score").alias("s1"))
+    b = vectors.select(*by, F.col("term").alias("t2"), "ctx", F.col("score").alias("s2"))
+    ends = pairs.select(*by, "t1", "t2").distinct()
+    dots = ends.join(a, [*by, "t1"]).join(b, [*by, "t2", "ctx"]).groupBy(*by, "t1", "t2").agg(F.sum(F.col("s1") * F.col("s2")).alias("dot"))
+    n1, n2 = norms.select(*by, F.col("term").alias("t1"), F.col("norm").alias("n1")), norms.select(*by, F.col("term").alias("t2"), F.col("norm").alias("n2"))
+    out = pairs.join(dots, [*by, "t1", "t2"], "left").join(n1, [*by, "t1"], "left").join(n2, [*by, "t2"], "left")
     good = F.col("n1") * F.col("n2") > 0
     return out.withColumn("cosine", F.coalesce(F.when(good, F.col("dot") / (F.col("n1") * F.col("n2"))), F.lit(0.0))).drop("dot", "n1", "n2")
 

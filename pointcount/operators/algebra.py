@@ -7,7 +7,6 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import addressed
 from ..spec import SketchSpec
 from .additive import build_additive
 from .estimate import estimate, median
@@ -31,18 +30,34 @@ def combine(*sketches: Sketch) -> Sketch:
         if not first.spec.same_cells(s.spec):
             raise ValueError("sketches of different sizes or hashes cannot be combined")
     cells = reduce(DataFrame.unionByName, [s.cells for s in sketches]).groupBy("shard", "row", "col").agg(F.sum("val").alias("val"))
-    totals = reduce(DataFrame.unionByName, [s.totals for s in sketches]).agg(*[F.sum(c).alias(c) for c in ("n_tokens", "n_updates", "windows_closed")])
-    return Sketch(first.spec, cells, totals)
+    return Sketch(first.spec, cells, _summed(*[s.totals for s in sketches]))
 
 
 def append(sketch: Sketch, stream: DataFrame, seq: list[str] = ()) -> Sketch:
-    """The sketch after more of the stream: additive ones add, the others go on from their cells."""
-    if sketch.spec.additive:
-        return combine(sketch, build_additive(stream, sketch.spec))
-    if sketch.spec.update.startswith("decay"):
-        raise ValueError("decaying sketches go on only inside one build: their window position is not in the cells")
-    more = build_sequential(stream, sketch.spec, list(seq), start=sketch)
-    return Sketch(sketch.spec, more.cells, combine(Sketch(sketch.spec, sketch.cells, sketch.totals), Sketch(sketch.spec, more.cells, more.totals)).totals)
+    """The sketch after more of the stream.
+
+    Additive sketches add, and so do those combined from parts: the new stream is one more set of parts. The others go
+    on from their cells and clocks, so a decaying sketch keeps its place in the window.
+    """
+    spec = sketch.spec
+    if spec.additive or spec.layout == "combine":
+        return combine(sketch, build(stream, spec, seq))
+    if spec.update.startswith("decay") and sketch.clocks is None:
+        raise ValueError("a decaying sketch goes on only with its clocks")
+    more = build_sequential(stream, spec, list(seq), start=sketch if sketch.clocks is not None else _unclocked(sketch))
+    return Sketch(spec, more.cells, _summed(sketch.totals, more.totals, windows=False), more.clocks)
+
+
+def _unclocked(sketch: Sketch) -> Sketch:
+    return Sketch(sketch.spec, sketch.cells, sketch.totals, sketch.cells.limit(0).select("shard", F.col("val").alias("tokens"), F.col("val").alias("windows")))
+
+
+def _summed(*totals: DataFrame, windows: bool = True) -> DataFrame:
+    """Totals of several builds; clocks that went on already count all windows, so the last build's number holds."""
+    rows = reduce(DataFrame.unionByName, [t.withColumn("_k", F.lit(k)) for k, t in enumerate(totals)])
+    closed = F.sum("windows_closed") if windows else F.max_by("windows_closed", "_k")
+    tokens = F.sum("n_tokens") if windows else F.max_by("n_tokens", "_k")
+    return rows.agg(tokens.alias("n_tokens"), F.sum("n_updates").alias("n_updates"), closed.alias("windows_closed"))
 
 
 def inner_product(a: Sketch, b: Sketch) -> DataFrame:

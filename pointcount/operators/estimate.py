@@ -1,7 +1,8 @@
 """Point queries: probes meet cells, then the method's query rule.
 
 Three strategies: ``broadcast_probes`` (few probes: their cells go to the sketch), ``broadcast_sketch`` (a small grid
-goes to the probes as packed rows, looked up without a join on cells) and ``shuffle`` (both sides large).
+goes to the probes in blocks of counters, each read by position) and ``shuffle`` (both sides large). What is broadcast is
+counted first; beyond ``max_broadcast`` rows, or counters, the sides are shuffled instead.
 """
 
 from __future__ import annotations
@@ -11,9 +12,12 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import addressed
 from ..spec import SketchSpec
+from .sequential import counters
 from .sketch import Sketch
 
 STRATEGIES = ("broadcast_probes", "broadcast_sketch", "shuffle")
+MAX_BROADCAST = 2_000_000  # rows of probe cells, or counters of a grid
+BLOCK = 1024  # counters in a block of a broadcast grid
 
 
 def median(values: Column) -> Column:
@@ -28,52 +32,109 @@ def row_sums(sketch: Sketch) -> DataFrame:
     return sketch.cells.groupBy("shard", "row").agg(F.sum("val").alias("row_sum"))
 
 
-def answered(values: Column, spec: SketchSpec) -> Column:
-    """The query rule over an array of (val, sign, row_sum), one for each cell of the item."""
-    plain = F.transform(values, lambda x: x["val"])
+def answered(cells: list[Column], sums: list[Column], spec: SketchSpec) -> Column:
+    """The query rule over the item's sign-restored cells and, for noise removal, the sums of their rows."""
+    least = F.least(*cells).cast("double") if len(cells) > 1 else cells[0].cast("double")
     if spec.query == "min":
-        return F.array_min(plain).cast("double")
+        return least
     if spec.query == "signed":
-        return median(F.transform(values, lambda x: x["val"] * x["sign"]))
-    rest = spec.width - 1
-    cleaned = median(F.transform(values, lambda x: x["val"].cast("double") - (x["row_sum"] - x["val"]).cast("double") / F.lit(float(rest))))
-    return F.least(cleaned, F.array_min(plain).cast("double")) if spec.capped else cleaned
+        return median(F.array(*cells))
+    rest = F.lit(float(spec.width - 1))
+    cleaned = median(F.array(*[v.cast("double") - (s - v).cast("double") / rest for v, s in zip(cells, sums)]))
+    return F.least(cleaned, least) if spec.capped else cleaned
 
 
-def estimate(sketch: Sketch, probes: DataFrame, strategy: str = "shuffle", table: DataFrame | None = None) -> DataFrame:
+def few(df: DataFrame, most: int) -> bool:
+    """Whether ``df`` has at most ``most`` rows; counts no further than that."""
+    return df.limit(most + 1).count() <= most
+
+
+def estimate(sketch: Sketch, probes: DataFrame, strategy: str = "shuffle", table: DataFrame | None = None, keep: tuple[str, ...] = (), max_broadcast: int = MAX_BROADCAST) -> DataFrame:
     """``est`` of each distinct item of ``probes``; items never seen get what their cells hold.
 
-    Probes with a ``shard`` column ask that shard's sketch (a chunk of the corpus), and keep the column.
+    Probes with a ``chunk`` column ask that chunk's sketch. With ``keep`` the probes are distinct already and those
+    columns of theirs stay in the result, so nothing has to be joined back.
     """
-    own = [x for x in ("shard",) if x in probes.columns]
-    spec = sketch.spec
+    spec, own = sketch.spec, [x for x in ("chunk",) if x in probes.columns]
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy is one of {STRATEGIES}")
-    items = addressed(probes.select("item", *own).where("item is not null").distinct(), spec, table)
-    sums = row_sums(sketch)
-    zero = F.lit(0).cast("bigint")
-    if strategy == "broadcast_sketch":
-        return _packed(sketch, items, sums, own)
-    each = items.select("item", "shard", F.explode("cells").alias("x")).select("item", "shard", F.col("x.row").alias("row"), F.col("x.col").alias("col"), F.col("x.sign").alias("sign"))
-    if strategy == "broadcast_probes":  # inner join keeps the grid in place, then a left join restores empty cells
-        hits = sketch.cells.join(F.broadcast(each), ["shard", "row", "col"])
-        found = each.join(hits.select("item", "shard", "row", "col", "val"), ["item", "shard", "row", "col"], "left")
+    items = probes.where("item is not null").select("item", *own, *keep)
+    out = ["item", *own, *keep]
+    items = addressed(items if keep else items.distinct(), spec, table)
+    if strategy == "broadcast_sketch" and (shards := grid_shards(sketch, max_broadcast)):
+        return _blocks(sketch, items, out, shards)
+    each = items.select(*out, "shard", F.posexplode_outer("at").alias("k", "x"))
+    each = each.select(*out, "shard", "k", F.signum("x").cast("bigint").alias("sign"), (F.abs("x") - 1).alias("cell"))
+    number = F.lit(0).cast("bigint") if spec.family == "flat" else F.col("row") * F.lit(spec.width).cast("bigint")
+    grid = sketch.cells.select("shard", (number + F.col("col")).alias("cell"), "val")
+    if strategy == "broadcast_probes" and few(each, max_broadcast):
+        # An inner join keeps the grid in place, then a left join restores empty cells; both sides are counted above.
+        asked = each.select("shard", "cell").distinct()
+        found = each.join(F.broadcast(grid.join(F.broadcast(asked), ["shard", "cell"])), ["shard", "cell"], "left")
     else:
-        found = each.join(sketch.cells, ["shard", "row", "col"], "left")
+        found = each.join(grid, ["shard", "cell"], "left")
+    value = F.coalesce("val", F.lit(0)) * F.col("sign")
+    if spec.query == "min":
+        return found.groupBy(*out, "shard").agg(F.min(value).cast("double").alias("est")).drop("shard")
+    got = found.groupBy(*out, "shard").agg(*[F.max(F.when(F.col("k") == k, value)).alias(f"v{k}") for k in range(spec.d)])
+    cells = [F.col(f"v{k}") for k in range(spec.d)]
+    if spec.query != "denoised":
+        return got.select(*out, answered(cells, [], spec).alias("est"))
+    both = got.join(_sums(sketch), "shard", "left")
+    return both.select(*out, answered(cells, _sum_columns(spec), spec).alias("est"))
+
+
+def _sums(sketch: Sketch) -> DataFrame:
+    """shard, and the sums of its rows as columns s0, s1, ...: a row for each shard. Spark picks the join by its size."""
+    sums = [F.coalesce(F.sum(F.when(F.col("row") == k, F.col("val"))), F.lit(0)).alias(f"s{k}") for k in range(sketch.spec.d)]
+    return sketch.cells.groupBy("shard").agg(*sums)
+
+
+def _sum_columns(spec: SketchSpec) -> list[Column]:
+    return [F.coalesce(F.col(f"s{k}"), F.lit(0)) for k in range(spec.d)]
+
+
+def grid_shards(sketch: Sketch, max_broadcast: int = MAX_BROADCAST) -> int:
+    """Number of shards of a grid that may be broadcast, 0 if it has more than ``max_broadcast`` counters."""
+    size = counters(sketch.spec)
+    if size > max_broadcast:
+        return 0
+    if sketch.spec.layout == "sharded" and sketch.spec.parts * size > max_broadcast:
+        return 0
+    last = sketch.cells.agg(F.max("shard")).first()[0]
+    shards = 1 if last is None else last + 1
+    return shards if shards * size <= max_broadcast else 0
+
+
+def blocks(sketch: Sketch, shards: int) -> DataFrame:
+    """(block, vals): every counter of the grid, ``BLOCK`` to a row, in order of shard and cell number."""
+    spec, size = sketch.spec, counters(sketch.spec)
+    number = F.lit(0).cast("bigint") if spec.family == "flat" else F.col("row") * F.lit(spec.width).cast("bigint")
+    known = sketch.cells.select((F.col("shard") * F.lit(size).cast("bigint") + number + F.col("col")).alias("id"), "val")
+    whole = sketch.cells.sparkSession.range(shards * size).join(known, "id", "left").select("id", F.coalesce("val", F.lit(0)).alias("val"))
+    rows = whole.groupBy(F.expr(f"id div {BLOCK}").alias("block")).agg(F.array_sort(F.collect_list(F.struct("id", "val"))).alias("v"))
+    return rows.select("block", F.transform("v", lambda x: x["val"]).alias("vals"))
+
+
+def looked_up(items: DataFrame, sketch: Sketch, shards: int) -> DataFrame:
+    """Adds v0, v1, ...: the sign-restored cells of ``items`` (with shard and at), from broadcast blocks."""
+    spec, size = sketch.spec, counters(sketch.spec)
+    packed = F.broadcast(blocks(sketch, shards))  # its size is checked by ``grid_shards``
+    rows = items
+    for k in range(spec.d):
+        x = F.try_element_at("at", F.lit(k + 1))  # merged cells of a shared array leave fewer than d
+        place = F.col("shard") * F.lit(size).cast("bigint") + F.abs(x) - 1
+        rows = rows.withColumns({"_block": F.floor(place / BLOCK).cast("bigint"), "_pos": (place % BLOCK + 1).cast("int")})
+        rows = rows.join(packed.select(F.col("block").alias("_block"), "vals"), "_block", "left")
+        # Beyond the last shard that holds anything every cell is empty.
+        value = F.when(x.isNotNull(), F.coalesce(F.try_element_at("vals", F.col("_pos")), F.lit(0)) * F.signum(x).cast("bigint"))
+        rows = rows.withColumn(f"v{k}", value).drop("_block", "_pos", "vals")
+    return rows
+
+
+def _blocks(sketch: Sketch, items: DataFrame, out: list[str], shards: int) -> DataFrame:
+    spec = sketch.spec
+    rows = looked_up(items, sketch, shards)
     if spec.query == "denoised":
-        found = found.join(F.broadcast(sums), ["shard", "row"], "left")
-    else:
-        found = found.withColumn("row_sum", zero)
-    got = found.groupBy("item", "shard").agg(F.collect_list(F.struct(F.coalesce("val", zero).alias("val"), "sign", F.coalesce("row_sum", zero).alias("row_sum"))).alias("v"))
-    return got.select("item", *own, answered(F.col("v"), spec).alias("est"))
-
-
-def _packed(sketch: Sketch, items: DataFrame, sums: DataFrame, own: list[str]) -> DataFrame:
-    """Cells packed to one map for each (shard, row), broadcast, and read by key: no exploded probes."""
-    spec, zero = sketch.spec, F.lit(0).cast("bigint")
-    packed = sketch.cells.groupBy("shard").agg(F.map_from_entries(F.collect_list(F.struct((F.col("row") * F.lit(spec.width).cast("bigint") + F.col("col")).alias("k"), "val"))).alias("cellmap"))
-    tops = sums.groupBy("shard").agg(F.map_from_entries(F.collect_list(F.struct("row", "row_sum"))).alias("rowmap"))
-    both = items.join(F.broadcast(packed.join(tops, "shard")), "shard", "left")
-    value = lambda x: F.coalesce(F.try_element_at("cellmap", x["row"] * F.lit(spec.width).cast("bigint") + x["col"]), zero)
-    v = F.transform("cells", lambda x: F.struct(value(x).alias("val"), x["sign"].alias("sign"), F.coalesce(F.try_element_at("rowmap", x["row"]), zero).alias("row_sum")))
-    return both.select("item", *own, answered(v, spec).alias("est"))
+        rows = rows.join(F.broadcast(_sums(sketch)), "shard", "left")  # a row a shard, fewer than its counters
+    return rows.select(*out, answered([F.col(f"v{k}") for k in range(spec.d)], _sum_columns(spec) if spec.query == "denoised" else [], spec).alias("est"))

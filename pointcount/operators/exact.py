@@ -21,8 +21,22 @@ def exact_counts_for(stream: DataFrame, probes: DataFrame, most_broadcast: int =
     return items.join(seen, "item", "left").select("item", F.coalesce("true_n", F.lit(0)).cast("bigint").alias("true_n"))
 
 
-def builtin_sketch_shape(stream: DataFrame, eps: float, confidence: float, seed: int) -> dict[str, int]:
-    """Total, depth and width of Spark's own sketch aggregate over the items (header fields of its binary form)."""
-    data = stream.agg(F.count_min_sketch("item", F.lit(eps), F.lit(confidence), F.lit(seed)).alias("s")).first()["s"]
-    version, total, depth, width = struct.unpack(">iqii", bytes(data[:20]))
-    return {"version": version, "total": total, "depth": depth, "width": width}
+def builtin_estimates(stream: DataFrame, probes: DataFrame, eps: float, confidence: float, seed: int) -> DataFrame:
+    """item, est of integer items from Spark's own sketch aggregate (``eps`` and ``confidence`` bound its size).
+
+    Its binary form is a header (version, total, depth, width), a multiplier for each row and the counters; a row's
+    column is the item times the multiplier, folded modulo 2**31 - 1. The counters go to the probes as one array a row.
+    """
+    data = bytes(stream.agg(F.count_min_sketch("item", F.lit(eps), F.lit(confidence), F.lit(seed)).alias("s")).first()["s"])
+    _, _, depth, width = struct.unpack_from(">iqii", data)
+    numbers = struct.unpack_from(f">{depth + depth * width}q", data, struct.calcsize(">iqii"))
+    spark = stream.sparkSession
+    out = probes.select("item").distinct()
+    found = []
+    for k in range(depth):
+        product = F.col("item") * F.lit(numbers[k])
+        folded = (product + F.shiftright(product, 32)).bitwiseAND(F.lit((1 << 31) - 1))
+        one = spark.createDataFrame([(list(numbers[depth + k * width : depth + (k + 1) * width]),)], f"c{k} array<bigint>")
+        out = out.crossJoin(F.broadcast(one))  # one row of ``width`` counters
+        found.append(F.element_at(f"c{k}", (folded % width + 1).cast("int")))
+    return out.select("item", F.least(*found).alias("est") if depth > 1 else found[0].alias("est"))

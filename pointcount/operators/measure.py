@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 RELATIVE = "(est - true_n) / cast(true_n as double)"
@@ -65,22 +65,40 @@ def spearman(df: DataFrame, a: str, b: str, by: list[str] = ()) -> DataFrame:
     return ranked.groupBy(*by).agg(F.count(F.lit(1)).alias("n"), F.corr("ra", "rb").alias("rho"))
 
 
-def bootstrap(df: DataFrame, a: str, b: str, n: int = 1000, seed: int = 1, key: str = "inst_id") -> DataFrame:
-    """Paired bootstrap of the difference of means of ``a`` and ``b``: observed difference and two-sided p.
+#: Distribution function of Poisson(1) at 0, 1, ..., 5.
+POISSON = [0.36787944117144233, 0.7357588823428847, 0.9196986029286058, 0.9810118431238462, 0.9963401531726563, 0.9994058151824183]
+#: Below 2**41, so that a resample's number times an instance's stays exact.
+_MODULUS = (1 << 41) - 21
+
+
+def weights(key: Column, rep: Column, seed: int) -> Column:
+    """A Poisson(1) weight of an instance in a resample, by hash: an instance is digested once, a resample takes an affine
+    form of the digest's halves."""
+    digest = F.md5(F.concat_ws(":", key.cast("string"), F.lit(str(seed))))
+    part = lambda at: F.conv(F.substring(digest, at, 10), 16, 10).cast("bigint")
+    u = ((part(1) + (rep + 1) * part(11)) % F.lit(_MODULUS)).cast("double") / F.lit(float(_MODULUS))
+    return sum((F.when(u >= x, 1).otherwise(0) for x in POISSON[1:]), F.when(u >= POISSON[0], 1).otherwise(0))
+
+
+def bootstrap(df: DataFrame, a: str, b: str | list[str], n: int = 1000, seed: int = 1, key: str = "inst_id", by: list[str] = ()) -> DataFrame:
+    """Paired bootstrap of the difference of means of ``a`` and each of ``b``: observed difference and two-sided p.
 
     A resample weighs each instance by a Poisson(1) draw made from a hash of (instance, resample), so it can be
-    repeated; instances times ``n`` rows are made and summed, nothing is sorted.
+    repeated; instances times ``n`` rows are made and summed, nothing is sorted. With a list ``b`` there is a row for
+    each of them (``against``).
     """
-    bounds = [0.36787944117144233, 0.7357588823428847, 0.9196986029286058, 0.9810118431238462, 0.9963401531726563, 0.9994058151824183]
-    reps = df.sparkSession.range(n).select(F.col("id").cast("int").alias("rep"))
-    u = F.conv(F.substring(F.md5(F.concat_ws(":", F.col(key).cast("string"), F.col("rep").cast("string"), F.lit(str(seed)))), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
-    weight = sum((F.when(u >= x, 1).otherwise(0) for x in bounds[1:]), F.when(u >= bounds[0], 1).otherwise(0))
-    gap = F.col(a).cast("double") - F.col(b).cast("double")
-    drawn = df.select(key, gap.alias("gap")).crossJoin(F.broadcast(reps)).select("rep", "gap", weight.alias("wt"))
-    by_rep = drawn.groupBy("rep").agg((F.sum(F.col("gap") * F.col("wt")) / F.greatest(F.sum("wt"), F.lit(1))).alias("diff"))
-    observed = df.agg(F.avg(gap).alias("observed"))
-    below = by_rep.agg(F.avg(F.when(F.col("diff") <= 0, 1.0).otherwise(0.0)).alias("lo"), F.avg(F.when(F.col("diff") >= 0, 1.0).otherwise(0.0)).alias("hi"))
-    return observed.crossJoin(below).select("observed", F.least(F.lit(1.0), 2 * F.least("lo", "hi")).alias("p"))
+    others = [b] if isinstance(b, str) else list(b)
+    rep = F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("rep")
+    gaps = [(F.col(a).cast("double") - F.col(x).cast("double")).alias(f"g{i}") for i, x in enumerate(others)]
+    drawn = df.select(*by, F.col(key).alias("_key"), *gaps).select("*", rep).withColumn("wt", weights(F.col("_key"), F.col("rep").cast("bigint"), seed))
+    diffs = drawn.groupBy(*by, "rep").agg(*[(F.sum(F.col(f"g{i}") * F.col("wt")) / F.greatest(F.sum("wt"), F.lit(1))).alias(f"d{i}") for i in range(len(others))])
+    share = lambda c: F.avg(F.when(c, 1.0).otherwise(0.0))
+    p = [F.least(F.lit(1.0), 2 * F.least(share(F.col(f"d{i}") <= 0), share(F.col(f"d{i}") >= 0))).alias(f"p{i}") for i in range(len(others))]
+    seen = df.groupBy(*by).agg(*[F.avg(F.col(a).cast("double") - F.col(x).cast("double")).alias(f"o{i}") for i, x in enumerate(others)])
+    tests = diffs.groupBy(*by).agg(*p)
+    both = seen.join(tests, list(by)) if by else seen.crossJoin(F.broadcast(tests))  # one row each
+    rows = both.select(*by, F.explode(F.array(*[F.struct(F.lit(x).alias("against"), F.col(f"o{i}").alias("observed"), F.col(f"p{i}").alias("p")) for i, x in enumerate(others)])).alias("x")).select(*by, "x.*")
+    return rows.drop("against") if isinstance(b, str) else rows
 
 
 def cumulative(df: DataFrame, count: str = "true_n") -> DataFrame:
@@ -100,13 +118,13 @@ def exact_bytes(counts: DataFrame) -> DataFrame:
     return counts.agg(F.coalesce(F.sum(F.octet_length("item") + 8), F.lit(0)).cast("bigint").alias("bytes"))
 
 
-def bound_violations(est: DataFrame, eps: float, windows: int = 0) -> DataFrame:
+def bound_violations(est: DataFrame, eps: float, windows: int | F.Column = 0) -> DataFrame:
     """Share of items over eps * N, over eps * L2, and below the true count less the closed windows."""
     totals = est.agg(F.sum("true_n").alias("n"), F.sqrt(F.sum(F.col("true_n").cast("double") * F.col("true_n"))).alias("l2"))
     e = F.col("est") - F.col("true_n")
-    rows = est.crossJoin(F.broadcast(totals))
+    rows = est.crossJoin(F.broadcast(totals))  # one row
     share = lambda c: F.avg(F.when(c, 1.0).otherwise(0.0))
-    return rows.agg(share(e > eps * F.col("n")).alias("over_n"), share(F.abs(e) > eps * F.col("l2")).alias("over_l2"), share(e < -windows).alias("below"))
+    return rows.agg(share(e > eps * F.col("n")).alias("over_n"), share(F.abs(e) > eps * F.col("l2")).alias("over_l2"), share(e < -(windows if isinstance(windows, Column) else F.lit(windows))).alias("below"))
 
 
 def reduction(base: DataFrame, better: DataFrame) -> DataFrame:

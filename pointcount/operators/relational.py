@@ -2,9 +2,26 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.io import written
+
+
+def numbered(df: DataFrame, order: list[Column | str], name: str) -> DataFrame:
+    """Adds the place ``name`` (from 0) of each row in a whole order, without gathering the rows in one task.
+
+    Rows are dealt by ranges of the order and written; a range's rows are numbered inside it, and the counts of the
+    ranges (one number for each) say where it begins.
+    """
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = written(df.repartitionByRange(parts, *order).withColumn("_part", F.spark_partition_id()), "ranges")
+    counts = dealt.groupBy("_part").agg(F.count(F.lit(1)).alias("_n"))
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    begins = counts.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_begin"))
+    place = F.row_number().over(Window.partitionBy("_part").orderBy(*order))
+    return dealt.withColumn(name, place).join(begins, "_part").withColumn(name, F.col(name) - 1 + F.col("_begin")).drop("_part", "_begin")
+
 
 def range_join(events: DataFrame, seconds: int, key: str = "user_id", ts: str = "ts", row: str = "event_id") -> DataFrame:
     """Other rows of the same key within ``seconds``: an equi join on time bins with a residual condition.

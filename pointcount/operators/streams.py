@@ -1,6 +1,8 @@
 """Item streams: sentences, tokens, word pairs, positional contexts, keys of tables.
 
-All makers are narrow: generators and projections fuse into the scan's stage, and nothing is joined or shuffled.
+All makers are narrow: generators and projections fuse into the scan's stage, and nothing is joined or shuffled. Arrays
+are exploded by the outer generators: for the inner ones Spark infers a filter on the array's size, which it pushes below
+the projection that makes the array, so the array would be made twice.
 Streams carry ``item``, a count ``c`` and sequence columns that order the tokens.
 """
 
@@ -23,13 +25,13 @@ STOP_WORDS = {
 def sentences(df: DataFrame, text: str = "text") -> DataFrame:
     """doc_id, sid, sentence (lower case)."""
     rest = [c for c in df.columns if c != text]
-    return df.select(*rest, F.posexplode(F.split(F.lower(F.col(text)), SENTENCE_END)).alias("sid", "sentence"))
+    return df.select(*rest, F.posexplode_outer(F.split(F.lower(F.col(text)), SENTENCE_END)).alias("sid", "sentence")).where("sentence is not null")
 
 
 def tokens(df: DataFrame, text: str = "text") -> DataFrame:
     """doc_id, sid, tokens of every sentence that has a letter."""
     own = F.regexp_extract_all(F.col("sentence"), F.lit(r"(\p{L}+)"), F.lit(1))
-    return sentences(df, text).withColumn("tokens", own).drop("sentence").where(F.size("tokens") > 0)
+    return sentences(df, text).where(F.col("sentence").rlike(r"\p{L}")).withColumn("tokens", own).drop("sentence")
 
 
 def drop_stop(df: DataFrame, words: list[str]) -> DataFrame:
@@ -48,8 +50,8 @@ def window_pairs(df: DataFrame, size: int, ordered: bool = False, inclusive: boo
     Distances run to ``size - 1``, or to ``size`` if ``inclusive``.
     """
     reach = size if inclusive else size - 1
-    first = df.select("doc_id", "sid", "tokens", F.posexplode("tokens").alias("pos", "a"))
-    both = first.select("doc_id", "sid", "pos", "a", F.posexplode(F.slice("tokens", F.col("pos") + 2, F.lit(reach))).alias("gap", "b"))
+    first = df.select("doc_id", "sid", "tokens", F.posexplode_outer("tokens").alias("pos", "a"))
+    both = first.select("doc_id", "sid", "pos", "a", F.posexplode_outer(F.slice("tokens", F.col("pos") + 2, F.lit(reach))).alias("gap", "b")).where("b is not null")
     a, b = F.col("a"), F.col("b")
     w1, w2 = (a, b) if ordered else (F.least(a, b), F.greatest(a, b))
     return both.select(pair_key(a, b, ordered).alias("item"), w1.alias("w1"), w2.alias("w2"), F.lit(1).cast("bigint").alias("c"), "doc_id", "sid", "pos", (F.col("gap") + 1).alias("dist"))
@@ -57,20 +59,24 @@ def window_pairs(df: DataFrame, size: int, ordered: bool = False, inclusive: boo
 
 def contexts(df: DataFrame, radius: int = 2) -> DataFrame:
     """Terms with positional contexts: term, ctx = word@offset, item, c, sequence."""
-    first = df.select("doc_id", "sid", "tokens", F.posexplode("tokens").alias("pos", "term"))
+    first = df.select("doc_id", "sid", "tokens", F.posexplode_outer("tokens").alias("pos", "term"))
     offsets = [o for o in range(-radius, radius + 1) if o]
     near = F.array(*[F.struct(F.lit(o).alias("off"), F.get("tokens", F.col("pos") + o).alias("w")) for o in offsets])
-    both = first.select("doc_id", "sid", "pos", "term", F.explode(near).alias("x")).where("x.w is not null")
+    both = first.select("doc_id", "sid", "pos", "term", F.explode_outer(near).alias("x")).where("x.w is not null")
     ctx = F.concat(F.col("x.w"), F.lit("@"), F.col("x.off").cast("string"))
     return both.select(F.concat_ws(SEPARATOR, "term", ctx).alias("item"), "term", ctx.alias("ctx"), F.lit(1).cast("bigint").alias("c"), "doc_id", "sid", "pos", F.col("x.off").alias("dist"))
 
 
 def restrict(pairs: DataFrame, seeds: DataFrame, tests: DataFrame) -> DataFrame:
-    """Pairs of a seed with a test word; both sides are short lists, broadcast behind semi joins."""
-    s, t = F.broadcast(seeds.select(F.col("word"))), F.broadcast(tests.select(F.col("word")))
-    one = pairs.join(s, pairs.w1 == s.word, "left_semi").join(t, pairs.w2 == t.word, "left_semi")
-    two = pairs.join(s, pairs.w2 == s.word, "left_semi").join(t, pairs.w1 == t.word, "left_semi")
-    return one.unionByName(two).distinct()
+    """Pairs (w1, w2) of a seed with a test word, every occurrence kept once.
+
+    ``seeds`` is a list of a fixed few words and goes to every task; it thins the pairs before they meet the tests.
+    """
+    seed, test = seeds.select("word").distinct(), tests.select("word").distinct()
+    flag = lambda df, name, to: df.select(F.col("word").alias(name), F.lit(True).alias(to))
+    near = pairs.join(F.broadcast(flag(seed, "w1", "_s1")), "w1", "left").join(F.broadcast(flag(seed, "w2", "_s2")), "w2", "left").where("_s1 or _s2")
+    both = near.join(flag(test, "w1", "_t1"), "w1", "left").join(flag(test, "w2", "_t2"), "w2", "left")
+    return both.where("(_s1 and _t2) or (_s2 and _t1)").select(*pairs.columns)
 
 
 def chunk(df: DataFrame, n: int = 10) -> DataFrame:
@@ -100,4 +106,4 @@ def presum(stream: DataFrame, by: list[str]) -> DataFrame:
 
 
 def word_counts(df: DataFrame) -> DataFrame:
-    return df.select(F.explode("tokens").alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+    return df.select(F.explode_outer("tokens").alias("word")).where("word is not null").groupBy("word").agg(F.count(F.lit(1)).alias("n"))

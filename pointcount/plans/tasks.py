@@ -1,7 +1,8 @@
 """The experiment workloads: error by frequency, association rankings, confounder choice, word polarity, similarity.
 
-Each task takes the documents and a sketch spec (or None for exact counts) and gives its measure as a DataFrame.
-Test sets are short lists of a stated size, drawn in the order of a digest; streams are always whole.
+Each task takes the documents and the sketches' size as counters for each type or token of its stream (or no method, for
+exact counts) and gives its measure as a DataFrame. Streams, vocabularies and test sets are whole; sketches are built in
+shards of fixed width (``planner.sized``), whose number follows the stream, and probed by the planner's strategy.
 """
 
 from __future__ import annotations
@@ -13,26 +14,57 @@ from ..functions import association as A
 from ..operators import measure as M
 from ..operators import streams as S
 from ..operators.algebra import build
-from ..operators.estimate import estimate
 from ..operators.exact import exact_counts_for
+from ..operators.relational import numbered
+from ..operators.sketch import Sketch
+from ..sources.io import written
 from ..spec import METHODS, SketchSpec
+from . import planner
 
 PAIR_SEQ = ["doc_id", "sid", "pos", "dist"]
 # Negative seed words of the polarity task.
 NEGATIVE = ["idiot", "moron", "scum", "loser", "trash", "stupid", "pathetic"]
-SEEDS_A_SIDE, INSTANCES, VOCABULARY, TEST_WORDS = 7, 4000, 5000, 64
+SEEDS_A_SIDE, TEST_WORDS = 7, 64
+STRATEGIES = ["random", "buckets", "neighbor"]
+#: The methods that go through the language tasks.
+TASK_METHODS = ["row_min_cu", "row_denoised_cu", "decay_linear_cu"]
+#: Counters for each type in the size tables of the three language tasks.
+PSEUDO_RATIOS, POLARITY_RATIOS, SIMILARITY_RATIOS = [0.53, 1.06, 2.1, 5.3, 10.6], {"half": 10.5, "all": 2.5}, [0.047, 0.23, 0.93]
+RESAMPLES = 1000
 
 
 def kept(docs: DataFrame, lang: str = "en") -> DataFrame:
     return S.drop_stop(S.tokens(docs.where(F.col("lang") == lang).select("doc_id", "text")), S.STOP_WORDS[lang])
 
 
-def counted(stream: DataFrame, probes: DataFrame, spec: SketchSpec | None, seq: list[str]) -> DataFrame:
-    """item, est of the probes: from a sketch of the stream, or exact."""
-    if spec is None:
-        return exact_counts_for(stream, probes).select("item", F.col("true_n").cast("double").alias("est"))
-    built = build(stream, spec.of(spec.grid, cap_with_min=None), seq).answering(spec.method, cap_with_min=spec.cap_with_min)
-    return estimate(built, probes, "broadcast_probes")
+def grids(stream: DataFrame, specs: list[SketchSpec], seq: list[str]) -> dict[str, Sketch]:
+    """A sketch for each method; methods that share a grid share its build."""
+    built: dict[str, Sketch] = {}
+    for spec in specs:
+        if spec.grid not in built:
+            built[spec.grid] = build(stream, spec.of(spec.grid, cap_with_min=None), seq)
+    return {spec.method: built[spec.grid].answering(spec.method, cap_with_min=spec.cap_with_min) for spec in specs}
+
+
+def estimates(stream: DataFrame, probes: DataFrame, methods: list[str], size: dict, seq: list[str], exact: DataFrame | None = None) -> DataFrame:
+    """Distinct items of ``probes`` with an estimate in a column for each method; "exact" is a method too.
+
+    ``size``: scale, ratio and other arguments of ``planner.sized``. ``exact`` is the stream to count the probes in, if
+    less of it is enough.
+    """
+    out, keep = probes.select("item").where("item is not null").distinct(), []
+    approximate = [m for m in methods if m != "exact"]
+    sketches = {}
+    if approximate:
+        seen = planner.profile(stream)
+        sketches = grids(stream, [planner.sized(m, seen, **size) for m in approximate], seq)
+    if "exact" in methods:
+        out = written(exact_counts_for(stream if exact is None else exact, out).withColumnRenamed("true_n", "exact").withColumn("exact", F.col("exact").cast("double")), "counted")
+        keep.append("exact")
+    for method in approximate:
+        out = planner.query(sketches[method], out, tuple(keep)).withColumnRenamed("est", method)
+        keep.append(method)
+    return out
 
 
 # Error of all methods by exact count, averaged over chunks of the corpus.
@@ -40,45 +72,60 @@ def counted(stream: DataFrame, probes: DataFrame, spec: SketchSpec | None, seq:
 
 def chunked_pairs(docs: DataFrame, size: int = 7, chunks: int = 10) -> DataFrame:
     pairs = S.window_pairs(S.tokens(docs.select("doc_id", "text")), size)
-    return pairs.withColumn("shard", F.pmod("doc_id", F.lit(chunks)).cast("int"))
+    return pairs.withColumn("chunk", F.pmod("doc_id", F.lit(chunks)).cast("int"))
 
 
-def all_estimates(docs: DataFrame, methods: list[str], w: int, d: int = 3, size: int = 7, chunks: int = 10, **rest) -> DataFrame:
-    """method, shard, item, true_n, est: one exact table, and a grid for each group of methods that share one."""
-    stream = chunked_pairs(docs, size, chunks)
-    exact = stream.groupBy("shard", "item").agg(F.sum("c").alias("true_n"))
-    out, grids = None, {}
+def all_estimates(stream: DataFrame, methods: list[str], seq: list[str], scale: str = "tokens", ratio: float | None = None, d: int = 3, **options) -> DataFrame:
+    """method, (chunk,) item, true_n, est: one exact table, and a grid for each group of methods that share one."""
+    own = [c for c in ("chunk",) if c in stream.columns]
+    exact = written(stream.where("item is not null").groupBy(*own, "item").agg(F.sum("c").alias("true_n")), "exact")
+    seen = planner.profile(exact.withColumnRenamed("true_n", "c"))
+    sketches = grids(stream, [planner.sized(m, seen, scale, ratio, d, **(options if m == "row_signed_cu" else {})) for m in methods], seq)
+    out = None
     for method in methods:
-        spec = SketchSpec(method, w, d, **(rest if method == "row_signed_cu" else {}))
-        if spec.grid not in grids:
-            grids[spec.grid] = build(stream, spec.of(spec.grid), PAIR_SEQ)
-        est = exact.join(estimate(grids[spec.grid].answering(method), exact), ["shard", "item"]).select(F.lit(method).alias("method"), "shard", "item", "true_n", "est")
+        est = planner.query(sketches[method], exact, ("true_n",)).withColumn("method", F.lit(method))
         out = est if out is None else out.unionByName(est)
     return out
 
 
-def intrinsic(docs: DataFrame, methods: list[str] | None = None, w: int = 4586, **rest) -> DataFrame:
+def bucket_errors(est: DataFrame) -> DataFrame:
     """method, true_n, n_chunks, n_items, mre, oe, ue: bucket errors of each chunk, averaged over the chunks that have
     the bucket."""
-    est = all_estimates(docs, methods or list(METHODS), w, **rest)
+    own = [c for c in ("chunk",) if c in est.columns]
     e = F.expr(M.RELATIVE)
     # The nudge before rounding makes halves round one way in every engine.
-    per = est.groupBy("method", "shard", "true_n").agg(F.count(F.lit(1)).alias("n_items"), F.avg(F.abs(e)).alias("mre"), F.avg(F.greatest(e, F.lit(0.0))).alias("oe"), F.avg(F.least(e, F.lit(0.0))).alias("ue"))
+    per = est.groupBy("method", *own, "true_n").agg(F.count(F.lit(1)).alias("n_items"), F.avg(F.abs(e)).alias("mre"), F.avg(F.greatest(e, F.lit(0.0))).alias("oe"), F.avg(F.least(e, F.lit(0.0))).alias("ue"))
     return per.groupBy("method", "true_n").agg(F.count(F.lit(1)).alias("n_chunks"), F.sum("n_items").alias("n_items"), *[F.round(F.avg(c) + 1e-9, 6).alias(c) for c in ("mre", "oe", "ue")])
 
 
+def intrinsic(docs: DataFrame, methods: list[str] | None = None, **size) -> DataFrame:
+    """Bucket errors over the window-7 pairs of ten chunks; ``size`` as for ``all_estimates``."""
+    return bucket_errors(all_estimates(chunked_pairs(docs), methods or list(METHODS), PAIR_SEQ, **size))
+
+
 # Rankings of pairs by an association score, approximate against exact.
 
 
-def ranking_recall(docs: DataFrame, spec: SketchSpec, score: str, ks: list[int], size: int = 7, lang: str = "en") -> DataFrame:
+def margins(counts: DataFrame, tokens: DataFrame, marginals: str) -> DataFrame:
+    """Adds n_x, n_y, n to pair counts: margins of the pair stream ("pair") or counts of the words themselves ("word")."""
+    if marginals == "pair":
+        return A.pair_margins(counts)
+    words = S.word_counts(tokens)
+    total = words.agg(F.sum("n").alias("n"))
+    one, two = words.select(F.col("word").alias("w1"), F.col("n").alias("n_x")), words.select(F.col("word").alias("w2"), F.col("n").alias("n_y"))
+    return counts.join(one, "w1").join(two, "w2").crossJoin(F.broadcast(total))  # one row
+
+
+def ranking_recall(docs: DataFrame, method: str, score: str, ks: list[int], size: int = 7, lang: str = "en", marginals: str = "pair", scale: str = "tokens", ratio: float | None = None) -> DataFrame:
     """k, recall of the top K pairs by PMI or log-likelihood ratio with estimated pair counts."""
-    pairs = S.window_pairs(kept(docs, lang), size)
-    counts = pairs.groupBy("item", "w1", "w2").agg(F.sum("c").alias("n_xy"))
-    margins = A.pair_margins(counts)
-    est = counted(pairs, counts, spec, PAIR_SEQ)
+    tokens = kept(docs, lang)
+    pairs = S.window_pairs(tokens, size)
+    counts = written(pairs.groupBy("item", "w1", "w2").agg(F.sum("c").alias("n_xy")), "pair-counts")
+    spec = planner.sized(method, planner.profile(counts.select("item", F.col("n_xy").alias("c"))), scale, ratio)
+    est = planner.query(grids(pairs, [spec], PAIR_SEQ)[method], counts, ("w1", "w2", "n_xy"))
     fn = {"pmi": A.pmi, "llr": A.llr}[score]
-    both = margins.join(est, "item").select("item", fn(F.col("n_xy"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("exact"), fn(F.col("est"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("approx"))
-    both = both.select("item", F.round("exact", 6).alias("exact"), F.when(F.col("approx").isNotNull(), F.round("approx", 6)).alias("approx"))
+    both = margins(est, tokens, marginals).select("item", fn(F.col("n_xy"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("exact"), fn(F.col("est"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("approx"))
+    both = written(both.select("item", F.round("exact", 6).alias("exact"), F.when(F.col("approx").isNotNull(), F.round("approx", 6)).alias("approx")), "scored-pairs")
     most = max(ks)
     return M.topk_recall(A.rank_pairs(both, "exact", most, ["item"]), A.rank_pairs(both, "approx", most, ["item"]), ks).select("k", F.round("recall", 6).alias("recall"))
 
@@ -86,53 +133,85 @@ def ranking_recall(docs: DataFrame, spec: SketchSpec, score: str, ks: list[int],
 # Which of two words went with an anchor?
 
 
-def vocabulary(docs: DataFrame, size: int = VOCABULARY) -> DataFrame:
-    """The most frequent words: word, n, r (from 0), band, at (place in the band), band_size, total."""
-    top = S.word_counts(kept(docs)).orderBy(F.desc("n"), "word").limit(size)
-    order = Window.orderBy(F.desc("n"), "word")
-    ranked = top.withColumn("r", F.row_number().over(order) - 1).withColumn("band", F.length(F.bin("n")))
-    in_band = Window.partitionBy("band").orderBy("r")
-    return ranked.withColumns({"at": F.row_number().over(in_band) - 1, "band_size": F.count(F.lit(1)).over(Window.partitionBy("band")), "total": F.count(F.lit(1)).over(Window.partitionBy())})
+def vocabulary(docs: DataFrame) -> DataFrame:
+    """Every word: word, n, r (rank by falling count, from 0), band (of log2 count), at (place in the band), band_size,
+    total. Bands are runs of ranks, so their sizes and beginnings are one small aggregate."""
+    ranked = numbered(S.word_counts(kept(docs)), [F.desc("n"), "word"], "r").withColumn("band", F.length(F.bin("n")))
+    bands = ranked.groupBy("band").agg(F.min("r").alias("first"), F.count(F.lit(1)).alias("band_size"))
+    bands = bands.withColumn("total", F.sum("band_size").over(Window.partitionBy()))  # 64 bands at most
+    return ranked.join(F.broadcast(bands), "band").withColumn("at", F.col("r") - F.col("first")).drop("first")
+
 
+def pseudo_instances(docs: DataFrame, strategies: list[str], most: int | None = None) -> DataFrame:
+    """strategy, inst_id, anchor, truth, confounder from all neighbours in held-out documents (ids divisible by 10).
 
-def pseudo_instances(docs: DataFrame, strategy: str, most: int = INSTANCES) -> DataFrame:
-    """inst_id, anchor, truth, confounder from neighbours in held-out documents (ids divisible by 10)."""
-    held, train = docs.where("doc_id % 10 = 0"), docs.where("doc_id % 10 <> 0")
-    near = S.window_pairs(kept(held), 2, ordered=True)
+    A confounder is any word ("random"), one of the true word's log2-frequency band ("buckets") or the next by frequency
+    ("neighbor"); ``most`` keeps that many of each strategy, in the order of a digest, as published test sets do.
+    """
+    near = S.window_pairs(kept(docs.where("doc_id % 10 = 0")), 2, ordered=True)
     key = F.md5(F.concat_ws(":", "doc_id", "sid", "pos"))
     base = near.where("w1 <> w2").select(key.alias("inst_id"), F.col("w1").alias("anchor"), F.col("w2").alias("truth"))
     base = base.withColumn("h", F.conv(F.substring("inst_id", 1, 8), 16, 10).cast("bigint"))
-    words = F.broadcast(vocabulary(train))  # ``VOCABULARY`` rows at most
-    if strategy == "random":
-        pick = base.crossJoin(F.broadcast(vocabulary(train).select("total").limit(1))).withColumn("want", F.col("h") % F.col("total"))
-        out = pick.join(words.select(F.col("r").alias("want"), F.col("word").alias("confounder")), "want")
-    else:
-        known = base.join(words.select(F.col("word").alias("truth"), "r", "band", "band_size", "total"), "truth")
-        if strategy == "buckets":
-            pick = known.withColumn("want", F.col("h") % F.col("band_size"))
-            out = pick.join(words.select("band", F.col("at").alias("want"), F.col("word").alias("confounder")), ["band", "want"])
-        elif strategy == "neighbor":
-            pick = known.withColumn("want", F.when(F.col("r") + 1 < F.col("total"), F.col("r") + 1).otherwise(F.col("r") - 1))
-            out = pick.join(words.select(F.col("r").alias("want"), F.col("word").alias("confounder")), "want")
-        else:
-            raise ValueError("strategy is random, buckets or neighbor")
-    return out.where("confounder <> truth").select("inst_id", "anchor", "truth", "confounder").orderBy("inst_id").limit(most)
-
-
-def choices(docs: DataFrame, spec: SketchSpec | None, strategy: str, tie: str = "half") -> DataFrame:
-    """inst_id, item_t, est_t, est_c, correct: the word that co-occurs more often with the anchor is chosen."""
-    inst = pseudo_instances(docs, strategy).select("inst_id", S.pair_key(F.col("anchor"), F.col("truth")).alias("item_t"), S.pair_key(F.col("anchor"), F.col("confounder")).alias("item_c"))
+    words = written(vocabulary(docs), "vocabulary")
+    known = base.join(words.select(F.col("word").alias("truth"), "r", (F.col("r") - F.col("at")).alias("first"), "band_size", "total"), "truth")
+    want = {
+        "random": F.col("h") % F.col("total"),
+        "buckets": F.col("first") + F.col("h") % F.col("band_size"),
+        "neighbor": F.when(F.col("r") + 1 < F.col("total"), F.col("r") + 1).otherwise(F.col("r") - 1),
+    }
+    draws = F.explode(F.array(*[F.struct(F.lit(x).alias("strategy"), want[x].cast("bigint").alias("want")) for x in strategies])).alias("x")
+    drawn = known.select("inst_id", "anchor", "truth", draws).select("inst_id", "anchor", "truth", "x.*")
+    out = drawn.join(words.select(F.col("r").alias("want"), F.col("word").alias("confounder")), "want").where("confounder <> truth")
+    out = out.select("strategy", "inst_id", "anchor", "truth", "confounder")
+    if most is None:
+        return out
+    return out.withColumn("_place", F.row_number().over(Window.partitionBy("strategy").orderBy("inst_id"))).where(F.col("_place") <= most).drop("_place")
+
+
+def choices(docs: DataFrame, methods: list[str], strategies: list[str], ratio: float = 2.1, tie: str = "half", most: int | None = None) -> DataFrame:
+    """strategy, inst_id, item_t, item_c, and for each method how far its choice is right: the word that co-occurs more
+    often with the anchor is chosen."""
+    inst = pseudo_instances(docs, strategies, most).select("strategy", "inst_id", S.pair_key(F.col("anchor"), F.col("truth")).alias("item_t"), S.pair_key(F.col("anchor"), F.col("confounder")).alias("item_c"))
+    inst = written(inst, "instances")
     probes = inst.select(F.col("item_t").alias("item")).unionByName(inst.select(F.col("item_c").alias("item")))
     stream = S.window_pairs(kept(docs.where("doc_id % 10 <> 0")), 3)
-    est = counted(stream, probes, spec, PAIR_SEQ)
-    both = inst.join(est.select(F.col("item").alias("item_t"), F.col("est").alias("est_t")), "item_t").join(est.select(F.col("item").alias("item_c"), F.col("est").alias("est_c")), "item_c")
+    est = written(estimates(stream, probes, methods, {"scale": "types", "ratio": ratio}, PAIR_SEQ), "probe-estimates")
+    side = lambda s: est.select(F.col("item").alias(f"item_{s}"), *[F.col(m).alias(f"{m}_{s}") for m in methods])
+    both = inst.join(side("t"), "item_t").join(side("c"), "item_c")
     even = {"half": 0.5, "wrong": 0.0, "first": 1.0}[tie]
-    right = F.when(F.col("est_t") > F.col("est_c"), 1.0).when(F.col("est_t") == F.col("est_c"), even).otherwise(0.0)
-    return both.select("inst_id", "item_t", "est_t", "est_c", right.alias("correct"))
+    right = [F.when(F.col(f"{m}_t") > F.col(f"{m}_c"), 1.0).when(F.col(f"{m}_t") == F.col(f"{m}_c"), even).otherwise(0.0).alias(m) for m in methods]
+    counts = [F.col(f"exact_{s}").cast("bigint").alias(f"n_{s}") for s in ("t", "c") if "exact" in methods]
+    return both.select("strategy", "inst_id", "item_t", "item_c", *counts, *right)
+
+
+def pseudoword(docs: DataFrame, method: str, strategy: str, ratio: float = 2.1) -> DataFrame:
+    return M.accuracy(choices(docs, [method], [strategy], ratio), method).select("n", F.round("accuracy", 6).alias("accuracy"))
+
+
+def table_of(right: DataFrame, by: list[str], methods: list[str], key: str, resamples: int = RESAMPLES) -> DataFrame:
+    """by, method, n, accuracy and the bootstrap p of a difference from the exact choice (1 for the exact one)."""
+    each = F.explode(F.array(*[F.struct(F.lit(m).alias("method"), F.col(m).cast("double").alias("correct")) for m in methods])).alias("x")
+    right = written(right, "choices")
+    accuracy = M.accuracy(right.select(*by, each).select(*by, "x.*"), by=[*by, "method"])
+    tests = M.bootstrap(right, "exact", [m for m in methods if m != "exact"], resamples, key=key, by=by).select(*by, F.col("against").alias("method"), "p")
+    return accuracy.join(tests, [*by, "method"], "left").select(*by, "method", "n", F.round("accuracy", 6).alias("accuracy"), F.round(F.coalesce("p", F.lit(1.0)), 6).alias("p"))
 
 
-def pseudoword(docs: DataFrame, spec: SketchSpec | None, strategy: str) -> DataFrame:
-    return M.accuracy(choices(docs, spec, strategy)).select("n", F.round("accuracy", 6).alias("accuracy"))
+def pseudoword_table(docs: DataFrame, ratio: float, methods: list[str] | None = None, resamples: int = RESAMPLES) -> DataFrame:
+    """One size's rows of the confounder table: three confounder sets, three sketches and exact counts."""
+    methods = ["exact", *(methods or TASK_METHODS)]
+    return table_of(choices(docs, methods, STRATEGIES, ratio), ["strategy"], methods, "inst_id", resamples)
+
+
+def pair_frequencies(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """task, n1 (true count + 1), pairs, share: cumulative share of distinct test pairs by their count, for the pairs of
+    all three confounder sets together and for the pairs of the polarity task."""
+    asked = choices(docs, ["exact"], STRATEGIES)
+    pseudo = asked.select(F.col("item_t").alias("item"), F.col("n_t").alias("true_n")).unionByName(asked.select(F.col("item_c").alias("item"), F.col("n_c").alias("true_n"))).distinct()
+    seeds, tests = polarity_sets(docs, labels)
+    polar = polarity_estimates(docs, seeds, tests, ["exact"], {}).select("item", F.col("exact").cast("bigint").alias("true_n")).distinct()
+    each = [M.cumulative(x).withColumn("task", F.lit(t)) for t, x in (("pseudoword", pseudo), ("polarity", polar))]
+    return each[0].unionByName(each[1]).select("task", "n1", "pairs", F.round("share", 6).alias("share"))
 
 
 # Is a word positive or negative?
@@ -141,42 +220,60 @@ def pseudoword(docs: DataFrame, spec: SketchSpec | None, strategy: str) -> DataF
 def word_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """word, n, docs, toxic_docs over labelled English documents."""
     marked = docs.join(labels.select("doc_id", "toxic"), "doc_id")
-    words = S.drop_stop(S.tokens(marked.where("lang = 'en'").select("doc_id", "toxic", "text")), S.STOP_WORDS["en"]).select("doc_id", "toxic", F.explode("tokens").alias("word"))
+    words = S.drop_stop(S.tokens(marked.where("lang = 'en'").select("doc_id", "toxic", "text")), S.STOP_WORDS["en"]).select("doc_id", "toxic", F.explode_outer("tokens").alias("word")).where("word is not null")
     per = words.groupBy("word", "doc_id").agg(F.count(F.lit(1)).alias("n"), F.max("toxic").alias("toxic"))
     return per.groupBy("word").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("docs"), F.sum("toxic").alias("toxic_docs"))
 
 
 def polarity_sets(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(seeds: word, polarity) and (tests: word, gold)."""
-    words = word_documents(docs, labels)
+    words = written(word_documents(docs, labels), "word-documents")
     positive = words.where("toxic_docs = 0").orderBy(F.desc("docs"), F.desc("n"), "word").limit(SEEDS_A_SIDE).select("word", F.lit(1).alias("polarity"))
     spark = docs.sparkSession
     seeds = positive.unionByName(spark.createDataFrame([(w, -1) for w in NEGATIVE], "word string, polarity int"))
     rate = docs.where("lang = 'en'").join(labels, "doc_id").agg(F.avg(F.col("toxic").cast("double")).alias("rate"))
-    tests = words.where("n >= 5").join(F.broadcast(seeds), "word", "left_anti").crossJoin(F.broadcast(rate))
+    tests = words.where("n >= 5").join(F.broadcast(seeds), "word", "left_anti").crossJoin(F.broadcast(rate))  # 14 rows, one row
     gold = F.when(F.col("toxic_docs") == 0, 1).when(F.col("toxic_docs") > 2 * F.col("rate") * F.col("docs"), -1)
-    return seeds, tests.withColumn("gold", gold).where("gold is not null").select("word", "gold")
+    return seeds, written(tests.withColumn("gold", gold).where("gold is not null").select("word", "gold"), "polarity-tests")
+
+
+def polarity_estimates(docs: DataFrame, seeds: DataFrame, tests: DataFrame, methods: list[str], size: dict, window: int = 7) -> DataFrame:
+    """word, gold, seed, polarity, item and the pair's count by each method. Exact counts look at pairs of a seed and a
+    test word only; the sketches take the whole stream."""
+    stream = S.window_pairs(kept(docs), window)
+    probes = tests.crossJoin(F.broadcast(seeds.select(F.col("word").alias("seed"), "polarity"))).withColumn("item", S.pair_key(F.col("word"), F.col("seed")))  # 14 rows a word
+    est = estimates(stream, probes, methods, size, PAIR_SEQ, exact=S.restrict(stream, seeds, tests))
+    return probes.join(est, "item")
 
 
-def polarity_scores(docs: DataFrame, labels: DataFrame, spec: SketchSpec | None, size: int = 7) -> DataFrame:
-    """word, gold, so, n_evidence, predicted."""
+def polarity_scores(docs: DataFrame, labels: DataFrame, methods: list[str], ratio: float, marginals: str = "word") -> DataFrame:
+    """word, gold, and for each method so_, evidence_ and whether the sign is right."""
     seeds, tests = polarity_sets(docs, labels)
+    rows = polarity_estimates(docs, seeds, tests, methods, {"scale": "types", "ratio": ratio, "d": 5})
     tokens = kept(docs)
-    stream = S.window_pairs(tokens, size)
-    probes = tests.crossJoin(F.broadcast(seeds.select(F.col("word").alias("seed"), "polarity"))).withColumn("item", S.pair_key(F.col("word"), F.col("seed")))
-    est = counted(stream, probes, spec, PAIR_SEQ)
-    unigrams = S.word_counts(tokens)
-    total = unigrams.agg(F.sum("n").alias("total"))
-    seed_n = unigrams.join(F.broadcast(seeds.select("word")), "word", "left_semi").select(F.col("word").alias("seed"), F.col("n").alias("n_seed"))
-    rows = probes.join(est, "item").join(unigrams, "word").join(F.broadcast(seed_n), "seed").crossJoin(F.broadcast(total))
-    score = A.pmi(F.col("est"), F.col("n"), F.col("n_seed"), F.col("total"))
-    per = rows.withColumn("pmi", score).groupBy("word", "gold").agg(F.coalesce(F.sum(F.col("pmi") * F.col("polarity")), F.lit(0.0)).alias("so"), F.count("pmi").alias("n_evidence"))
-    return per.withColumn("so", F.round("so", 6)).withColumn("predicted", F.when(F.col("so") >= 0, 1).otherwise(-1))
+    if marginals == "word":
+        counts = S.word_counts(tokens)
+        total = counts.agg(F.sum("n").alias("total"))
+    else:
+        ends = S.window_pairs(tokens, 7)
+        counts = ends.select(F.explode(F.array("w1", "w2")).alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+        total = ends.agg(F.count(F.lit(1)).alias("total"))
+    seed_n = counts.join(F.broadcast(seeds.select("word")), "word", "left_semi").select(F.col("word").alias("seed"), F.col("n").alias("n_seed"))
+    rows = rows.join(counts, "word").join(F.broadcast(seed_n), "seed").crossJoin(F.broadcast(total))  # 14 rows, one row
+    scores = rows.select("word", "gold", "polarity", *[A.pmi(F.col(m), F.col("n"), F.col("n_seed"), F.col("total")).alias(m) for m in methods])
+    per = scores.groupBy("word", "gold").agg(*[F.round(F.coalesce(F.sum(F.col(m) * F.col("polarity")), F.lit(0.0)), 6).alias(f"so_{m}") for m in methods], *[F.count(m).alias(f"evidence_{m}") for m in methods])
+    right = [((F.col(f"so_{m}") >= 0) == (F.col("gold") > 0)).cast("double").alias(m) for m in methods]
+    return per.select("word", "gold", *[f"so_{m}" for m in methods], *[f"evidence_{m}" for m in methods], *right)
+
+
+def polarity(docs: DataFrame, labels: DataFrame, method: str, ratio: float, marginals: str = "word") -> DataFrame:
+    scored = polarity_scores(docs, labels, [method], ratio, marginals)
+    return scored.agg(F.count(F.lit(1)).alias("n"), F.round(100 * F.avg(method), 6).alias("accuracy"), F.count_if(F.col(f"evidence_{method}") == 0).alias("n_no_evidence"))
 
 
-def polarity(docs: DataFrame, labels: DataFrame, spec: SketchSpec | None) -> DataFrame:
-    scored = polarity_scores(docs, labels, spec).withColumn("correct", F.col("gold") == F.col("predicted"))
-    return scored.agg(F.count(F.lit(1)).alias("n"), F.round(100 * F.avg(F.col("correct").cast("double")), 6).alias("accuracy"), F.count_if(F.col("n_evidence") == 0).alias("n_no_evidence"))
+def polarity_table(docs: DataFrame, labels: DataFrame, ratio: float, resamples: int = RESAMPLES) -> DataFrame:
+    methods = ["exact", *TASK_METHODS]
+    return table_of(polarity_scores(docs, labels, methods, ratio), [], methods, "word", resamples)
 
 
 # How alike are two words' contexts?
@@ -184,7 +281,7 @@ def polarity(docs: DataFrame, labels: DataFrame, spec: SketchSpec | None) -> Dat
 
 def similarity_pairs(docs: DataFrame, words: int = TEST_WORDS) -> DataFrame:
     """set_name, t1, t2, gold: Jaccard of the document sets of mid-frequency English words."""
-    each = kept(docs).select("doc_id", F.explode("tokens").alias("word"))
+    each = kept(docs).select("doc_id", F.explode_outer("tokens").alias("word")).where("word is not null")
     mid = each.groupBy("word").agg(F.count(F.lit(1)).alias("n")).where("n between 20 and 500").orderBy(F.md5("word"), "word").limit(words)
     held = each.join(F.broadcast(mid.select("word")), "word", "left_semi").distinct()
     sizes = held.groupBy("word").agg(F.count(F.lit(1)).alias("m"))
@@ -196,17 +293,65 @@ def similarity_pairs(docs: DataFrame, words: int = TEST_WORDS) -> DataFrame:
     return gold.withColumn("p", place).where("p <= 233").select(F.when(F.col("p") <= 203, "large").otherwise("small").alias("set_name"), "t1", "t2", "gold")
 
 
-def similarity(docs: DataFrame, spec: SketchSpec | None, score: str = "pmi", k: int = 1000) -> DataFrame:
-    """set_name, n, rho: rank correlation of context-vector cosines with the gold."""
-    pairs = similarity_pairs(docs)
+def similarity_cosines(docs: DataFrame, methods: list[str], scores: list[str], ratio: float, k: int = 1000, marginals: str | None = None) -> DataFrame:
+    """score, method, set_name, t1, t2, gold, cosine of the test pairs' context vectors.
+
+    ``marginals``: counts of the words themselves ("word") or of the stream of contexts ("pair"); unless given, PMI takes
+    the first and the log-likelihood ratio, whose table must add up, the second.
+    """
+    pairs = written(similarity_pairs(docs), "similarity-pairs")
     terms = pairs.select(F.col("t1").alias("term")).unionByName(pairs.select(F.col("t2").alias("term"))).distinct()
-    stream = S.contexts(S.tokens(docs.where("lang = 'en'").select("doc_id", "text")))
-    per_ctx, total = stream.groupBy("ctx").agg(F.sum("c").alias("n_y")), stream.agg(F.sum("c").alias("n"))
-    per_term = stream.groupBy("term").agg(F.sum("c").alias("n_x"))
-    wanted = stream.join(F.broadcast(terms), "term", "left_semi").select("item", "term", "ctx").distinct()  # second pass
-    est = counted(stream, wanted, spec, PAIR_SEQ)
-    rows = wanted.join(est, "item").where("est > 0").join(per_term, "term").join(per_ctx, "ctx").crossJoin(F.broadcast(total))
-    fn = {"pmi": A.pmi, "llr": A.llr}[score]
-    vectors = rows.select("term", "ctx", F.round(fn(F.col("est"), F.col("n_x"), F.col("n_y"), F.col("n")), 6).alias("score"))
-    cos = A.cosine_sparse(A.top_contexts(vectors, "score", k).select("term", "ctx", "score"), pairs)
-    return M.spearman(cos.withColumn("cosine", F.round("cosine", 6)), "cosine", "gold", ["set_name"]).select("set_name", "n", F.round("rho", 4).alias("rho"))
+    tokens = S.tokens(docs.where("lang = 'en'").select("doc_id", "text"))
+    stream = S.contexts(tokens)
+    wanted = written(stream.join(F.broadcast(terms), "term", "left_semi").select("item", "term", "ctx").distinct(), "contexts")  # second pass; 2 * 233 terms at most
+    est = estimates(stream, wanted, methods, {"scale": "types", "ratio": ratio}, PAIR_SEQ)
+    words = S.word_counts(tokens)
+    sides = {
+        "pair": (stream.groupBy("term").agg(F.sum("c").alias("n_x")), stream.groupBy("ctx").agg(F.sum("c").alias("n_y")), stream.agg(F.sum("c").alias("n"))),
+        "word": (words.select(F.col("word").alias("term"), F.col("n").alias("n_x")), stream.select("ctx").distinct().withColumn("word", F.substring_index("ctx", "@", 1)).join(words, "word").select("ctx", F.col("n").alias("n_y")), words.agg(F.sum("n").alias("n"))),
+    }
+    found = written(wanted.join(est, "item"), "context-estimates")
+    out = None
+    for score in scores:
+        n_x, n_y, n = sides[marginals or {"pmi": "word", "llr": "pair"}[score]]
+        rows = found.join(n_x, "term").join(n_y, "ctx").crossJoin(F.broadcast(n))  # one row
+        fn = {"pmi": A.pmi, "llr": A.llr}[score]
+        each = F.explode(F.array(*[F.struct(F.lit(m).alias("method"), F.col(m).alias("est")) for m in methods])).alias("x")
+        rows = rows.select("term", "ctx", "n_x", "n_y", "n", each).select("*", "x.*").where("est > 0")
+        vectors = rows.select("method", "term", "ctx", F.round(fn(F.col("est"), F.col("n_x"), F.col("n_y"), F.col("n")), 6).alias("score"))
+        best = A.top_contexts(vectors, "score", k, by=["method"]).select("method", "term", "ctx", "score")
+        asked = pairs.crossJoin(docs.sparkSession.createDataFrame([(m,) for m in methods], "method string"))  # 233 pairs a method
+        cos = A.cosine_sparse(best, asked, by=["method"]).withColumn("score", F.lit(score)).withColumn("cosine", F.round("cosine", 6))
+        out = cos if out is None else out.unionByName(cos)
+    return out.select("score", "method", "set_name", "t1", "t2", "gold", "cosine")
+
+
+def similarity_table(docs: DataFrame, methods: list[str], scores: list[str], ratio: float, **options) -> DataFrame:
+    """score, method, set_name, n, rho: rank correlation of context-vector cosines with the gold."""
+    cos = similarity_cosines(docs, methods, scores, ratio, **options)
+    by = ["score", "method", "set_name"]
+    return M.spearman(cos, "cosine", "gold", by).select(*by, "n", F.round("rho", 4).alias("rho"))
+
+
+def similarity(docs: DataFrame, method: str, score: str, ratio: float, **options) -> DataFrame:
+    return similarity_table(docs, [method], [score], ratio, **options).select("set_name", "n", "rho")
+
+
+def rank_bootstrap(cos: DataFrame, resamples: int = 200, seed: int = 1) -> DataFrame:
+    """score, method, set_name, p: paired bootstrap of the rank correlation of a method against that of exact counts.
+
+    Resamples of a test set weigh its pairs (all methods alike); ranks are those of the whole set, and correlations of
+    the weighted ranks follow from sums.
+    """
+    by = ["score", "method", "set_name"]
+    ranked = cos.select(*by, "t1", "t2", M.average_rank("cosine", by).alias("x"), M.average_rank("gold", by).alias("y"))
+    rep = F.explode(F.sequence(F.lit(0), F.lit(resamples - 1))).alias("rep")
+    drawn = ranked.select("*", rep).withColumn("w", M.weights(F.concat_ws(":", "t1", "t2"), F.col("rep").cast("bigint"), seed))
+    s = lambda e: F.sum(F.expr(f"w * ({e})"))
+    sums = drawn.groupBy(*by, "rep").agg(s("1").alias("n"), s("x").alias("sx"), s("y").alias("sy"), s("x * x").alias("xx"), s("y * y").alias("yy"), s("x * y").alias("xy"))
+    rho = F.expr("(n * xy - sx * sy) / sqrt(greatest((n * xx - sx * sx) * (n * yy - sy * sy), 1e-9))")
+    rhos = sums.select(*by, "rep", rho.alias("rho"))
+    exact = rhos.where("method = 'exact'").select("score", "set_name", "rep", F.col("rho").alias("rho0"))
+    gap = rhos.where("method <> 'exact'").join(exact, ["score", "set_name", "rep"]).withColumn("gap", F.col("rho") - F.col("rho0"))
+    share = lambda c: F.avg(F.when(c, 1.0).otherwise(0.0))
+    return gap.groupBy(*by).agg(F.least(F.lit(1.0), 2 * F.least(share(F.col("gap") <= 0), share(F.col("gap") >= 0))).alias("p"))

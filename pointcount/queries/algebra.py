@@ -11,7 +11,7 @@ from ..plans.planner import choose_layout, query
 from ..sources.io import read_table
 from ..spec import SketchSpec
 from . import text
-from .sketches import W, additive_spec, cu_spec
+from .sketches import W, additive_spec, combined_sql, cu_spec
 from .streams import event_items, part_stream
 
 CATALOG: dict = {}
@@ -43,13 +43,14 @@ def appended(s, d):
 CATALOG["algebra_append"] = (appended, f"WITH {text.PART}, {text.grid(additive_spec('row_min'))} {GRID}")
 
 
-def appended_cu(s, d):
-    stream, spec = event_items(s, d), cu_spec("row_min")
+def appended_cu(s, d, name):
+    stream, spec = event_items(s, d), cu_spec(name)
     half = stream.where("event_id < 500")
     return G.append(G.build(half, spec, ["event_id"]), stream.where("event_id >= 500"), ["event_id"]).cells.select("row", "col", "val")
 
 
-CATALOG["algebra_append_cu"] = (appended_cu, f"WITH RECURSIVE {text.EVENT}, {text.folded(cu_spec('row_min'), 'stream', 'event_id')} {GRID}")
+for name in ("row_min", "flat_min", "row_signed_bounded", "decay_linear", "decay_sqrt"):
+    CATALOG[f"algebra_append_cu{'' if name == 'row_min' else '_' + name}"] = (lambda s, d, name=name: appended_cu(s, d, name), f"WITH {text.EVENT}, {text.folded(cu_spec(name), 'stream', 'event_id')} {GRID}")
 _sized = SketchSpec.from_error("row_min", 0.005, 0.125)
 CATALOG["algebra_size_from_error"] = (
     lambda s, d: estimate(G.build(part_stream(s, d), _sized), part_stream(s, d)),
@@ -108,20 +109,37 @@ CATALOG["algebra_deletions"] = (
 )
 
 
+PARTS = (1, 2, 4, 8)
+
+
 def by_parts(s, d):
-    """Error of a conservative sketch against the number of parts it was folded in; additive error does not move."""
+    """Error of each method against the number of parts it was folded in; additive error does not move."""
     stream = event_items(s, d)
-    exact = exact_counts(stream)
-    out = None
-    for parts in (1, 2, 4, 8):
-        for name in ("row_min", "row_min_cu"):
-            spec = SketchSpec(name, 64, 3, 1, layout="combine" if parts > 1 else "global", parts=parts)
-            if name == "row_min":
-                spec = SketchSpec(name, 64)
-            e = exact.join(estimate(G.build(stream, spec, ["event_id"]), exact), "item")
-            row = e.agg(F.round(F.avg(F.abs(F.col("est") - F.col("true_n")) / F.col("true_n")), 6).alias("mre")).select(F.lit(name).alias("method"), F.lit(parts).alias("parts"), "mre")
+    exact, out = exact_counts(stream), None
+    for parts in PARTS:
+        for name in ("row_min", *CU_GRIDS):
+            spec = SketchSpec("row_min", 64) if name == "row_min" else cu_spec(name, layout="combine" if parts > 1 else "global", parts=parts)
+            est = estimate(G.build(stream, spec, ["event_id"]), exact, keep=("true_n",))
+            row = est.agg(F.round(F.avg(F.abs(F.col("est") - F.col("true_n")) / F.col("true_n")) + 1e-9, 6).alias("mre")).select(F.lit(name if name == "row_min" else spec.method).alias("method"), F.lit(parts).alias("parts"), "mre")
             out = row if out is None else out.unionByName(row)
     return out
 
 
-CATALOG["task_distributed_sweep"] = (by_parts, None)
+CU_GRIDS = ("flat_min", "row_signed_bounded", "decay_linear")
+
+
+def parts_sql() -> str:
+    rows = []
+    for parts in PARTS:
+        for name in ("row_min", *CU_GRIDS):
+            if name == "row_min":
+                spec = SketchSpec("row_min", 64)
+                inner = f"WITH {text.EVENT}, {text.grid(spec)}, {text.estimates(spec)} SELECT true_n, est FROM est"
+            else:
+                spec = cu_spec(name, layout="combine" if parts > 1 else "global", parts=parts)
+                inner = combined_sql(spec).replace("round(est, 6) AS est", "est")
+            rows.append(f"SELECT '{spec.method}' AS method, {parts} AS parts, round(avg(abs(est - true_n) / true_n) + 1e-9, 6) AS mre FROM ({inner})")
+    return " UNION ALL ".join(rows)
+
+
+CATALOG["task_distributed_sweep"] = (by_parts, parts_sql())

@@ -8,13 +8,13 @@ from ..functions import association as A
 from ..operators import measure as M
 from ..operators.algebra import build
 from ..operators.estimate import estimate
-from ..operators.exact import builtin_sketch_shape, exact_counts
+from ..operators.exact import builtin_estimates, exact_counts
 from ..operators.sketch import space_bytes
-from ..operators.streams import chunk
+from ..operators.streams import chunk, key_stream
 from ..sources.io import read_table
 from ..spec import SketchSpec
 from . import text
-from .sketches import additive_spec, with_truth
+from .sketches import W, additive_spec, with_truth
 from .streams import STOPPED, kept_tokens, pair_stream, part_stream
 
 CATALOG: dict = {}
@@ -50,25 +50,24 @@ CATALOG["measure_bands"] = (
     lambda s, d: M.by_band(part_est(s, d, "row_min")).select("band", "n_items", F.round(F.col("mre") + NUDGE, 6).alias("mre")),
     part_sql("row_min", f"SELECT CASE WHEN true_n < 10 THEN 'low' WHEN true_n < 1000 THEN 'mid' ELSE 'high' END AS band, count(*) AS n_items, round(avg(abs({ERR})) + {NUDGE}, 6) AS mre FROM r GROUP BY 1"),
 )
-CHUNKED = "stream AS (SELECT CAST(l_partkey AS VARCHAR) AS item, 1::BIGINT AS c, (l_orderkey % 10)::INTEGER AS shard FROM lineitem)"
+CHUNKED = "stream AS (SELECT CAST(l_partkey AS VARCHAR) AS item, 1::BIGINT AS c, (l_orderkey % 10)::INTEGER AS chunk FROM lineitem)"
 
 
 def chunked_parts(s, d):
-    rows = read_table(s, d, "lineitem").select(F.col("l_partkey").cast("string").alias("item"), F.lit(1).cast("bigint").alias("c"), F.pmod("l_orderkey", F.lit(10)).cast("int").alias("shard"))
+    rows = read_table(s, d, "lineitem").select(F.col("l_partkey").cast("string").alias("item"), F.lit(1).cast("bigint").alias("c"), F.pmod("l_orderkey", F.lit(10)).cast("int").alias("chunk"))
     return rows
 
 
 def chunk_errors(s, d, spec):
     stream = chunked_parts(s, d)
-    exact = stream.groupBy("shard", "item").agg(F.sum("c").alias("true_n"))
-    est = exact.join(estimate(build(stream, spec), exact), ["shard", "item"])
-    return M.mre(est, ["shard"])
+    exact = stream.groupBy("chunk", "item").agg(F.sum("c").alias("true_n"))
+    return M.mre(estimate(build(stream, spec), exact, keep=("true_n",)), ["chunk"])
 
 
 _chunk_spec = SketchSpec("row_min", 200)
 CATALOG["measure_chunk_mean"] = (
     lambda s, d: M.mean_over_chunks(chunk_errors(s, d, _chunk_spec), ["mre"]).select("true_n", "n_chunks", F.round(F.col("mre") + NUDGE, 6).alias("mre")),
-    f"WITH {CHUNKED}, {text.grid(_chunk_spec, 'shard, ')}, {text.estimates(_chunk_spec, 'shard, ')}, m AS (SELECT shard, true_n, avg(abs({ERR})) AS mre FROM est GROUP BY ALL) SELECT true_n, count(*) AS n_chunks, round(avg(mre) + {NUDGE}, 6) AS mre FROM m GROUP BY true_n",
+    f"WITH {CHUNKED}, {text.grid(_chunk_spec, 'chunk, ')}, {text.estimates(_chunk_spec, 'chunk, ')}, m AS (SELECT chunk, true_n, avg(abs({ERR})) AS mre FROM est GROUP BY ALL) SELECT true_n, count(*) AS n_chunks, round(avg(mre) + {NUDGE}, 6) AS mre FROM m GROUP BY true_n",
 )
 CATALOG["measure_reduction"] = (
     lambda s, d: M.reduction(M.mre(part_est(s, d, "row_min")), M.mre(part_est(s, d, "row_denoised"))).select("true_n", F.round(F.col("factor") + NUDGE, 6).alias("factor")),
@@ -101,10 +100,10 @@ CATALOG["measure_spearman"] = (
     lambda s, d: M.spearman(part_est(s, d, "row_signed"), "true_n", "est").select("n", F.round("rho", 6).alias("rho")),
     part_sql("row_signed", ", k AS (SELECT rank() OVER (ORDER BY true_n) + (count(*) OVER (PARTITION BY true_n) - 1) / 2.0::DOUBLE AS a, rank() OVER (ORDER BY est) + (count(*) OVER (PARTITION BY est) - 1) / 2.0::DOUBLE AS b FROM r) SELECT count(*) AS n, round(corr(a, b), 6) AS rho FROM k"),
 )
-BOUNDS = [0.36787944117144233, 0.7357588823428847, 0.9196986029286058, 0.9810118431238462, 0.9963401531726563, 0.9994058151824183]
+_MODULUS = (1 << 41) - 21
 CATALOG["measure_bootstrap"] = (
     lambda s, d: M.bootstrap(part_est(s, d, "row_min").withColumns({"a": (F.col("est") == F.col("true_n")).cast("int"), "b": (F.abs(F.col("est") - F.col("true_n")) <= 12).cast("int")}), "a", "b", 200, key="item").select(F.round("observed", 6).alias("observed"), F.round("p", 6).alias("p")),
-    part_sql("row_min", f", g AS (SELECT item, (est = true_n)::INTEGER - (abs(est - true_n) <= 12)::INTEGER AS gap FROM r), u AS (SELECT rep, gap, ('0x' || substr(md5(item || ':' || rep || ':1'), 1, 8))::BIGINT / 4294967296.0::DOUBLE AS u FROM g, (SELECT unnest(range(200)) AS rep)), w AS (SELECT rep, gap, {' + '.join(f'(u >= {b}::DOUBLE)::INTEGER' for b in BOUNDS)} AS wt FROM u), z AS (SELECT rep, sum(gap * wt) / greatest(sum(wt), 1)::DOUBLE AS diff FROM w GROUP BY rep) SELECT round((SELECT avg(gap) FROM g), 6) AS observed, round(least(1.0, 2 * least((SELECT avg((diff <= 0)::INTEGER) FROM z), (SELECT avg((diff >= 0)::INTEGER) FROM z))), 6) AS p"),
+    part_sql("row_min", f", g AS (SELECT ('0x' || substr(md5(item || ':1'), 1, 10))::BIGINT AS h1, ('0x' || substr(md5(item || ':1'), 11, 10))::BIGINT AS h2, (est = true_n)::INTEGER - (abs(est - true_n) <= 12)::INTEGER AS gap FROM r), u AS (SELECT rep, gap, ((h1 + (rep + 1) * h2) % {_MODULUS})::DOUBLE / {float(_MODULUS)}::DOUBLE AS u FROM g, (SELECT unnest(range(200)) AS rep)), w AS (SELECT rep, gap, {' + '.join(f'(u >= {b!r}::DOUBLE)::INTEGER' for b in M.POISSON)} AS wt FROM u), z AS (SELECT rep, sum(gap * wt) / greatest(sum(wt), 1)::DOUBLE AS diff FROM w GROUP BY rep) SELECT round((SELECT avg(gap) FROM g), 6) AS observed, round(least(1.0, 2 * least((SELECT avg((diff <= 0)::INTEGER) FROM z), (SELECT avg((diff >= 0)::INTEGER) FROM z))), 6) AS p"),
 )
 CATALOG["measure_cumulative"] = (
     lambda s, d: M.cumulative(exact_counts(pair_stream(s, d, 3))).select("n1", "pairs", F.round("share", 6).alias("share")),
@@ -118,14 +117,107 @@ CATALOG["measure_space"] = (
     lambda s, d: M.exact_bytes(exact_counts(pair_stream(s, d, 7))).select("bytes", F.lit(space_bytes(SketchSpec("row_min", 45_866))).cast("bigint").alias("sketch_bytes")),
     f"WITH {text.TOKENS}, {text.pairs(7)} SELECT sum(strlen(item) + 8)::BIGINT AS bytes, {45_866 * 3 * 4}::BIGINT AS sketch_bytes FROM (SELECT DISTINCT item FROM stream)",
 )
-CATALOG["measure_bound_violations"] = (
-    lambda s, d: M.bound_violations(part_est(s, d, "row_signed"), 2 / 500).select(*[F.round(c, 6).alias(c) for c in ("over_n", "over_l2", "below")]),
-    part_sql("row_signed", f", t AS (SELECT sum(true_n) AS n, sqrt(sum(true_n::DOUBLE * true_n)) AS l2 FROM r) SELECT round(avg((est - true_n > {2 / 500} * n)::INTEGER), 6) AS over_n, round(avg((abs(est - true_n) > {2 / 500} * l2)::INTEGER), 6) AS over_l2, round(avg((est - true_n < 0)::INTEGER), 6) AS below FROM r, t"),
-)
-CATALOG["measure_builtin_sketch"] = (
-    lambda s, d: s.createDataFrame([builtin_sketch_shape(part_stream(s, d), 2 / 500, 0.875, 1)], "version int, total long, depth int, width int").select("total", "depth", "width"),
-    "SELECT count(*) AS total, 3::INTEGER AS depth, 500::INTEGER AS width FROM lineitem",
+BOUNDED = {"row_min": 2 / W, "row_signed": (2 / W) ** 0.5, "row_min_cu": 2 / W, "decay_linear_cu": 2 / W, "decay_sqrt_cu": 2 / W}
+PART_SEQ = ["l_orderkey", "l_linenumber", "l_partkey"]
+ORDERED_PARTS = "stream AS (SELECT CAST(l_partkey AS VARCHAR) AS item, 1::BIGINT AS c, l_orderkey, l_linenumber, l_partkey FROM lineitem)"
+
+
+def ordered_parts(s, d):
+    return key_stream(read_table(s, d, "lineitem"), ["l_partkey"], seq=PART_SEQ)
+
+
+def ordered_est(s, d, spec):
+    """item, true_n, est and the windows closed, over the part keys of line items in their order."""
+    stream = ordered_parts(s, d)
+    built = build(stream, spec, PART_SEQ)
+    return estimate(built, exact_counts(stream), keep=("true_n",)).crossJoin(F.broadcast(built.totals.select("windows_closed")))  # one row
+
+
+def ordered_sql(spec: SketchSpec) -> str:
+    """CTEs to ``r`` (item, true_n, est)."""
+    if spec.additive:
+        return f"WITH {ORDERED_PARTS}, {text.grid(spec)}, {text.estimates(spec)}, r AS (SELECT * FROM est)"
+    return f"WITH {ORDERED_PARTS}, truth AS (SELECT item, sum(c)::BIGINT AS true_n FROM stream GROUP BY item), {text.folded(spec, 'stream', ', '.join(PART_SEQ))}, {text.fold_estimates(spec, 'truth', 'item, true_n')}, r AS (SELECT * FROM est)"
+
+
+for name, eps in BOUNDED.items():
+    spec = SketchSpec(name, W)
+    windows = f"n // {spec.window}" if name.startswith("decay") else "0"
+    CATALOG[f"measure_bound_violations_{name}"] = (
+        lambda s, d, spec=spec, eps=eps: M.bound_violations(ordered_est(s, d, spec), eps, F.col("windows_closed")).select(*[F.round(c, 6).alias(c) for c in ("over_n", "over_l2", "below")]),
+        f"{ordered_sql(spec)}, t AS (SELECT sum(true_n) AS n, sqrt(sum(true_n::DOUBLE * true_n)) AS l2 FROM r) SELECT round(avg((est - true_n > {eps!r}::DOUBLE * n)::INTEGER), 6) AS over_n, round(avg((abs(est - true_n) > {eps!r}::DOUBLE * l2)::INTEGER), 6) AS over_l2, round(avg((est - true_n < -({windows}))::INTEGER), 6) AS below FROM r, t",
+    )
+#: Additive method -> its conservative form.
+CONSERVATIVE = {"row_min": "row_min_cu", "flat_min": "flat_min_cu", "row_denoised": "row_denoised_cu", "row_signed": "row_signed_cu"}
+
+
+def tenths(spec: SketchSpec) -> SketchSpec:
+    """The spec in ten shards of the same counters together, if its updates have an order."""
+    return spec if spec.additive else spec.of(spec.method, layout="sharded", parts=10)
+
+
+def shared(s, d, method, w=160):
+    spec = tenths(SketchSpec(method, w))
+    stream = ordered_parts(s, d)
+    return estimate(build(stream, spec.of(spec.grid), PART_SEQ).answering(method), exact_counts(stream), keep=("true_n",))
+
+
+for base, better in CONSERVATIVE.items():
+    mres = [f"SELECT true_n, avg(abs({ERR})) AS mre FROM r GROUP BY true_n"] * 2
+    CATALOG[f"measure_reduction_{better}"] = (
+        lambda s, d, base=base, better=better: M.reduction(M.mre(shared(s, d, base)), M.mre(shared(s, d, better))).select("true_n", F.round(F.col("factor") + NUDGE, 5).alias("factor")),
+        f"WITH a AS ({ordered_sql(SketchSpec(base, 160))} {mres[0]}), b AS ({ordered_sql(tenths(SketchSpec(better, 160)))} {mres[1]}) SELECT true_n, round(a.mre / b.mre + {NUDGE}, 5) AS factor FROM a JOIN b USING (true_n) WHERE b.mre > 0",
+    )
+DEPTHS, DEPTH_COUNTERS = (1, 2, 3, 5, 8, 15), 1200
+
+
+def depth_sweep(s, d):
+    """Mean relative error against depth at one number of counters: few wide rows against many narrow ones."""
+    stream, out = ordered_parts(s, d), None
+    exact = exact_counts(stream)
+    for method in ("row_min", "row_min_cu"):
+        for depth in DEPTHS:
+            spec = tenths(SketchSpec.from_budget(method, DEPTH_COUNTERS, depth))
+            est = estimate(build(stream, spec, PART_SEQ), exact, keep=("true_n",))
+            row = est.agg(F.round(F.avg(F.abs(F.expr(M.RELATIVE))) + NUDGE, 6).alias("mre")).select(F.lit(method).alias("method"), F.lit(depth).alias("d"), F.lit(spec.w).alias("w"), "mre")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+CATALOG["measure_depth_sweep"] = (
+    depth_sweep,
+    " UNION ALL ".join(f"SELECT '{m}' AS method, {k} AS d, {DEPTH_COUNTERS // k} AS w, round(avg(abs({ERR})) + {NUDGE}, 6) AS mre FROM ({ordered_sql(tenths(SketchSpec.from_budget(m, DEPTH_COUNTERS, k)))} SELECT * FROM r)" for m in ("row_min", "row_min_cu") for k in DEPTHS),
 )
+
+
+def java_multipliers(seed: int, n: int) -> list[int]:
+    """The row multipliers of Spark's own sketch: draws below 2**31 - 1 of the 48-bit linear congruence with a seed."""
+    state, out, bound = (seed ^ 0x5DEECE66D) & ((1 << 48) - 1), [], (1 << 31) - 1
+    while len(out) < n:
+        state = (state * 0x5DEECE66D + 0xB) & ((1 << 48) - 1)
+        if state >> 17 < bound:
+            out.append(state >> 17)
+    return out
+
+
+BUILTIN = 2 / W
+
+
+def builtin_against_ours(s, d):
+    """Estimates of Spark's own sketch and of ``row_min`` of the same size, side by side with the truth."""
+    rows = read_table(s, d, "lineitem").select(F.col("l_partkey").alias("item"))
+    theirs = builtin_estimates(rows, rows, BUILTIN, 0.875, 1).select(F.col("item").cast("string").alias("item"), F.col("est").alias("builtin"))
+    ours = with_truth(s, d, additive_spec("row_min")).select("item", "true_n", F.col("est").cast("bigint").alias("est"))
+    return ours.join(theirs, "item")
+
+
+def _builtin_sql() -> str:
+    at = lambda m: f"((l_partkey * {m} + ((l_partkey * {m}) >> 32)) & {(1 << 31) - 1}) % {W}"
+    cells = " UNION ALL ".join(f"SELECT {k} AS row, {at(m)} AS col, l_partkey FROM lineitem" for k, m in enumerate(java_multipliers(1, 3)))
+    return part_sql("row_min", f", cells AS ({cells}), grid2 AS (SELECT row, col, count(*) AS v FROM cells GROUP BY ALL), theirs AS (SELECT CAST(l_partkey AS VARCHAR) AS item, min(v) AS builtin FROM (SELECT DISTINCT * FROM cells) JOIN grid2 USING (row, col) GROUP BY 1) SELECT item, true_n, est::BIGINT AS est, builtin FROM r JOIN theirs USING (item)")
+
+
+CATALOG["measure_builtin_sketch"] = (builtin_against_ours, _builtin_sql())
 CATALOG["measure_chunk_profile"] = (
     lambda s, d: chunk(pair_stream(s, d, 3)).groupBy("chunk").agg(F.count(F.lit(1)).alias("tokens"), F.countDistinct("item").alias("types")).agg(F.round(F.avg("tokens"), 6).alias("tokens"), F.round(F.avg("types"), 6).alias("types")),
     f"WITH {text.TOKENS}, {text.pairs(3)}, k AS (SELECT doc_id % 10 AS chunk, count(*) AS tokens, count(DISTINCT item) AS types FROM stream GROUP BY 1) SELECT round(avg(tokens), 6) AS tokens, round(avg(types), 6) AS types FROM k",
@@ -172,12 +264,12 @@ CATALOG["assoc_rank_pairs"] = (
 )
 CATALOG["assoc_cosine_dense"] = (
     lambda s, d: _dense(s, d),
-    "WITH c AS (SELECT label, avg(CASE WHEN len(embedding) = 64 THEN embedding[1]::DOUBLE END) AS z FROM embeddings GROUP BY label), f AS (SELECT vec_id, embedding FROM embeddings WHERE vec_id % 100 = 0) SELECT e.vec_id, f.vec_id AS query_id, round(list_dot_product(e.embedding::DOUBLE[], f.embedding::DOUBLE[]) / sqrt(list_dot_product(e.embedding::DOUBLE[], e.embedding::DOUBLE[]) * list_dot_product(f.embedding::DOUBLE[], f.embedding::DOUBLE[])), 6) AS cosine FROM embeddings e, f",
+    "WITH p AS (SELECT label, unnest(embedding)::DOUBLE AS v, generate_subscripts(embedding, 1) AS k FROM embeddings), m AS (SELECT label, list(x ORDER BY k) AS mean FROM (SELECT label, k, avg(v) AS x FROM p GROUP BY ALL) GROUP BY label) SELECT vec_id, label, round(list_dot_product(embedding::DOUBLE[], mean) / sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]) * list_dot_product(mean, mean)), 6) AS cosine FROM embeddings JOIN m USING (label)",
 )
 
 
 def _dense(s, d):
-    """Dense cosine of the stated query vectors (ids divisible by 100) with all rows, the query block broadcast."""
-    e = read_table(s, d, "embeddings")
-    block = e.where("vec_id % 100 = 0").select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("q"))
-    return e.crossJoin(F.broadcast(block)).select("vec_id", "query_id", F.round(A.cosine_dense(F.col("embedding"), F.col("q")), 6).alias("cosine"))
+    """Dense cosine of each vector with the mean vector of its label; means are a row for each label."""
+    e = read_table(s, d, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("v"))
+    means = e.select("label", F.posexplode("v").alias("k", "x")).groupBy("label", "k").agg(F.avg("x").alias("x")).groupBy("label").agg(F.transform(F.array_sort(F.collect_list(F.struct("k", "x"))), lambda p: p["x"]).alias("mean"))
+    return e.join(means, "label").select("vec_id", "label", F.round(A.cosine_dense(F.col("v"), F.col("mean")), 6).alias("cosine"))

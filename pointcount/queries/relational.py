@@ -2,16 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..operators import relational as R
-from ..sources.io import EVENT_PROPS, read_files, read_table, save_bucketed
+from ..sources.io import EVENT_PROPS, read_files, read_table, save_bucketed, shared_scratch
 from ..spec import SketchSpec
 from . import text
-from .streams import part_stream
+from .streams import event_items, part_stream
 
 CATALOG: dict = {}
 T = read_table
@@ -21,17 +19,11 @@ def q(name: str, fn, sql: str | None) -> None:
     CATALOG[f"rel_{name}"] = (fn, sql)
 
 
-def scratch(spark) -> str:
-    """A folder that driver and executors share: the checkpoint folder of the session, or a temporary one in tests."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.gettempdir()
-    return f"{base.rstrip('/')}/{next(tempfile._get_candidate_names())}"
-
-
 def through(kind: str):
     """Write and read back in another format."""
 
     def run(s, d):
-        path, schema = scratch(s), "n_nationkey int, n_name string, n_regionkey int"
+        path, schema = shared_scratch(s), "n_nationkey int, n_name string, n_regionkey int"
         T(s, d, "nation").select("n_nationkey", "n_name", "n_regionkey").write.format(kind).option("header", True).save(path)
         return read_files(s, path, kind, schema)
 
@@ -42,11 +34,20 @@ for kind in ("csv", "json", "orc", "parquet"):
     q(f"source_{kind}", through(kind), "SELECT n_nationkey, n_name, n_regionkey FROM nation")
 
 
+def through_text(s, d):
+    path = shared_scratch(s)
+    T(s, d, "nation").select(F.concat_ws("|", "n_nationkey", "n_name").alias("value")).write.text(path)
+    return read_files(s, path, "text", "value string")
+
+
+q("source_text", through_text, "SELECT n_nationkey || '|' || n_name AS value FROM nation")
+
+
 def stored_sketch(s, d):
     from ..operators.algebra import build
     from ..sources.io import read_sketch, write_sketch
 
-    path = scratch(s)
+    path = shared_scratch(s)
     write_sketch(build(part_stream(s, d), SketchSpec("row_min", 500)), path, "parts", "lineitem")
     return read_sketch(s, path, "parts").cells.where("val <> 0").select("row", "col", "val")
 
@@ -66,6 +67,22 @@ def bucketed(s, d):
 q("bucketed_store", bucketed, _grid)
 
 
+def stored_clock(s, d):
+    """A decaying sketch stored after half of the events, read again and appended to: the same as one build."""
+    from ..operators.algebra import append, build
+    from ..sources.io import read_sketch, write_sketch
+
+    path, stream = shared_scratch(s), event_items(s, d)
+    middle = stream.agg(F.expr("percentile_approx(event_id, 0.5, 10000)")).first()[0] or 0
+    spec = SketchSpec("decay_linear_cu", 128, 3, layout="sharded", parts=4)
+    write_sketch(build(stream.where(F.col("event_id") < middle), spec, ["event_id"]), path, "events", "events")
+    return append(read_sketch(s, path, "events"), stream.where(F.col("event_id") >= middle), ["event_id"]).cells.select("shard", "row", "col", "val")
+
+
+_decay = SketchSpec("decay_linear_cu", 128, 3, layout="sharded", parts=4)
+q("sketch_store_append", stored_clock, f"WITH {text.EVENT}, {text.folded(_decay, 'stream', 'event_id')} SELECT shard, row::INTEGER AS row, col, val FROM grid")
+
+
 def in_catalog(s, d):
     T(s, d, "orders").createOrReplaceTempView("pc_orders")
     return s.sql("SELECT o_orderpriority, count(*) AS n FROM pc_orders GROUP BY o_orderpriority")
@@ -122,7 +139,14 @@ q("arrays", lambda s, d: T(s, d, "embeddings").select("vec_id", F.round(F.aggreg
 q("maps_structs", lambda s, d: T(s, d, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m")).select("user_id", F.coalesce(F.try_element_at("m", F.lit("click")), F.lit(0)).alias("clicks"), F.size("m").alias("kinds")), "SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS clicks, count(DISTINCT event_type)::INTEGER AS kinds FROM events GROUP BY 1")
 q("json", lambda s, d: T(s, d, "events").select("event_id", F.from_json("props", EVENT_PROPS)["k"].alias("k"), F.get_json_object("props", "$.k").alias("raw"), F.to_json(F.struct("user_id")).alias("out")), """SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k, json_extract_string(props, '$.k') AS raw, '{"user_id":' || user_id || '}' AS out FROM events""")
 q("hash_sample", lambda s, d: T(s, d, "documents").where(F.conv(F.substring(F.md5(F.col("doc_id").cast("string")), 1, 4), 16, 10).cast("int") % 2 == 0).select("doc_id"), "SELECT doc_id FROM documents WHERE ('0x' || substr(md5(doc_id::VARCHAR), 1, 4))::INTEGER % 2 = 0")
-q("sample", lambda s, d: T(s, d, "lineitem").sample(0.1, 7).agg(F.count(F.lit(1)).alias("n")), None)
+q("sample", lambda s, d: _share(T(s, d, "lineitem").sample(0.1, 7), T(s, d, "lineitem"), 0.1), "SELECT true AS near")
+q("sample_by", lambda s, d: T(s, d, "lineitem").sampleBy("l_returnflag", {"A": 1.0, "R": 0.0}, 7).groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n")), "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_returnflag = 'A' GROUP BY 1")
+
+
+def _share(drawn, whole, p):
+    """Whether a sample's size lies within five standard errors of its share."""
+    n = whole.agg(F.count(F.lit(1)).alias("n"))
+    return drawn.agg(F.count(F.lit(1)).alias("m")).crossJoin(n).select((F.abs(F.col("m") - p * F.col("n")) <= 5 * F.sqrt(p * (1 - p) * F.col("n")) + 1).alias("near"))
 
 
 def subqueries(s, d):

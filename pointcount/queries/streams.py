@@ -114,11 +114,11 @@ R, FL, SG = SketchSpec("row_min", 1000), SketchSpec("flat_min", 1000), SketchSpe
 CATALOG["hash_limbs"] = (lambda s, d: hashing.with_limbs(part_items(s, d)), PARTS + "SELECT * FROM h")
 for name, spec, fn, use, mod in (("row_hash", R, hashing.row_hash, "row", R.width), ("flat_hash", FL, hashing.flat_hash, "flat", FL.width)):
     CATALOG[f"hash_{name}"] = (
-        lambda s, d, spec=spec, fn=fn: hashing.with_limbs(part_items(s, d)).select("item", *[fn(k, spec).alias(f"h{k}") for k in range(3)]),
+        lambda s, d, spec=spec, fn=fn: hashing.with_fingerprint(part_items(s, d), spec).select("item", *[fn(k, spec).alias(f"h{k}") for k in range(3)]),
         PARTS + "SELECT item, " + ", ".join(f"{hashing.affine(1, use, k)} % {mod} AS h{k}" for k in range(3)) + " FROM h",
     )
 CATALOG["hash_sign"] = (
-    lambda s, d: hashing.with_limbs(part_items(s, d)).select("item", *[hashing.sign_hash(k, SG).alias(f"g{k}") for k in range(3)]),
+    lambda s, d: hashing.with_fingerprint(part_items(s, d), SG).select("item", *[hashing.sign_hash(k, SG).alias(f"g{k}") for k in range(3)]),
     PARTS + "SELECT item, " + ", ".join(f"CASE WHEN {hashing.affine(1, 'sign', k)} % 2 = 0 THEN 1 ELSE -1 END AS g{k}" for k in range(3)) + " FROM h",
 )
 CATALOG["exact_probes_only"] = (

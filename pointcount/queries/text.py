@@ -28,87 +28,117 @@ def limbs(item: str = "item") -> str:
     return ", ".join(f"('0x' || substr(md5({item}), {1 + 5 * i}, 5))::BIGINT AS l{i + 1}" for i in range(3))
 
 
-def cells(spec: SketchSpec, source: str, keep: str) -> str:
+def cells(spec: SketchSpec, source: str, keep: str, width: str | None = None) -> str:
     """Rows (keep, row, col, sign) of every cell of every row of ``source``, which has limbs."""
     out = []
     for k in range(spec.d):
         use = "flat" if spec.family == "flat" else "row"
         row = 0 if spec.family == "flat" else k
         sign = f"CASE WHEN {affine(spec.seed, 'sign', k)} % 2 = 0 THEN 1 ELSE -1 END" if spec.signed else "1"
-        out.append(f"SELECT {keep}, {row} AS row, {affine(spec.seed, use, k)} % {spec.width} AS col, {sign} AS sign FROM {source}")
+        out.append(f"SELECT {keep}, {row} AS row, {affine(spec.seed, use, k)} % {width or spec.width} AS col, {sign} AS sign FROM {source}")
     joiner = " UNION " if spec.family == "flat" and spec.dedupe_cells else " UNION ALL "
     return joiner.join(out)
 
 
-def grid(spec: SketchSpec, by: str = "") -> str:
+def grid(spec: SketchSpec, by: str = "", width: str | None = None) -> str:
     """CTEs from ``stream`` to ``grid`` (by, row, col, val); ``by`` is a list of columns with trailing comma."""
     return f"""
 counts AS (SELECT {by} item, sum(c)::BIGINT AS true_n FROM stream GROUP BY ALL),
 hashed AS (SELECT *, {limbs()} FROM counts),
-addressed AS ({cells(spec, "hashed", f"{by} item, true_n")}),
+addressed AS ({cells(spec, "hashed", f"{by} item, true_n", width)}),
 grid AS (SELECT {by} row, col, sum(true_n * sign)::BIGINT AS val FROM addressed GROUP BY ALL)"""
 
 
-def estimates(spec: SketchSpec, by: str = "", probes: str = "hashed", kept: str = "item, true_n") -> str:
+def estimates(spec: SketchSpec, by: str = "", probes: str = "hashed", kept: str = "item, true_n", width: str | None = None) -> str:
     """CTE ``est`` (by, kept, est) of the hashed probes over ``grid``."""
     on = "USING (" + by + "row, col)"
     sums = f"sums AS (SELECT {by} row, sum(val)::BIGINT AS row_sum FROM grid GROUP BY ALL)"
     looked = f"looked AS (SELECT p.*, coalesce(val, 0) AS v FROM probed p LEFT JOIN grid {on})"
-    probed = f"probed AS ({cells(spec, probes, f'{by} {kept}')})"
+    probed = f"probed AS ({cells(spec, probes, f'{by} {kept}', width)})"
     if spec.query == "min":
         rule = "min(v)::DOUBLE"
         return f"{probed}, {looked}, est AS (SELECT {by} {kept}, {rule} AS est FROM looked GROUP BY ALL)"
     if spec.query == "signed":
         return f"{probed}, {looked}, est AS (SELECT {by} {kept}, median(v * sign)::DOUBLE AS est FROM looked GROUP BY ALL)"
-    clean = f"median(v - (row_sum - v) / {float(spec.width - 1)}::DOUBLE)"
+    clean = f"median(v - (row_sum - v) / {f'({width} - 1)' if width else float(spec.width - 1)}::DOUBLE)"
     rule = f"least({clean}, min(v)::DOUBLE)" if spec.capped else clean
     return f"{probed}, {looked}, {sums}, est AS (SELECT {by} {kept}, {rule} AS est FROM looked JOIN sums USING ({by}row) GROUP BY ALL)"
 
 
-def folded(spec: SketchSpec, ordered: str, order: str) -> str:
-    """CTEs from an ordered source (item, c) to ``grid`` by a recursion with one step for each update.
-
-    The state is one list of counters for each row (one list in all for flat methods) and the tokens so far.
-    """
-    d, w, flat = spec.d, spec.width, spec.family == "flat"
-    lists = ["g0"] if flat else [f"g{k}" for k in range(d)]
-    use = "flat" if flat else "row"
-    at = lambda k: "g0" if flat else f"g{k}"
-    cols = ", ".join(f"{affine(spec.seed, use, k)} % {w} + 1 AS a{k}" for k in range(d))
-    signs = ", ".join(f"CASE WHEN {affine(spec.seed, 'sign', k)} % 2 = 0 THEN 1 ELSE -1 END AS s{k}" for k in range(d)) if spec.signed else ", ".join(f"1 AS s{k}" for k in range(d))
-    seen = [f"{at(k)}[a{k}] * s{k}" for k in range(d)]
+def signs_of(spec: SketchSpec) -> str:
+    return ", ".join(f"CASE WHEN {affine(spec.seed, 'sign', k)} % 2 = 0 THEN 1 ELSE -1 END AS s{k}" if spec.signed else f"1 AS s{k}" for k in range(spec.d))
+
+
+def places(spec: SketchSpec, chunk: str = "0") -> str:
+    """Columns shard, a0.. (places in a shard's list of counters, from 1) and s0.. of rows with limbs and ``parts``."""
+    use = "flat" if spec.family == "flat" else "row"
+    at = ", ".join(f"({affine(spec.seed, use, k)} % {spec.width} + {1 if use == 'flat' else k * spec.width + 1})::INTEGER AS a{k}" for k in range(spec.d))
+    shard = f"{chunk} * parts + {affine(spec.seed, 'shard', 0)} % parts" if spec.layout == "sharded" else f"{chunk}"
+    return f"({shard})::INTEGER AS shard, {at}, {signs_of(spec)}"
+
+
+def folds(spec: SketchSpec, source: str, order: str, chunk: str = "0") -> str:
+    """CTEs from an ordered source (item, c) and ``sized`` (parts) to ``folds`` (shard, g, n): each shard's updates are
+    one ordered list, reduced to the list of its counters and the tokens so far."""
+    d, size = spec.d, spec.width * (1 if spec.family == "flat" else spec.d)
+    seen = [f"s.g[x.a{k}] * x.s{k}" if spec.signed else f"s.g[x.a{k}]" for k in range(d)]
     if spec.update == "raise_signed":
-        level = f"list_sort([{', '.join(seen)}])[{d // 2 + 1}] + c"
+        a, b, c = (seen * 3)[:3]
+        middle = f"greatest(least({a}, {b}), least(greatest({a}, {b}), {c}))" if d == 3 else f"list_sort([{', '.join(seen)}])[{d // 2 + 1}]"
+        level = f"{middle} + x.c"
+        to = f"least({level}, v * x.s# + x.c)" if spec.signed_rule == "bounded" else level
+        whens = " ".join(f"WHEN i = x.a{k} THEN CASE WHEN v * x.s{k} < {level} THEN x.s{k} * ({to.replace('#', str(k))}) ELSE v END" for k in range(d))
+        new = f"CASE {whens} ELSE v END"
     else:
-        level = f"least({', '.join(seen)}) + c"
-
-    def put(g: str, k: int) -> str:
-        x = f"({at(k)}[a{k}] * s{k})"
-        to = f"least(level, {x} + c)" if spec.update == "raise_signed" and spec.signed_rule == "bounded" else "level"
-        return f"list_concat({g}[1:a{k} - 1], list_concat([CASE WHEN {x} < level THEN s{k} * {to} ELSE {at(k)}[a{k}] END], {g}[a{k} + 1:]))"
-
-    if flat:
-        new = "g0"
-        for k in range(d):
-            new = put(f"({new})", k)
-        lifted = [new]
-    else:
-        lifted = [put(f"g{k}", k) for k in range(d)]
-    swept = lifted
+        new = f"CASE WHEN {' OR '.join(f'i = x.a{k}' for k in range(d))} THEN greatest(v, least({', '.join(seen)}) + x.c) ELSE v END"
+    lifted = f"list_transform(s.g, lambda v, i: ({new})::BIGINT)"
     if spec.update.startswith("decay"):
-        most = f"(n // {spec.window})" if spec.update == "decay_linear" else f"ceil(sqrt(n // {spec.window}))"
-        swept = [f"CASE WHEN n % {spec.window} = 0 THEN list_transform({x}, lambda v: CASE WHEN v > 0 AND v <= {most} THEN v - 1 ELSE v END) ELSE {x} END" for x in lifted]
-    names = ", ".join(lists)
-    start = ", ".join(f"list_transform(range({w}), lambda v: 0::BIGINT)" for _ in lists)
-    out = " UNION ALL ".join(f"SELECT {k} AS row, unnest(range({w})) AS col, unnest({g})::BIGINT AS val FROM last" for k, g in enumerate(lists))
+        t = f"((s.n + x.c) // {spec.window})"
+        most = t if spec.update == "decay_linear" else f"ceil(sqrt({t}))"
+        lifted = f"CASE WHEN {t} > s.n // {spec.window} THEN list_transform({lifted}, lambda v: CASE WHEN v > 0 AND v <= {most} THEN v - 1 ELSE v END) ELSE {lifted} END"
+    blank = ", ".join(f"a{k} := 0, s{k} := 1" for k in range(d))
+    own = ", ".join(f"a{k} := a{k}, s{k} := s{k}" for k in range(d))
     return f"""
-ordered AS MATERIALIZED (SELECT row_number() OVER (ORDER BY {order}) AS i, c::BIGINT AS c, {cols}, {signs} FROM (SELECT *, {limbs()} FROM {ordered})),
-listed AS MATERIALIZED (SELECT {", ".join(f"list({x} ORDER BY i) AS {x}" for x in ["c", *(f"{p}{k}" for k in range(d) for p in "as")])} FROM ordered),
-steps(i, n, {names}) AS (
-  SELECT 0::BIGINT, 0::BIGINT, {start}
-  UNION ALL
-  SELECT i, n, {", ".join(swept)} FROM (
-    SELECT s.i + 1 AS i, o.c[s.i + 1] AS c, s.n + o.c[s.i + 1] AS n, {", ".join(f"o.a{k}[s.i + 1] AS a{k}, o.s{k}[s.i + 1] AS s{k}" for k in range(d))}, {", ".join("s." + g for g in lists)}
-    FROM steps s, listed o WHERE s.i < len(o.c)) AS taken, LATERAL (SELECT {level} AS level) AS lifted),
-last AS (SELECT * FROM steps ORDER BY i DESC LIMIT 1),
-grid AS (SELECT * FROM ({out}) WHERE val <> 0)"""
+placed AS (SELECT *, {places(spec, chunk)} FROM (SELECT *, {limbs()} FROM {source}), sized),
+lists AS (SELECT shard, list(struct_pack(c := c, {own}, n := 0::BIGINT, g := NULL::BIGINT[]) ORDER BY {order}) AS u FROM placed GROUP BY shard),
+folds AS (SELECT shard, r.g AS g, r.n AS n FROM (SELECT shard, list_reduce(u,
+  lambda s, x: struct_pack(c := 0::BIGINT, {blank}, n := s.n + x.c, g := {lifted}),
+  struct_pack(c := 0::BIGINT, {blank}, n := 0::BIGINT, g := list_transform(range({size}), lambda v: 0::BIGINT))) AS r FROM lists))"""
+
+
+def fold_estimates(spec: SketchSpec, probes: str = "probes", kept: str = "item", chunk: str = "0") -> str:
+    """CTE ``est`` (kept, est) of the probes (item and kept columns) over ``folds``."""
+    value = [f"coalesce(g[a{k}], 0) * s{k}" for k in range(spec.d)]
+    least = f"least({', '.join(value)})::DOUBLE"
+    if spec.query == "min":
+        rule = least
+    elif spec.query == "signed":
+        rule = f"list_aggregate([{', '.join(value)}], 'median')::DOUBLE"
+    else:
+        total = [f"coalesce(list_sum(g[{k * spec.width + 1}:{(k + 1) * spec.width}]), 0)" for k in range(spec.d)]
+        sums = ", ".join(f"{x}::DOUBLE AS t{k}" for k, x in enumerate(total))
+        rule = "list_aggregate([" + ", ".join(f"{v} - (coalesce(t{k}, 0) - {v}) / {float(spec.width - 1)}::DOUBLE" for k, v in enumerate(value)) + "], 'median')"
+        rule = f"least({rule}, {least})" if spec.capped else rule
+        return f"asked AS (SELECT *, {places(spec, chunk)} FROM (SELECT *, {limbs()} FROM {probes}), sized), summed AS (SELECT *, {sums} FROM folds), est AS (SELECT {kept}, {rule} AS est FROM asked LEFT JOIN summed USING (shard))"
+    return f"asked AS (SELECT *, {places(spec, chunk)} FROM (SELECT *, {limbs()} FROM {probes}), sized), est AS (SELECT {kept}, {rule} AS est FROM asked LEFT JOIN folds USING (shard))"
+
+
+def folded(spec: SketchSpec, ordered: str, order: str) -> str:
+    """CTEs from an ordered source (item, c) to ``folds`` and ``grid`` (shard, row, col, val)."""
+    flat = spec.family == "flat"
+    row = "0" if flat else f"(i - 1) // {spec.width}"
+    return f"""
+sized AS (SELECT {spec.parts}::BIGINT AS parts), {folds(spec, ordered, order)},
+grid AS (SELECT shard, {row} AS row, (i - 1) % {spec.width} AS col, val FROM (SELECT shard, unnest(g) AS val, unnest(range(1, len(g) + 1)) AS i FROM folds) WHERE val <> 0)"""
+
+
+def sized(scale: str, ratio: float, d: int, chunked: bool = False, source: str = "stream", block: int = 64) -> str:
+    """CTEs ``prof`` and ``sized`` (parts): as many shards of ``block`` columns as the planner takes for the stream."""
+    chunk, chunks = ("chunk, ", "count(DISTINCT chunk)") if chunked else ("", "1")
+    return f"""
+prof AS (SELECT sum(n)::BIGINT AS tokens, count(*) AS types, {chunks} AS chunks FROM (SELECT {chunk}item, sum(c) AS n FROM {source} GROUP BY ALL)),
+sized AS (SELECT greatest(1, floor({ratio!r}::DOUBLE * {scale} / chunks / {d * block} + 0.5))::BIGINT AS parts FROM prof)"""
+
+
+#: Width of an additive grid of the same size as ``sized`` shards.
+WIDTH = "(SELECT parts * 64 FROM sized)"

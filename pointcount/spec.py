@@ -93,6 +93,17 @@ class SketchSpec:
             return cls(method, math.ceil(2 / eps**2), max(1, math.ceil(math.log2(4 / delta))), **rest)
         return cls(method, math.ceil(2 / eps), max(1, math.ceil(math.log2(1 / delta))), **rest)
 
+    @classmethod
+    def blocks(cls, method: str, counters: float, d: int = 3, block: int = 64, **rest) -> SketchSpec:
+        """About ``counters`` counters in independent shards of ``block`` columns each, whatever the stream's size.
+
+        Additive methods need no order, so theirs is one grid of the same size.
+        """
+        parts = max(1, math.floor(counters / (d * block) + 0.5))
+        if METHODS[method][1] == "add":
+            return cls(method, parts * block, d, **rest)
+        return cls(method, parts * block, d, layout="sharded", parts=parts, **rest)
+
     @classmethod
     def from_budget(cls, method: str, total: int, d: int = 3, **rest) -> SketchSpec:
         """As many columns as ``total`` counters allow."""

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
-from .functions.hashing import PRIME, affine, coefficients
+from .functions.hashing import PRIME, coefficients
 from .operators.algebra import build
 from .operators.sequential import Grid
 from .operators.sketch import header
@@ -16,68 +17,85 @@ from .sources.io import read_table
 from .spec import SketchSpec
 
 
-def _cells_expression(d: int = 3, seed: int = 1) -> str:
-    """SQL for the signed cells of ``item`` in ``d`` rows of ``w`` columns; the depth is fixed by the text."""
+def _cells_expression() -> str:
+    """SQL for the signed cells of ``item`` in ``d`` rows of ``w`` columns of a ``seed``: the coefficients are digests of
+    seed, use, row and place, so literals fold them into constants."""
     limb = [f"CAST(conv(substring(md5(CAST(item AS BINARY)), {1 + 5 * i}, 5), 16, 10) AS BIGINT)" for i in range(3)]
-    parts = []
-    for k in range(d):
-        form = lambda use: affine(seed, use, k, limb)  # noqa: E731, B023
-        parts.append(f"named_struct('row', {k}, 'col', {form('row')} % w, 'sign', CASE WHEN {form('sign')} % 2 = 0 THEN 1 ELSE -1 END)")
-    return f"slice(array({', '.join(parts)}), 1, d)"
+    draw = lambda use, i: f"CAST(conv(substring(sha2(concat_ws('/', seed, '{use}', k, {i}), 256), 1, 15), 16, 10) AS BIGINT)"
+    form = lambda use: f"(({draw(use, 0)} % {PRIME}L + " + " + ".join(f"(1 + {draw(use, i + 1)} % {PRIME - 1}L) * {x}" for i, x in enumerate(limb)) + f") % {PRIME}L)"
+    return f"transform(sequence(0, d - 1), k -> named_struct('row', k, 'col', {form('row')} % w, 'sign', CASE WHEN {form('sign')} % 2 = 0 THEN 1 ELSE -1 END))"
 
 
-class BuildSketch:
-    """Table function over (shard, seq, item, c), partitioned by shard and ordered by seq: non-zero cells of a
-    conservative min sketch of 3 rows of 64 counters."""
-
-    spec = SketchSpec("row_min_cu", 64, 3, 1)
-
-    def __init__(self) -> None:
-        self.grid, self.shard = Grid(self.spec), None
-        self.known: dict[str, list[int]] = {}
+class Cells:
+    """Signed cell numbers of items in plain Python, the digits of the "limb" family."""
 
-    def cells(self, item: str) -> list[int]:
-        import hashlib
+    def __init__(self, spec: SketchSpec, most: int = 200_000) -> None:
+        self.spec, self.most, self.known = spec, most, {}
+        use = "flat" if spec.family == "flat" else "row"
+        self.forms = [(coefficients(spec.seed, use, k), coefficients(spec.seed, "sign", k), 0 if use == "flat" else k * spec.width) for k in range(spec.d)]
 
+    def of(self, item: str) -> list[int]:
         if item not in self.known:
-            if len(self.known) > 200_000:
+            if len(self.known) >= self.most:
                 self.known.clear()
             digest = hashlib.md5(item.encode()).hexdigest()
-            limbs = [int(digest[5 * i : 5 * i + 5], 16) for i in range(3)]
-            out = []
-            for k in range(self.spec.d):
-                a = coefficients(self.spec.seed, "row", k)
-                out.append(k * self.spec.width + (a[0] + sum(x * y for x, y in zip(a[1:], limbs))) % PRIME % self.spec.width)
-            self.known[item] = out
+            limb = [int(digest[5 * i : 5 * i + 5], 16) for i in range(3)]
+            value = lambda a: (a[0] + sum(x * y for x, y in zip(a[1:], limb))) % PRIME
+            self.known[item] = [(begin + value(own) % self.spec.width + 1) * (-1 if self.spec.signed and value(sign) % 2 else 1) for own, sign, begin in self.forms]
         return self.known[item]
 
-    def eval(self, row: Row) -> None:
+
+class BuildSketch:
+    """Table function ``build_sketch(TABLE(...), method, w, d, seed)`` over (shard, seq, item, c), partitioned by shard and
+    ordered by seq: non-zero cells of an order-dependent sketch of each shard."""
+
+    def __init__(self) -> None:
+        self.grid: Grid | None = None
+        self.shard = None
+
+    def eval(self, row: Row, method: str, w: int, d: int, seed: int) -> None:
+        if self.grid is None:
+            spec = SketchSpec(method, w, d, seed)
+            if spec.additive:
+                raise ValueError("additive sketches are plain sums of sketch_cells")
+            self.grid, self.cells = Grid(spec), Cells(spec)
         self.shard = row["shard"]
-        if row["item"] is not None:
-            self.grid.update(self.cells(row["item"]), [1] * self.spec.d, row["c"])
+        if row["item"] is not None and row["c"] is not None:
+            self.grid.update(self.cells.of(row["item"]), row["c"])
 
     def terminate(self) -> Iterator[tuple]:
-        for i, v in enumerate(self.grid.values):
+        spec = self.grid.spec if self.grid else None
+        for i, v in enumerate(self.grid.values if self.grid else ()):
             if v:
-                yield self.shard, i // self.spec.width, i % self.spec.width, v
+                yield (self.shard, 0, i, v) if spec.family == "flat" else (self.shard, i // spec.width, i % spec.width, v)
+
 
+def largest_estimate(spec: SketchSpec):
+    """Largest conservative estimate among the items of a group; counts are summed and taken in the items' order, so the
+    result does not hang on the order of the rows."""
 
-def largest_estimate(items: pd.Series) -> int:
-    """Largest conservative estimate among the items of a small group (a group is one pandas series)."""
-    grid, numbers = Grid(SketchSpec("row_min_cu", 256, 1)), {}
-    for item in items.dropna():
-        grid.update([numbers.setdefault(item, len(numbers)) % 256], [1], 1)
-    return max(grid.values)
+    def run(items: pd.Series) -> int:
+        grid, cells, counts = Grid(spec), Cells(spec), items.value_counts()
+        for item in sorted(counts.index):
+            grid.update(cells.of(item), int(counts[item]))
+        return max((min(grid.values[i - 1] for i in cells.of(item)) for item in counts.index), default=0)
 
+    return run
 
-def cu_estimate(items: F.Column) -> F.Column:
+
+def cu_estimate(items: F.Column, w: int = 256, d: int = 3, seed: int = 1) -> F.Column:
     """Grouped aggregate in Python, for small groups only: a group reaches one worker whole."""
-    return F.pandas_udf(largest_estimate, "bigint")(items)
+    run = largest_estimate(SketchSpec("row_min_cu", w, d, seed))
+
+    def aggregate(items: pd.Series) -> int:
+        return run(items)
+
+    return F.pandas_udf(aggregate, "bigint")(items)
 
 
 def register(spark: SparkSession) -> None:
-    """Make ``sketch_cells(item, w, d)`` (d up to 3), ``pmi``, ``llr`` and ``build_sketch`` known to SQL."""
-    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION sketch_cells(item STRING, w BIGINT, d INT) RETURNS ARRAY<STRUCT<row: INT, col: BIGINT, sign: INT>> RETURN {_cells_expression()}")
+    """Make ``sketch_cells(item, w, d, seed)``, ``pmi``, ``llr`` and ``build_sketch`` known to SQL."""
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION sketch_cells(item STRING, w BIGINT, d INT, seed INT) RETURNS ARRAY<STRUCT<row: INT, col: BIGINT, sign: INT>> RETURN {_cells_expression()}")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION pmi(n_xy DOUBLE, n_x DOUBLE, n_y DOUBLE, n DOUBLE) RETURNS DOUBLE RETURN CASE WHEN n_xy > 0 AND n_x > 0 AND n_y > 0 THEN ln(n_xy * n / (n_x * n_y)) END")
     both = "greatest(0D, least(a, x, y))"
     cells = [(both, "x * y"), (f"x - {both}", "x * (n - y)"), (f"y - {both}", "(n - x) * y"), (f"n - x - y + {both}", "(n - x) * (n - y)")]
@@ -88,4 +106,4 @@ def register(spark: SparkSession) -> None:
 
 def sketch_header_row(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = read_table(spark, sf_dir, "lineitem").select(F.col("l_partkey").cast("string").alias("item"), F.lit(1).cast("bigint").alias("c"))
-    return header(build(rows, SketchSpec("row_min", 500)), "parts", "lineitem").select("sketch_id", "method", "w", "d", "n_tokens")
+    return header(build(rows, SketchSpec("row_min", 500)), "parts", "lineitem")

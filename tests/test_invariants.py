@@ -2,13 +2,16 @@
 
 import random
 
+import pyarrow as pa
 import pytest
 
-from pointcount.operators.algebra import build, combine
+from pointcount.operators import sequential
+from pointcount.operators.algebra import append, build, combine
 from pointcount.operators.estimate import estimate
 from pointcount.operators.measure import mre, mre_split, spearman, topk_recall
 from pointcount.operators.sequential import Grid
-from pointcount.plans.planner import choose_layout
+from pointcount.operators.streams import restrict
+from pointcount.plans.planner import choose_layout, sized
 from pointcount.spec import METHODS, SketchSpec
 
 
@@ -46,7 +49,7 @@ def test_kernel_against_model_and_order_of_methods(seed):
         if method != "row_min":
             grid = Grid(spec)
             for x, c in updates:
-                grid.update(cells[x], [1, 1, 1], c)
+                grid.update([k + 1 for k in cells[x]], c)
             assert {i: v for i, v in enumerate(grid.values) if v} == want
             windows = grid.windows
         est[method] = {x: min(want.get(k, 0) for k in cells[x]) for x in items}
@@ -61,13 +64,89 @@ def test_run_lengths(rule):
         rng = random.Random(5)
         a, b = Grid(SketchSpec(method, 5, 3, signed_rule=rule)), Grid(SketchSpec(method, 5, 3, signed_rule=rule))
         for _ in range(200):
-            cells, signs, c = [k * 5 + rng.randrange(5) for k in range(3)], [rng.choice([-1, 1]) for _ in range(3)], rng.randint(1, 5)
-            a.update(cells, signs, c)
+            at, c = [(k * 5 + rng.randrange(5) + 1) * (rng.choice([-1, 1]) if method == "row_signed_cu" else 1) for k in range(3)], rng.randint(1, 5)
+            a.update(at, c)
             for _ in range(c):
-                b.update(cells, signs, 1)
+                b.update(at, 1)
         assert a.values == b.values
 
 
+@pytest.mark.parametrize("method", [m for m in METHODS if METHODS[m][1] != "add" and "denoised" not in m])
+@pytest.mark.parametrize("few", [1, 4, 1000])
+def test_lockstep_is_the_plain_fold(method, few, monkeypatch):
+    """Many shards side by side, with repeats, uneven lengths and cuts anywhere, give each shard's own fold."""
+    monkeypatch.setattr(sequential, "FEW", few)
+    monkeypatch.setattr(sequential, "ROWS", 97)
+    monkeypatch.setattr(sequential, "LOCKSTEP_BYTES", 8 * 5 * 18)
+    rng, spec = random.Random(3), SketchSpec(method, 6, 3)
+    rows, want = [], {}
+    for shard in range(23):
+        grid = Grid(spec)
+        for _ in range(rng.choice([0, 1, 5, 40, 300])):
+            at = [(0 if spec.family == "flat" else 6 * k) + rng.randrange(2) + 1 for k in range(3)]
+            at, c = [-x if spec.signed and rng.random() < 0.5 else x for x in at], rng.choice([1, 1, 1, 4])
+            for _ in range(rng.choice([1, 1, 3])):
+                rows.append((shard, sequential.UPDATE, 0, c, at))
+                grid.update(at, c)
+        if grid.tokens:
+            want[shard] = ({i: v for i, v in enumerate(grid.values) if v}, grid.tokens, grid.windows)
+    names = ["shard", "kind", "x", "c", "at"]
+    table = pa.table([pa.array(x, t) for x, t in zip(zip(*rows), (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.int64())))], names)
+    got = {}
+    for batch in sequential.fold(spec)(iter(table.to_batches(max_chunksize=61))):
+        for shard, cell, val, _, windows in zip(*(c.to_pylist() for c in batch.columns)):
+            own = got.setdefault(shard, ({}, [], []))
+            if cell < 0:
+                own[1].append(val)
+                own[2].append(windows)
+            else:
+                own[0][cell] = val
+    assert {s: (g, *t, *w) for s, (g, t, w) in got.items()} == want
+
+
+@pytest.mark.parametrize("method", [m for m in METHODS if METHODS[m][1] != "add" and "denoised" not in m])
+def test_append_goes_on(spark, method):
+    """Built in two goes, the same grid and totals as built in one, for every layout that keeps one fold a shard."""
+    stream = items(spark, 400)
+    for layout, parts in (("global", 1), ("sharded", 3)):
+        spec = SketchSpec(method, 12, layout=layout, parts=parts)
+        whole = build(stream, spec, ["seq"])
+        two = append(build(stream.where("seq < 250"), spec, ["seq"]), stream.where("seq >= 250"), ["seq"])
+        assert grid_of(two) == grid_of(whole) and two.totals.first() == whole.totals.first()
+
+
+def test_no_window_closes(spark):
+    """Fewer tokens than counters: decays are the plain conservative sketch."""
+    stream = items(spark, 30)
+    grids = [grid_of(build(stream, SketchSpec(m, 16), ["seq"])) for m in ("row_min_cu", "decay_linear_cu", "decay_sqrt_cu")]
+    assert grids[0] == grids[1] == grids[2]
+
+
+def test_sizes(spark):
+    assert SketchSpec.from_budget("row_min", 1000, 3).w == 333
+    spec = SketchSpec.blocks("row_min_cu", 10_000)
+    assert (spec.parts, spec.width, spec.layout) == (52, 64, "sharded") and SketchSpec.blocks("row_min", 10_000).w == spec.w
+    with pytest.raises(ValueError):
+        SketchSpec("row_denoised_cu", 1)
+    assert sized("row_min_cu", {"tokens": 970, "types": 100, "chunks": 2}, "tokens", d=1, block=10).parts == 5
+
+
+def test_restrict_keeps_every_occurrence(spark):
+    pairs = spark.createDataFrame([("s", "t")] * 3 + [("t", "s"), ("s", "u"), ("t", "t"), ("s", "s")], "w1 string, w2 string")
+    seeds, tests = spark.createDataFrame([("s",)], "word string"), spark.createDataFrame([("t",), ("v",)], "word string")
+    assert sorted(tuple(r) for r in restrict(pairs, seeds, tests).collect()) == [("s", "t")] * 3 + [("t", "s")]
+
+
+def test_what_is_broadcast_is_counted(spark):
+    stream = items(spark, 200)
+    built = build(stream, SketchSpec("row_min", 64))
+    want = {r["item"]: r["est"] for r in estimate(built, stream).collect()}
+    for strategy in ("broadcast_probes", "broadcast_sketch"):
+        df = estimate(built, stream, strategy, max_broadcast=10)
+        assert {r["item"]: r["est"] for r in df.collect()} == want
+        assert "BroadcastHashJoin" not in df._jdf.queryExecution().optimizedPlan().toString() and "(strategy=broadcast)" not in df._jdf.queryExecution().optimizedPlan().toString()
+
+
 def items(spark, n=300, seed=1):
     rng = random.Random(seed)
     rows = [(f"w{min(int(rng.paretovariate(0.8)), 60)}", 1, i) for i in range(n)]

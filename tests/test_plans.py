@@ -2,7 +2,9 @@
 
 from pointcount.functions.association import top_contexts
 from pointcount.operators.additive import build_additive
+from pointcount.operators.algebra import build
 from pointcount.operators.streams import key_stream, tokens, window_pairs
+from pointcount.plans.tasks import PAIR_SEQ
 from pointcount.spec import SketchSpec
 
 SF = "/root/testdata/sf0.001"
@@ -29,3 +31,23 @@ def test_filters_reach_the_scan(spark):
 def test_top_contexts_limit_before_the_shuffle(spark):
     rows = spark.createDataFrame([("a", "b@1", 1.0)], "term string, ctx string, score double")
     assert "WindowGroupLimit" in plan(top_contexts(rows, "score", 10))
+
+
+def test_arrays_are_made_once(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    text = plan(build_additive(window_pairs(tokens(docs), 7), SketchSpec("row_signed", 1000)).cells)
+    assert text.count("md5") == 1 and text.count("regexp_extract_all") == 1
+
+
+def test_presummed_items_make_their_cells_once(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    text = plan(build_additive(window_pairs(tokens(docs), 7), SketchSpec("row_min", 1000, update_mode="type")).cells)
+    assert "Python" not in text and text.count("Exchange") == 2 and text.index("Generate explode(at") < text.index("keys=[fp")
+
+
+def test_ordered_build_spreads_hashing(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    for spec in (SketchSpec("row_min_cu", 1000), SketchSpec.blocks("decay_linear_cu", 10_000)):
+        text = plan(build(window_pairs(tokens(docs), 7), spec, PAIR_SEQ).cells)
+        assert "Coalesce" not in text and text.count("Exchange") == 1
+        assert text.index("MapInArrow") < text.index("Exchange") < text.index("md5")  # digests before the shuffle
