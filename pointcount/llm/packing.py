@@ -1,12 +1,12 @@
 """Packing of tokenised documents into training sequences by multiway differencing (operator 1).
 
-Documents become token ids closed by an end id. Whole windows are cut off first; a tail is cut at the powers of two
-of its length (``least`` at the smallest), sizes that differencing can balance exactly, and tails are gathered into
-groups of ``group`` windows' worth, ``slack`` tokens short of full each. Inside a group, Karmarkar-Karp multiway
-differencing merges partial partitions whose imbalances oppose each other, which gives near-equal windows; if the
-largest exceeds the capacity the group gets one more window. Each partition packs what it reads, so nothing is
-shuffled, at the cost of at most one part-filled group a partition. A retried task reads the same rows in the same
-order and gives the same sequences.
+Documents become token ids closed by an end id. Whole windows are cut off first; the tails that are left stay whole and
+are gathered into groups of ``group`` windows' worth, ``slack`` tokens short of full each. Inside a group, Karmarkar-Karp
+multiway differencing merges partial partitions whose imbalances oppose each other, which gives near-equal windows. What
+a window holds beyond its capacity is cut off its longest tail and goes to the windows with room, in pieces of ``least``
+tokens or more; if that cannot be, or windows may not be cut (``cut=False``), the group gets one more window and is
+differenced anew. Each partition packs what it reads, so nothing is shuffled, at the cost of at most one part-filled group
+a partition. A retried task reads the same rows in the same order and gives the same sequences.
 
 Defined results: null or empty text: the end id alone; null doc_id: kept as null; repeated rows: packed each.
 """
@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import base64
 import heapq
+import json
 import os
 from collections.abc import Iterator
 
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import _BLOCK, id_text, slices, tidy, utf8
-from .tokens import SAFE_SPACE, vocabulary_path
+from .tokens import SAFE_SPACE, byte_alphabet, vocabulary_path
 from .wordtable import ONLY_SPACES, Block, Pool, Rows, blocks
 
 PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
@@ -77,20 +78,54 @@ def difference(lengths: list[int], k: int) -> tuple[np.ndarray, list[list[int]]]
     return sums, windows
 
 
-def windows_of(lengths: list[int], capacity: int) -> list[list[int]]:
-    """Near-equal windows of at most ``capacity``; their number rises while the capacity is exceeded."""
+def windows_of(lengths: list[int], capacity: int, least: int = 4, cut: bool = True) -> list[list[tuple[int, int, int]]]:
+    """Near-equal windows of at most ``capacity``, as pieces (item, from, to); their number rises while the capacity is
+    exceeded and cutting does not help."""
     if not lengths:
         return []
     k = -(-sum(lengths) // capacity)
     while True:
         sums, windows = difference(lengths, k)
-        if sums.max() <= capacity:
-            return [w for w in windows if w]
+        whole = [[(i, 0, lengths[i]) for i in w] for w in windows]
+        if sums.max() <= capacity or cut and (whole := settled(whole, capacity, least)):
+            return [w for w in whole if w]
         k += 1
 
 
+def settled(windows: list[list[tuple[int, int, int]]], capacity: int, least: int) -> list[list[tuple[int, int, int]]] | None:
+    """The windows after what exceeds the capacity has moved to windows with room, or None if it finds no place."""
+    size = lambda p: p[2] - p[1]
+    loose = []
+    for w in windows:
+        while (over := sum(map(size, w)) - capacity) > 0:
+            w.sort(key=size)
+            item, a, b = w.pop()
+            n = max(over, least)
+            if b - a - n < least:  # a short piece moves whole
+                loose.append((item, a, b))
+            else:
+                w.append((item, a, b - n))
+                loose.append((item, b - n, b))
+    rooms = sorted((sum(map(size, w)) - capacity, i) for i, w in enumerate(windows))  # the largest room first
+    heapq.heapify(rooms)
+    loose.sort(key=size, reverse=True)
+    while loose:
+        item, a, b = loose.pop(0)
+        free, i = heapq.heappop(rooms)
+        n = min(b - a, -free)
+        if n < b - a and b - a - n < least:  # leave a piece that is long enough
+            n = b - a - least
+        if n < least and n < b - a:
+            return None
+        windows[i].append((item, a, a + n))
+        heapq.heappush(rooms, (free + n, i))
+        if n < b - a:
+            loose.insert(0, (item, a + n, b))
+    return windows
+
+
 def ranked_twin(path: str):
-    """The same vocabulary as ranks, if it lies beside ``path``."""
+    """The same vocabulary as ranks, if it lies beside ``path`` and has the very same ids."""
     twin = path.removesuffix(".json") + ".tiktoken"
     if twin == path or not os.path.exists(twin):
         return None
@@ -99,6 +134,13 @@ def ranked_twin(path: str):
 
     with open(twin, "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+    with open(path, encoding="utf-8") as f:
+        spec = json.load(f)
+    stands = {b: c for b, c in byte_alphabet().items()}
+    special = {t["content"] for t in spec["added_tokens"]}
+    own = {k: i for k, i in spec["model"]["vocab"].items() if k not in special}
+    if own != {"".join(map(stands.__getitem__, k)): i for k, i in ranks.items()}:
+        return None  # another vocabulary of that name
     return tiktoken.Encoding("twin", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
@@ -173,7 +215,7 @@ def ids_for(path: str) -> UnitIds:
     return _IDS[path]
 
 
-def sequences(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id: int = 0, least: int = 8, group: int = 64, slack: int = 1) -> DataFrame:
+def sequences(docs: DataFrame, path: str | None = None, capacity: int = 1024, end_id: int = 0, least: int = 4, group: int = 64, slack: int = 4, cut: bool = True) -> DataFrame:
     """One row for each piece: where it lies in its document and in its sequence, and its ids (32 bits each, little end
     first). The pieces of a ``sequence_id`` in the order of ``offset`` are a training sequence."""
     path = path or vocabulary_path()
@@ -189,14 +231,14 @@ def sequences(docs: DataFrame, path: str | None = None, capacity: int = 1024, en
 
         def close() -> None:
             nonlocal sequence, waiting, held, size
-            for window in windows_of([len(x[3]) // 4 for x in waiting], capacity):
+            for window in windows_of([len(x[3]) // 4 for x in waiting], capacity, least, cut):
                 offset, parts = 0, []
-                for i in sorted(window):
+                for i, a, b in sorted(window):
                     row, doc_id, start, part, total = waiting[i]
-                    if parts and parts[-1][0] == row and parts[-1][2] + len(parts[-1][3]) // 4 == start:
-                        parts[-1][3] += part  # neighbours that met again are one piece
+                    if parts and parts[-1][0] == row and parts[-1][2] + len(parts[-1][3]) // 4 == start + a:
+                        parts[-1][3] += part[4 * a : 4 * b]  # neighbours that met again are one piece
                     else:
-                        parts.append([row, doc_id, start, part, total])
+                        parts.append([row, doc_id, start + a, part[4 * a : 4 * b], total])
                 for _, doc_id, start, part, total in parts:
                     rows.append((doc_id, start, len(part) // 4, part, total, sequence, offset))
                     offset, size = offset + len(part) // 4, size + len(part)
@@ -224,12 +266,13 @@ def sequences(docs: DataFrame, path: str | None = None, capacity: int = 1024, en
                     if size >= IDS_AT_ONCE:
                         yield flush()
                 row, start = row + 1, whole
-                while start < total:
-                    left = min(total - start, full - held)
-                    n = left if left < least else 1 << (left.bit_length() - 1)
+                while start < total:  # only a tail on the edge of a group is cut here
+                    n = total - start
+                    if cut and least <= full - held <= n - least:
+                        n = full - held
                     waiting.append((row, doc_id, start, tokens[4 * start : 4 * (start + n)], total))
                     start, held = start + n, held + n
-                    if held >= full:
+                    if held >= full - (least if cut else capacity // 2):
                         close()
                 if len(rows) >= 20_000 or size >= IDS_AT_ONCE:
                     yield flush()
