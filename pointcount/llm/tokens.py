@@ -39,6 +39,67 @@ def byte_alphabet() -> dict[int, str]:
     return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
+def disputed() -> list[str]:
+    """Characters that two versions of the Unicode tables class differently: the ones a library may see in another way."""
+    import unicodedata
+
+    import regex
+
+    letter, number = regex.compile(r"\p{L}"), regex.compile(r"\p{N}")
+    out = []
+    for c in range(0x80, 0x110000):
+        if 0xD800 <= c < 0xE000:
+            continue
+        char, kind = chr(c), unicodedata.category(chr(c))[0]
+        own = "L" if letter.match(char) else "N" if number.match(char) else ""
+        if own != (kind if kind in "LN" else ""):
+            out.append(char)
+    return out
+
+
+def seen_as(path: str, chars: list[str]) -> dict[str, str]:
+    """Class of each character, L, N or neither, as the file's own pre-tokeniser has it: whether it stays with a letter or
+    with a digit before it."""
+    from tokenizers import Tokenizer
+
+    split = Tokenizer.from_file(path).pre_tokenizer
+    out = dict.fromkeys(chars, "")
+    for kind, before in (("L", "a"), ("N", "1")):
+        text = " ".join(before + c for c in chars)
+        ends = {b for _, (_, b) in split.pre_tokenize_str(text)} if chars else set()
+        for i, c in enumerate(chars):  # each takes three places: the one before, itself, a space
+            if 3 * i + 1 not in ends:
+                out[c] = kind
+    return out
+
+
+def ranges(chars: list[str]) -> str:
+    """Characters as the ranges of a character class."""
+    out: list[list[int]] = []
+    for c in sorted(map(ord, chars)):
+        if out and c == out[-1][1] + 1:
+            out[-1][1] = c
+        else:
+            out.append([c, c])
+    return "".join(f"\\U{a:08x}-\\U{b:08x}" for a, b in out)
+
+
+def word_pattern(path: str) -> str:
+    """The byte-level pre-tokeniser's fixed pattern; white space is the Unicode property, letters and numbers are those of
+    this library's tables but for the characters that the file's library classes in another way."""
+    import regex
+
+    known = seen_as(path, disputed())
+    classes = {}
+    for kind in "LN":
+        ours = regex.compile(rf"\p{{{kind}}}")
+        more = ranges([c for c, k in known.items() if k == kind and not ours.match(c)])
+        less = ranges([c for c, k in known.items() if k != kind and ours.match(c)])
+        classes[kind] = f"[[\\p{{{kind}}}{more}]--[{less}]]" if less else f"[\\p{{{kind}}}{more}]"
+    letter, number = classes["L"], classes["N"]
+    return rf"(?V1)'s|'t|'re|'ve|'m|'ll|'d| ?{letter}+| ?{number}+| ?[^\p{{White_Space}}{letter}{number}]+|\p{{White_Space}}+(?!\P{{White_Space}})|\p{{White_Space}}+"
+
+
 class MergeCounter:
     """Counts tokens of pre-tokens with the merge table of a byte-level BPE file."""
 
@@ -58,8 +119,7 @@ class MergeCounter:
             self.made.append(vocab[left + right])
         self.special = [t["content"] for t in spec["added_tokens"]]
         self.split_special = re.compile("|".join(re.escape(s) for s in sorted(self.special, key=len, reverse=True)) or r"(?!)")
-        # The byte-level pre-tokeniser's fixed pattern; white space is the Unicode property.
-        self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+")
+        self.words = regex.compile(word_pattern(path))
 
     def of_word(self, word: bytes) -> int:
         symbols = [self.symbol[b] for b in word]
