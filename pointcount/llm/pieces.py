@@ -137,14 +137,9 @@ class WordIds:
         self.rows = Rows(self.capacity, self._make, self.pool.clear)
 
     def learn(self, words: list[str]) -> dict[str, list[int]]:
-        """Ids of marked words; words that needed byte pieces are decoded again."""
-        out, lattice = {}, self.lattice
-        for word, parts in lattice.forward(words).items():
-            ids = lattice.to_ids(parts)
-            if len(ids) != len(parts) and decode(lattice, [lattice.ids[MARK], *ids]) != word.replace(MARK, " "):
-                raise ValueError(f"pieces do not give {word!r} back")  # without byte pieces, parts join to the word
-            out[word] = ids
-        return out
+        """Ids of marked words. Whether they give the text back is told for each document (``comes_back``)."""
+        lattice = self.lattice
+        return {word: lattice.to_ids(parts) for word, parts in lattice.forward(words).items()}
 
     def _make(self, words: list[bytes], leads: list[bool]) -> np.ndarray:
         marked = [MARK + w.decode("utf-8", "replace") for w in words]
