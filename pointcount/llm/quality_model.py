@@ -6,8 +6,8 @@ Class covariances are shrunk towards their pooled form and a ridge; Cholesky fac
 the tasks, and scores come from the difference of log-densities (Mahalanobis terms and log-determinants).
 
 Defined results: null or empty text: the statistics of an empty text, scored like any other; null doc_id: kept, not
-held out, never learnt from; repeated rows: one result each, and each counts in the fit if its label joins; no
-labels, or one class only: every score is 0.5.
+held out, never learnt from; repeated rows: one result each, and each counts in the fit if its label joins; repeated
+labels of a document that contradict each other: it counts as good; no labels, or one class only: every score is 0.5.
 """
 
 from __future__ import annotations
@@ -129,7 +129,11 @@ def fit(stats: DataFrame, labels: DataFrame) -> Discriminant:
     return Discriminant(moments(stats.where(learnable(F.col("doc_id"))).join(marks, "doc_id")))
 
 
-def scored(stats: DataFrame, model: Discriminant, threshold: float = 0.7) -> DataFrame:
+#: The score from which a document is predicted good, of the query and the pipeline's stage alike.
+GOOD = 0.7
+
+
+def scored(stats: DataFrame, model: Discriminant, threshold: float = GOOD) -> DataFrame:
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         s = model.score(np.array(batch.column("x").to_pylist(), float).reshape(-1, len(STATISTICS)))
         return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(s, pa.float64()), pa.array((s >= threshold).astype(np.int32))], ["doc_id", "score", "predicted"])
@@ -145,7 +149,7 @@ def quality_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return scored(stats, fit(stats, labels))
 
 
-def good_documents(docs: DataFrame, model: Discriminant, threshold: float = 0.5) -> DataFrame:
+def good_documents(docs: DataFrame, model: Discriminant, threshold: float = GOOD) -> DataFrame:
     """The rows of ``docs`` whose score reaches ``threshold``, with their own columns: one narrow pass."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
