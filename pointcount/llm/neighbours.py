@@ -1,17 +1,18 @@
 """Approximate nearest neighbours by a permutation index (operator 5).
 
-A vector is represented by its nearest pivots in order. Each index segment (what a task reads, ``segment`` vectors at
-most) keeps inverted files: a pivot's file has the place that the pivot takes in each vector's order, with ``posted``
-standing for all places beyond the posted ones. A query adds up place differences (Spearman's footrule) over the files
-of its own ``probes`` nearest pivots, the best ``share`` of the segment (all ties included) is reranked by exact
-Euclidean distance, and segments' best are merged. Every row is indexed where it lies; vectors are never shuffled.
-Queries go out in blocks of ``block`` rows, so what a task gets is bounded; pivots come from a sample of bounded size
-(the ``4 * pivots`` smallest hashes of vec_id).
+A vector is represented by its ``posted`` nearest pivots in order. The index is a written table of vectors with their
+orders, made once in a narrow pass over all rows. A segment of it (what a task reads, ``segment`` vectors at most) lays
+the orders out as inverted files, for each pivot the rows that post it and its place there. A query walks the files of
+its own ``posted`` nearest pivots only, which gives the footrule distance (of orders that end after ``posted`` places) of
+all rows that share a pivot with it; the best ``share`` of the segment, all ties included, is reranked by exact Euclidean
+distance, and segments' best are merged. Vectors are never shuffled. Queries go out in passes of ``pass_bytes`` bytes at
+most, so what a task gets is bounded; pivots come from a sample of bounded size (the ``4 * pivots`` smallest hashes of
+vec_id).
 
 Defined results: vectors that are null, zero, of another length than the pivots, or hold null or non-finite
 components take no part; null vec_id: no part; equal distances: the smaller vec_id first; rows that repeat a vec_id
-are candidates of their own, but never of their own id; fewer candidates than asked for: all of them; an empty table:
-no rows.
+are candidates of their own, but never of their own id, and the first of them by its components is the query; fewer
+candidates than asked for: all of them; an empty table: no rows.
 """
 
 from __future__ import annotations
@@ -24,8 +25,10 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-PIVOTS, POSTED, PROBES, SHARE, LEAST = 256, 192, 128, 0.08, 256
-SEGMENT, BLOCK = 1 << 14, 2048
+from .common import saved, tidy
+
+PIVOTS, POSTED, SHARE, LEAST = 256, 80, 0.1, 256
+SEGMENT, PASS_BYTES = 1 << 14, 64 << 20
 
 
 def usable(ids: list, vectors: pa.Array, dim: int | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -50,88 +53,127 @@ def _dense(vectors: pa.Array) -> Iterator[np.ndarray]:
     return (flat[a:b] for a, b in zip([0, *ends[:-1]], ends))
 
 
-def places(x: np.ndarray, pivots: np.ndarray) -> np.ndarray:
-    """Place of every pivot in each vector's order of nearness (ties to the earlier pivot)."""
+def orders(x: np.ndarray, pivots: np.ndarray, posted: int) -> np.ndarray:
+    """The ``posted`` nearest pivots of each vector, nearest first (ties to the earlier pivot)."""
     distance = (pivots * pivots).sum(1) - 2 * (x @ pivots.T)
-    order = np.argsort(distance, axis=1, kind="stable")
-    out = np.empty(order.shape, np.int16)
-    np.put_along_axis(out, order, np.arange(len(pivots), dtype=np.int16)[None], axis=1)
-    return out
-
-
-def search_segment(ids, x, q_ids, q, q_places, pivots, k, posted, probes, share, least):
-    """(query_id, vec_id, distance) of the best ``k`` of a segment for each query."""
-    files = np.ascontiguousarray(np.minimum(places(x, pivots), posted).T)  # one row for each pivot's file
-    wanted = max(least, int(np.ceil(share * len(ids))))
-    out = []
-    for qid, v, place in zip(q_ids.tolist(), q, q_places):
-        if len(ids) <= wanted:
-            near = np.arange(len(ids))
-        else:
-            probe = np.flatnonzero(place < probes)
-            foot = np.abs(files[probe] - place[probe, None]).sum(0, dtype=np.int32)
-            near = np.flatnonzero(foot <= np.partition(foot, wanted)[wanted])
-        near = near[ids[near] != qid]
-        gap = x[near] - v
+    return np.argsort(distance, axis=1, kind="stable")[:, :posted].astype(np.int16)
+
+
+class Segment:
+    """Inverted files over the rows of a segment."""
+
+    def __init__(self, ids: np.ndarray, x: np.ndarray, near: np.ndarray, pivots: int) -> None:
+        self.ids, self.x, self.posted = ids, x, near.shape[1]
+        order = np.argsort(near, axis=None, kind="stable")
+        self.rows, self.places = (order // self.posted).astype(np.int32), (order % self.posted).astype(np.int32)
+        self.begin = np.concatenate([[0], np.cumsum(np.bincount(near.ravel(), minlength=pivots))])
+
+    def shared(self, near: np.ndarray) -> np.ndarray:
+        """How far each row's footrule distance to an order falls below that of a row without a common pivot."""
+        files = [slice(self.begin[p], self.begin[p + 1]) for p in near.tolist()]
+        rows = np.concatenate([self.rows[f] for f in files])
+        # Both orders lose the distance to the end; what stays is the difference of the two places.
+        gain = np.concatenate([2 * (self.posted - np.maximum(self.places[f], k)) for k, f in enumerate(files)])
+        return np.bincount(rows, gain, minlength=len(self.ids))
+
+    def search(self, qid: int, v: np.ndarray, near: np.ndarray, k: int, share: float, least: int) -> list[tuple[int, int, float]]:
+        """(query_id, vec_id, distance) of the best ``k`` rows."""
+        wanted = max(least, int(np.ceil(share * len(self.ids))))
+        rows = np.arange(len(self.ids))
+        if len(rows) > wanted:
+            gain = self.shared(near)
+            rows = np.flatnonzero(gain >= np.partition(gain, len(gain) - wanted)[len(gain) - wanted])
+        rows = rows[self.ids[rows] != qid]
+        gap = self.x[rows] - v
         distance = np.sqrt((gap * gap).sum(1))
-        if len(near) > k:
-            cut = np.partition(distance, k - 1)[k - 1]
-            some = distance <= cut
-            near, distance = near[some], distance[some]
-        best = np.lexsort((ids[near], distance))[:k]
-        out += [(qid, int(ids[near[b]]), float(distance[b])) for b in best]
-    return out
+        if len(rows) > k:
+            some = distance <= np.partition(distance, k - 1)[k - 1]
+            rows, distance = rows[some], distance[some]
+        best = np.lexsort((self.ids[rows], distance))[:k]
+        return [(qid, int(self.ids[rows[b]]), float(distance[b])) for b in best]
 
 
-def nearest(vectors: DataFrame, k: int = 10, every: int = 100, pivots: int = PIVOTS, posted: int = POSTED, probes: int = PROBES, share: float = SHARE, least: int = LEAST, segment: int = SEGMENT, block: int = BLOCK) -> DataFrame:
-    """query_id, rank, vec_id, score: the ``k`` nearest found of each row whose id is divisible by ``every``."""
-    spark = vectors.sparkSession
-    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).where("vec_id is not null and embedding is not null")
-    out_schema = "query_id long, vec_id long, score double"
+def drawn_pivots(rows: DataFrame, pivots: int) -> np.ndarray:
     sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(4 * pivots).toArrow()
-    _, drawn = usable(sample.column("vec_id").to_pylist(), sample.column("embedding").combine_chunks() if sample.num_rows else pa.array([], pa.list_(pa.float64())))
+    _, drawn = usable(*columns_of(sample))
     if len(drawn) == 0:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+        return np.empty((0, 0))
     lengths = [len(v) for v in drawn]
     dim = max(set(lengths), key=lambda n: (lengths.count(n), n))
-    points = np.array(list({v.tobytes(): v for v in drawn if len(v) == dim}.values())[:pivots], np.float64)
-    asked = rows.where(F.col("vec_id") % every == 0)
-    blocks = max(1, -(-asked.count() // block))
+    return np.array(list({v.tobytes(): v for v in drawn if len(v) == dim}.values())[:pivots], np.float64)
+
+
+def columns_of(table: pa.Table) -> tuple[list, pa.Array]:
+    return table.column("vec_id").to_pylist(), table.column("embedding").combine_chunks() if table.num_rows else pa.array([], pa.list_(pa.float64()))
+
+
+def index(rows: DataFrame, points: np.ndarray, posted: int) -> DataFrame:
+    """(vec_id, vector, near) of every row that takes part: components as doubles and the order as 16-bit numbers."""
+    dim = points.shape[1]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 4096):
+                piece = batch.slice(at, 4096)
+                ids, x = usable(piece.column("vec_id").to_pylist(), piece.column("embedding"), dim)
+                if len(ids):
+                    near = orders(x, points, posted)
+                    yield pa.RecordBatch.from_arrays([pa.array(ids), *(pa.array([r.tobytes() for r in m], pa.binary()) for m in (x, near))], ["vec_id", "vector", "near"])
+
+    return saved(rows.mapInArrow(tidy(run), "vec_id long, vector binary, near binary"), "permutation-index")
+
+
+def arrays(table: pa.Table | pa.RecordBatch, dim: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    whole = lambda name, kind, n: np.frombuffer(b"".join(table.column(name).to_pylist()), kind).reshape(-1, n)
+    near = whole("near", np.int16, len(table.column("near")[0].as_py()) // 2)
+    return table.column("vec_id").to_numpy(), whole("vector", np.float64, dim), near
+
+
+def nearest(vectors: DataFrame, k: int = 10, every: int = 100, pivots: int = PIVOTS, posted: int = POSTED, share: float = SHARE, least: int = LEAST, segment: int = SEGMENT, pass_bytes: int = PASS_BYTES) -> DataFrame:
+    """query_id, rank, vec_id, score: the ``k`` nearest found of each row whose id is divisible by ``every``."""
+    spark = vectors.sparkSession
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).where("vec_id is not null and embedding is not null")
+    points = drawn_pivots(rows, pivots)
+    if not len(points):
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    dim, posted = points.shape[1], min(posted, len(points))
+    built = index(rows, points, posted)
+    asked = built.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min_by(F.struct("vector", "near"), "vector").alias("q")).select("vec_id", "q.vector", "q.near")
+    passes = max(1, -(-asked.count() * (8 * dim + 2 * posted + 8) // pass_bytes))
     found = None
-    for b in range(blocks):
-        part = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).toArrow()  # about ``block`` rows
-        q_ids, q = usable(part.column("vec_id").to_pylist(), part.column("embedding").combine_chunks() if part.num_rows else pa.array([], pa.list_(pa.float64())), dim)
-        if not len(q_ids):
+    for p in range(passes):
+        part = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(passes)) == p).toArrow()  # about ``pass_bytes``
+        if not part.num_rows:
             continue
-        q_ids, first = np.unique(q_ids, return_index=True)
-        q = q[first]
-        sent = spark.sparkContext.broadcast((points, q_ids, q, places(q, points)))
+        sent = spark.sparkContext.broadcast(arrays(part, dim))
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
-            points, q_ids, q, q_places = sent.value
-            held: list[tuple[np.ndarray, np.ndarray]] = []
+            q_ids, q, q_near = sent.value
+            held: list[pa.RecordBatch] = []
 
-            def search() -> pa.RecordBatch:
-                ids, x = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
+            def search() -> Iterator[pa.RecordBatch]:
+                own = Segment(*arrays(pa.Table.from_batches(held), dim), len(points))
                 held.clear()
-                got = search_segment(ids, x, q_ids, q, q_places, points, k, posted, probes, share, least)
-                columns = list(zip(*got)) or [(), (), ()]
-                return pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.float64())], ["query_id", "vec_id", "score"])
+                for at in range(0, len(q_ids), 4096):
+                    got = [x for i in range(at, min(at + 4096, len(q_ids))) for x in own.search(int(q_ids[i]), q[i], q_near[i], k, share, least)]
+                    columns = list(zip(*got)) or [(), (), ()]
+                    yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.float64())], ["query_id", "vec_id", "score"])
 
             for batch in batches:
                 for at in range(0, batch.num_rows, segment):
                     piece = batch.slice(at, segment)
-                    ids, x = usable(piece.column("vec_id").to_pylist(), piece.column("embedding"), points.shape[1])
-                    if len(ids):
-                        if held and sum(len(h[0]) for h in held) + len(ids) > segment:
-                            yield search()
-                        held.append((ids, x))
+                    if held and sum(h.num_rows for h in held) + piece.num_rows > segment:
+                        yield from search()
+                    if piece.num_rows:
+                        held.append(piece)
             if held:
-                yield search()
-
-        own = rows.mapInArrow(run, out_schema)
+                yield from search()
+
+        rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
+        own = built.mapInArrow(tidy(run), "query_id long, vec_id long, score double").withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+        if passes == 1:
+            return own
+        own = saved(own, "neighbours")  # a pass is done before the next one's queries go out
+        sent.unpersist()
         found = own if found is None else found.unionByName(own)
-    if found is None:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
-    return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    return found if found is not None else spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
