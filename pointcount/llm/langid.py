@@ -2,11 +2,13 @@
 
 A known word is scored by its log frequency in each language; an unseen word falls back to its character n-grams,
 longest first, and takes the mean log frequency of the first length of which any n-gram is known. A document takes
-the language of the largest sum over its words.
+the language of the largest sum over its words. Frequencies are shares of a language's own sample mixed with a small part
+of the mean share over all languages, so an absent word has one floor in every language, however little is known of it.
 
-The frequencies are learnt from a sample of labelled documents of bounded size (``most_docs``, by hash of the id) and
-kept for a bounded number of words and n-grams (``words``, ``grams``), so the model that goes to every task has a
-bounded size. Scoring is one narrow pass over whole texts.
+The frequencies are learnt from a sample of labelled documents of bounded size: ``most_docs`` in all, as many of each
+language as there are (by hash of the id), the rest of the quota unused. They are kept for ``words`` words and ``pieces``
+n-grams, the same quota for each language, and fewer where ``cells`` numbers would not hold them for all languages, so the
+model that goes to every task has a bounded size and no language is left out. Scoring is one narrow pass over whole texts.
 
 Defined results: null text or text without a letter: ``und`` with score 0; nothing to learn from: all ``und``;
 null doc_id: predicted, not held out, not learnt from; ties: the alphabetically first language; null lang: not learnt
@@ -15,22 +17,24 @@ from; repeated rows: one result each.
 
 from __future__ import annotations
 
-import re
 import uuid
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import regex
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import _BLOCK, _SPACE, per_batch, utf8
+from .common import _BLOCK, _SPACE, per_batch, saved, utf8
 from .wordtable import Block, Rows, blocks
 
-LETTERS = re.compile(r"[^\W\d_]+")
+LETTERS = regex.compile(r"\p{L}+")
 LONGEST = 5
-MOST_DOCS, WORDS, GRAMS, LANGUAGES = 10_000, 60_000, 60_000, 200
+MOST_DOCS, WORDS, GRAMS, CELLS = 10_000, 60_000, 60_000, 12_000_000
+#: Part of the mean share over languages in a frequency.
+BACKGROUND = 0.01
 
 
 def grams(word: str, n: int) -> list[str]:
@@ -47,11 +51,16 @@ class Backoff:
         self.pieces, self.piece_rows = self._table(pieces, by_length=True)
 
     def _table(self, rows: list[tuple[str, dict]], by_length: bool = False) -> tuple[dict[str, int], np.ndarray]:
-        counts = np.array([[found.get(x, 0) for x in self.languages] for _, found in rows], float).reshape(len(rows), len(self.languages)) + 0.5
+        at = {x: k for k, x in enumerate(self.languages)}
+        shares = np.zeros((len(rows), len(self.languages)))
+        for i, (_, found) in enumerate(rows):
+            for x, c in found.items():
+                shares[i, at[x]] = c
         group = np.array([len(w) if by_length else 0 for w, _ in rows])
         for g in set(group.tolist()):
-            counts[group == g] /= counts[group == g].sum(0)
-        return {w: i for i, (w, _) in enumerate(rows)}, np.log(counts)
+            shares[group == g] /= np.maximum(shares[group == g].sum(0), 1e-12)
+        mixed = (1 - BACKGROUND) * shares + BACKGROUND * shares.mean(axis=1, keepdims=True)
+        return {w: i for i, (w, _) in enumerate(rows)}, np.log(mixed)
 
     def of_word(self, word: str) -> np.ndarray:
         at = self.words.get(word)
@@ -108,16 +117,19 @@ class Chunks:
         return out
 
 
-def learn(docs: DataFrame, most_docs: int = MOST_DOCS, words: int = WORDS, pieces: int = GRAMS) -> Backoff | None:
+def learn(docs: DataFrame, most_docs: int = MOST_DOCS, words: int = WORDS, pieces: int = GRAMS, cells: int = CELLS) -> Backoff | None:
     """Fit on documents that are not held out and have a language."""
     may = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     may = may.where((F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 != 1) & F.col("lang").isNotNull())
-    per_lang = may.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
-    if not per_lang:
+    sizes = may.groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
+    languages = sorted(r["lang"] for r in sizes.select("lang").collect())  # names of the classes
+    if not languages:
         return None
-    n = sum(r["count"] for r in per_lang)
-    languages = sorted(r["lang"] for r in per_lang)
-    drawn = may.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < int(1_000_000 * min(1.0, most_docs / n) + 1)).where(F.col("lang").isin(languages))
+    quota = max(1, most_docs // len(languages))
+    words, pieces = (min(x, max(1000, cells // len(languages))) for x in (words, pieces))
+    share = F.least(F.lit(1.0), F.lit(float(quota)) / F.col("n"))
+    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 52)).cast("double") / F.lit(float(1 << 52))
+    drawn = may.join(F.broadcast(sizes), "lang").where(place < share)  # a row for each class
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts: dict[str, Counter] = {}
@@ -134,9 +146,11 @@ def learn(docs: DataFrame, most_docs: int = MOST_DOCS, words: int = WORDS, piece
                 yield from flush()
         yield from flush()
 
-    sums = drawn.select("text", "lang").mapInArrow(run, "lang string, key string, c long").groupBy("key", "lang").agg(F.sum("c").alias("c"))
-    rows = sums.groupBy("key").agg(F.sum("c").alias("total"), F.collect_list(F.struct("lang", "c")).alias("by"))
-    best = rows.orderBy(F.desc("total"), "key").limit(words).select("key", "by").toArrow()  # bounded by ``words``
+    sums = saved(drawn.select("text", "lang").mapInArrow(run, "lang string, key string, c long").groupBy("key", "lang").agg(F.sum("c").alias("c")), "language-words")
+    best_first = Window.partitionBy("lang").orderBy(F.desc("c"), "key")
+    chosen = sums.withColumn("r", F.row_number().over(best_first)).where(F.col("r") <= max(1, words // len(languages))).select("key").distinct()
+    rows = sums.join(chosen, "key", "left_semi").groupBy("key").agg(F.collect_list(F.struct("lang", "c")).alias("by"))
+    best = rows.orderBy("key").toArrow()  # ``words`` rows at most
     known = [(k, {x["lang"]: x["c"] for x in by}) for k, by in zip(best.column("key").to_pylist(), best.column("by").to_pylist())]
     spelt: dict[str, dict[str, float]] = {}
     for word, by in known:  # n-grams of the words kept; a word's weight is the root of its count, as unseen words are rare ones
@@ -145,8 +159,9 @@ def learn(docs: DataFrame, most_docs: int = MOST_DOCS, words: int = WORDS, piece
                 own = spelt.setdefault(g, {})
                 for lang, c in by.items():
                     own[lang] = own.get(lang, 0) + c**0.5
-    best_grams = sorted(spelt.items(), key=lambda x: (-sum(x[1].values()), x[0]))[:pieces]
-    return Backoff(languages, known, best_grams)
+    own = {x: sorted((g for g in spelt if x in spelt[g]), key=lambda g, x=x: (-spelt[g][x], g))[: max(1, pieces // len(languages))] for x in languages}
+    taken = sorted({g for part in own.values() for g in part})
+    return Backoff(languages, known, [(g, spelt[g]) for g in taken])
 
 
 _CHUNKS: dict[str, Chunks] = {}
