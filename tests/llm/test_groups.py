@@ -159,7 +159,7 @@ def test_neighbours(spark):
     odd = [(3000, None), (3100, [0.0] * 16), (3200, [1.0, None] + [0.0] * 14), (3300, [float("nan")] * 16), (3400, [1.0]), (None, [1.0] * 16)]
     table = spark.createDataFrame(rows + odd, "vec_id long, embedding array<float>").withColumn("score", F.lit("x"))
     got = {}
-    for r in neighbours.nearest(table, pivots=64, posted=64, probes=64, segment=400).collect():
+    for r in neighbours.nearest(table, pivots=64, posted=40, segment=400, pass_bytes=600).collect():
         got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
     assert set(got) == set(range(0, 1500, 100))
     hits, y = [], x.astype(float)
@@ -175,6 +175,35 @@ def test_neighbours(spark):
     assert len(neighbours.nearest(table.where("vec_id in (0, 5, 9)")).collect()) == 2
 
 
+def test_neighbours_recall_at_the_defaults(spark):
+    """The query's own settings on the given vectors: recall, and how few rows are reranked."""
+    table = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    rows = table.collect()
+    ids, x = np.array([r["vec_id"] for r in rows]), np.array([r["embedding"] for r in rows], float)
+    got = {}
+    for r in neighbours.nearest(table).collect():
+        got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    hits = []
+    for q, found in got.items():
+        d = np.sqrt(((x - x[ids == q][0]) ** 2).sum(1))
+        d[ids == q] = np.inf
+        hits.append(len(found & set(ids[np.lexsort((ids, d))[:10]].tolist())) / 10)
+    assert len(hits) == (ids % 100 == 0).sum() and np.mean(hits) >= 0.9
+
+
+def test_footrule_over_files():
+    """What the files add up to is the footrule distance of orders cut after the posted places."""
+    rng = np.random.default_rng(4)
+    x, pivots = rng.normal(size=(60, 8)), rng.normal(size=(20, 8))
+    near = neighbours.orders(x, pivots, 6)
+    place = np.full((60, 20), 6)
+    np.put_along_axis(place, near.astype(int), np.arange(6)[None], axis=1)
+    for i in range(5):
+        foot = np.abs(place - place[i]).sum(1)
+        gain = neighbours.Segment(np.arange(60), x, near, 20).shared(near[i])
+        assert (foot + gain == foot.max() + gain[foot.argmax()]).all()
+
+
 def test_hilbert_curve_steps(spark):
     for n, bits in ((2, 3), (3, 2), (4, 2)):
         side = 1 << bits
@@ -231,3 +260,29 @@ def test_pipeline(spark, monkeypatch):
     labels = spark.read.parquet(f"{sf}/labels.parquet")
     first = C.quality_classifier(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf).join(labels, "doc_id")
     assert first.where("quality = 0").count() <= 1
+
+
+def test_stages_take_odd_tables(spark):
+    """Nulls in every column, empty and long texts, repeated rows, no rows, and extra columns of clashing names."""
+    import corpus_pipeline as C
+
+    sf = "/root/testdata/sf0.001"
+    plain = "One day the river rose above the old stone bridge and nobody in the valley knew what to do about that."
+    texts = [plain, plain, None, "", "word " * 4, " ".join(f"w{i}" for i in range(70_000)), "x" * 100_000 + " " + plain, plain.replace("river", "water")]
+    rows = [(i, t, None if i % 2 else "en", None, i, f"c{i}", 2.0, None, i) for i, t in enumerate(texts)]
+    rows += [rows[0], (None, plain, "en", "s", None, None, None, None, None), (None, None, None, None, None, None, None, None, None)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, n_lines string, n_dropped double, kept_text int, _doc long"
+    extra = ", kept string, component_id int, score string, predicted string, shard int, ids int, start int"
+    table = spark.createDataFrame([(*r, "k", 1, "s", "p", 3, 4, 5) for r in rows], schema + extra)
+    for docs in (table, table.limit(0)):
+        for name, stage in C.STAGES:
+            out = stage(spark, docs, sf)
+            got = out.collect()
+            assert len(got) <= docs.count() or name == "packing"
+            if name != "packing":
+                assert out.columns == docs.columns
+                extras = {r["_doc"]: r["kept"] for r in got}
+                assert all(x == "k" for x in extras.values())
+    kept = {r["doc_id"] for r in C.near_duplicates(spark, table, sf).collect()}
+    assert 1 not in kept and {0, 2, 3, None} <= kept  # the copy goes; rows without words or id stay
+    assert [r["doc_id"] for r in C.quality_rules(spark, table.where("doc_id in (2, 3, 4)"), sf).collect()] == []
