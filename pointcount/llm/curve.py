@@ -1,8 +1,9 @@
 """Sharding along a Hilbert curve (operator 6), with DataFrame functions only.
 
-Metadata (language, source, size of the text and id) are quantised to ``bits`` bits each; the rows' places on the
-Hilbert curve through that grid order them, and runs of the order are cut into shards, so a shard's files cover a
-small box in every dimension and readers can prune by any of them. Rows are dealt by ranges of (curve, hash of id), a
+Metadata (language, source, size of the text and id) are quantised to ``bits`` bits each: numbers by their measured
+quantiles, names by their place among the most frequent ones (rarer names share the codes that are left, by hash). The
+rows' places on the Hilbert curve through that grid order them, and runs of the order are cut into shards, so a shard's
+files cover a small box in every dimension and readers can prune by any of them. Rows are dealt by ranges of (curve, hash of id), a
 tie breaker that also spreads a source which a third of all rows share; row counts of the ranges (one number for each)
 turn places inside a range into places in the whole order.
 
@@ -10,7 +11,7 @@ Laws: ``rows`` cuts at equal counts (shards differ by one row at most), ``bytes`
 each row by its id and the number of shards alone (rendezvous weights), so one more shard takes rows only into itself;
 its rows keep the curve's order inside a shard.
 
-Defined results: null text: no bytes, the checksum of empty text; null language, source or id: quantised as 0; rows
+Defined results: null text: no bytes, the checksum of empty text; null language or source: a name like any other (the empty one); null id: quantised as 0; rows
 that repeat an id get places of their own, in the order of their checksums; an empty table: no rows.
 """
 
@@ -59,18 +60,42 @@ def with_curve(rows: DataFrame, axes: list[str], bits: int, name: str = "curve")
     return rows.select(*others, place.alias(name))
 
 
+def cuts(rows: DataFrame, names: list[str], numbers: list[str], bits: int) -> dict[str, list]:
+    """Quantiles of the numbers and the most frequent names: at most ``2 ** bits`` values an axis, whatever the table."""
+    top = 1 << bits
+    found = {}
+    if numbers:
+        marks = [k / top for k in range(1, top)]
+        row = rows.agg(*[F.percentile_approx(c, F.array(*map(F.lit, marks)), F.lit(10_000)).alias(c) for c in numbers]).first()
+        found = {c: sorted(set(row[c] or [])) for c in numbers}
+    for c in names:  # half of the codes for names of their own
+        most = rows.groupBy(c).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), c).limit(top // 2).collect()
+        found[c] = sorted(r[c] for r in most)
+    return found
+
+
+def code_of(column: Column, marks: list, named: bool, bits: int) -> Column:
+    """The axis value: marks below a number, or a name's own code, else one of the upper half by hash."""
+    if not named:
+        return F.size(F.filter(F.array(*map(F.lit, marks)), lambda m: m < column)).cast("long") if marks else F.lit(0).cast("long")
+    half = 1 << (bits - 1)
+    own = F.array_position(F.array(*map(F.lit, marks)), column) if marks else F.lit(0)
+    return F.when(own > 0, own - 1).otherwise(F.lit(half) + F.pmod(F.crc32(column.cast("binary")), F.lit(half))).cast("long")
+
+
 def curve_rows(docs: DataFrame, bits: int = BITS) -> DataFrame:
     """doc_id, size, text_crc32, curve of every document."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    top = F.lit((1 << bits) - 1).cast("long")
-    code = lambda c: F.pmod(F.crc32(F.coalesce(F.col(c).cast("string"), F.lit("")).cast("binary")), F.lit(1 << bits))
-    size = F.octet_length(text).cast("long")
     has = set(docs.columns)
-    axes = [code(c) if c in has else F.lit(0).cast("long") for c in ("lang", "source")]
-    axes.append(F.least(top, F.floor(F.log2(size + 1) * (1 << bits) / 32)))
-    axes.append(F.coalesce(F.pmod(F.shiftright(F.col("doc_id").cast("long"), 10), F.lit(1 << bits)), F.lit(0)))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (size + ROW_BYTES).alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), *[a.cast("long").alias(f"a{i}") for i, a in enumerate(axes)])
-    return with_curve(rows, [f"a{i}" for i in range(len(axes))], bits)
+    names = [c for c in ("lang", "source") if c in has]
+    size, doc_id = F.octet_length(text).cast("long"), F.col("doc_id").cast("long")
+    named = [F.coalesce(F.col(c).cast("string"), F.lit("")).alias(f"_{c}") for c in names]
+    meta = docs.select(size.alias("_size"), doc_id.alias("_id"), *named)
+    marks = cuts(meta, [f"_{c}" for c in names], ["_size", "_id"], bits)
+    rows = docs.select(doc_id.alias("doc_id"), (size + ROW_BYTES).alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), size.alias("_size"), doc_id.alias("_id"), *named)
+    axes = [f"_{c}" for c in names] + ["_size", "_id"]
+    coded = rows.select("doc_id", "size", "text_crc32", *[F.coalesce(code_of(F.col(c), marks[c], c[1:] in names, bits), F.lit(0)).cast("long").alias(f"a{i}") for i, c in enumerate(axes)])
+    return with_curve(coded, [f"a{i}" for i in range(len(axes))], bits)
 
 
 def in_order(rows: DataFrame, parts: int) -> DataFrame:
@@ -93,7 +118,7 @@ def rendezvous(doc_id: Column, shards: int) -> Column:
 
 
 def shard(docs: DataFrame, shards: int = SHARDS, law: str = "rows", bits: int = BITS) -> DataFrame:
-    """doc_id, size, text_crc32, law, shard, slot, grown_shard of every document."""
+    """doc_id, size, text_crc32, law, shard, slot, grown_shard and the place on the curve of every document."""
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     placed = in_order(curve_rows(docs, bits), parts)
@@ -114,4 +139,4 @@ def shard(docs: DataFrame, shards: int = SHARDS, law: str = "rows", bits: int =
         sums = counted.groupBy("shard", "cell").agg(F.count(F.lit(1)).alias("n"))
         offsets = sums.select("shard", "cell", F.coalesce(F.sum("n").over(Window.partitionBy("shard").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("n0"))
         rows = counted.withColumn("r", F.row_number().over(Window.partitionBy("shard", "cell").orderBy("place"))).join(offsets, ["shard", "cell"]).withColumn("slot", F.col("r") - 1 + F.col("n0"))
-    return rows.select("doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", F.col("slot").cast("long").alias("slot"), "grown_shard")
+    return rows.select("doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", F.col("slot").cast("long").alias("slot"), "grown_shard", "curve")

@@ -6,6 +6,11 @@ also stand in cuckoo filters, one for each shard of the key space, with insertio
 a line is first tested there, and only what the filter lets through is looked up in the exact table. False positives
 of a filter therefore cost a look-up, never a line.
 
+``begin`` writes this state (references, counts of every key, filters of the common ones) and ``revise`` takes a batch of
+insertions and deletions: it counts the touched keys anew, writes the references of touched shards only, and inserts and
+deletes fingerprints in the filters of the shards where a key rose to the threshold or fell below it. A state dedups any
+documents (``dedup_lines(docs, state=...)``) as a rebuilt one would.
+
 Keys are 128-bit hashes of the stripped, lower-cased line. Counts come from a map-side combined aggregation, so a line
 that a third of all documents hold does not gather in one task. The table of common keys goes to every task while it
 is under ``broadcast_bytes``; beyond that references are joined with it and documents with their dropped keys.
@@ -18,6 +23,8 @@ occurs several times in a document counts once and all its lines share one fate.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +36,7 @@ from .common import id_text, mix64, per_batch, saved, tidy, utf8
 BLANK = b" \t\n\v\f\r"
 LEAST_CHARS, LEAST_DOCS = 20, 3
 KEYS_A_SHARD = 1 << 15
+STATE_SHARDS = 64
 BROADCAST_BYTES = 32 << 20
 
 
@@ -129,14 +137,6 @@ def references(docs: DataFrame, least_chars: int = LEAST_CHARS) -> DataFrame:
     return per_batch(rows, run, "k1 long, k2 long, doc_id long").dropDuplicates(["k1", "k2", "doc_id"])
 
 
-def insert_documents(refs: DataFrame, docs: DataFrame) -> DataFrame:
-    return refs.unionByName(references(docs)).dropDuplicates(["k1", "k2", "doc_id"])
-
-
-def delete_documents(refs: DataFrame, doc_ids: DataFrame) -> DataFrame:
-    return refs.join(doc_ids.select("doc_id").distinct(), "doc_id", "left_anti").select("k1", "k2", "doc_id")
-
-
 def common_keys(refs: DataFrame, least_docs: int = LEAST_DOCS) -> DataFrame:
     """Keys held by enough documents, with their count and the document that keeps its lines."""
     counts = refs.groupBy("k1", "k2").agg(F.count(F.lit(1)).alias("n_docs"), F.max("doc_id").alias("keeper"))
@@ -163,14 +163,89 @@ def filters(common: DataFrame, shards: int) -> DataFrame:
     return rows.mapInArrow(run, "shard int, filter binary")
 
 
-def revise_filter(data: bytes, risen: list[int], fallen: list[int]) -> bytes:
-    """A shard's filter after keys rose to the threshold (inserted) or fell below it (deleted)."""
-    f = CuckooFilter.from_bytes(data)
-    for k in fallen:
-        f.delete(k & (1 << 64) - 1)
-    for k in risen:
-        f.insert(k & (1 << 64) - 1)
-    return f.to_bytes()
+@dataclass(frozen=True)
+class LineState:
+    """Stored state of incremental dedup: (shard, k1, k2, doc_id), (shard, k1, k2, n_docs, keeper) of all keys, and
+    (shard, filter) of the keys held by ``least_docs`` documents or more."""
+
+    refs: DataFrame
+    counts: DataFrame
+    filters: DataFrame
+    least_docs: int = LEAST_DOCS
+    least_chars: int = LEAST_CHARS
+    shards: int = STATE_SHARDS
+
+    @property
+    def common(self) -> DataFrame:
+        return self.counts.where(F.col("n_docs") >= self.least_docs).select("k1", "k2", "n_docs", "keeper")
+
+
+def in_shards(rows: DataFrame, shards: int) -> DataFrame:
+    return rows.withColumn("shard", F.pmod("k1", F.lit(shards)).cast("int"))
+
+
+def counted(refs: DataFrame) -> DataFrame:
+    return refs.groupBy("shard", "k1", "k2").agg(F.count(F.lit(1)).alias("n_docs"), F.max("doc_id").alias("keeper"))
+
+
+def begin(docs: DataFrame, least_chars: int = LEAST_CHARS, least_docs: int = LEAST_DOCS, shards: int = STATE_SHARDS) -> LineState:
+    """State of a first set of documents."""
+    refs = saved(in_shards(references(docs, least_chars), shards), "line-refs")
+    counts = saved(counted(refs), "line-counts")
+    built = saved(filters(counts.where(F.col("n_docs") >= least_docs), shards), "line-filters")
+    return LineState(refs, counts, built, least_docs, least_chars, shards)
+
+
+def revise(state: LineState, inserted: DataFrame | None = None, deleted: DataFrame | None = None) -> LineState:
+    """The state after documents (doc_id, text) came and documents (doc_id) went; an id in both is replaced."""
+    refs, key = state.refs, ["shard", "k1", "k2"]
+    gone = new = None
+    if deleted is not None:
+        gone = saved(refs.join(deleted.select(F.col("doc_id").cast("long").alias("doc_id")).distinct(), "doc_id", "left_semi").select(*key, "doc_id"), "refs-gone")
+    if inserted is not None:
+        new = saved(in_shards(references(inserted, state.least_chars), state.shards).select(*key, "doc_id"), "refs-new")
+    moved = [x.select(*key) for x in (gone, new) if x is not None]
+    if not moved:
+        return state
+    touched = saved(reduce(DataFrame.unionByName, moved).distinct(), "keys-touched")
+    shards = [r["shard"] for r in touched.select("shard").distinct().collect()]  # ``state.shards`` at most
+    there, rest = refs.where(F.col("shard").isin(shards)), refs.where(~F.col("shard").isin(shards))
+    if gone is not None:
+        there = there.join(gone, [*key, "doc_id"], "left_anti")
+    if new is not None:
+        there = there.unionByName(new).dropDuplicates([*key, "doc_id"])
+    there = saved(there.select("shard", "k1", "k2", "doc_id"), "line-refs")
+    after = saved(counted(there.join(touched, key, "left_semi")), "counts-touched")
+    before = state.counts.join(touched, key, "left_semi")
+    counts = saved(state.counts.join(touched, key, "left_anti").unionByName(after), "line-counts")
+    both = before.select(*key, F.col("n_docs").alias("b")).join(after.select(*key, F.col("n_docs").alias("a")), key, "full")
+    many = lambda c: F.coalesce(F.col(c), F.lit(0)) >= state.least_docs
+    moves = both.where(many("a") != many("b")).select("shard", "k1", many("a").alias("risen"))
+    return LineState(rest.select("shard", "k1", "k2", "doc_id").unionByName(there), counts, saved(revised(state.filters, moves), "line-filters"), state.least_docs, state.least_chars, state.shards)
+
+
+def revised(filters: DataFrame, moves: DataFrame) -> DataFrame:
+    """Filters after their shards' moves (shard, k1, risen). A shard's moves go to its filter's task a batch at a time."""
+    none = F.lit(None)
+    rows = filters.select("shard", "filter", none.cast("long").alias("k1"), none.cast("boolean").alias("risen")).unionByName(moves.select("shard", none.cast("binary").alias("filter"), "k1", "risen"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: tuple[int, CuckooFilter] | None = None
+        for batch in batches:
+            for shard, data, k1, risen in zip(*(batch.column(c).to_pylist() for c in ("shard", "filter", "k1", "risen"))):
+                if held is None or held[0] != shard:
+                    if held is not None:
+                        yield one(*held)
+                    held = (shard, CuckooFilter(KEYS_A_SHARD) if data is None else CuckooFilter.from_bytes(data))
+                if k1 is not None:
+                    (held[1].insert if risen else held[1].delete)(k1 & (1 << 64) - 1)
+        if held is not None:
+            yield one(*held)
+
+    def one(shard: int, f: CuckooFilter) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([f.to_bytes()], pa.binary())], ["shard", "filter"])
+
+    return rows.repartition("shard").sortWithinPartitions("shard", F.col("filter").isNull(), "risen", "k1").mapInArrow(tidy(run), "shard int, filter binary")
 
 
 class CommonLines:
@@ -209,13 +284,17 @@ def _without(text: bytes, drop: set[tuple[int, int]], least_chars: int) -> tuple
     return len(lines), len(lines) - len(kept), b"\n".join(kept) if drop else text
 
 
-def dedup_lines(docs: DataFrame, least_chars: int = LEAST_CHARS, least_docs: int = LEAST_DOCS, broadcast_bytes: int = BROADCAST_BYTES, refs: DataFrame | None = None, other: tuple[str, ...] = ()) -> DataFrame:
+def dedup_lines(docs: DataFrame, least_chars: int = LEAST_CHARS, least_docs: int = LEAST_DOCS, broadcast_bytes: int = BROADCAST_BYTES, refs: DataFrame | None = None, other: tuple[str, ...] = (), state: LineState | None = None) -> DataFrame:
     """doc_id, n_lines, n_dropped, kept_text (and columns ``other``) of every row of ``docs``."""
     spark = docs.sparkSession
-    refs = saved(references(docs, least_chars), "line-refs") if refs is None else refs
-    common = saved(common_keys(refs, least_docs), "line-common")
-    n = common.count()
-    shards = max(1, -(-n // KEYS_A_SHARD))
+    if state is not None:
+        refs, common, least_chars, shards = references(docs, state.least_chars), state.common, state.least_chars, state.shards
+        n = common.count()
+    else:
+        refs = saved(references(docs, least_chars), "line-refs") if refs is None else refs
+        common = saved(common_keys(refs, least_docs), "line-common")
+        n = common.count()
+        shards = max(1, -(-n // KEYS_A_SHARD))
     keep = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *(F.col(f"`{c}`") for c in other))
     fields = [f for f in keep.schema.fields if f.name in other]
     schema = ", ".join([RESULT, *(f"`{f.name}` {f.dataType.simpleString()}" for f in fields)])
@@ -224,7 +303,7 @@ def dedup_lines(docs: DataFrame, least_chars: int = LEAST_CHARS, least_docs: int
         columns = [batch.column("doc_id"), pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.binary()).cast(pa.string(), safe=False)]
         return pa.RecordBatch.from_arrays(columns + [batch.column(c) for c in other], ["doc_id", "n_lines", "n_dropped", "kept_text", *other])
 
-    built = filters(common, shards)
+    built = filters(common, shards) if state is None else state.filters
     if 32 * n <= broadcast_bytes:
         table = common.select("k1", "k2", "keeper").toArrow()  # n rows, checked above
         lookup = CommonLines(*(table.column(c).to_numpy() for c in ("k1", "k2", "keeper")), {r["shard"]: bytes(r["filter"]) for r in built.collect()}, shards)

@@ -8,10 +8,14 @@
    spanning forest over signature agreement joins what may be similar. Where a bucket of several chunks has not become
    one component by that, its documents outside the bucket's largest component are compared with all others of the
    bucket, in cells of two chunks, so no pair of a bucket goes unseen. No pairs of a bucket are emitted.
-4. Components of those forests are loose clusters. Cells of a cluster (pairs of its chunks, one cell for nearly all)
-   gather the full sets once, and there links are confirmed on full sets, best agreement first, skipping pairs that
-   union-find has already joined. Every pair of a cell that agrees enough is tested unless it is joined already.
-5. Cell forests are merged by alternating star contraction, written to the shared folder in each turn.
+4. Components of those forests are loose clusters. A cell gathers the full sets of a cluster's chunk (the whole cluster,
+   for nearly all), and there links are confirmed on full sets, best agreement first, skipping pairs that union-find has
+   already joined. Every pair of a cell that agrees enough is tested unless it is joined already. In clusters of several
+   chunks the first documents of the confirmed components meet next, which joins the chunks of a family; last, what is
+   still outside a cluster's largest component meets all of the cluster, in cells of two chunks. So a large family sends
+   each set a few times, and only documents that stay apart are compared across chunks.
+5. Cell forests are merged by alternating star contraction, written to the shared folder in each turn. Nodes of many
+   edges get the one number they need by a broadcast, so their edges do not gather in one task.
 
 The two settings that can lose a link are probabilistic: with 32 bands of 4, a pair at the threshold is missed with
 probability 5e-6; a pair at the threshold agrees in under ``agree`` of the slots with a probability of the same order.
@@ -27,7 +31,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import IDS_BYTES, among, id_text, mix64, per_batch, saved, sent_ids, tidy, utf8, window_hashes, word_hashes
@@ -35,6 +39,8 @@ from .common import IDS_BYTES, among, id_text, mix64, per_batch, saved, sent_ids
 WORDS, SLOTS, BANDS, PERCENT = 5, 128, 32, 75
 AGREE = 0.58
 CHUNK, CELL_BYTES = 1024, 48 << 20
+#: Edges from which a node's are not shuffled to one task; there are at most two in ``HEAVY`` edges of such nodes.
+HEAVY = 2000
 _SALT = np.uint64(0xA0761D6478BD642F)
 _SALTS = np.arange(1, 257, dtype=np.uint64) * _SALT
 
@@ -238,17 +244,31 @@ def left_apart(large: DataFrame, reps: DataFrame, loose: DataFrame, agree: float
             lo, hi = ([int(f(ids[i], ids[j])) for i, j in found] for f in (min, max))
             yield pa.RecordBatch.from_arrays([pa.array(lo, pa.int64()), pa.array(hi, pa.int64())], ["lo", "hi"])
 
+    cells = apart_cells(large, loose, F.lit(chunk)).join(reps.select("doc_id", "marks"), "doc_id")
+    return cells.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
+
+
+def apart_cells(large: DataFrame, loose: DataFrame, chunk: Column) -> DataFrame:
+    """(bucket, i, j, own, doc_id, component): where documents of ``large`` (bucket, doc_id) meet that ``loose`` has left in
+    different components, in cells of two chunks of about ``chunk`` documents."""
     placed = large.join(loose, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    sizes = placed.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("m"))
-    most = sizes.groupBy("bucket").agg(F.sum("m").alias("n"), F.max("m").alias("m"), F.max_by("component", F.struct("m", "component")).alias("main")).where("n > m")
-    rests, mains = F.ceil((F.col("n") - F.col("m")) / chunk).cast("int"), F.ceil(F.col("m") / chunk).cast("int")
+    sizes = placed.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("m"), F.max(chunk).alias("c"))
+    most = sizes.groupBy("bucket").agg(F.sum("m").alias("n"), F.max("m").alias("m"), F.max_by("component", F.struct("m", "component")).alias("main"), F.max("c").alias("c")).where("n > m")
+    rests, mains = F.ceil((F.col("n") - F.col("m")) / F.col("c")).cast("int"), F.ceil(F.col("m") / F.col("c")).cast("int")
     most = most.select("bucket", "main", rests.alias("rests"), mains.alias("mains"))
     within = F.col("component") == F.col("main")
     own = F.when(within, F.col("rests") + F.pmod(F.xxhash64("doc_id", "bucket"), "mains")).otherwise(F.pmod(F.xxhash64("doc_id", "bucket"), "rests")).cast("int")
     last = F.when(within, F.col("rests")).otherwise(F.col("rests") + F.col("mains")) - 1
     cells = placed.join(most, "bucket").withColumn("own", own).withColumn("other", F.explode(F.array_remove(F.sequence(F.lit(0), last), F.col("own"))))
-    cells = cells.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component").join(reps.select("doc_id", "marks"), "doc_id")
-    return cells.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
+    return cells.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component")
+
+
+def met(rows: DataFrame, least: DataFrame, key: str) -> DataFrame:
+    """``rows`` with ``m`` of their ``key`` from ``least`` (key, m, n: the key's number of rows)."""
+    heavy = F.broadcast(least.where(F.col("n") > HEAVY).select(key, F.col("m").alias("_m")))  # one in ``HEAVY`` rows at most
+    marked = rows.join(heavy, key, "left")
+    light = marked.where("_m is null").drop("_m").join(least.where(F.col("n") <= HEAVY).select(key, "m"), key)
+    return light.unionByName(marked.where("_m is not null").withColumnRenamed("_m", "m"))
 
 
 def components(edges: DataFrame, name: str = "stars") -> DataFrame:
@@ -261,10 +281,10 @@ def components(edges: DataFrame, name: str = "stars") -> DataFrame:
             return now.select(F.col("hi").alias("doc_id"), F.col("lo").alias("component")).groupBy("doc_id").agg(F.min("component").alias("component"))
         state = seen
         both = now.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionByName(now.select(F.col("lo").alias("u"), F.col("hi").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("m").alias("lo"), F.col("v").alias("hi")).distinct()
-        least = large.groupBy("hi").agg(F.min("lo").alias("m"))
-        small = large.join(least, "hi").where("lo != m").select(F.col("m").alias("lo"), F.col("lo").alias("hi"))
+        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+        large = met(both, least, "u").where("v > u").select(F.col("m").alias("lo"), F.col("v").alias("hi")).distinct()
+        least = large.groupBy("hi").agg(F.min("lo").alias("m"), F.count(F.lit(1)).alias("n"))
+        small = met(large, least, "hi").where("lo != m").select(F.col("m").alias("lo"), F.col("lo").alias("hi"))
         now = saved(small.unionByName(least.select(F.col("m").alias("lo"), "hi")).distinct(), name)
 
 
@@ -300,40 +320,53 @@ def cell_links(ids: np.ndarray, sets: list[np.ndarray], percent: int, least: int
     return [(int(ids[r]), int(ids[i])) for i, r in enumerate(root.tolist()) if r != i]
 
 
-def links(docs: DataFrame, clusters: DataFrame, words: int, percent: int, agree: float, most_bytes: int = IDS_BYTES) -> DataFrame:
-    """Confirmed edges among the documents of the loose clusters (doc_id, cluster, chunk, chunks).
+def cell_edges(docs: DataFrame, cells: DataFrame, words: int, percent: int, agree: float, most_bytes: int = IDS_BYTES) -> DataFrame:
+    """Confirmed edges (lo, hi) among the documents of each cell (bucket, i, j, doc_id).
 
-    While the ids of the clusters' documents fit ``most_bytes`` they go to every task and only those documents' sets
-    are shuffled; beyond that, texts are joined with the clusters.
+    While the cells' ids fit ``most_bytes`` they go to every task and only those documents' sets are shuffled; beyond
+    that, texts are joined with the ids.
     """
     least = int(np.ceil(agree * SLOTS))
-
-    def member_sets(batch: pa.RecordBatch) -> pa.RecordBatch:
-        batch = batch.filter(pa.array(among(batch.column("doc_id"), members.value)))
-        own = [shingles(t, words).tobytes() for t in utf8(batch)]
-        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(own, pa.binary())], ["doc_id", "set"])
+    members = sent_ids(cells, most_bytes)
 
     def sets(batch: pa.RecordBatch) -> pa.RecordBatch:
+        if members is not None:
+            batch = batch.filter(pa.array(among(batch.column("doc_id"), members.value)))
         own = [shingles(t, words).tobytes() for t in utf8(batch)]
-        return pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "cluster", "chunk", "chunks")), pa.array(own, pa.binary())], ["doc_id", "cluster", "chunk", "chunks", "set"])
+        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(own, pa.binary())], ["doc_id", "set"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in grouped(batches, ["cluster", "i", "j"]):
+        for t in grouped(batches, ["bucket", "i", "j"]):
             ids = t.column("doc_id").to_numpy()
             ids, first = np.unique(ids, return_index=True)
             raw = t.column("set").to_pylist()
             found = cell_links(ids, [np.frombuffer(raw[k], np.uint64) for k in first], percent, least)
             yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.int64())], ["lo", "hi"])
 
-    names = ["doc_id", "cluster", "chunk", "chunks", "set"]
-    members = sent_ids(clusters, most_bytes)
+    texts = id_text(docs)
     if members is None:
-        rows = per_batch(id_text(docs).join(clusters, "doc_id"), sets, "doc_id long, cluster long, chunk int, chunks int, set binary")
-    else:
-        rows = per_batch(id_text(docs), member_sets, "doc_id long, set binary").join(clusters, "doc_id").select(*names)
-    own, other = F.col("chunk"), F.explode(F.when(F.col("chunks") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("chunks") - 1), F.col("chunk"))))
-    cells = rows.withColumn("other", other).select("cluster", F.least(own, "other").alias("i"), F.greatest(own, "other").alias("j"), "doc_id", "set")
-    return cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
+        texts = texts.join(cells.select("doc_id").distinct(), "doc_id", "left_semi")
+    rows = per_batch(texts, sets, "doc_id long, set binary").join(cells.select("doc_id", "bucket", "i", "j"), "doc_id")
+    return rows.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "doc_id").mapInArrow(tidy(run), "lo long, hi long")
+
+
+def links(docs: DataFrame, clusters: DataFrame, words: int, percent: int, agree: float, most_bytes: int = IDS_BYTES) -> DataFrame:
+    """Confirmed edges among the documents of the loose clusters (doc_id, cluster, chunk, chunks, per)."""
+    edges = lambda cells: cell_edges(docs, cells, words, percent, agree, most_bytes)
+    own = clusters.select(F.col("cluster").alias("bucket"), F.col("chunk").alias("i"), F.col("chunk").alias("j"), "doc_id")
+    found = edges(own)
+    many = clusters.where("chunks > 1")
+    if many.isEmpty():
+        return found
+    found = saved(found, "links-within")
+    placed = many.join(components(found, "within"), "doc_id", "left").select("cluster", "per", F.coalesce("component", "doc_id").alias("doc_id")).distinct()
+    size = placed.groupBy("cluster").agg(F.ceil(F.count(F.lit(1)) / F.max("per")).cast("int").alias("parts"))
+    firsts = placed.join(size, "cluster").withColumn("own", F.pmod(F.xxhash64("doc_id"), "parts").cast("int"))
+    other = F.explode(F.when(F.col("parts") == 1, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("parts") - 1), F.col("own"))))
+    firsts = firsts.withColumn("other", other).select(F.col("cluster").alias("bucket"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id")
+    found = saved(found.unionByName(edges(saved(firsts, "firsts"))), "links-of-firsts")
+    apart = saved(apart_cells(many.select(F.col("cluster").alias("bucket"), "doc_id", "per"), components(found, "confirmed"), F.col("per")), "cells-apart")
+    return found if apart.isEmpty() else found.unionByName(edges(apart))
 
 
 def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, agree: float = AGREE, chunk: int = CHUNK, most_bytes: int = IDS_BYTES) -> DataFrame:
@@ -360,7 +393,8 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, percent: int = PERCENT,
     size = loose.groupBy("component").agg(F.count(F.lit(1)).alias("n"), F.sum(8 * F.col("n_shingles")).alias("b"))
     chunks = F.greatest(F.ceil(F.col("n") / chunk), F.ceil(F.col("b") / CELL_BYTES)).cast("int")
     chunks = F.when((F.col("n") <= 2 * chunk) & (F.col("b") <= 2 * CELL_BYTES), 1).otherwise(chunks)
-    clusters = loose.join(size, "component").select("doc_id", F.col("component").alias("cluster"), chunks.alias("chunks")).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int"))
+    per = F.greatest(F.lit(1), F.floor(F.col("n") / chunks)).cast("int")
+    clusters = loose.join(size, "component").select("doc_id", F.col("component").alias("cluster"), chunks.alias("chunks"), per.alias("per")).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int"))
     clusters = saved(clusters, "members")
     joined = components(links(docs, clusters, words, percent, agree, most_bytes), "links")
     of_class = classes.join(joined.select(F.col("doc_id").alias("rep"), "component"), "rep", "left").select("d1", "d2", F.coalesce("component", "rep").alias("component_id"))

@@ -70,14 +70,35 @@ def test_line_dedup(docs, corpus, none, most):
     assert lines.dedup_lines(none, broadcast_bytes=most).collect() == []
 
 
-def test_line_dedup_is_reversible(spark, docs, corpus):
-    refs = lines.references(docs.where("doc_id < 215"))
-    refs = lines.insert_documents(refs, docs.where("doc_id >= 215"))
-    gone = [r[0] for r in corpus if r[0] is not None and r[0] >= 222]
-    refs = lines.delete_documents(refs, spark.createDataFrame([(i,) for i in gone], "doc_id long"))
-    rows = lines.digests(lines.dedup_lines(docs.where("doc_id < 222"), refs=refs)).collect()
-    want = plain_lines(corpus, set(gone))
-    assert all((r["n_lines"], r["n_dropped"], r["kept_sha256"]) == want[r["doc_id"]] for r in rows)
+def held(state):
+    """What a state says: references, common keys, and what its filters let through of all keys."""
+    refs = {tuple(r) for r in state.refs.select("k1", "k2", "doc_id").collect()}
+    common = {tuple(r) for r in state.common.collect()}
+    shards = {r["shard"]: lines.CuckooFilter.from_bytes(r["filter"]) for r in state.filters.collect()}
+    keys = sorted({k1 for k1, _, _ in refs})
+    through = {k for k in keys if k % state.shards in shards and shards[k % state.shards].contains(np.array([k], np.int64).astype(np.uint64))[0]}
+    return refs, common, through
+
+
+def test_line_dedup_is_incremental(spark, docs, corpus):
+    """Batches of insertions and deletions give the state and the texts that a rebuild gives."""
+    gone = spark.createDataFrame([(r[0],) for r in corpus if r[0] is not None and r[0] >= 222], "doc_id long")
+    state = lines.begin(docs.where("doc_id < 215"), shards=4)
+    state = lines.revise(state, docs.where("doc_id >= 215"), None)
+    refs, common, through = held(state)
+    assert (refs, common) == held(lines.begin(docs, shards=4))[:2] and {k for k, *_ in common} <= through
+    assert len(through - {k for k, *_ in common}) <= 2
+    state = lines.revise(state, docs.where("doc_id = 216"), gone)  # one that is there already changes nothing
+    refs, common, through = held(state)
+    whole = lines.begin(docs.where("doc_id < 222"), shards=4)
+    assert (refs, common) == held(whole)[:2] and {k for k, *_ in common} <= through
+    want = plain_lines(corpus, {r["doc_id"] for r in gone.collect()})
+    for most in (lines.BROADCAST_BYTES, -1):
+        rows = lines.digests(lines.dedup_lines(docs.where("doc_id < 222"), state=state, broadcast_bytes=most)).collect()
+        assert rows and all((r["n_lines"], r["n_dropped"], r["kept_sha256"]) == want[r["doc_id"]] for r in rows)
+    assert lines.revise(state) is state
+    empty = lines.revise(state, None, docs.select("doc_id"))
+    assert held(empty)[:2] == (set(), set())
 
 
 def test_cuckoo_filter():
@@ -88,7 +109,8 @@ def test_cuckoo_filter():
         f.insert(int(k))
     assert f.contains(keys).all()
     assert f.contains(rng.integers(1, 1 << 63, 20_000)).mean() < 0.01
-    f = lines.CuckooFilter.from_bytes(lines.revise_filter(f.to_bytes(), [], [int(k) for k in keys[:2500]]))
+    f = lines.CuckooFilter.from_bytes(f.to_bytes())
+    assert all(f.delete(int(k)) for k in keys[:2500])
     assert f.contains(keys[2500:]).all() and f.contains(keys[:2500]).mean() < 0.01
 
 
@@ -134,6 +156,29 @@ def test_near_duplicates_across_chunks_of_a_bucket(spark, monkeypatch):
     assert {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(docs, chunk=4).collect()} == {i: i % 100 for i, _ in rows}
 
 
+def test_families_of_many_chunks(spark):
+    """Crowds of near copies, and loose crowds below the threshold, over many chunks: what plain pairs give."""
+    rng = random.Random(12)
+    rows, base = [], [f"w{rng.randrange(10**9)}" for _ in range(100)]
+    for k in range(60):  # a family in which some pairs fall below the threshold
+        own = list(base)
+        for _ in range(rng.randint(0, 3)):
+            own[rng.randrange(100)] = f"x{rng.randrange(10**9)}"
+        rows.append((k, " ".join(own)))
+    for k in range(40):  # half of the words are shared: alike in many slots, linked with none or one
+        rows.append((100 + k, " ".join(base[:60] + [f"y{k // 2}z{i}" for i in range(40 + k % 2)])))
+    want = {i: r[1] for i, r in plain_groups([(i, t) for i, t in rows]).items()}
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for agree in (neardup.AGREE, 0.2):
+        assert {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(docs, chunk=6, agree=agree).collect()} == want
+
+
+def test_heavy_nodes(spark, monkeypatch):
+    monkeypatch.setattr(neardup, "HEAVY", 3)
+    edges = spark.createDataFrame([(0, i) for i in range(1, 30)] + [(30 + i, 31 + i) for i in range(20)] + [(7, 45)], "lo long, hi long")
+    assert {r["component"] for r in neardup.components(edges).collect()} == {0}
+
+
 def test_signature_estimates_similarity():
     rng = np.random.default_rng(2)
     for n in (40, 300, 3000):
@@ -234,9 +279,21 @@ def test_sharding(docs, corpus, none, law):
     if law == "rows":
         assert max(map(len, slots.values())) - min(map(len, slots.values())) <= 1
     assert curve.shard(none, 7, law).collect() == []
-    if law == "rows":
-        plan = curve.shard(docs, 7)._jdf.queryExecution().executedPlan().toString()
-        assert "Python" not in plan and "Arrow" not in plan
+    plan = curve.shard(docs, 7, law)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
+
+
+def test_shards_prune(spark):
+    """Shards written as files: a reader of one language, source or range of ids or sizes meets far fewer of them than in
+    a random order."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    rows = curve.shard(docs).select("doc_id", "shard").join(docs.select("doc_id", "lang", "source", F.octet_length(F.coalesce("text", F.lit(""))).alias("size")), "doc_id").toPandas()
+    random_shard = np.random.default_rng(1).permutation(len(rows)) % 40
+    touched = {}
+    for name, mask in (("lang", rows["lang"] == rows["lang"].value_counts().index[-1]), ("source", rows["source"] == rows["source"].value_counts().index[-1]), ("id", rows["doc_id"] < rows["doc_id"].quantile(0.05)), ("size", rows["size"] > rows["size"].quantile(0.95))):
+        touched[name] = (rows["shard"][mask].nunique(), len(set(random_shard[mask])))
+    assert all(own <= 0.8 * other for own, other in touched.values()), touched
+    assert sum(own for own, _ in touched.values()) <= 0.6 * sum(other for _, other in touched.values()), touched
 
 
 def test_pipeline(spark, monkeypatch):
