@@ -77,7 +77,10 @@ def cuts(rows: DataFrame, names: list[str], numbers: list[str], bits: int) -> di
 def code_of(column: Column, marks: list, named: bool, bits: int) -> Column:
     """The axis value: marks below a number, or a name's own code, else one of the upper half by hash."""
     if not named:
-        return F.size(F.filter(F.array(*map(F.lit, marks)), lambda m: m < column)).cast("long") if marks else F.lit(0).cast("long")
+        if not marks:
+            return F.lit(0).cast("long")
+        known = F.expr(f"array({', '.join(f'{int(m)}L' for m in marks)})")
+        return F.size(F.filter(known, lambda m: m < column)).cast("long")
     half = 1 << (bits - 1)
     own = F.array_position(F.array(*map(F.lit, marks)), column) if marks else F.lit(0)
     return F.when(own > 0, own - 1).otherwise(F.lit(half) + F.pmod(F.crc32(column.cast("binary")), F.lit(half))).cast("long")
