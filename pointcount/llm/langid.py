@@ -27,7 +27,7 @@ import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import _BLOCK, _SPACE, per_batch, saved, utf8
+from .common import _BLOCK, _SPACE, per_batch, saved, slices, tidy, utf8
 from .wordtable import Block, Rows, blocks
 
 LETTERS = regex.compile(r"\p{L}+")
@@ -78,7 +78,7 @@ class Backoff:
 class Chunks:
     """Language scores of texts; white-space separated chunks are looked up together in a bounded table."""
 
-    def __init__(self, model: Backoff, capacity: int = 1 << 19) -> None:
+    def __init__(self, model: Backoff, capacity: int = 1 << 18) -> None:
         self.model, self.width = model, len(model.languages) + 1  # scores, then the number of letter words
         self.scores, self.used = np.zeros((1 << 14, self.width)), 0
         self.rows = Rows(capacity, self._make, self._restart)
@@ -139,14 +139,14 @@ def learn(docs: DataFrame, most_docs: int = MOST_DOCS, words: int = WORDS, piece
                 yield pa.RecordBatch.from_pydict({"lang": pa.array([lang] * len(own), pa.string()), "key": pa.array(list(own), pa.string()), "c": pa.array(list(own.values()), pa.int64())})
             counts.clear()
 
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             for lang, text in zip(batch.column("lang").to_pylist(), utf8(batch)):
                 counts.setdefault(lang, Counter()).update(LETTERS.findall(text.decode("utf-8", "replace").lower()))
-            if sum(map(len, counts.values())) > 200_000:
+            if sum(map(len, counts.values())) > 50_000:
                 yield from flush()
         yield from flush()
 
-    sums = saved(drawn.select("text", "lang").mapInArrow(run, "lang string, key string, c long").groupBy("key", "lang").agg(F.sum("c").alias("c")), "language-words")
+    sums = saved(drawn.select("text", "lang").mapInArrow(tidy(run), "lang string, key string, c long").groupBy("key", "lang").agg(F.sum("c").alias("c")), "language-words")
     best_first = Window.partitionBy("lang").orderBy(F.desc("c"), "key")
     chosen = sums.withColumn("r", F.row_number().over(best_first)).where(F.col("r") <= max(1, words // len(languages))).select("key").distinct()
     rows = sums.join(chosen, "key", "left_semi").groupBy("key").agg(F.collect_list(F.struct("lang", "c")).alias("by"))
