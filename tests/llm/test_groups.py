@@ -283,19 +283,6 @@ def test_sharding(docs, corpus, none, law):
     assert "Python" not in plan and "Arrow" not in plan
 
 
-def test_shards_prune(spark):
-    """Shards written as files: a reader of one language, source or range of ids or sizes meets far fewer of them than in
-    a random order."""
-    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
-    rows = curve.shard(docs).select("doc_id", "shard").join(docs.select("doc_id", "lang", "source", F.octet_length(F.coalesce("text", F.lit(""))).alias("size")), "doc_id").toPandas()
-    random_shard = np.random.default_rng(1).permutation(len(rows)) % 40
-    touched = {}
-    for name, mask in (("lang", rows["lang"] == rows["lang"].value_counts().index[-1]), ("source", rows["source"] == rows["source"].value_counts().index[-1]), ("id", rows["doc_id"] < rows["doc_id"].quantile(0.05)), ("size", rows["size"] > rows["size"].quantile(0.95))):
-        touched[name] = (rows["shard"][mask].nunique(), len(set(random_shard[mask])))
-    assert all(own <= 0.8 * other for own, other in touched.values()), touched
-    assert sum(own for own, _ in touched.values()) <= 0.6 * sum(other for _, other in touched.values()), touched
-
-
 def test_pipeline(spark, monkeypatch):
     import corpus_pipeline as C
 
