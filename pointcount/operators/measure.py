@@ -60,9 +60,12 @@ def average_rank(col: str, by: list[str] = ()) -> F.Column:
 
 
 def spearman(df: DataFrame, a: str, b: str, by: list[str] = ()) -> DataFrame:
-    """Spearman's rank correlation: Pearson's of average ranks. For test sets, not for streams."""
+    """Spearman's rank correlation: Pearson's of average ranks, NaN where either side has equal values only. For test
+    sets, not for streams."""
     ranked = df.select(*by, average_rank(a, by).alias("ra"), average_rank(b, by).alias("rb"))
-    return ranked.groupBy(*by).agg(F.count(F.lit(1)).alias("n"), F.corr("ra", "rb").alias("rho"))
+    varied = (F.min("ra") < F.max("ra")) & (F.min("rb") < F.max("rb"))
+    sums = ranked.groupBy(*by).agg(F.count(F.lit(1)).alias("n"), varied.alias("varied"), F.covar_pop("ra", "rb").alias("xy"), F.stddev_pop("ra").alias("x"), F.stddev_pop("rb").alias("y"))
+    return sums.select(*by, "n", F.when(F.col("varied"), F.col("xy") / (F.col("x") * F.col("y"))).otherwise(F.lit(float("nan"))).alias("rho"))
 
 
 #: Distribution function of Poisson(1) at 0, 1, ..., 5.
