@@ -7,11 +7,14 @@ shards of fixed width (``planner.sized``), whose number follows the stream, and
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import association as A
 from ..operators import measure as M
+from ..operators import packed
 from ..operators import streams as S
 from ..operators.algebra import build
 from ..operators.exact import exact_counts_for
@@ -93,14 +96,40 @@ def bucket_errors(est: DataFrame) -> DataFrame:
     the bucket."""
     own = [c for c in ("chunk",) if c in est.columns]
     e = F.expr(M.RELATIVE)
-    # The nudge before rounding makes halves round one way in every engine.
     per = est.groupBy("method", *own, "true_n").agg(F.count(F.lit(1)).alias("n_items"), F.avg(F.abs(e)).alias("mre"), F.avg(F.greatest(e, F.lit(0.0))).alias("oe"), F.avg(F.least(e, F.lit(0.0))).alias("ue"))
+    return over_chunks(per)
+
+
+def over_chunks(per: DataFrame) -> DataFrame:
+    # The nudge before rounding makes halves round one way in every engine.
     return per.groupBy("method", "true_n").agg(F.count(F.lit(1)).alias("n_chunks"), F.sum("n_items").alias("n_items"), *[F.round(F.avg(c) + 1e-9, 6).alias(c) for c in ("mre", "oe", "ue")])
 
 
+def packed_errors(docs: DataFrame, methods: list[str], scale: str = "tokens", ratio: float | None = None, d: int = 3, size: int = 7, **options) -> DataFrame | None:
+    """``bucket_errors`` of order-dependent methods, from packed runs of the documents' pairs."""
+    lists = packed.token_lists(docs)
+    totals = packed.pair_totals(lists, size)
+    if not totals:
+        return None
+    seen = {"tokens": sum(n for _, n in totals), "chunks": len(totals)}
+    if scale == "types":
+        seen["types"] = packed.pair_types(lists, totals, size)
+    specs = [planner.sized(m, seen, scale, ratio, d, **(options if m == "row_signed_cu" else {})) for m in methods]
+    each = [packed.pair_errors(lists, totals, [s for s in specs if s.grid == grid], size) for grid in dict.fromkeys(s.grid for s in specs)]
+    per = reduce(DataFrame.unionByName, each).groupBy("method", "chunk", "true_n").agg(F.sum("n_items").alias("n_items"), *[(F.sum(f"{x}_e") / F.sum("n_items")).alias(c) for x, c in (("abs", "mre"), ("over", "oe"), ("under", "ue"))])
+    return over_chunks(per)
+
+
 def intrinsic(docs: DataFrame, methods: list[str] | None = None, **size) -> DataFrame:
     """Bucket errors over the window-7 pairs of ten chunks; ``size`` as for ``all_estimates``."""
-    return bucket_errors(all_estimates(chunked_pairs(docs), methods or list(METHODS), PAIR_SEQ, **size))
+    methods = methods or list(METHODS)
+    ordered = [m for m in methods if METHODS[m][1] != "add"]
+    rest = [m for m in methods if m not in ordered]
+    out = packed_errors(docs, ordered, **size) if ordered else None
+    if rest or out is None:
+        plain = bucket_errors(all_estimates(chunked_pairs(docs), rest or methods, PAIR_SEQ, **size))
+        out = plain if out is None else out.unionByName(plain)
+    return out
 
 
 # Rankings of pairs by an association score, approximate against exact.
