@@ -115,6 +115,12 @@ def pair_fingerprints(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.
     return out
 
 
+def pair_names(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Numbers of 63 bits that tell pairs apart, from digests of the words; cheaper than fingerprints."""
+    each = np.array([int.from_bytes(hashlib.md5(w.encode(), usedforsecurity=False).digest()[:8], "little") for w in words.to_pylist()], np.uint64)
+    return ((each[low] * np.uint64(0x9E3779B97F4A7C15) + each[high] * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(1)).astype(np.int64)
+
+
 def form(fp: np.ndarray, seed: int, use: str, k: int) -> np.ndarray:
     """The affine form of ``hashing.affine`` over fingerprints."""
     a = coefficients(seed, use, k)
@@ -172,7 +178,7 @@ RUNS = "key int, begin bigint, docs binary, counts binary, fps binary"
 
 def runs(spec: SketchSpec | None, slices: int, size: int):
     """Kernel from (doc_id, chunk, sentences) to rows of a run and key = chunk * slices + slice. Without a spec slices
-    are of fingerprints, and only distinct ones are sent."""
+    are of ``pair_names``, and only distinct ones are sent."""
 
     def made(batches: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(batches)
@@ -205,11 +211,14 @@ def runs(spec: SketchSpec | None, slices: int, size: int):
         if not len(pairs):
             return
         unique, inverse = pairs.dictionary.to_numpy(), pairs.indices.to_numpy()
-        fp = pair_fingerprints(coded.dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank))
+        words, low, high = coded.dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
+        fp = pair_names(words, low, high) if spec is None else pair_fingerprints(words, low, high)
         slot = (fp if spec is None else shard_numbers(fp, spec)) % slices
         chunks, own = np.unique(chunk, return_inverse=True)
         if len(chunks) * slices > 1 << 16:
             raise ValueError("too many slices")
+        if spec is None and len(chunks) == 1:
+            inverse, at = np.arange(len(unique)), np.zeros(len(unique), np.int64)
         number = (own[at] * slices + slot[inverse]).astype(np.uint16)
         order = np.argsort(number, kind="stable")
         number, fps, at = number[order], fp[inverse[order]], at[order]
@@ -301,7 +310,7 @@ def measured(specs: list[SketchSpec], slices: int):
 
 
 def distinct(table: pa.Table) -> pa.Table:
-    """Number of distinct fingerprints of a slice."""
+    """Number of distinct pairs of a slice."""
     return pa.table({"n": pa.array([len(np.unique(np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in table.column("fps")])))], pa.int64())})
 
 
