@@ -23,11 +23,12 @@ from pyspark.sql import functions as F
 from ..functions.hashing import LIMBS, PRIME, coefficients
 from ..sources.io import written
 from ..spec import SketchSpec
-from .sequential import Lockstep
+from .sequential import Lockstep, counters
 from .streams import SENTENCE_END
 
 #: Pairs that a task makes at once, updates of a slice, updates of a pass, and digests that stay in a core's cache.
 RUN, SLICE, PASS, CACHED = 1 << 21, 1 << 21, 1 << 25, 1 << 15
+BLOCK = 1 << 18  # counters of an additive grid that are summed together
 _SINES = [int(abs(math.sin(i + 1)) * 2**32) & 0xFFFFFFFF for i in range(64)]
 _TURNS = [[7, 12, 17, 22], [5, 9, 14, 20], [4, 11, 16, 23], [6, 10, 15, 21]]
 _START = (0x67452301, 0xEFCDAB89, 0x98BADCFE, 0x10325476)
@@ -144,7 +145,7 @@ def cells(fp: np.ndarray, spec: SketchSpec) -> np.ndarray:
     return out
 
 
-def answers(seen: np.ndarray, sums: np.ndarray | None, spec: SketchSpec) -> np.ndarray:
+def answers(seen: np.ndarray, sums: np.ndarray | int | None, spec: SketchSpec) -> np.ndarray:
     """The query rule of ``estimate.answered`` over sign-restored cells (n, d) and the sums of their rows."""
     least = seen.min(axis=1).astype(np.float64)
     if spec.query == "min":
@@ -178,7 +179,7 @@ RUNS = "key int, begin bigint, docs binary, counts binary, fps binary"
 
 def runs(spec: SketchSpec | None, slices: int, size: int):
     """Kernel from (doc_id, chunk, sentences) to rows of a run and key = chunk * slices + slice. Without a spec slices
-    are of ``pair_names``, and only distinct ones are sent."""
+    are of ``pair_names``, for additive methods of fingerprints, and each is sent once with its count."""
 
     def made(batches: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(batches)
@@ -213,12 +214,20 @@ def runs(spec: SketchSpec | None, slices: int, size: int):
         unique, inverse = pairs.dictionary.to_numpy(), pairs.indices.to_numpy()
         words, low, high = coded.dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
         fp = pair_names(words, low, high) if spec is None else pair_fingerprints(words, low, high)
-        slot = (fp if spec is None else shard_numbers(fp, spec)) % slices
+        counted = spec is None or spec.additive
+        slot = (fp if counted else shard_numbers(fp, spec)) % slices
         chunks, own = np.unique(chunk, return_inverse=True)
         if len(chunks) * slices > 1 << 16:
             raise ValueError("too many slices")
-        if spec is None and len(chunks) == 1:
-            inverse, at = np.arange(len(unique)), np.zeros(len(unique), np.int64)
+        if counted:  # distinct pairs of each chunk
+            both, n = np.unique(own[at] * len(unique) + inverse, return_counts=True) if len(chunks) > 1 else (np.arange(len(unique)), np.bincount(inverse, minlength=len(unique)))
+            of_chunk, inverse = both // len(unique), both % len(unique)
+            number = (of_chunk * slices + slot[inverse]).astype(np.uint16)
+            order = np.argsort(number, kind="stable")
+            number, fps, n = number[order], fp[inverse[order]], n[order].astype(np.int64)
+            cuts = [0, *(np.flatnonzero(np.diff(number)) + 1).tolist(), len(number)]
+            yield of_rows([(int(chunks[number[a] // slices]) * slices + int(number[a]) % slices, 0, b"", n[a:b].tobytes(), fps[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])])
+            return
         number = (own[at] * slices + slot[inverse]).astype(np.uint16)
         order = np.argsort(number, kind="stable")
         number, fps, at = number[order], fp[inverse[order]], at[order]
@@ -227,13 +236,13 @@ def runs(spec: SketchSpec | None, slices: int, size: int):
         for a, b in zip(cuts, cuts[1:]):
             k = int(number[a])
             key = int(chunks[k // slices]) * slices + k % slices
-            if spec is None:
-                rows.append((key, 0, b"", b"", np.unique(fps[a:b]).tobytes()))
-                continue
             edges = np.concatenate([[0], np.flatnonzero(np.diff(at[a:b])) + 1])
             rows.append((key, int(doc[at[a]]), doc[at[a + edges]].astype(np.int64).tobytes(), np.diff(np.append(edges, b - a)).astype(np.int32).tobytes(), fps[a:b].tobytes()))
+        yield of_rows(rows)
+
+    def of_rows(rows: list[tuple]) -> pa.RecordBatch:
         columns = [pa.array(c, t) for c, t in zip(zip(*rows), (pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary()))]
-        yield pa.RecordBatch.from_arrays(columns, ["key", "begin", "docs", "counts", "fps"])
+        return pa.RecordBatch.from_arrays(columns, ["key", "begin", "docs", "counts", "fps"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
@@ -309,6 +318,83 @@ def measured(specs: list[SketchSpec], slices: int):
     return work
 
 
+# Additive grids: a slice asks blocks of the grid for its items' cells, and adds their counts in the same message.
+
+ASKED = "dest bigint, origin bigint, a binary, b binary"
+
+
+def joined(column: pa.ChunkedArray) -> np.ndarray:
+    """Blobs of 64-bit numbers as one array."""
+    return np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in column])
+
+
+def messages(rows: list[tuple]) -> pa.Table:
+    return pa.table([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.binary(), pa.binary()))], ["dest", "origin", "a", "b"])
+
+
+def by_block(at: np.ndarray, blocks: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Places of all cells, their blocks, and the order that brings a block's cells together."""
+    place = np.abs(at).reshape(-1) - 1
+    block = (place // BLOCK).astype(np.uint16 if blocks <= 1 << 16 else np.int64)
+    return place, block, np.argsort(block, kind="stable")
+
+
+def asking(spec: SketchSpec, slices: int):
+    """Kernel of a slice: its items with their counts to itself, cells and what is added to them to the blocks."""
+    blocks = -(-counters(spec) // BLOCK)
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        slice_key = key[0].as_py()
+        items = pa.array(joined(table.column("fps"))).dictionary_encode()
+        fp = items.dictionary.to_numpy()
+        n = np.bincount(items.indices.to_numpy(), joined(table.column("counts")), len(fp)).astype(np.int64)
+        at = cells(fp, spec)
+        add = np.sign(at) * n[:, None]
+        if spec.family == "flat" and spec.dedupe_cells:  # an item counts once in a cell
+            for k in range(1, spec.d):
+                add[(at[:, :k] == at[:, k : k + 1]).any(axis=1), k] = 0
+        place, block, order = by_block(at, blocks)
+        place, block, add = place[order], block[order], add.reshape(-1)[order]
+        cuts = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)]
+        rows = [(-1 - (slice_key // slices * blocks + int(block[a])), slice_key, (place[a:b] % BLOCK).astype(np.int32).tobytes(), add[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])]
+        return messages([(slice_key, -1, fp.tobytes(), n.tobytes()), *rows])
+
+    return work
+
+
+def answering(spec: SketchSpec):
+    """Kernel of a block: sums of what was added, in the order of each slice's cells. A slice's own row passes."""
+    blocks = -(-counters(spec) // BLOCK)
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        dest = key[0].as_py()
+        if dest >= 0:
+            return table
+        places = [np.frombuffer(x.as_buffer(), np.int32) for x in table.column("a")]
+        values = np.bincount(np.concatenate(places), joined(table.column("b")), BLOCK).astype(np.int64)
+        return messages([(o, (-1 - dest) % blocks, values[x].tobytes(), b"") for o, x in zip(table.column("origin").to_pylist(), places)])
+
+    return work
+
+
+def answered_errors(specs: list[SketchSpec], slices: int, totals: dict[int, int]):
+    """Kernel of a slice with the blocks' answers."""
+    spec = specs[0]
+    blocks = -(-counters(spec) // BLOCK)
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        chunk = key[0].as_py() // slices
+        table = table.sort_by("origin")
+        fp, n = (np.frombuffer(table.column(c)[0].as_buffer(), np.int64) for c in ("a", "b"))
+        at = cells(fp, spec)
+        seen = np.empty(at.size, np.int64)
+        seen[by_block(at, blocks)[2]] = joined(table.column("a").slice(1))
+        # Every row of an unsigned grid holds the whole chunk.
+        return bucket_rows(chunk, n, [(s.method, answers(seen.reshape(at.shape) * np.sign(at), totals[chunk], s)) for s in specs])
+
+    return work
+
+
 def distinct(table: pa.Table) -> pa.Table:
     """Number of distinct pairs of a slice."""
     return pa.table({"n": pa.array([len(np.unique(np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in table.column("fps")])))], pa.int64())})
@@ -326,11 +412,11 @@ def shuffles_dropped(spark: SparkSession) -> Iterator[None]:
         spark.conf.set(name, before)
 
 
-def passes(totals: list[tuple[int, int]]) -> list[list[int]]:
-    """Chunks that go together: as many as have ``PASS`` pairs, one at least."""
-    out, n = [], PASS + 1
+def passes(totals: list[tuple[int, int]], most: int) -> list[list[int]]:
+    """Chunks that go together: as many as have ``most`` pairs, one at least."""
+    out, n = [], most + 1
     for chunk, pairs in totals:
-        if n + pairs > PASS:
+        if n + pairs > most:
             out.append([])
             n = 0
         out[-1].append(chunk)
@@ -352,16 +438,23 @@ def pair_types(lists: DataFrame, totals: list[tuple[int, int]], size: int) -> in
     """Number of distinct pairs, summed over chunks."""
     slices, n = slices_of(totals), 0
     with shuffles_dropped(lists.sparkSession):
-        for chunks in passes(totals):
+        for chunks in passes(totals, PASS):
             n += dealt(lists, chunks, None, slices, size, distinct, "n bigint").agg(F.sum("n")).first()[0] or 0
     return n
 
 
 def pair_errors(lists: DataFrame, totals: list[tuple[int, int]], specs: list[SketchSpec], size: int) -> DataFrame:
-    """Sums of relative errors by method, chunk and true count, of methods that share one order-dependent grid."""
-    slices, out = min(slices_of(totals), specs[0].parts if specs[0].layout == "sharded" else 1), None
+    """Sums of relative errors by method, chunk and true count, of methods that share one grid."""
+    spec, slices, out = specs[0], slices_of(totals), None
+    if not spec.additive:
+        slices = min(slices, spec.parts if spec.layout == "sharded" else 1)
     with shuffles_dropped(lists.sparkSession):
-        for chunks in passes(totals):
-            one = written(dealt(lists, chunks, specs[0], slices, size, measured(specs, slices), BUCKETS), "bucket-errors")
+        for chunks in passes(totals, PASS // 2 if spec.additive else PASS):  # additive ones have three exchanges
+            if spec.additive:
+                asked = dealt(lists, chunks, spec, slices, size, asking(spec, slices), ASKED)
+                one = asked.groupBy("dest").applyInArrow(answering(spec), ASKED).groupBy("dest").applyInArrow(answered_errors(specs, slices, dict(totals)), BUCKETS)
+            else:
+                one = dealt(lists, chunks, spec, slices, size, measured(specs, slices), BUCKETS)
+            one = written(one, "bucket-errors")
             out = one if out is None else out.unionByName(one)
     return out

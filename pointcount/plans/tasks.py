@@ -106,7 +106,7 @@ def over_chunks(per: DataFrame) -> DataFrame:
 
 
 def packed_errors(docs: DataFrame, methods: list[str], scale: str = "tokens", ratio: float | None = None, d: int = 3, size: int = 7, **options) -> DataFrame | None:
-    """``bucket_errors`` of order-dependent methods, from packed runs of the documents' pairs."""
+    """``bucket_errors`` from packed runs of the documents' pairs; None if they have none."""
     lists = packed.token_lists(docs)
     totals = packed.pair_totals(lists, size)
     if not totals:
@@ -123,13 +123,8 @@ def packed_errors(docs: DataFrame, methods: list[str], scale: str = "tokens", ra
 def intrinsic(docs: DataFrame, methods: list[str] | None = None, **size) -> DataFrame:
     """Bucket errors over the window-7 pairs of ten chunks; ``size`` as for ``all_estimates``."""
     methods = methods or list(METHODS)
-    ordered = [m for m in methods if METHODS[m][1] != "add"]
-    rest = [m for m in methods if m not in ordered]
-    out = packed_errors(docs, ordered, **size) if ordered else None
-    if rest or out is None:
-        plain = bucket_errors(all_estimates(chunked_pairs(docs), rest or methods, PAIR_SEQ, **size))
-        out = plain if out is None else out.unionByName(plain)
-    return out
+    out = packed_errors(docs, methods, **size)
+    return bucket_errors(all_estimates(chunked_pairs(docs), methods, PAIR_SEQ, **size)) if out is None else out  # empty
 
 
 # Rankings of pairs by an association score, approximate against exact.
