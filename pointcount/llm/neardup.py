@@ -15,7 +15,8 @@
    still outside a cluster's largest component meets all of the cluster, in cells of two chunks. So a large family sends
    each set a few times, and only documents that stay apart are compared across chunks.
 5. Cell forests are merged by alternating star contraction, written to the shared folder in each turn. Nodes of many
-   edges get the one number they need by a broadcast, so their edges do not gather in one task.
+   edges get the one number they need by a broadcast, so their edges do not gather in one task. Few edges (``FEW``) are
+   merged by one union-find on the driver, since turns over them cost only the starting of tasks.
 
 The two settings that can lose a link are probabilistic: with 32 bands of 4, a pair at the threshold is missed with
 probability 5e-6; a pair at the threshold agrees in under ``agree`` of the slots with a probability of the same order.
@@ -41,6 +42,8 @@ AGREE = 0.58
 CHUNK, CELL_BYTES = 1024, 48 << 20
 #: Edges from which a node's are not shuffled to one task; there are at most two in ``HEAVY`` edges of such nodes.
 HEAVY = 2000
+#: Edges, 16 bytes each, that the driver merges itself.
+FEW = 1 << 18
 _SALT = np.uint64(0xA0761D6478BD642F)
 _SALTS = np.arange(1, 257, dtype=np.uint64) * _SALT
 
@@ -271,9 +274,22 @@ def met(rows: DataFrame, least: DataFrame, key: str) -> DataFrame:
     return light.unionByName(marked.where("_m is not null").withColumnRenamed("_m", "m"))
 
 
+def merged(edges: pa.Table) -> pa.Table:
+    """(doc_id, component) of every end of ``edges`` that is not its component's smallest."""
+    ids, at = np.unique(np.concatenate([edges.column(c).to_numpy() for c in ("lo", "hi")]), return_inverse=True)
+    forest = Forest(len(ids))
+    for i, j in at.reshape(2, -1).T.tolist():
+        forest.join(i, j)
+    root = np.array([forest.root(i) for i in range(len(ids))], np.int64)
+    own = np.flatnonzero(root != np.arange(len(ids)))
+    return pa.table({"doc_id": pa.array(ids[own], pa.int64()), "component": pa.array(ids[root[own]], pa.int64())})
+
+
 def components(edges: DataFrame, name: str = "stars") -> DataFrame:
     """(doc_id, component) of every end of ``edges`` (lo < hi): large and small stars in turn until nothing moves."""
     now = saved(edges.select("lo", "hi").distinct(), name)
+    if now.count() <= FEW:
+        return now.sparkSession.createDataFrame(merged(now.toArrow()), "doc_id long, component long")  # size checked above
     state = None
     while True:
         seen = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("lo", "hi").cast("decimal(38,0)"))).first()

@@ -179,6 +179,21 @@ def test_heavy_nodes(spark, monkeypatch):
     assert {r["component"] for r in neardup.components(edges).collect()} == {0}
 
 
+def test_few_edges_take_no_turns(spark, monkeypatch):
+    """A union-find on the driver gives what stars in turn give, and writes its edges once."""
+    rng = random.Random(13)
+    rows = [tuple(sorted(rng.sample(range(-200, 200), 2))) for _ in range(150)] + [(i, i + 1) for i in range(300, 420)]
+    edges, calls, real = spark.createDataFrame(rows, "lo long, hi long"), [], neardup.saved
+    monkeypatch.setattr(neardup, "saved", lambda df, name: calls.append(name) or real(df, name))
+    few = {r["doc_id"]: r["component"] for r in neardup.components(edges).collect()}
+    assert len(calls) == 1
+    assert neardup.components(edges.limit(0)).collect() == []
+    monkeypatch.setattr(neardup, "FEW", 0)
+    monkeypatch.setattr(neardup, "HEAVY", 3)
+    assert {r["doc_id"]: r["component"] for r in neardup.components(edges).collect()} == few
+    assert len(calls) > 4
+
+
 def test_signature_estimates_similarity():
     rng = np.random.default_rng(2)
     for n in (40, 300, 3000):
