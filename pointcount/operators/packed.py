@@ -5,6 +5,9 @@ is digested once a run. What is shuffled is one row for each run and slice of sh
 order, eight bytes an update, with the documents they come from. All updates of an item meet in one slice, with all
 items of its shard, so exact counts, the fold and the estimates need no other exchange. Chunks of the corpus are
 independent, so they go in passes whose shuffle files are dropped one after the other.
+
+Rankings need the words of a pair beside its estimate. Where the vocabulary fits a bound it goes to every task, and runs
+hold numbers of pairs that follow the order of the items; a slice digests its distinct pairs again.
 """
 
 from __future__ import annotations
@@ -28,6 +31,7 @@ from .streams import SENTENCE_END
 
 #: Pairs that a task makes at once, updates of a slice, updates of a pass, and digests that stay in a core's cache.
 RUN, SLICE, PASS, CACHED = 1 << 21, 1 << 21, 1 << 25, 1 << 15
+VOCABULARY = 96 << 20  # bytes of words and margins that go to every task
 BLOCK = 1 << 18  # counters of an additive grid that are summed together
 _SINES = [int(abs(math.sin(i + 1)) * 2**32) & 0xFFFFFFFF for i in range(64)]
 _TURNS = [[7, 12, 17, 22], [5, 9, 14, 20], [4, 11, 16, 23], [6, 10, 15, 21]]
@@ -177,9 +181,24 @@ def pair_totals(lists: DataFrame, size: int) -> list[tuple[int, int]]:
 RUNS = "key int, begin bigint, docs binary, counts binary, fps binary"
 
 
-def runs(spec: SketchSpec | None, slices: int, size: int):
+def words_of(sentences: pa.Array, stop: tuple[str, ...] = ()) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """Distinct words, the words as numbers in them without those of ``stop``, and how many each sentence has."""
+    inner = pc.list_flatten(sentences)
+    length = pc.list_value_length(inner).to_numpy(zero_copy_only=False).astype(np.int64)
+    coded = pc.list_flatten(inner).dictionary_encode()
+    coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
+    words, code = coded.dictionary, coded.indices.to_numpy()
+    if stop and len(code):
+        good = ~pc.is_in(words, value_set=pa.array(stop, words.type)).to_numpy(zero_copy_only=False)[code]
+        length = np.bincount(np.repeat(np.arange(len(length)), length)[good], minlength=len(length))
+        code = code[good]
+    return words, code, length
+
+
+def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...] = (), known=None):
     """Kernel from (doc_id, chunk, sentences) to rows of a run and key = chunk * slices + slice. Without a spec slices
-    are of ``pair_names``, for additive methods of fingerprints, and each is sent once with its count."""
+    are of ``pair_names``, for additive methods of fingerprints, and each is sent once with its count. With ``known``
+    (``sent_words``) numbers of pairs of its words stand for the fingerprints."""
 
     def made(batches: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(batches)
@@ -189,18 +208,15 @@ def runs(spec: SketchSpec | None, slices: int, size: int):
             doc = table.column("doc_id").to_numpy()
         chunk = table.column("chunk").to_numpy()
         sentences = table.column("sentences").combine_chunks()
-        inner = pc.list_flatten(sentences)
         of_doc = np.repeat(np.arange(len(doc)), pc.list_value_length(sentences).to_numpy(zero_copy_only=False))
-        length = pc.list_value_length(inner).to_numpy(zero_copy_only=False).astype(np.int64)
-        coded = pc.list_flatten(inner).dictionary_encode()
-        coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
-        if not len(coded):
+        dictionary, code, length = words_of(sentences, stop)
+        if not len(code):
             return
         # Words numbered in the order of their bytes, so the smaller number is the smaller word.
-        by_bytes = pc.sort_indices(coded.dictionary.cast(pa.binary())).to_numpy()
+        by_bytes = pc.sort_indices(dictionary.cast(pa.binary())).to_numpy()
         rank = np.empty(len(by_bytes), np.int64)
         rank[by_bytes] = np.arange(len(by_bytes))
-        word = rank[coded.indices.to_numpy()]
+        word = rank[code]
         sentence = np.repeat(np.arange(len(length)), length)
         keys = np.full((len(word), size - 1), -1, np.int64)
         for o in range(1, size):
@@ -212,10 +228,13 @@ def runs(spec: SketchSpec | None, slices: int, size: int):
         if not len(pairs):
             return
         unique, inverse = pairs.dictionary.to_numpy(), pairs.indices.to_numpy()
-        words, low, high = coded.dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
+        words, low, high = dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
         fp = pair_names(words, low, high) if spec is None else pair_fingerprints(words, low, high)
         counted = spec is None or spec.additive
         slot = (fp if counted else shard_numbers(fp, spec)) % slices
+        if known is not None:
+            ids = pc.index_in(words, value_set=known.value[0].cast(words.type)).fill_null(0).to_numpy().astype(np.int64)  # null: a stop word
+            fp = ids[low] * len(known.value[0]) + ids[high]
         chunks, own = np.unique(chunk, return_inverse=True)
         if len(chunks) * slices > 1 << 16:
             raise ValueError("too many slices")
@@ -278,12 +297,13 @@ def in_order(table: pa.Table) -> np.ndarray:
     return fps[np.repeat(begin - (np.cumsum(n) - n), n) + np.arange(len(fps))]
 
 
-def folded(fps: np.ndarray, spec: SketchSpec) -> tuple[np.ndarray, np.ndarray, Lockstep]:
-    """Counts of a slice's distinct items, their sign-restored cells after the fold, and the grids."""
+def folded(fps: np.ndarray, spec: SketchSpec, known=None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray | None]:
+    """A slice's distinct items, their counts, their sign-restored cells after the fold, and the sums of their rows."""
     items = pa.array(fps).dictionary_encode()
     unique, inverse = items.dictionary.to_numpy(), items.indices.to_numpy()
-    at = cells(unique, spec)
-    shards, own = np.unique(shard_numbers(unique, spec), return_inverse=True)
+    fp = unique if known is None else numbered_fingerprints(unique, known.value[0])
+    at = cells(fp, spec)
+    shards, own = np.unique(shard_numbers(fp, spec), return_inverse=True)
     own = own.astype(np.uint16 if len(shards) <= 1 << 16 else np.int64)
     s = own[inverse]
     order = np.argsort(s, kind="stable")
@@ -291,7 +311,7 @@ def folded(fps: np.ndarray, spec: SketchSpec) -> tuple[np.ndarray, np.ndarray, L
     grids.fold(s[order].astype(np.int64), at[inverse[order]], np.ones(len(s), np.int64))
     seen = grids.values[own[:, None], np.abs(at) - 1] * np.sign(at)
     sums = grids.values.reshape(len(shards), spec.d, -1).sum(axis=2)[own] if spec.query == "denoised" or spec.family == "row" else None
-    return np.bincount(inverse, minlength=len(unique)), seen, sums
+    return unique, np.bincount(inverse, minlength=len(unique)), seen, sums
 
 
 BUCKETS = "method string, chunk int, true_n bigint, n_items bigint, abs_e double, over_e double, under_e double"
@@ -312,7 +332,7 @@ def measured(specs: list[SketchSpec], slices: int):
     """Kernel of a slice: methods that share one order-dependent grid, folded once."""
 
     def work(key: tuple, table: pa.Table) -> pa.Table:
-        n, seen, sums = folded(in_order(table), specs[0])
+        _, n, seen, sums = folded(in_order(table), specs[0])
         return bucket_rows(key[0].as_py() // slices, n, [(s.method, answers(seen, sums, s)) for s in specs])
 
     return work
@@ -428,18 +448,18 @@ def slices_of(totals: list[tuple[int, int]]) -> int:
     return max(1, -(-max(n for _, n in totals) // SLICE))
 
 
-def dealt(lists: DataFrame, chunks: list[int], spec: SketchSpec | None, slices: int, size: int, work, schema: str) -> DataFrame:
+def dealt(lists: DataFrame, chunks: list[int], spec: SketchSpec | None, slices: int, size: int, work, schema: str, stop: tuple[str, ...] = ()) -> DataFrame:
     """``work`` on each slice of the given chunks."""
     own = lists.where(F.col("chunk").isin(chunks))
-    return own.mapInArrow(runs(spec, slices, size), RUNS).groupBy("key").applyInArrow(work, schema)
+    return own.mapInArrow(runs(spec, slices, size, stop), RUNS).groupBy("key").applyInArrow(work, schema)
 
 
-def pair_types(lists: DataFrame, totals: list[tuple[int, int]], size: int) -> int:
+def pair_types(lists: DataFrame, totals: list[tuple[int, int]], size: int, stop: tuple[str, ...] = ()) -> int:
     """Number of distinct pairs, summed over chunks."""
     slices, n = slices_of(totals), 0
     with shuffles_dropped(lists.sparkSession):
         for chunks in passes(totals, PASS):
-            n += dealt(lists, chunks, None, slices, size, distinct, "n bigint").agg(F.sum("n")).first()[0] or 0
+            n += dealt(lists, chunks, None, slices, size, distinct, "n bigint", stop).agg(F.sum("n")).first()[0] or 0
     return n
 
 
@@ -458,3 +478,91 @@ def pair_errors(lists: DataFrame, totals: list[tuple[int, int]], specs: list[Ske
             one = written(one, "bucket-errors")
             out = one if out is None else out.unionByName(one)
     return out
+
+
+# Rankings: words by number, and of each slice the pairs that may be among the best.
+
+
+def word_margins(lists: DataFrame, size: int, stop: tuple[str, ...] = ()) -> DataFrame:
+    """word, n (its tokens), m (pair tokens that hold it, on either side) of nested token lists."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            words, code, length = words_of(batch.column("sentences"), stop)
+            place = np.arange(len(code)) - np.repeat(np.cumsum(length) - length, length)
+            near = np.minimum(place, size - 1) + np.minimum(np.repeat(length, length) - 1 - place, size - 1)
+            n, m = np.bincount(code, minlength=len(words)), np.bincount(code, near, len(words)).astype(np.int64)
+            own = np.flatnonzero(n)
+            yield pa.RecordBatch.from_arrays([words.take(pa.array(own)), pa.array(n[own], pa.int64()), pa.array(m[own])], ["word", "n", "m"])
+
+    each = lists.select("sentences").mapInArrow(run, "word string, n bigint, m bigint")
+    return written(each.groupBy("word").agg(F.sum("n").alias("n"), F.sum("m").alias("m")), "word-margins")
+
+
+def sent_words(words: DataFrame, margin: str, most: int):
+    """The words in the order of their bytes and their margins, at every task; None if they have more than ``most`` bytes."""
+    if (words.agg(F.sum(F.octet_length("word") + 16)).first()[0] or 0) > most:
+        return None
+    table = words.select("word", margin).toArrow()  # size checked above
+    order = pc.sort_indices(table.column("word").combine_chunks().cast(pa.binary()))
+    return words.sparkSession.sparkContext.broadcast((table.column("word").combine_chunks().take(order), table.column(margin).to_numpy()[order.to_numpy()]))
+
+
+def numbered_fingerprints(pairs: np.ndarray, words: pa.Array) -> np.ndarray:
+    """Fingerprints of numbered pairs of ``words``."""
+    used, own = np.unique(np.concatenate([pairs // len(words), pairs % len(words)]), return_inverse=True)
+    return pair_fingerprints(words.take(pa.array(used)), own[: len(pairs)], own[len(pairs) :])
+
+
+def association(kind: str, n_xy: np.ndarray, n_x: np.ndarray, n_y: np.ndarray, n: int) -> np.ndarray:
+    """``functions.association``'s scores, near enough to tell which pairs may be among the best; NaN or -inf: none."""
+    n_xy, x, y, n = (np.asarray(v, np.float64) for v in (n_xy, n_x, n_y, n))
+    with np.errstate(divide="ignore", invalid="ignore"):
+        if kind == "pmi":
+            return np.where(n_xy > 0, np.log(n_xy * n / (x * y)), -np.inf)
+        both = np.maximum(0.0, np.minimum(n_xy, np.minimum(x, y)))
+        four = [(both, x * y), (x - both, x * (n - y)), (y - both, (n - x) * y), (n - x - y + both, (n - x) * (n - y))]
+        return 2 * sum(np.where(seen > 0, seen * np.log(seen * n / expected), 0.0) for seen, expected in four)
+
+
+def leading(score: np.ndarray, inputs: tuple[np.ndarray, ...], most: int) -> np.ndarray:
+    """Places of all that may be among the ``most`` best, whatever the last digits of their scores. Places go by falling
+    rank of equals; of those with the same inputs, whose scores are equal, the first ``most`` are enough."""
+    good = score[~np.isnan(score)]
+    if len(good) <= most:
+        return np.arange(len(score))
+    least = np.partition(good, len(good) - most)[len(good) - most]
+    own = np.flatnonzero(np.isnan(score) | (score >= least - max(1e-3, 1e-9 * abs(least))))
+    by = [v[own] for v in inputs]
+    order = np.lexsort((own, *by))
+    new = np.append(True, np.any([np.diff(v[order]) != 0 for v in by], axis=0))
+    first = np.maximum.accumulate(np.where(new, np.arange(len(own)), 0))
+    return own[order[np.arange(len(own)) - first < most]]
+
+
+BEST = "w1 string, w2 string, n_xy bigint, est double, n_x bigint, n_y bigint, n bigint"
+
+
+def best(spec: SketchSpec, kind: str, most: int, known, total: int):
+    """Kernel of a slice: its pairs that may be among the ``most`` best by their counts or by their estimates."""
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        pairs, n, seen, sums = folded(in_order(table), spec, known)
+        order = np.argsort(pairs)  # as their items go
+        pairs, n, est = pairs[order], n[order], answers(seen, sums, spec)[order]
+        words, margin = known.value
+        low, high = pairs // len(words), pairs % len(words)
+        x, y = margin[low], margin[high]
+        own = np.unique(np.concatenate([leading(association(kind, v, x, y, total), (v, x, y), most) for v in (n, est)]))
+        columns = [words.take(pa.array(low[own])), words.take(pa.array(high[own])), n[own].astype(np.int64), est[own], x[own], y[own], np.full(len(own), total)]
+        return pa.table([pa.array(c) if isinstance(c, np.ndarray) else c for c in columns], ["w1", "w2", "n_xy", "est", "n_x", "n_y", "n"])
+
+    return work
+
+
+def best_pairs(lists: DataFrame, spec: SketchSpec, kind: str, most: int, pairs: int, known, total: int, size: int, stop: tuple[str, ...] = ()) -> DataFrame:
+    """Pairs (w1, w2) of one chunk with count, estimate and margins: all that may be among the ``most`` best by either."""
+    slices = min(slices_of([(0, pairs)]), spec.parts if spec.layout == "sharded" else 1)
+    with shuffles_dropped(lists.sparkSession):
+        found = lists.mapInArrow(runs(spec, slices, size, stop, known), RUNS).groupBy("key").applyInArrow(best(spec, kind, most, known, total), BEST)
+        return written(found, "best-pairs")

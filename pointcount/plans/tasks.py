@@ -142,13 +142,45 @@ def margins(counts: DataFrame, tokens: DataFrame, marginals: str) -> DataFrame:
 
 def ranking_recall(docs: DataFrame, method: str, score: str, ks: list[int], size: int = 7, lang: str = "en", marginals: str = "pair", scale: str = "tokens", ratio: float | None = None) -> DataFrame:
     """k, recall of the top K pairs by PMI or log-likelihood ratio with estimated pair counts."""
+    found = packed_best(docs, method, score, max(ks), size, lang, marginals, scale, ratio)
+    return ranking_recall_by_rows(docs, method, score, ks, size, lang, marginals, scale, ratio) if found is None else recall_of(found, score, ks)
+
+
+def packed_best(docs: DataFrame, method: str, score: str, most: int, size: int, lang: str, marginals: str, scale: str, ratio: float | None) -> DataFrame | None:
+    """item, n_xy, est, n_x, n_y, n of all pairs that may be among the best, from packed runs; None where there are no
+    pairs, for additive methods, and for a vocabulary beyond ``packed.VOCABULARY``."""
+    if METHODS[method][1] == "add":
+        return None
+    stop = tuple(S.STOP_WORDS[lang])
+    lists = packed.token_lists(docs.where(F.col("lang") == lang).select("doc_id", "text"), 1)
+    words = packed.word_margins(lists, size, stop)
+    total, ends = words.agg(F.sum("n"), F.sum("m")).first()
+    if not ends:
+        return None
+    known = packed.sent_words(words, {"pair": "m", "word": "n"}[marginals], packed.VOCABULARY)
+    if known is None:
+        return None
+    pairs = ends // 2
+    seen = {"tokens": pairs, "chunks": 1} | ({"types": packed.pair_types(lists, [(0, pairs)], size, stop)} if scale == "types" else {})
+    spec = planner.sized(method, seen, scale, ratio)
+    found = packed.best_pairs(lists, spec, score, most, pairs, known, {"pair": pairs, "word": total}[marginals], size, stop)
+    return found.select(S.pair_key(F.col("w1"), F.col("w2")).alias("item"), "n_xy", "est", "n_x", "n_y", "n")
+
+
+def ranking_recall_by_rows(docs: DataFrame, method: str, score: str, ks: list[int], size: int = 7, lang: str = "en", marginals: str = "pair", scale: str = "tokens", ratio: float | None = None) -> DataFrame:
+    """``ranking_recall`` with a row for each pair."""
     tokens = kept(docs, lang)
     pairs = S.window_pairs(tokens, size)
     counts = written(pairs.groupBy("item", "w1", "w2").agg(F.sum("c").alias("n_xy")), "pair-counts")
     spec = planner.sized(method, planner.profile(counts.select("item", F.col("n_xy").alias("c"))), scale, ratio)
     est = planner.query(grids(pairs, [spec], PAIR_SEQ)[method], counts, ("w1", "w2", "n_xy"))
+    return recall_of(margins(est, tokens, marginals), score, ks)
+
+
+def recall_of(counted: DataFrame, score: str, ks: list[int]) -> DataFrame:
+    """k, recall from item, n_xy, est, n_x, n_y, n."""
     fn = {"pmi": A.pmi, "llr": A.llr}[score]
-    both = margins(est, tokens, marginals).select("item", fn(F.col("n_xy"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("exact"), fn(F.col("est"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("approx"))
+    both = counted.select("item", fn(F.col("n_xy"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("exact"), fn(F.col("est"), F.col("n_x"), F.col("n_y"), F.col("n")).alias("approx"))
     both = written(both.select("item", F.round("exact", 6).alias("exact"), F.when(F.col("approx").isNotNull(), F.round("approx", 6)).alias("approx")), "scored-pairs")
     most = max(ks)
     return M.topk_recall(A.rank_pairs(both, "exact", most, ["item"]), A.rank_pairs(both, "approx", most, ["item"]), ks).select("k", F.round("recall", 6).alias("recall"))
