@@ -12,6 +12,7 @@ hold numbers of pairs that follow the order of the items; a slice digests its di
 
 from __future__ import annotations
 
+import ctypes
 import hashlib
 import math
 from collections.abc import Iterator
@@ -181,6 +182,14 @@ def pair_totals(lists: DataFrame, size: int) -> list[tuple[int, int]]:
 RUNS = "key int, begin bigint, docs binary, counts binary, fps binary"
 
 
+def released() -> None:
+    """Memory of what is done goes back to the system, since Python workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:  # only in the GNU C library
+        trim(0)
+
+
 def words_of(sentences: pa.Array, stop: tuple[str, ...] = ()) -> tuple[pa.Array, np.ndarray, np.ndarray]:
     """Distinct words, the words as numbers in them without those of ``stop``, and how many each sentence has."""
     inner = pc.list_flatten(sentences)
@@ -231,10 +240,15 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
         words, low, high = dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
         fp = pair_names(words, low, high) if spec is None else pair_fingerprints(words, low, high)
         counted = spec is None or spec.additive
-        slot = (fp if counted else shard_numbers(fp, spec)) % slices
+        slot = column_block(fp, spec, 0, slices) if known is not None and counted else (fp if counted else shard_numbers(fp, spec)) % slices
         if known is not None:
-            ids = pc.index_in(words, value_set=known.value[0].cast(words.type)).fill_null(0).to_numpy().astype(np.int64)  # null: a stop word
-            fp = ids[low] * len(known.value[0]) + ids[high]
+            whole = known.value[0].cast(words.type)
+            # The smaller side is hashed; the words of a run that are not known are stop words.
+            local = pc.index_in(whole, value_set=words)
+            there = np.flatnonzero(local.is_valid())
+            ids = np.zeros(len(words), np.int64)
+            ids[local.take(pa.array(there)).to_numpy()] = there
+            fp = ids[low] * len(whole) + ids[high]
         chunks, own = np.unique(chunk, return_inverse=True)
         if len(chunks) * slices > 1 << 16:
             raise ValueError("too many slices")
@@ -279,8 +293,10 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
                 if n >= RUN:
                     yield from made(held)
                     held, n = [], 0
+                    released()
         if held:
             yield from made(held)
+        released()
 
     return run
 
@@ -494,6 +510,7 @@ def word_margins(lists: DataFrame, size: int, stop: tuple[str, ...] = ()) -> Dat
             n, m = np.bincount(code, minlength=len(words)), np.bincount(code, near, len(words)).astype(np.int64)
             own = np.flatnonzero(n)
             yield pa.RecordBatch.from_arrays([words.take(pa.array(own)), pa.array(n[own], pa.int64()), pa.array(m[own])], ["word", "n", "m"])
+            released()
 
     each = lists.select("sentences").mapInArrow(run, "word string, n bigint, m bigint")
     return written(each.groupBy("word").agg(F.sum("n").alias("n"), F.sum("m").alias("m")), "word-margins")
@@ -510,8 +527,11 @@ def sent_words(words: DataFrame, margin: str, most: int):
 
 def numbered_fingerprints(pairs: np.ndarray, words: pa.Array) -> np.ndarray:
     """Fingerprints of numbered pairs of ``words``."""
-    used, own = np.unique(np.concatenate([pairs // len(words), pairs % len(words)]), return_inverse=True)
-    return pair_fingerprints(words.take(pa.array(used)), own[: len(pairs)], own[len(pairs) :])
+    low, high = pairs // len(words), pairs % len(words)
+    there = np.zeros(len(words), bool)
+    there[low] = there[high] = True
+    place = np.cumsum(there) - 1
+    return pair_fingerprints(words.take(pa.array(np.flatnonzero(there))), place[low], place[high])
 
 
 def association(kind: str, n_xy: np.ndarray, n_x: np.ndarray, n_y: np.ndarray, n: int) -> np.ndarray:
@@ -543,26 +563,92 @@ def leading(score: np.ndarray, inputs: tuple[np.ndarray, ...], most: int) -> np.
 BEST = "w1 string, w2 string, n_xy bigint, est double, n_x bigint, n_y bigint, n bigint"
 
 
-def best(spec: SketchSpec, kind: str, most: int, known, total: int):
-    """Kernel of a slice: its pairs that may be among the ``most`` best by their counts or by their estimates."""
+def best(kind: str, most: int, known, total: int):
+    """Rows of the pairs that may be among the ``most`` best by their counts or by their estimates."""
 
-    def work(key: tuple, table: pa.Table) -> pa.Table:
-        pairs, n, seen, sums = folded(in_order(table), spec, known)
+    def rows(pairs: np.ndarray, n: np.ndarray, est: np.ndarray) -> pa.Table:
         order = np.argsort(pairs)  # as their items go
-        pairs, n, est = pairs[order], n[order], answers(seen, sums, spec)[order]
+        pairs, n, est = pairs[order], n[order], est[order]
         words, margin = known.value
         low, high = pairs // len(words), pairs % len(words)
         x, y = margin[low], margin[high]
         own = np.unique(np.concatenate([leading(association(kind, v, x, y, total), (v, x, y), most) for v in (n, est)]))
-        columns = [words.take(pa.array(low[own])), words.take(pa.array(high[own])), n[own].astype(np.int64), est[own], x[own], y[own], np.full(len(own), total)]
+        columns = [words.take(pa.array(low[own])), words.take(pa.array(high[own])), n[own].astype(np.int64), est[own].astype(np.float64), x[own], y[own], np.full(len(own), total)]
         return pa.table([pa.array(c) if isinstance(c, np.ndarray) else c for c in columns], ["w1", "w2", "n_xy", "est", "n_x", "n_y", "n"])
 
+    return rows
+
+
+def folded_best(spec: SketchSpec, known, rows):
+    """Kernel of a slice: ``rows`` of its pairs."""
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        released()  # the last slice's
+        pairs, n, seen, sums = folded(in_order(table), spec, known)
+        return rows(pairs, n, answers(seen, sums, spec))
+
+    return work
+
+
+# Additive grids asked by their least cell: items meet in blocks of columns of one row of the grid after the other.
+
+MET = "key int, pairs binary, n binary, least binary"
+
+
+def planes(x: np.ndarray) -> bytes:
+    """64-bit numbers, lowest bytes first, so that the zeros of small ones are runs."""
+    return np.ascontiguousarray(x.astype(np.int64).view(np.uint8).reshape(-1, 8).T).tobytes()
+
+
+def unplaned(column: pa.ChunkedArray) -> np.ndarray:
+    parts = [np.frombuffer(x.as_buffer(), np.uint8).reshape(8, -1).T for x in column]
+    return np.ascontiguousarray(np.concatenate(parts)).view(np.int64).reshape(-1)
+
+
+def column_block(fp: np.ndarray, spec: SketchSpec, k: int, slices: int) -> np.ndarray:
+    return form(fp, spec.seed, "row", k) % spec.width // -(-spec.width // slices)
+
+
+def least_so_far(spec: SketchSpec, k: int, slices: int, known, rows):
+    """Kernel of a block of row ``k``: its items' least cells of the rows up to this one, sent on to the next row's blocks,
+    or ``rows`` of its pairs after the last."""
+    per = -(-spec.width // slices)
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        released()  # the last block's
+        if k:
+            pairs, n, least = (unplaned(table.column(c)) for c in ("pairs", "n", "least"))
+        else:
+            items = pa.array(joined(table.column("fps"))).dictionary_encode()
+            pairs = items.dictionary.to_numpy()
+            n = np.bincount(items.indices.to_numpy(), joined(table.column("counts")), len(pairs)).astype(np.int64)
+        fp = numbered_fingerprints(pairs, known.value[0])
+        at = form(fp, spec.seed, "row", k) % spec.width % per
+        own = np.bincount(at, n, per).astype(np.int64)[at]
+        least = np.minimum(least, own) if k else own
+        if k == spec.d - 1:
+            return rows(pairs, n, least)
+        block = column_block(fp, spec, k + 1, slices)
+        order = np.argsort(block.astype(np.uint16), kind="stable")  # of at most 1 << 16 slices
+        block, pairs, n, least = (x[order] for x in (block, pairs, n, least))
+        cuts = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)]
+        out = [(int(block[a]), *(planes(x[a:b]) for x in (pairs, n, least))) for a, b in zip(cuts, cuts[1:])]
+        return pa.table([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.binary(), pa.binary(), pa.binary()))], ["key", "pairs", "n", "least"])
+
     return work
 
 
 def best_pairs(lists: DataFrame, spec: SketchSpec, kind: str, most: int, pairs: int, known, total: int, size: int, stop: tuple[str, ...] = ()) -> DataFrame:
     """Pairs (w1, w2) of one chunk with count, estimate and margins: all that may be among the ``most`` best by either."""
-    slices = min(slices_of([(0, pairs)]), spec.parts if spec.layout == "sharded" else 1)
+    rows, slices = best(kind, most, known, total), slices_of([(0, pairs)])
+    if not spec.additive:
+        slices = min(slices, spec.parts if spec.layout == "sharded" else 1)
     with shuffles_dropped(lists.sparkSession):
-        found = lists.mapInArrow(runs(spec, slices, size, stop, known), RUNS).groupBy("key").applyInArrow(best(spec, kind, most, known, total), BEST)
-        return written(found, "best-pairs")
+        met = lists.mapInArrow(runs(spec, slices, size, stop, known), RUNS)
+        if not spec.additive:
+            return written(met.groupBy("key").applyInArrow(folded_best(spec, known, rows), BEST), "best-pairs")
+        for k in range(spec.d):
+            met = met.groupBy("key").applyInArrow(least_so_far(spec, k, slices, known, rows), BEST if k == spec.d - 1 else MET)
+            if k == 0:  # the runs' shuffle files go
+                met = written(met, "first-row")
+        return written(met, "best-pairs")

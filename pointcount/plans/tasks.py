@@ -148,8 +148,8 @@ def ranking_recall(docs: DataFrame, method: str, score: str, ks: list[int], size
 
 def packed_best(docs: DataFrame, method: str, score: str, most: int, size: int, lang: str, marginals: str, scale: str, ratio: float | None) -> DataFrame | None:
     """item, n_xy, est, n_x, n_y, n of all pairs that may be among the best, from packed runs; None where there are no
-    pairs, for additive methods, and for a vocabulary beyond ``packed.VOCABULARY``."""
-    if METHODS[method][1] == "add":
+    pairs, for additive methods but ``row_min``, and for a vocabulary beyond ``packed.VOCABULARY``."""
+    if METHODS[method][1] == "add" and method != "row_min":
         return None
     stop = tuple(S.STOP_WORDS[lang])
     lists = packed.token_lists(docs.where(F.col("lang") == lang).select("doc_id", "text"), 1)
