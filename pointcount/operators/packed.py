@@ -17,6 +17,7 @@ import hashlib
 import math
 from collections.abc import Iterator
 from contextlib import contextmanager
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -28,12 +29,14 @@ from ..functions.hashing import LIMBS, PRIME, coefficients
 from ..sources.io import written
 from ..spec import SketchSpec
 from .sequential import Lockstep, counters
+from .sketch import CELLS
 from .streams import SENTENCE_END
 
 #: Pairs that a task makes at once, updates of a slice, updates of a pass, and digests that stay in a core's cache.
 RUN, SLICE, PASS, CACHED = 1 << 21, 1 << 21, 1 << 25, 1 << 15
 VOCABULARY = 96 << 20  # bytes of words and margins that go to every task
 BLOCK = 1 << 18  # counters of an additive grid that are summed together
+PROBED = 1 << 23  # counters of a grid that are asked for in one pass of the corpus
 _SINES = [int(abs(math.sin(i + 1)) * 2**32) & 0xFFFFFFFF for i in range(64)]
 _TURNS = [[7, 12, 17, 22], [5, 9, 14, 20], [4, 11, 16, 23], [6, 10, 15, 21]]
 _START = (0x67452301, 0xEFCDAB89, 0x98BADCFE, 0x10325476)
@@ -206,7 +209,7 @@ def words_of(sentences: pa.Array, stop: tuple[str, ...] = ()) -> tuple[pa.Array,
 
 def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...] = (), known=None):
     """Kernel from (doc_id, chunk, sentences) to rows of a run and key = chunk * slices + slice. Without a spec slices
-    are of ``pair_names``, for additive methods of fingerprints, and each is sent once with its count. With ``known``
+    are of ``pair_names``, each sent once, for additive methods of fingerprints, each sent once with its count. With ``known``
     (``sent_words``) numbers of pairs of its words stand for the fingerprints."""
 
     def made(batches: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -259,7 +262,7 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
             order = np.argsort(number, kind="stable")
             number, fps, n = number[order], fp[inverse[order]], n[order].astype(np.int64)
             cuts = [0, *(np.flatnonzero(np.diff(number)) + 1).tolist(), len(number)]
-            yield of_rows([(int(chunks[number[a] // slices]) * slices + int(number[a]) % slices, 0, b"", n[a:b].tobytes(), fps[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])])
+            yield of_rows([(int(chunks[number[a] // slices]) * slices + int(number[a]) % slices, 0, b"", b"" if spec is None else n[a:b].tobytes(), fps[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])])
             return
         number = (own[at] * slices + slot[inverse]).astype(np.uint16)
         order = np.argsort(number, kind="stable")
@@ -496,6 +499,71 @@ def pair_errors(lists: DataFrame, totals: list[tuple[int, int]], specs: list[Ske
     return out
 
 
+# Few probes of an additive grid: each task keeps sums of the counters asked for, whatever the size of the grid.
+
+SUMS = "key int, places binary, sums binary"
+
+
+def asked_sums(spec: SketchSpec, size: int, stop: tuple[str, ...], sent):
+    """Kernel from (doc_id, chunk, sentences) to a task's sums of the asked counters, in blocks of them."""
+    pairs = runs(spec, 1, size, stop)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        asked = sent.value
+        # A bit for the last digits of each asked counter; what passes is looked for among them.
+        digits = (1 << (8 * len(asked)).bit_length()) - 1
+        flags = np.zeros(digits + 1, bool)
+        flags[asked & digits] = True
+        bits = np.packbits(flags, bitorder="little")
+        del flags
+        sums = np.zeros(len(asked), np.int64)
+        for batch in pairs(batches):
+            fp, n = (np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in batch.column(c)]) for c in ("fps", "counts"))
+            for k in range(spec.d):
+                at = form(fp, spec.seed, "row", k) % spec.width + k * spec.width
+                low = at & digits
+                may = np.flatnonzero((bits[low >> 3] >> (low & 7).astype(np.uint8)) & 1)
+                place = np.searchsorted(asked, at[may])
+                place[place == len(asked)] = 0
+                good = asked[place] == at[may]
+                np.add.at(sums, place[good], n[may[good]])
+        some = np.flatnonzero(sums)
+        cuts = [0, *(np.flatnonzero(np.diff(some // BLOCK)) + 1).tolist(), len(some)]
+        rows = [(int(some[a]) // BLOCK, (some[a:b] % BLOCK).astype(np.int32).tobytes(), sums[some[a:b]].tobytes()) for a, b in zip(cuts, cuts[1:]) if a < b]
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int32(), pa.binary(), pa.binary()))], ["key", "places", "sums"])
+        released()
+
+    return run
+
+
+def summed(spec: SketchSpec, sent):
+    """Kernel of a block of asked counters: those that are not zero, as cells of a sketch."""
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        places = np.concatenate([np.frombuffer(x.as_buffer(), np.int32) for x in table.column("places")])
+        values = np.bincount(places, joined(table.column("sums"))).astype(np.int64)
+        some = np.flatnonzero(values)
+        cell = sent.value[key[0].as_py() * BLOCK + some]
+        columns = [np.zeros(len(cell), np.int32), (cell // spec.width).astype(np.int32), cell % spec.width, values[some]]
+        return pa.table([pa.array(c) for c in columns], ["shard", "row", "col", "val"])
+
+    return work
+
+
+def probed_cells(lists: DataFrame, spec: SketchSpec, words: pa.Array, low: np.ndarray, high: np.ndarray, size: int, stop: tuple[str, ...] = ()) -> DataFrame:
+    """The cells of one chunk's ``row_min`` grid that answer the pairs ``words[low]``, ``words[high]``."""
+    spark, out, per = lists.sparkSession, [], max(1, PROBED // spec.d)
+    with shuffles_dropped(spark):
+        for begin in range(0, len(low), per):
+            asked = np.unique(cells(pair_fingerprints(words, low[begin : begin + per], high[begin : begin + per]), spec)) - 1
+            sent = spark.sparkContext.broadcast(asked)
+            out.append(written(lists.mapInArrow(asked_sums(spec, size, stop, sent), SUMS).groupBy("key").applyInArrow(summed(spec, sent), CELLS), "probed-cells"))
+    if not out:
+        return spark.createDataFrame([], CELLS)
+    return out[0] if len(out) == 1 else reduce(DataFrame.unionByName, out).distinct()
+
+
 # Rankings: words by number, and of each slice the pairs that may be among the best.
 
 

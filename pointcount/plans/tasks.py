@@ -9,6 +9,8 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -19,7 +21,7 @@ from ..operators import streams as S
 from ..operators.algebra import build
 from ..operators.exact import exact_counts_for
 from ..operators.relational import numbered
-from ..operators.sketch import Sketch
+from ..operators.sketch import TOTALS, Sketch
 from ..sources.io import written
 from ..spec import METHODS, SketchSpec
 from . import planner
@@ -296,12 +298,36 @@ def polarity_sets(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame, DataFr
 def polarity_estimates(docs: DataFrame, seeds: DataFrame, tests: DataFrame, methods: list[str], size: dict, window: int = 7) -> DataFrame:
     """word, gold, seed, polarity, item and the pair's count by each method. Exact counts look at pairs of a seed and a
     test word only; the sketches take the whole stream."""
-    stream = S.window_pairs(kept(docs), window)
     probes = tests.crossJoin(F.broadcast(seeds.select(F.col("word").alias("seed"), "polarity"))).withColumn("item", S.pair_key(F.col("word"), F.col("seed")))  # 14 rows a word
+    sketch = packed_probed(docs, seeds, tests, size, window) if methods == ["row_min"] else None
+    if sketch is not None:
+        return planner.query(sketch, probes, ("word", "gold", "seed", "polarity")).withColumnRenamed("est", "row_min")
+    stream = S.window_pairs(kept(docs), window)
     est = estimates(stream, probes, methods, size, PAIR_SEQ, exact=S.restrict(stream, seeds, tests))
     return probes.join(est, "item")
 
 
+def packed_probed(docs: DataFrame, seeds: DataFrame, tests: DataFrame, size: dict, window: int, lang: str = "en") -> Sketch | None:
+    """The cells of the ``row_min`` grid that pairs of a seed and a test word ask, from packed runs; None where there are
+    no pairs and for test words beyond ``packed.VOCABULARY``."""
+    stop = tuple(S.STOP_WORDS[lang])
+    lists = packed.token_lists(docs.where(F.col("lang") == lang).select("doc_id", "text"), 1)
+    pairs = (packed.word_margins(lists, window, stop).agg(F.sum("m")).first()[0] or 0) // 2
+    if not pairs or (tests.agg(F.sum(F.octet_length("word") + 16)).first()[0] or 0) > packed.VOCABULARY:
+        return None
+    ends = [r["word"] for r in seeds.collect()]  # 14 rows
+    asked = tests.select("word").toArrow().column("word").to_pylist()  # size checked above
+    words = sorted({*ends, *asked}, key=str.encode)
+    number = {w: i for i, w in enumerate(words)}
+    own = lambda x: np.array([number[w] for w in x], np.int64)
+    a, b = np.repeat(own(asked), len(ends)), np.tile(own(ends), len(asked))
+    seen = {"tokens": pairs, "types": packed.pair_types(lists, [(0, pairs)], window, stop), "chunks": 1}
+    spec = planner.sized("row_min", seen, **size)
+    cells = packed.probed_cells(lists, spec, pa.array(words, pa.string()), np.minimum(a, b), np.maximum(a, b), window, stop)
+    totals = docs.sparkSession.createDataFrame([(pairs, pairs, 0)], TOTALS)
+    return Sketch(spec, cells, totals)
+
+
 def polarity_scores(docs: DataFrame, labels: DataFrame, methods: list[str], ratio: float, marginals: str = "word") -> DataFrame:
     """word, gold, and for each method so_, evidence_ and whether the sign is right."""
     seeds, tests = polarity_sets(docs, labels)
