@@ -28,12 +28,13 @@ from pyspark.sql import functions as F
 from ..functions.hashing import LIMBS, PRIME, coefficients
 from ..sources.io import written
 from ..spec import SketchSpec
-from .sequential import Lockstep, counters
+from .sequential import Grid, counters, threshold
 from .sketch import CELLS
 from .streams import SENTENCE_END
 
 #: Pairs that a task makes at once, updates of a slice, updates of a pass, and digests that stay in a core's cache.
-RUN, SLICE, PASS, CACHED = 1 << 21, 1 << 21, 1 << 25, 1 << 15
+RUN, SLICE, PASS, CACHED = 1 << 21, 1 << 21, 1 << 25, 1 << 14
+SIDE = 4  # the fewest shards whose updates are worth an array operation
 VOCABULARY = 96 << 20  # bytes of words and margins that go to every task
 BLOCK = 1 << 18  # counters of an additive grid that are summed together
 PROBED = 1 << 23  # counters of a grid that are asked for in one pass of the corpus
@@ -106,7 +107,8 @@ def pair_fingerprints(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.
         whole = raw[int(low[i])].as_py() + b"\x01" + raw[int(high[i])].as_py()
         out[i] = int(hashlib.md5(whole, usedforsecurity=False).hexdigest()[:15], 16)
     fits = np.flatnonzero(total <= LONGEST)
-    order = fits[np.argsort(size[low[fits]].astype(np.uint8), kind="stable")]
+    # By the sizes of both words, so a block copies little more than its words.
+    order = fits[np.argsort((size[low[fits]] << 6 | size[high[fits]]).astype(np.uint16), kind="stable")]
     first = size[low[order]]
     cuts = [0, *(np.flatnonzero(np.diff(first)) + 1).tolist(), len(order)]
     for a, b in zip(cuts, cuts[1:]):
@@ -116,7 +118,7 @@ def pair_fingerprints(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.
             block = np.zeros((len(own), 64), np.uint8)
             block[:, :n] = table[low[own], :n]
             block[:, n] = 1
-            rest = min(wide, LONGEST - n)
+            rest = min(int(size[high[own[-1]]]) + 1, LONGEST - n)
             block[:, n + 1 : n + 1 + rest] = table[high[own], :rest]
             as_words = block.view(np.uint32)
             as_words[:, 14] = total[own] * 8
@@ -323,14 +325,75 @@ def folded(fps: np.ndarray, spec: SketchSpec, known=None) -> tuple[np.ndarray, n
     fp = unique if known is None else numbered_fingerprints(unique, known.value[0])
     at = cells(fp, spec)
     shards, own = np.unique(shard_numbers(fp, spec), return_inverse=True)
-    own = own.astype(np.uint16 if len(shards) <= 1 << 16 else np.int64)
+    # Shards go by falling numbers of updates.
+    n = np.bincount(inverse, minlength=len(unique))
+    rank = np.empty(len(shards), np.int64)
+    rank[np.argsort(-np.bincount(own, n, len(shards)), kind="stable")] = np.arange(len(shards))
+    own = rank[own].astype(np.uint16 if len(shards) <= 1 << 16 else np.int64)
+    values = stepped(own, inverse, at, spec, len(shards))
+    seen = values[own[:, None], np.abs(at) - 1].astype(np.int64) * np.sign(at)
+    sums = values.reshape(len(shards), spec.d, -1).sum(axis=2, dtype=np.int64)[own] if spec.query == "denoised" or spec.family == "row" else None
+    return unique, n, seen, sums
+
+
+def middle(rows: np.ndarray) -> np.ndarray:
+    """Medians of the columns of an odd number of rows."""
+    if len(rows) != 3:
+        return np.sort(rows, axis=0)[len(rows) // 2]
+    a, b, c = rows
+    return np.maximum(np.minimum(a, b), np.minimum(np.maximum(a, b), c))
+
+
+def stepped(own: np.ndarray, inverse: np.ndarray, at: np.ndarray, spec: SketchSpec, shards: int) -> np.ndarray:
+    """Grids of a slice's shards after one update for each of ``inverse``, which are numbers of items; items have their
+    shards ``own``, numbered by falling numbers of updates, and cells ``at``. As ``Lockstep`` folds them, with each step's
+    updates side by side and counters of 32 bits, which hold more than a slice has updates."""
+    if len(inverse) >= 1 << 31:
+        raise ValueError("too many updates in a slice")
+    size = counters(spec)
+    values = np.zeros((shards, size), np.int32)
+    flat = values.reshape(-1)
+    place = np.ascontiguousarray((own.astype(np.int64)[:, None] * size + np.abs(at) - 1).T)
+    sign = np.ascontiguousarray(np.sign(at).T.astype(np.int32)) if spec.signed else None
     s = own[inverse]
-    order = np.argsort(s, kind="stable")
-    grids = Lockstep(spec, shards)
-    grids.fold(s[order].astype(np.int64), at[inverse[order]], np.ones(len(s), np.int64))
-    seen = grids.values[own[:, None], np.abs(at) - 1] * np.sign(at)
-    sums = grids.values.reshape(len(shards), spec.d, -1).sum(axis=2)[own] if spec.query == "denoised" or spec.family == "row" else None
-    return unique, np.bincount(inverse, minlength=len(unique)), seen, sums
+    in_shards = inverse[np.argsort(s, kind="stable")]
+    length = np.bincount(s, minlength=shards)
+    begin = np.cumsum(length) - length
+    # Step t takes the update t of each shard that has one: a prefix of the shards.
+    width = shards - np.searchsorted(length[::-1], np.arange(int(length[0])), side="right")
+    edge = np.append(0, np.cumsum(width))
+    updates = np.empty(len(inverse), np.int32)
+    updates[edge[np.arange(len(inverse)) - np.repeat(begin, length)] + np.repeat(np.arange(shards), length)] = in_shards
+    steps = int(np.searchsorted(-width, -SIDE, side="right"))
+    decays, bounded = spec.update.startswith("decay"), spec.signed_rule == "bounded"
+    t = 0
+    while t < steps:
+        upto = min(steps, max(t + 1, int(np.searchsorted(edge, edge[t] + CACHED, side="right")) - 1))
+        block = updates[edge[t] : edge[upto]]
+        places = place[:, block]
+        signs = None if sign is None else sign[:, block]
+        for a, b in zip((edge[t:upto] - edge[t]).tolist(), (edge[t + 1 : upto + 1] - edge[t]).tolist()):
+            p = places[:, a:b]
+            seen = flat[p]
+            if signs is None:
+                flat[p] = np.maximum(seen, seen.min(axis=0) + 1)
+            else:
+                seen *= signs[:, a:b]
+                level = middle(seen) + 1
+                to = np.minimum(level, seen + 1) if bounded else level
+                flat[p] = np.where(seen < level, to, seen) * signs[:, a:b]
+            t += 1
+            if decays and not t % spec.window:
+                grids = values[: b - a]
+                grids -= (grids > 0) & (grids <= int(threshold(spec, np.array(t // spec.window))))
+    for i in range(int(np.searchsorted(-length, -steps, side="left"))):
+        grid = Grid(spec, values[i].tolist(), steps, steps // spec.window if decays else 0)
+        rest = in_shards[begin[i] + steps : begin[i] + length[i]]
+        first = np.arange(len(rest)) if decays else np.flatnonzero(np.diff(rest, prepend=-1))  # equal neighbours are one update
+        for cell, c in zip(at[rest[first]].tolist(), np.diff(np.append(first, len(rest))).tolist()):
+            grid.update(cell, c)
+        values[i] = grid.values
+    return values
 
 
 BUCKETS = "method string, chunk int, true_n bigint, n_items bigint, abs_e double, over_e double, under_e double"

@@ -7,7 +7,9 @@ import pyarrow as pa
 import pytest
 
 from pointcount.operators import packed as K
+from pointcount.operators.sequential import Grid, counters
 from pointcount.plans import tasks as P
+from pointcount.spec import SketchSpec
 
 SF = "/root/testdata/sf0.001"
 TEXTS = [(3, "One two, three one two. The end of one two\nthree!"), (11, None), (12, ""), (1, "a b a b a b a b a b a b"), (23, "éa ßb éa Zz 1 2 zz"), (2, "x " * 40), (13, f"{'w' * 60} {'y' * 54} a {'u' * 27}")]
@@ -134,3 +136,20 @@ def test_probes_of_nothing(spark):
     assert tuple(P.polarity(docs, labels, "row_min", 2.5).first())[0] == 0
     docs = docs.unionByName(spark.createDataFrame([(4, "en", "red green blue")], docs.schema))
     assert tuple(P.polarity(docs, labels, "row_min", 2.5).first())[0] == 0
+
+
+@pytest.mark.parametrize("method, options", [("row_min_cu", {}), ("row_signed_cu", {}), ("row_signed_cu", {"signed_rule": "bounded"}), ("decay_linear_cu", {}), ("decay_sqrt_cu", {}), ("flat_min_cu", {})])
+@pytest.mark.parametrize("d", [3, 5])
+def test_steps_fold_as_single_updates(method, options, d):
+    """Even shards go side by side, a hot one's rest alone: the same counters as one update at a time."""
+    spec = SketchSpec(method, 16 * 8, d, layout="sharded", parts=8, **options)
+    rng = np.random.default_rng(5)
+    names = rng.integers(0, 1 << 60, 300)
+    fps = names[np.where(rng.random(6000) < 0.3, 7, rng.integers(0, 300, 6000))]
+    items, n, seen, _ = K.folded(fps, spec)
+    assert (np.abs(K.cells(items, spec)).max(axis=1) <= counters(spec)).all() and n.sum() == 6000
+    grids = {}
+    for at, shard in zip(K.cells(fps, spec).tolist(), K.shard_numbers(fps, spec).tolist()):
+        grids.setdefault(shard, Grid(spec)).update(at, 1)
+    for at, shard, own in zip(K.cells(items, spec).tolist(), K.shard_numbers(items, spec).tolist(), seen.tolist()):
+        assert [grids[shard].values[abs(x) - 1] * (1 if x > 0 else -1) for x in at] == own
