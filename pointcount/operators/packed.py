@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import LIMBS, PRIME, coefficients
-from ..sources.io import written
+from ..sources.io import shared_scratch, written
 from ..spec import SketchSpec
 from .sequential import Grid, counters, threshold
 from .sketch import CELLS
@@ -45,11 +45,10 @@ LONGEST = 55  # bytes of a message of one block
 
 
 def digest(blocks: np.ndarray) -> np.ndarray:
-    """The first 60 bits of the MD5 digests of padded messages of one block each, as (n, 16) words."""
-    out = np.empty(len(blocks), np.int64)
-    for begin in range(0, len(blocks), CACHED):
-        x = np.ascontiguousarray(blocks[begin : begin + CACHED].T)
-        used = x.any(axis=1)
+    """The first 60 bits of the MD5 digests of padded messages of one block each, as (16, n) words."""
+    out, used = np.empty(blocks.shape[1], np.int64), blocks.any(axis=1)
+    for begin in range(0, blocks.shape[1], CACHED):
+        x = blocks[:, begin : begin + CACHED]
         a, b, c, d = (np.full(x.shape[1], v, np.uint32) for v in _START)
         f, t = np.empty_like(a), np.empty_like(a)
         for i in range(64):
@@ -88,50 +87,94 @@ def digest(blocks: np.ndarray) -> np.ndarray:
     return out
 
 
-def pair_fingerprints(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.ndarray:
-    """Fingerprints of ``words[low]``, the separator, ``words[high]``."""
-    raw = words.cast(pa.large_binary())
+def padded(raw: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Words of up to ``LONGEST`` bytes as rows of 64 bytes, others as zeros, and the sizes of all."""
     edges = np.frombuffer(raw.buffers()[1], np.int64)[raw.offset : raw.offset + len(raw) + 1]
     data, size = np.frombuffer(raw.buffers()[2] or b"", np.uint8), np.diff(edges)
-    # Each word with the bit that ends a message behind it.
-    wide = min(int(size.max(initial=0)), LONGEST - 1) + 1
-    table = np.zeros((len(raw), wide), np.uint8)
-    short = np.flatnonzero(size < wide)
+    table = np.zeros((len(raw), 64), np.uint8)
+    short = np.flatnonzero(size <= LONGEST)
     row = np.repeat(short, size[short])
     place = np.arange(len(row)) - np.repeat(np.cumsum(size[short]) - size[short], size[short])
     table[row, place] = data[edges[row] + place]
+    return table, size
+
+
+def columns_of(table: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(table.view(np.uint32).T)
+
+
+def pair_fingerprints(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Fingerprints of ``words[low]``, the separator, ``words[high]``."""
+    raw = words.cast(pa.large_binary())
+    table, size = padded(raw)
+    short = np.flatnonzero(size < LONGEST)
+    # First words with the separator behind them; second ones with the bit that ends a message, at each place in four bytes.
+    first_words, second_words = table.copy(), []
+    first_words[short, size[short]] = 1
+    first_words = columns_of(first_words)
     table[short, size[short]] = 0x80
+    for r in range(4):
+        moved = np.zeros_like(table)
+        moved[:, r:] = table[:, : 64 - r]
+        second_words.append(columns_of(moved))
     total = size[low] + size[high] + 1
     out = np.empty(len(low), np.int64)
     for i in np.flatnonzero(total > LONGEST).tolist():
         whole = raw[int(low[i])].as_py() + b"\x01" + raw[int(high[i])].as_py()
         out[i] = int(hashlib.md5(whole, usedforsecurity=False).hexdigest()[:15], 16)
     fits = np.flatnonzero(total <= LONGEST)
-    # By the sizes of both words, so a block copies little more than its words.
+    # By the sizes of both words, so a block gathers little more than its words.
     order = fits[np.argsort((size[low[fits]] << 6 | size[high[fits]]).astype(np.uint16), kind="stable")]
     first = size[low[order]]
     cuts = [0, *(np.flatnonzero(np.diff(first)) + 1).tolist(), len(order)]
     for a, b in zip(cuts, cuts[1:]):
         for begin in range(a, b, CACHED):
             own = order[begin : min(b, begin + CACHED)]
-            n = int(first[begin])
-            block = np.zeros((len(own), 64), np.uint8)
-            block[:, :n] = table[low[own], :n]
-            block[:, n] = 1
-            rest = min(int(size[high[own[-1]]]) + 1, LONGEST - n)
-            block[:, n + 1 : n + 1 + rest] = table[high[own], :rest]
-            as_words = block.view(np.uint32)
-            as_words[:, 14] = total[own] * 8
-            out[own] = digest(as_words)
+            one, two, x = low[own], high[own], np.zeros((16, len(own)), np.uint32)
+            q, r = divmod(int(first[begin]) + 1, 4)
+            for j in range(q + (r > 0)):
+                np.take(first_words[j], one, out=x[j])
+            second = second_words[r]
+            for j in range(min(14 - q, (r + int(size[high[own[-1]]])) // 4 + 1)):
+                x[q + j] |= second[j][two]
+            x[14] = total[own] * 8
+            out[own] = digest(x)
     return out
 
 
 def pair_names(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.ndarray:
     """Numbers of 63 bits that tell pairs apart, from digests of the words; cheaper than fingerprints."""
-    each = np.array([int.from_bytes(hashlib.md5(w.encode(), usedforsecurity=False).digest()[:8], "little") for w in words.to_pylist()], np.uint64)
+    raw = words.cast(pa.large_binary())
+    table, size = padded(raw)
+    short = np.flatnonzero(size <= LONGEST)
+    table[short, size[short]] = 0x80
+    x = columns_of(table)
+    x[14] = size * 8
+    each = digest(x).astype(np.uint64)
+    for i in np.flatnonzero(size > LONGEST).tolist():
+        each[i] = int(hashlib.md5(raw[i].as_py(), usedforsecurity=False).hexdigest()[:15], 16)
     return ((each[low] * np.uint64(0x9E3779B97F4A7C15) + each[high] * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(1)).astype(np.int64)
 
 
+def numbered(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values in rising order, and for each value its number among them. Values are not negative."""
+    bits = len(values).bit_length()
+    if len(values) and int(values.max()) < 1 << (63 - bits):  # values with their places, sorted without a permutation
+        both = values.astype(np.int64) << bits
+        both |= np.arange(len(values))
+        both.sort()
+        order = both & ((1 << bits) - 1)
+        both >>= bits
+    else:
+        order = np.argsort(values)
+        both = values[order]
+    new = np.ones(len(both), bool)
+    np.not_equal(both[1:], both[:-1], out=new[1:])
+    number = np.empty(len(both), np.int32 if len(both) < 1 << 31 else np.int64)
+    number[order] = np.cumsum(new, dtype=number.dtype) - 1
+    return both[new], number
+
+
 def form(fp: np.ndarray, seed: int, use: str, k: int) -> np.ndarray:
     """The affine form of ``hashing.affine`` over fingerprints."""
     a = coefficients(seed, use, k)
@@ -176,12 +219,27 @@ def token_lists(docs: DataFrame, chunks: int = 10) -> DataFrame:
     return docs.where("text is not null").select("doc_id", F.pmod("doc_id", F.lit(chunks)).cast("int").alias("chunk"), lists.alias("sentences"))
 
 
-def pair_totals(lists: DataFrame, size: int) -> list[tuple[int, int]]:
-    """Number of pairs of each chunk that has any."""
+def split_once(lists: DataFrame, size: int) -> DataFrame:
+    """doc_id, pairs (their number), lines (sentences of two tokens at least, which others have no pairs of), chunk: in the
+    shared folder, each chunk in files of its own, so that passes neither split texts again nor read other chunks."""
     one = lambda n: sum((F.greatest(n - o, F.lit(0)) for o in range(1, size)), F.lit(0)).cast("bigint")
     pairs = F.aggregate("sentences", F.lit(0).cast("bigint"), lambda a, s: a + one(F.size(s)))
-    rows = lists.groupBy("chunk").agg(F.sum(pairs).alias("n")).where("n > 0").collect()  # a row a chunk
-    return sorted((r["chunk"], r["n"]) for r in rows)
+    lines = F.array_join(F.transform("sentences", lambda s: F.array_join(s, " ")), "\n")
+    long = lists.select("doc_id", "chunk", F.filter("sentences", lambda s: F.size(s) > 1).alias("sentences"))
+    out, path = long.select("doc_id", pairs.alias("pairs"), lines.alias("lines"), "chunk"), shared_scratch(lists.sparkSession, "token-lines")
+    out.write.option("compression", "zstd").partitionBy("chunk").parquet(path)
+    return lists.sparkSession.read.schema(out.schema).parquet(path).where("pairs > 0")
+
+
+def from_lines(lines: pa.Array) -> pa.Array:
+    """Token lists of each sentence."""
+    sentences = pc.split_pattern(lines, "\n")
+    return pa.ListArray.from_arrays(sentences.offsets, pc.split_pattern(sentences.flatten(), " "))
+
+
+def pair_totals(lists: DataFrame) -> list[tuple[int, int]]:
+    """Number of pairs of each chunk that has any, of ``split_once``."""
+    return sorted((r["chunk"], r["n"]) for r in lists.groupBy("chunk").agg(F.sum("pairs").alias("n")).collect())  # a row a chunk
 
 
 RUNS = "key int, begin bigint, docs binary, counts binary, fps binary"
@@ -210,7 +268,7 @@ def words_of(sentences: pa.Array, stop: tuple[str, ...] = ()) -> tuple[pa.Array,
 
 
 def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...] = (), known=None):
-    """Kernel from (doc_id, chunk, sentences) to rows of a run and key = chunk * slices + slice. Without a spec slices
+    """Kernel from (doc_id, chunk, sentences or lines) to rows of a run and key = chunk * slices + slice. Without a spec slices
     are of ``pair_names``, each sent once, for additive methods of fingerprints, each sent once with its count. With ``known``
     (``sent_words``) numbers of pairs of its words stand for the fingerprints."""
 
@@ -238,10 +296,9 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
             keys[: len(a), o - 1] = np.where(sentence[:-o] == sentence[o:], np.minimum(a, b) * len(rank) + np.maximum(a, b), -1)
         at = np.repeat(of_doc[sentence], (keys >= 0).sum(axis=1))  # the document of each pair
         keys = keys.reshape(-1)
-        pairs = pa.array(keys[keys >= 0]).dictionary_encode()
-        if not len(pairs):
+        unique, inverse = numbered(keys[keys >= 0])
+        if not len(unique):
             return
-        unique, inverse = pairs.dictionary.to_numpy(), pairs.indices.to_numpy()
         words, low, high = dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
         fp = pair_names(words, low, high) if spec is None else pair_fingerprints(words, low, high)
         counted = spec is None or spec.additive
@@ -285,6 +342,9 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
         for batch in batches:
+            if "lines" in batch.schema.names:
+                columns = [batch.column("doc_id"), batch.column("chunk"), from_lines(batch.column("lines"))]
+                batch = pa.RecordBatch.from_arrays(columns, ["doc_id", "chunk", "sentences"])
             # Pairs up to each document, at most.
             words = pc.list_value_length(pc.list_flatten(batch.column("sentences"))).to_numpy(zero_copy_only=False)
             edges = np.cumsum(pc.list_value_length(batch.column("sentences")).to_numpy(zero_copy_only=False))
@@ -320,11 +380,10 @@ def in_order(table: pa.Table) -> np.ndarray:
 
 def folded(fps: np.ndarray, spec: SketchSpec, known=None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray | None]:
     """A slice's distinct items, their counts, their sign-restored cells after the fold, and the sums of their rows."""
-    items = pa.array(fps).dictionary_encode()
-    unique, inverse = items.dictionary.to_numpy(), items.indices.to_numpy()
+    unique, inverse = numbered(fps)
     fp = unique if known is None else numbered_fingerprints(unique, known.value[0])
     at = cells(fp, spec)
-    shards, own = np.unique(shard_numbers(fp, spec), return_inverse=True)
+    shards, own = numbered(shard_numbers(fp, spec))
     # Shards go by falling numbers of updates.
     n = np.bincount(inverse, minlength=len(unique))
     rank = np.empty(len(shards), np.int64)
@@ -401,7 +460,7 @@ BUCKETS = "method string, chunk int, true_n bigint, n_items bigint, abs_e double
 
 def bucket_rows(chunk: int, n: np.ndarray, found: list[tuple[str, np.ndarray]]) -> pa.Table:
     """Sums of relative errors of the items of each true count."""
-    values, own = np.unique(n, return_inverse=True)
+    values, own = numbered(n)
     out = []
     for method, est in found:
         e = (est - n) / n
@@ -447,9 +506,8 @@ def asking(spec: SketchSpec, slices: int):
 
     def work(key: tuple, table: pa.Table) -> pa.Table:
         slice_key = key[0].as_py()
-        items = pa.array(joined(table.column("fps"))).dictionary_encode()
-        fp = items.dictionary.to_numpy()
-        n = np.bincount(items.indices.to_numpy(), joined(table.column("counts")), len(fp)).astype(np.int64)
+        fp, number = numbered(joined(table.column("fps")))
+        n = np.bincount(number, joined(table.column("counts")), len(fp)).astype(np.int64)
         at = cells(fp, spec)
         add = np.sign(at) * n[:, None]
         if spec.family == "flat" and spec.dedupe_cells:  # an item counts once in a cell
@@ -499,7 +557,8 @@ def answered_errors(specs: list[SketchSpec], slices: int, totals: dict[int, int]
 
 def distinct(table: pa.Table) -> pa.Table:
     """Number of distinct pairs of a slice."""
-    return pa.table({"n": pa.array([len(np.unique(np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in table.column("fps")])))], pa.int64())})
+    names = np.sort(joined(table.column("fps")))
+    return pa.table({"n": pa.array([int((names[1:] != names[:-1]).sum()) + (len(names) > 0)], pa.int64())})
 
 
 @contextmanager
@@ -750,9 +809,8 @@ def least_so_far(spec: SketchSpec, k: int, slices: int, known, rows):
         if k:
             pairs, n, least = (unplaned(table.column(c)) for c in ("pairs", "n", "least"))
         else:
-            items = pa.array(joined(table.column("fps"))).dictionary_encode()
-            pairs = items.dictionary.to_numpy()
-            n = np.bincount(items.indices.to_numpy(), joined(table.column("counts")), len(pairs)).astype(np.int64)
+            pairs, number = numbered(joined(table.column("fps")))
+            n = np.bincount(number, joined(table.column("counts")), len(pairs)).astype(np.int64)
         fp = numbered_fingerprints(pairs, known.value[0])
         at = form(fp, spec.seed, "row", k) % spec.width % per
         own = np.bincount(at, n, per).astype(np.int64)[at]

@@ -109,8 +109,8 @@ def over_chunks(per: DataFrame) -> DataFrame:
 
 def packed_errors(docs: DataFrame, methods: list[str], scale: str = "tokens", ratio: float | None = None, d: int = 3, size: int = 7, **options) -> DataFrame | None:
     """``bucket_errors`` from packed runs of the documents' pairs; None if they have none."""
-    lists = packed.token_lists(docs)
-    totals = packed.pair_totals(lists, size)
+    lists = packed.split_once(packed.token_lists(docs), size)
+    totals = packed.pair_totals(lists)
     if not totals:
         return None
     seen = {"tokens": sum(n for _, n in totals), "chunks": len(totals)}
