@@ -156,6 +156,27 @@ def pair_names(words: pa.Array, low: np.ndarray, high: np.ndarray) -> np.ndarray
     return ((each[low] * np.uint64(0x9E3779B97F4A7C15) + each[high] * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(1)).astype(np.int64)
 
 
+def ordered(values: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of values of 60 bits and the values in it: sorted by what of them stands beside their places, then runs
+    that are equal in that alone."""
+    cut = max(0, 60 + bits - 63)
+    if len(values) and int(values.max()) >> 60:
+        order = np.argsort(values)
+        return order, values[order]
+    both = values >> cut << bits
+    both |= np.arange(len(values))
+    both.sort()
+    order = both & ((1 << bits) - 1)
+    both >>= bits
+    out = values[order]
+    wrong = np.flatnonzero(out[1:] < out[:-1])
+    for head in np.unique(both[wrong]).tolist():
+        a, b = np.searchsorted(both, [head, head + 1]).tolist()
+        own = np.argsort(out[a:b], kind="stable")
+        order[a:b], out[a:b] = order[a:b][own], out[a:b][own]
+    return order, out
+
+
 def numbered(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Distinct values in rising order, and for each value its number among them. Values are not negative."""
     bits = len(values).bit_length()
@@ -166,8 +187,7 @@ def numbered(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         order = both & ((1 << bits) - 1)
         both >>= bits
     else:
-        order = np.argsort(values)
-        both = values[order]
+        order, both = ordered(values, bits)
     new = np.ones(len(both), bool)
     np.not_equal(both[1:], both[:-1], out=new[1:])
     number = np.empty(len(both), np.int32 if len(both) < 1 << 31 else np.int64)
@@ -429,18 +449,25 @@ def stepped(own: np.ndarray, inverse: np.ndarray, at: np.ndarray, spec: SketchSp
     while t < steps:
         upto = min(steps, max(t + 1, int(np.searchsorted(edge, edge[t] + CACHED, side="right")) - 1))
         block = updates[edge[t] : edge[upto]]
-        places = place[:, block]
-        signs = None if sign is None else sign[:, block]
+        # Rows of a step one behind the other: places of one dimension are read and written faster.
+        beside = np.arange(len(block)) + np.repeat(edge[t:upto] - edge[t], width[t:upto]) * (spec.d - 1)
+        beside = beside + np.repeat(width[t:upto], width[t:upto]) * np.arange(spec.d)[:, None]
+        places = np.empty(block.size * spec.d, np.int64)
+        places[beside] = place[:, block]
+        if sign is not None:
+            signs = np.empty(len(places), np.int32)
+            signs[beside] = sign[:, block]
         for a, b in zip((edge[t:upto] - edge[t]).tolist(), (edge[t + 1 : upto + 1] - edge[t]).tolist()):
-            p = places[:, a:b]
-            seen = flat[p]
-            if signs is None:
-                flat[p] = np.maximum(seen, seen.min(axis=0) + 1)
+            p = places[a * spec.d : b * spec.d]
+            seen = flat.take(p, mode="clip").reshape(spec.d, -1)  # all are within; this skips a check
+            if sign is None:
+                flat[p] = np.maximum(seen, reduce(np.minimum, seen) + 1).reshape(-1)
             else:
-                seen *= signs[:, a:b]
+                own_signs = signs[a * spec.d : b * spec.d].reshape(spec.d, -1)
+                seen *= own_signs
                 level = middle(seen) + 1
                 to = np.minimum(level, seen + 1) if bounded else level
-                flat[p] = np.where(seen < level, to, seen) * signs[:, a:b]
+                flat[p] = (np.where(seen < level, to, seen) * own_signs).reshape(-1)
             t += 1
             if decays and not t % spec.window:
                 grids = values[: b - a]
