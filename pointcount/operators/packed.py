@@ -199,9 +199,23 @@ def form(fp: np.ndarray, seed: int, use: str, k: int) -> np.ndarray:
     """The affine form of ``hashing.affine`` over fingerprints."""
     a = coefficients(seed, use, k)
     out = np.full(len(fp), a[0], np.int64)
-    for i in range(LIMBS):
-        out += a[i + 1] * ((fp >> (20 * (LIMBS - 1 - i))) & ((1 << 20) - 1))
-    return out % PRIME
+    for begin in range(0, len(fp), CACHED):
+        x, y = fp[begin : begin + CACHED], out[begin : begin + CACHED]
+        for i in range(LIMBS):
+            y += a[i + 1] * ((x >> (20 * (LIMBS - 1 - i))) & ((1 << 20) - 1))
+        y -= y // PRIME * PRIME  # faster than a remainder
+    return out
+
+
+def place_in(fp: np.ndarray, spec: SketchSpec, k: int) -> np.ndarray:
+    """The column of row ``k``, or the cell of a flat array."""
+    out = form(fp, spec.seed, "flat" if spec.family == "flat" else "row", k)
+    out -= out // spec.width * spec.width
+    return out
+
+
+def sign_in(fp: np.ndarray, spec: SketchSpec, k: int) -> np.ndarray:
+    return 1 - 2 * (form(fp, spec.seed, "sign", k) & 1)
 
 
 def shard_numbers(fp: np.ndarray, spec: SketchSpec) -> np.ndarray:
@@ -212,20 +226,20 @@ def cells(fp: np.ndarray, spec: SketchSpec) -> np.ndarray:
     """Signed cell numbers as ``hashing.cell_numbers`` gives them, a row for each fingerprint."""
     out = np.empty((len(fp), spec.d), np.int64)
     for k in range(spec.d):
-        out[:, k] = form(fp, spec.seed, "flat" if spec.family == "flat" else "row", k) % spec.width + 1 + (0 if spec.family == "flat" else k * spec.width)
+        out[:, k] = place_in(fp, spec, k) + 1 + (0 if spec.family == "flat" else k * spec.width)
         if spec.signed:
-            out[:, k] *= 1 - 2 * (form(fp, spec.seed, "sign", k) % 2)
+            out[:, k] *= sign_in(fp, spec, k)
     return out
 
 
 def answers(seen: np.ndarray, sums: np.ndarray | int | None, spec: SketchSpec) -> np.ndarray:
     """The query rule of ``estimate.answered`` over sign-restored cells (n, d) and the sums of their rows."""
-    least = seen.min(axis=1).astype(np.float64)
+    if spec.query == "signed":
+        return medians(seen.T)
+    least = reduce(np.minimum, seen.T).astype(np.float64)
     if spec.query == "min":
         return least
-    if spec.query == "signed":
-        return np.median(seen, axis=1)
-    cleaned = np.median(seen - (sums - seen) / (spec.width - 1), axis=1)
+    cleaned = medians((seen - (sums - seen) / (spec.width - 1)).T)
     return np.minimum(cleaned, least) if spec.capped else cleaned
 
 
@@ -262,6 +276,28 @@ def pair_totals(lists: DataFrame) -> list[tuple[int, int]]:
     return sorted((r["chunk"], r["n"]) for r in lists.groupBy("chunk").agg(F.sum("pairs").alias("n")).collect())  # a row a chunk
 
 
+# Numbers of which most are small travel in one byte each, the others in eight before them.
+
+
+def packed_small(x: np.ndarray) -> bytes:
+    large = np.flatnonzero((x < -127) | (x > 127))
+    one = x.astype(np.int8)
+    one[large] = -128
+    return np.int64(len(large)).tobytes() + x[large].astype(np.int64).tobytes() + one.tobytes()
+
+
+def unpacked_small(blob) -> np.ndarray:
+    n = int(np.frombuffer(blob, np.int64, 1)[0])
+    out = np.frombuffer(blob, np.int8, offset=8 * n + 8).astype(np.int64)
+    if n:
+        out[out == -128] = np.frombuffer(blob, np.int64, n, 8)
+    return out
+
+
+def joined_small(column: pa.ChunkedArray) -> np.ndarray:
+    return np.concatenate([unpacked_small(x.as_buffer()) for x in column])
+
+
 RUNS = "key int, begin bigint, docs binary, counts binary, fps binary"
 
 
@@ -289,7 +325,8 @@ def words_of(sentences: pa.Array, stop: tuple[str, ...] = ()) -> tuple[pa.Array,
 
 def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...] = (), known=None):
     """Kernel from (doc_id, chunk, sentences or lines) to rows of a run and key = chunk * slices + slice. Without a spec slices
-    are of ``pair_names``, each sent once, for additive methods of fingerprints, each sent once with its count. With ``known``
+    are of ``pair_names``, each sent once, for additive methods of fingerprints, each sent once with its count; slices of
+    additive grids of rows are blocks of columns of the first row. With ``known``
     (``sent_words``) numbers of pairs of its words stand for the fingerprints."""
 
     def made(batches: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -300,7 +337,6 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
             doc = table.column("doc_id").to_numpy()
         chunk = table.column("chunk").to_numpy()
         sentences = table.column("sentences").combine_chunks()
-        of_doc = np.repeat(np.arange(len(doc)), pc.list_value_length(sentences).to_numpy(zero_copy_only=False))
         dictionary, code, length = words_of(sentences, stop)
         if not len(code):
             return
@@ -310,19 +346,37 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
         rank[by_bytes] = np.arange(len(by_bytes))
         word = rank[code]
         sentence = np.repeat(np.arange(len(length)), length)
-        keys = np.full((len(word), size - 1), -1, np.int64)
-        for o in range(1, size):
-            a, b = word[:-o], word[o:]
-            keys[: len(a), o - 1] = np.where(sentence[:-o] == sentence[o:], np.minimum(a, b) * len(rank) + np.maximum(a, b), -1)
-        at = np.repeat(of_doc[sentence], (keys >= 0).sum(axis=1))  # the document of each pair
-        keys = keys.reshape(-1)
-        unique, inverse = numbered(keys[keys >= 0])
+        chunks, own = np.unique(chunk, return_inverse=True)
+        counted = spec is None or spec.additive
+        alone = counted and len(chunks) == 1
+        if alone:  # only how often each pair is there matters
+            parts = []
+            for o in range(1, size):
+                near = np.flatnonzero(sentence[:-o] == sentence[o:])
+                a, b = word[near], word[near + o]
+                parts.append(np.minimum(a, b) * len(rank) + np.maximum(a, b))
+            keys = np.concatenate(parts)
+            del parts
+            keys.sort()
+            first = np.flatnonzero(np.diff(keys, prepend=-1))
+            unique, times = keys[first], np.diff(np.append(first, len(keys)))
+        else:
+            of_doc = np.repeat(np.arange(len(doc)), pc.list_value_length(sentences).to_numpy(zero_copy_only=False))
+            keys = np.full((len(word), size - 1), -1, np.int64)
+            for o in range(1, size):
+                a, b = word[:-o], word[o:]
+                keys[: len(a), o - 1] = np.where(sentence[:-o] == sentence[o:], np.minimum(a, b) * len(rank) + np.maximum(a, b), -1)
+            at = np.repeat(of_doc[sentence], (keys >= 0).sum(axis=1))  # the document of each pair
+            keys = keys.reshape(-1)
+            unique, inverse = numbered(keys[keys >= 0])
         if not len(unique):
             return
         words, low, high = dictionary.take(pa.array(by_bytes)), unique // len(rank), unique % len(rank)
         fp = pair_names(words, low, high) if spec is None else pair_fingerprints(words, low, high)
-        counted = spec is None or spec.additive
-        slot = column_block(fp, spec, 0, slices) if known is not None and counted else (fp if counted else shard_numbers(fp, spec)) % slices
+        if counted and spec is not None and spec.family == "row":
+            slot = column_block(fp, spec, 0, slices) if slices > 1 else np.zeros(len(fp), np.int64)
+        else:
+            slot = (fp if counted else shard_numbers(fp, spec)) % slices
         if known is not None:
             whole = known.value[0].cast(words.type)
             # The smaller side is hashed; the words of a run that are not known are stop words.
@@ -331,17 +385,22 @@ def runs(spec: SketchSpec | None, slices: int, size: int, stop: tuple[str, ...]
             ids = np.zeros(len(words), np.int64)
             ids[local.take(pa.array(there)).to_numpy()] = there
             fp = ids[low] * len(whole) + ids[high]
-        chunks, own = np.unique(chunk, return_inverse=True)
         if len(chunks) * slices > 1 << 16:
             raise ValueError("too many slices")
         if counted:  # distinct pairs of each chunk
-            both, n = np.unique(own[at] * len(unique) + inverse, return_counts=True) if len(chunks) > 1 else (np.arange(len(unique)), np.bincount(inverse, minlength=len(unique)))
-            of_chunk, inverse = both // len(unique), both % len(unique)
-            number = (of_chunk * slices + slot[inverse]).astype(np.uint16)
-            order = np.argsort(number, kind="stable")
-            number, fps, n = number[order], fp[inverse[order]], n[order].astype(np.int64)
+            if alone:
+                number, n = slot.astype(np.uint16), times
+                order = np.argsort(number, kind="stable")
+                fps = fp[order]
+            else:
+                both, n = np.unique(own[at] * len(unique) + inverse, return_counts=True)
+                of_chunk, inverse = both // len(unique), both % len(unique)
+                number = (of_chunk * slices + slot[inverse]).astype(np.uint16)
+                order = np.argsort(number, kind="stable")
+                fps = fp[inverse[order]]
+            number, n = number[order], n[order].astype(np.int64)
             cuts = [0, *(np.flatnonzero(np.diff(number)) + 1).tolist(), len(number)]
-            yield of_rows([(int(chunks[number[a] // slices]) * slices + int(number[a]) % slices, 0, b"", b"" if spec is None else n[a:b].tobytes(), fps[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])])
+            yield of_rows([(int(chunks[number[a] // slices]) * slices + int(number[a]) % slices, 0, b"", b"" if spec is None else packed_small(n[a:b]), fps[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])])
             return
         number = (own[at] * slices + slot[inverse]).astype(np.uint16)
         order = np.argsort(number, kind="stable")
@@ -423,6 +482,10 @@ def middle(rows: np.ndarray) -> np.ndarray:
     return np.maximum(np.minimum(a, b), np.minimum(np.maximum(a, b), c))
 
 
+def medians(rows: np.ndarray) -> np.ndarray:
+    return middle(rows).astype(np.float64) if len(rows) % 2 else np.median(rows, axis=0)
+
+
 def stepped(own: np.ndarray, inverse: np.ndarray, at: np.ndarray, spec: SketchSpec, shards: int) -> np.ndarray:
     """Grids of a slice's shards after one update for each of ``inverse``, which are numbers of items; items have their
     shards ``own``, numbered by falling numbers of updates, and cells ``at``. As ``Lockstep`` folds them, with each step's
@@ -487,7 +550,12 @@ BUCKETS = "method string, chunk int, true_n bigint, n_items bigint, abs_e double
 
 def bucket_rows(chunk: int, n: np.ndarray, found: list[tuple[str, np.ndarray]]) -> pa.Table:
     """Sums of relative errors of the items of each true count."""
-    values, own = numbered(n)
+    if n.max(initial=0) < 4 * len(n):
+        sizes = np.bincount(n)
+        values = np.flatnonzero(sizes)
+        own = (np.cumsum(sizes > 0) - 1)[n]
+    else:
+        values, own = numbered(n)
     out = []
     for method, est in found:
         e = (est - n) / n
@@ -506,9 +574,11 @@ def measured(specs: list[SketchSpec], slices: int):
     return work
 
 
-# Additive grids: a slice asks blocks of the grid for its items' cells, and adds their counts in the same message.
+# Additive grids: a slice asks blocks of the grid for its items' cells, and adds their counts in the same message. Rows of
+# a grid have slices that are blocks of columns of the first row, so a slice has whole columns there and asks for the others.
 
 ASKED = "dest bigint, origin bigint, a binary, b binary"
+PART = 1 << 16  # places that two bytes tell apart; blocks are whole parts
 
 
 def joined(column: pa.ChunkedArray) -> np.ndarray:
@@ -520,46 +590,68 @@ def messages(rows: list[tuple]) -> pa.Table:
     return pa.table([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.binary(), pa.binary()))], ["dest", "origin", "a", "b"])
 
 
-def by_block(at: np.ndarray, blocks: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Places of all cells, their blocks, and the order that brings a block's cells together."""
-    place = np.abs(at).reshape(-1) - 1
-    block = (place // BLOCK).astype(np.uint16 if blocks <= 1 << 16 else np.int64)
-    return place, block, np.argsort(block, kind="stable")
+def packed_places(place: np.ndarray) -> bytes:
+    """Places of a block whose parts rise: how many each part has, and two bytes a place."""
+    return np.bincount(place // PART, minlength=-(-BLOCK // PART)).tobytes() + (place % PART).astype(np.uint16).tobytes()
+
+
+def unpacked_places(blob) -> np.ndarray:
+    n = np.frombuffer(blob, np.int64, -(-BLOCK // PART))
+    return np.frombuffer(blob, np.uint16, offset=n.nbytes).astype(np.int32) + np.repeat(np.arange(len(n), dtype=np.int32) * PART, n)
+
+
+def part_kind(spec: SketchSpec):
+    parts = -(-counters(spec) // PART)
+    return np.uint8 if parts <= 1 << 8 else np.uint16 if parts <= 1 << 16 else np.int64
 
 
 def asking(spec: SketchSpec, slices: int):
-    """Kernel of a slice: its items with their counts to itself, cells and what is added to them to the blocks."""
-    blocks = -(-counters(spec) // BLOCK)
+    """Kernel of a slice: what it knows of its items to itself, cells and what is added to them to the blocks."""
+    blocks, rows = -(-counters(spec) // BLOCK), spec.family == "row"
+    per = -(-spec.width // slices)
 
     def work(key: tuple, table: pa.Table) -> pa.Table:
+        released()  # the last slice's
         slice_key = key[0].as_py()
         fp, number = numbered(joined(table.column("fps")))
-        n = np.bincount(number, joined(table.column("counts")), len(fp)).astype(np.int64)
-        at = cells(fp, spec)
-        add = np.sign(at) * n[:, None]
+        n = np.bincount(number, joined_small(table.column("counts")), len(fp)).astype(np.int64)
+        del number
+        signed = (lambda k: n * sign_in(fp, spec, k)) if spec.signed else (lambda k: n)
+        seen = b""
+        if rows:
+            at, add = place_in(fp, spec, 0) - slice_key % slices * per, signed(0)
+            own = np.bincount(at, add, per).astype(np.int64)[at]
+            seen = packed_small(np.where(add < 0, -own, own))
+        asked = [place_in(fp, spec, k) + (k * spec.width if rows else 0) for k in range(int(rows), spec.d)]
+        adds = [signed(k) for k in range(int(rows), spec.d)]
         if spec.family == "flat" and spec.dedupe_cells:  # an item counts once in a cell
             for k in range(1, spec.d):
-                add[(at[:, :k] == at[:, k : k + 1]).any(axis=1), k] = 0
-        place, block, order = by_block(at, blocks)
-        place, block, add = place[order], block[order], add.reshape(-1)[order]
+                adds[k] = np.where(reduce(np.logical_or, [asked[k] == x for x in asked[:k]]), 0, n)
+        place, add = (np.concatenate([*x, fp[:0]]) for x in (asked, adds))
+        part = (place // PART).astype(part_kind(spec))
+        order = np.argsort(part, kind="stable")
+        place, add = place[order], add[order]
+        block = place // BLOCK
         cuts = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)]
-        rows = [(-1 - (slice_key // slices * blocks + int(block[a])), slice_key, (place[a:b] % BLOCK).astype(np.int32).tobytes(), add[a:b].tobytes()) for a, b in zip(cuts, cuts[1:])]
-        return messages([(slice_key, -1, fp.tobytes(), n.tobytes()), *rows])
+        out = [(-1 - (slice_key // slices * blocks + int(block[a])), slice_key, packed_places(place[a:b] % BLOCK), packed_small(add[a:b])) for a, b in zip(cuts, cuts[1:]) if a < b]
+        return messages([(slice_key, -2, packed_small(n), seen), (slice_key, -1, part.tobytes(), b""), *out])
 
     return work
 
 
 def answering(spec: SketchSpec):
-    """Kernel of a block: sums of what was added, in the order of each slice's cells. A slice's own row passes."""
+    """Kernel of a block: sums of what was added, in the order of each slice's cells and with their signs. A slice's own rows
+    pass."""
     blocks = -(-counters(spec) // BLOCK)
 
     def work(key: tuple, table: pa.Table) -> pa.Table:
         dest = key[0].as_py()
         if dest >= 0:
             return table
-        places = [np.frombuffer(x.as_buffer(), np.int32) for x in table.column("a")]
-        values = np.bincount(np.concatenate(places), joined(table.column("b")), BLOCK).astype(np.int64)
-        return messages([(o, (-1 - dest) % blocks, values[x].tobytes(), b"") for o, x in zip(table.column("origin").to_pylist(), places)])
+        places = [unpacked_places(x.as_buffer()) for x in table.column("a")]
+        added = [unpacked_small(x.as_buffer()) for x in table.column("b")]
+        values = np.bincount(np.concatenate(places), np.concatenate(added), BLOCK).astype(np.int64)
+        return messages([(o, (-1 - dest) % blocks, packed_small(np.where(add < 0, -values[x], values[x])), b"") for o, x, add in zip(table.column("origin").to_pylist(), places, added)])
 
     return work
 
@@ -567,17 +659,22 @@ def answering(spec: SketchSpec):
 def answered_errors(specs: list[SketchSpec], slices: int, totals: dict[int, int]):
     """Kernel of a slice with the blocks' answers."""
     spec = specs[0]
-    blocks = -(-counters(spec) // BLOCK)
 
     def work(key: tuple, table: pa.Table) -> pa.Table:
+        released()  # the last slice's
         chunk = key[0].as_py() // slices
         table = table.sort_by("origin")
-        fp, n = (np.frombuffer(table.column(c)[0].as_buffer(), np.int64) for c in ("a", "b"))
-        at = cells(fp, spec)
-        seen = np.empty(at.size, np.int64)
-        seen[by_block(at, blocks)[2]] = joined(table.column("a").slice(1))
+        n, own = unpacked_small(table.column("a")[0].as_buffer()), table.column("b")[0].as_buffer()
+        order = np.argsort(np.frombuffer(table.column("a")[1].as_buffer(), part_kind(spec)), kind="stable")
+        seen = np.empty((spec.d, len(n)), np.int64)
+        asked = seen.reshape(-1)
+        if spec.family == "row":
+            seen[0] = unpacked_small(own)
+            asked = asked[len(n) :]
+        if len(order):
+            asked[order] = joined_small(table.column("a").slice(2))
         # Every row of an unsigned grid holds the whole chunk.
-        return bucket_rows(chunk, n, [(s.method, answers(seen.reshape(at.shape) * np.sign(at), totals[chunk], s)) for s in specs])
+        return bucket_rows(chunk, n, [(s.method, answers(seen.T, totals[chunk], s)) for s in specs])
 
     return work
 
@@ -667,7 +764,7 @@ def asked_sums(spec: SketchSpec, size: int, stop: tuple[str, ...], sent):
         del flags
         sums = np.zeros(len(asked), np.int64)
         for batch in pairs(batches):
-            fp, n = (np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in batch.column(c)]) for c in ("fps", "counts"))
+            fp, n = joined(batch.column("fps")), joined_small(batch.column("counts"))
             for k in range(spec.d):
                 at = form(fp, spec.seed, "row", k) % spec.width + k * spec.width
                 low = at & digits
@@ -823,7 +920,7 @@ def unplaned(column: pa.ChunkedArray) -> np.ndarray:
 
 
 def column_block(fp: np.ndarray, spec: SketchSpec, k: int, slices: int) -> np.ndarray:
-    return form(fp, spec.seed, "row", k) % spec.width // -(-spec.width // slices)
+    return place_in(fp, spec, k) // -(-spec.width // slices)
 
 
 def least_so_far(spec: SketchSpec, k: int, slices: int, known, rows):
@@ -837,7 +934,7 @@ def least_so_far(spec: SketchSpec, k: int, slices: int, known, rows):
             pairs, n, least = (unplaned(table.column(c)) for c in ("pairs", "n", "least"))
         else:
             pairs, number = numbered(joined(table.column("fps")))
-            n = np.bincount(number, joined(table.column("counts")), len(pairs)).astype(np.int64)
+            n = np.bincount(number, joined_small(table.column("counts")), len(pairs)).astype(np.int64)
         fp = numbered_fingerprints(pairs, known.value[0])
         at = form(fp, spec.seed, "row", k) % spec.width % per
         own = np.bincount(at, n, per).astype(np.int64)[at]
